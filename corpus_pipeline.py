@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stboxes.llm import byte_bpe, decontaminate, private_data, quality, simhash
+from stboxes.llm import byte_bpe, decontaminate, private_data, quality, simhash_similar
 from stboxes.llm.common import cut, table
 from stboxes.session import ship_package
 
@@ -20,9 +20,9 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, that of the least id, of each group of near-duplicates."""
+    """One document, that of the least id, of each group of texts alike by 0.8 or more over five-word shingles."""
     ship_package(spark)
-    return simhash.one_of_each(docs)
+    return simhash_similar.one_of_each(docs)
 
 
 def drop_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, decontaminate, language, private_data, quality, simhash, token_files, warc, winnowing
+from . import byte_bpe, context_mixing, decontaminate, language, private_data, quality, simhash, token_files, warc, winnowing
 
 QUERIES = {
     "op1_winnowing_fingerprints": winnowing.op1,
     "op2_warc_normaliser": warc.op2,
+    "op3_context_mixing_scores": context_mixing.op3,
     "op4_hierarchical_language": language.op4,
     "op5_suffix_array_decontamination": decontaminate.op5,
     "op6_simhash_near_duplicates": simhash.op6,

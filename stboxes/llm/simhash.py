@@ -202,19 +202,6 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return own.join(by_fp, "fp").select(id_col, "fp", "component_id")
 
 
-def one_of_each(docs: DataFrame, text_col: str = "text", size: int = SHINGLE, radius: int = RADIUS) -> DataFrame:
-    """Rows of docs, one of each group of near-duplicates: the row of the least doc_id (the first read of equal ones)."""
-    rows = docs.withColumn("__row", F.monotonically_increasing_id())
-    own = cut(fingerprints(rows, text_col, ["__row", "doc_id"], size), "fingerprints")
-    # null ids last: a group keeps a row with an id if it has one
-    rank = F.struct(F.col("doc_id").isNull(), "doc_id", "__row")
-    nodes = own.groupBy("fp").agg(F.min(rank).alias("least"))
-    stars = components(links(nodes.select("fp"), radius))
-    rooted = nodes.join(stars, F.col("fp") == F.col("node"), "left").select("least", F.coalesce("root", "fp").alias("root"))
-    kept = rooted.groupBy("root").agg(F.min("least").alias("least")).select(F.col("least.__row").alias("__row"))
-    return rows.join(kept, "__row", "left_semi").drop("__row")
-
-
 def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = near_duplicates(table(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
