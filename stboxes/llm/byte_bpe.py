@@ -28,29 +28,29 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_bytes, table
+from .common import Ragged, by_bytes, gather, span_hashes, table
 
 RANKS = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
-WORDS, LONG, CACHE = 50_000, 512, 600_000
+WORDS, LONG, CACHE = 25_000, 512, 250_000
 _kept: dict[str, "ByteBpe"] = {}
 
 _CONTRACT = """
-WITH RECURSIVE step(it, w, pos, tok) AS (
-  SELECT 0, w, pos, tok FROM init
+WITH RECURSIVE step(w, pos, tok, nxt, done) AS (
+  SELECT w, pos, tok, nxt, false FROM init
   UNION ALL
-  SELECT it + 1, w, pos, CASE WHEN pos = (best & 1048575) THEN CAST(best >> 20 AS INTEGER) ELSE tok END
-  FROM (
-    SELECT it, w, pos, tok, prev, min((CAST(rank AS BIGINT) << 20) | pos) OVER (PARTITION BY w) AS best
-    FROM (
-      SELECT s.*, lead(tok) OVER (PARTITION BY w ORDER BY pos) AS nxt, lag(pos) OVER (PARTITION BY w ORDER BY pos) AS prev
-      FROM step s
-    ) p LEFT JOIN merges m ON m.l = p.tok AND m.r = p.nxt
-  )
-  WHERE best IS NOT NULL AND (prev IS NULL OR prev <> (best & 1048575))
+  (WITH scored AS (
+     SELECT s.*, (CAST(rank AS BIGINT) << 20) | pos AS k
+     FROM step s LEFT JOIN merges m ON m.l = s.tok AND m.r = s.nxt WHERE NOT s.done
+   ), best AS (SELECT w, min(k) AS b FROM scored GROUP BY w)
+   SELECT w, pos, tok, lead(tok) OVER (PARTITION BY w ORDER BY pos), done
+   FROM (
+     SELECT s.w, s.pos, CASE WHEN s.pos = (b & 1048575) THEN CAST(b >> 20 AS INTEGER) ELSE s.tok END AS tok,
+            b IS NULL AS done, b, lag(s.pos) OVER (PARTITION BY s.w ORDER BY s.pos) AS prev
+     FROM scored s JOIN best USING (w)
+   )
+   WHERE b IS NULL OR prev IS NULL OR prev <> (b & 1048575))
 )
-SELECT w, list(tok ORDER BY pos) AS ids
-FROM step JOIN (SELECT w, max(it) AS it FROM step GROUP BY w) USING (w, it)
-GROUP BY w ORDER BY w
+SELECT w, list(tok ORDER BY pos) AS ids FROM step WHERE done GROUP BY w ORDER BY w
 """
 _DECODE = """
 SELECT doc, string_agg(s, '') AS bytes
@@ -70,7 +70,7 @@ class ByteBpe:
 
         self.ranks = read_ranks(path)
         self.pattern = regex.compile(_tokenizer_assets.PATTERN)
-        self.db = duckdb.connect(config={"threads": 1, "memory_limit": "300MB"})
+        self.db = duckdb.connect(config={"threads": 1, "memory_limit": "200MB"})
         pairs = [(self.ranks[t[:i]], self.ranks[t[i:]], r) for t, r in self.ranks.items() for i in range(1, len(t)) if t[:i] in self.ranks and t[i:] in self.ranks]
         self._table("merges", {n: np.array(c, np.int32) for n, c in zip(("l", "r", "rank"), zip(*pairs, strict=True), strict=True)})
         # a character for each byte, so that text aggregation joins bytes
@@ -84,11 +84,7 @@ class ByteBpe:
         self.db.unregister("given")
 
     def forget(self) -> None:
-        self.slot: dict[str, int] = {}
-        self.flat = np.empty(1 << 16, np.int32)
-        self.start = np.zeros(1 << 14, np.int64)
-        self.size = np.zeros(1 << 14, np.int64)
-        self.used = 0
+        self.words = Ragged()
 
     def contract(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """(ids, sizes) of words, by the recursive query."""
@@ -96,7 +92,9 @@ class ByteBpe:
         raw = np.frombuffer(b"".join(words), np.uint8)
         number = np.repeat(np.arange(len(words), dtype=np.int32), sizes)
         position = (np.arange(len(raw)) - np.repeat(np.cumsum(sizes) - sizes, sizes)).astype(np.int32)
-        self.db.register("init", pa.table({"w": number, "pos": position, "tok": self.byte[raw]}))
+        following = np.r_[self.byte[raw][1:], -1].astype(np.int32)
+        following[np.cumsum(sizes) - 1] = -1
+        self.db.register("init", pa.table({"w": number, "pos": position, "tok": self.byte[raw], "nxt": following}))
         ids = self.db.sql(_CONTRACT).to_arrow_table()["ids"].combine_chunks()
         self.db.unregister("init")
         return ids.flatten().to_numpy(zero_copy_only=False).astype(np.int32), np.diff(ids.offsets.to_numpy())
@@ -138,33 +136,38 @@ class ByteBpe:
                 parts.append(np.array(self.contract_long(raw[i]), np.int32))
                 sizes[i] = len(parts[-1])
             order = np.array(known + rest + long_, np.int64)
-            ids = np.concatenate(parts)
-            first = len(self.slot)
-            while self.used + len(ids) > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.empty_like(self.flat)])
-            while first + len(words) > len(self.start):
-                self.start, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.size))
-            self.flat[self.used : self.used + len(ids)] = ids
-            placed = np.empty(len(words), np.int64)
-            placed[order] = self.used + np.cumsum(sizes[order]) - sizes[order]
-            self.start[first : first + len(words)] = placed
-            self.size[first : first + len(words)] = sizes
-            self.slot.update(zip(words, range(first, first + len(words)), strict=True))
-            self.used += len(ids)
+            self.words.add([words[i] for i in order.tolist()], np.concatenate(parts), sizes[order])
 
     def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
-        """(ids of all texts in turn, number of ids of each)."""
-        if len(self.slot) > CACHE:
+        """(ids of all texts in turn, number of ids of each).
+
+        A single space between two characters that are no white space starts a stretch that the pattern
+        matches by itself, so only the distinct stretches of a batch (by 64-bit hash) are matched.
+        """
+        if not texts:
+            return np.empty(0, np.int32), np.empty(0, np.int64)
+        if len(self.words.slot) > CACHE:
             self.forget()
-        words = [self.pattern.findall(t) if t else [] for t in texts]
-        flat = list(itertools.chain.from_iterable(words))
-        self.learn([x for x in dict.fromkeys(flat) if x not in self.slot])
-        slots = np.fromiter(map(self.slot.__getitem__, flat), np.int64, len(flat))
-        sizes = self.size[slots]
-        ends = np.cumsum(sizes)
-        where = np.repeat(self.start[slots] - (ends - sizes), sizes) + np.arange(ends[-1] if len(ends) else 0)
-        upto = np.concatenate([[0], ends])[np.cumsum([0, *map(len, words)])]
-        return self.flat[where], np.diff(upto)
+        docs = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
+        raw = b"".join(docs)
+        data = np.frombuffer(raw, np.uint8)
+        blank = (data == 32) | ((data >= 9) & (data <= 13)) | ((data >= 28) & (data <= 31))
+        begins = np.zeros(len(data) + 1, bool)
+        begins[1:-2] = (data[1:-1] == 32) & ~blank[:-2] & ~blank[2:]
+        doc_ends = np.cumsum([len(d) for d in docs])
+        begins[doc_ends] = True
+        begins[0] = True
+        edge = np.flatnonzero(begins)
+        start, end = edge[:-1], edge[1:]
+        _, first, which = np.unique(span_hashes(data, start, end), return_index=True, return_inverse=True)
+        match = self.pattern.findall
+        found = [match(raw[a:b].decode("utf-8", "surrogatepass")) for a, b in zip(start[first].tolist(), end[first].tolist(), strict=True)]
+        flat = list(itertools.chain.from_iterable(found))
+        self.learn([x for x in dict.fromkeys(flat) if x not in self.words.slot])
+        ids, ends = self.words.take(flat)
+        upto = np.r_[0, ends][np.cumsum([0, *map(len, found)])]
+        out, out_ends = gather(ids, upto[:-1][which], np.diff(upto)[which])
+        return out.astype(np.int32), np.diff(np.r_[0, out_ends][np.r_[0, np.searchsorted(start, doc_ends)]])
 
     def decode(self, ids: np.ndarray, sizes: np.ndarray) -> list[bytes]:
         """Bytes of each document, by ordered aggregation."""

@@ -7,6 +7,7 @@ import shutil
 import tempfile
 import uuid
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, SparkSession
@@ -87,3 +88,73 @@ def by_bytes(batches, column: str, most: int = 8 << 20):
 def partitions_hint(df: DataFrame) -> int:
     """Partition count for exchanges of one row group: the session's shuffle partitions."""
     return max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+
+_BASE = 0x9E3779B97F4A7C15 | 1
+_powers: dict[str, np.ndarray] = {}
+
+
+def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first n or more powers of an odd base and of its inverse, modulo 2**64."""
+    if not _powers or len(_powers["up"]) < n:
+        size = max(1 << 14, 1 << (n - 1).bit_length())
+        for name, base in (("up", _BASE), ("down", pow(_BASE, -1, 1 << 64))):
+            column = np.full(size, base, np.uint64)
+            column[0] = 1
+            _powers[name] = np.cumprod(column)
+    return _powers["up"], _powers["down"]
+
+
+def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, block: int = 1 << 20) -> np.ndarray:
+    """64-bit hashes of byte stretches [start, end), in ascending order and apart, from running polynomial sums.
+
+    Sums run over stretches that start within one block, so tables and temporaries stay small.
+    """
+    out = np.empty(len(start), np.uint64)
+    cuts = np.flatnonzero(np.r_[True, start[1:] // block != start[:-1] // block, True]) if len(start) else np.zeros(1, np.int64)
+    for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+        base = start[a]
+        part = data[base : end[b - 1]]
+        up, down = powers(len(part) + 1)
+        sums = np.empty(len(part) + 1, np.uint64)
+        sums[0] = 0
+        np.cumsum((part.astype(np.uint64) + np.uint64(1)) * up[: len(part)], out=sums[1:])
+        out[a:b] = (sums[end[a:b] - base] - sums[start[a:b] - base]) * down[start[a:b] - base]
+    out ^= out >> np.uint64(31)
+    out *= np.uint64(0x94D049BB133111EB)
+    return out ^ (out >> np.uint64(29))
+
+
+class Ragged:
+    """Growing lists of ids by name, in flat arrays."""
+
+    def __init__(self):
+        self.slot: dict[str, int] = {}
+        self.flat = np.empty(1 << 16, np.uint32)
+        self.start = np.zeros(1 << 14, np.int64)
+        self.size = np.zeros(1 << 14, np.int64)
+        self.used = 0
+
+    def add(self, names: list[str], ids: np.ndarray, sizes: np.ndarray) -> None:
+        first = len(self.slot)
+        while self.used + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.empty_like(self.flat)])
+        while first + len(names) > len(self.start):
+            self.start, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.size))
+        self.flat[self.used : self.used + len(ids)] = ids
+        self.start[first : first + len(names)] = self.used + np.cumsum(sizes) - sizes
+        self.size[first : first + len(names)] = sizes
+        self.slot.update(zip(names, range(first, first + len(names)), strict=True))
+        self.used += len(ids)
+
+    def take(self, names: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all names in turn, running number of ids after each)."""
+        slots = np.fromiter(map(self.slot.__getitem__, names), np.int64, len(names))
+        return gather(self.flat, self.start[slots], self.size[slots])
+
+
+def gather(flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The stretches of flat one after another, and the running length after each."""
+    ends = np.cumsum(size)
+    where = np.repeat(start - (ends - size), size) + np.arange(ends[-1] if len(ends) else 0)
+    return flat[where], ends

@@ -10,7 +10,7 @@ the sum adaptively by a scale and an offset of its own. The total of the code le
 
 Coding runs in lanes: stretches of at most LANE decisions of one document start from the same weights,
 and all lanes of a batch advance together, a decision a step. A score depends on the text and the corpus
-alone, not on the batch. Corpus counts are summed in every task and added up in two shuffled rounds; the
+alone, not on the batch. Corpus counts are summed in every task and added up in shuffled rounds of FAN tasks at a time; the
 model has a fixed size, the slots of CONTEXTS.
 
 The base score, a unigram model with add-one smoothing, has exact counts: each task gathers (word,
@@ -32,18 +32,18 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_bytes, crc_mod, cut, table
-from .winnowing import _tables
+from .common import by_bytes, crc_mod, cut, powers, span_hashes, table
 
 #: Hashed contexts and the bits of their slot numbers: the last n bytes, or the word so far.
 CONTEXTS = ((2, 18), (4, 21), ("word", 22), (9, 22))
-LANE = 3072
+LANE = 1536
 START, RATE, REFINE = (0.0, 0.1, 0.3, 0.4, 0.4), 0.03, 0.005
 #: Added to each count of a slot; evidence at which a slot's gate is half open.
 PRIOR, GATE = np.float32(0.1), np.float32(0.2)
 PAD = 12
 END_BYTE = 10
 _BLOCK_BITS = 16
+FAN, LEVELS = 64, 2
 _END_TOKEN = 0x5851F42D4C957F2D
 _LOG2_10 = float(np.log2(10.0))
 
@@ -102,7 +102,7 @@ class Stream:
     def contexts(self) -> list[np.ndarray]:
         """For each hashed context, a 32-bit hash of what stands before each coded byte."""
         out = []
-        up, down = _tables(len(self.raw) + 1)
+        up, down = powers(len(self.raw) + 1)
         sums = np.empty(len(self.raw) + 1, np.uint64)
         sums[0] = 0
         np.cumsum((self.raw.astype(np.uint64) + np.uint64(1)) * up[: len(self.raw)], out=sums[1:])
@@ -144,17 +144,19 @@ class Counts:
                 np.add.at(table_, (_slots(context[byte], entry >> 1, bits) << np.uint32(1)) | bit, np.int32(1))
 
 
+def log_odds(counts: np.ndarray) -> np.ndarray:
+    """Log odds of each slot's outcomes, times its gate."""
+    zero, one = counts.reshape(-1, 2).T.astype(np.float32)
+    n = zero + one
+    odds = np.log((one + PRIOR) / (zero + PRIOR)) * (n / (n + GATE))
+    return np.clip(odds, -9, 9, out=odds)
+
+
 class Model:
-    """Log odds of each slot, times its gate, and the code."""
+    """The code, and the gated log odds of each predictor's slots."""
 
-    def __init__(self, code: Code, tables: list[np.ndarray]):
-        self.code = code
-        self.odds = []
-        for t in tables:
-            zero, one = t.reshape(-1, 2).T.astype(np.float32)
-            n = zero + one
-            odds = np.log((one + PRIOR) / (zero + PRIOR)) * (n / (n + GATE))
-            self.odds.append(np.clip(odds, -9, 9, out=odds))
+    def __init__(self, code: Code, odds: list[np.ndarray]):
+        self.code, self.odds = code, odds
 
     def bits(self, texts: list[bytes]) -> np.ndarray:
         """Code length of each text in bits."""
@@ -224,40 +226,48 @@ def _code_of(train: DataFrame) -> Code:
 
 
 def _pack(a: np.ndarray) -> bytes:
+    """Counts as a plane of bytes and the positions and values of those of 255 or more, compressed."""
     import zstandard
 
-    return zstandard.ZstdCompressor(level=1).compress(a.astype("<i8").tobytes())
+    large = np.flatnonzero(a >= 255)
+    plane = np.minimum(a, 255).astype(np.uint8)
+    return zstandard.ZstdCompressor(level=1).compress(np.int64(len(a)).tobytes() + plane.tobytes() + large.astype("<u4").tobytes() + a[large].astype("<i8").tobytes())
 
 
 def _unpack(b: bytes) -> np.ndarray:
     import zstandard
 
-    return np.frombuffer(zstandard.ZstdDecompressor().decompress(b), "<i8")
+    raw = zstandard.ZstdDecompressor().decompress(b)
+    n = int(np.frombuffer(raw, "<i8", 1)[0])
+    out = np.frombuffer(raw, np.uint8, n, 8).astype(np.int64)
+    many = (len(raw) - 8 - n) // 12
+    out[np.frombuffer(raw, "<u4", many, 8 + n)] = np.frombuffer(raw, "<i8", many, 8 + n + 4 * many)
+    return out
 
 
-def _summed(blobs: DataFrame, keys: list[str]) -> DataFrame:
-    """Blobs of equal keys added up, a row at a time, so a task holds one sum."""
-    kept = [k for k in keys if k != "salt"]
+def _summed(blobs: DataFrame) -> DataFrame:
+    """Blobs of equal (k, b, salt) added up, a row at a time, so a task holds one sum."""
+    keys = ["k", "b", "salt"]
+
+    def told(key, total):
+        return pa.RecordBatch.from_arrays([*(pa.array([v], pa.int32()) for v in key), pa.array([_pack(total)])], [*keys, "blob"])
 
     def run(batches):
         key, total = None, None
         for batch in batches:
-            for *now, blob in zip(*(batch.column(i).to_pylist() for i in range(len(keys) + 1)), strict=True):
+            for *now, blob in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if now != key:
                     if key is not None:
                         yield told(key, total)
-                    key, total = now, _unpack(blob).copy()
+                    key, total = now, _unpack(blob)
                 else:
                     total += _unpack(blob)
         if key is not None:
             yield told(key, total)
 
-    def told(key, total):
-        return pa.RecordBatch.from_arrays([*(pa.array([v], pa.int32()) for k, v in zip(keys, key, strict=True) if k in kept), pa.array([_pack(total)])], [*kept, "blob"])
-
     n = int(blobs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = blobs.select(*keys, "blob").repartition(n, *keys).sortWithinPartitions(*keys)
-    return dealt.mapInArrow(run, ", ".join(f"{k} int" for k in kept) + ", blob binary")
+    return dealt.mapInArrow(run, "k int, b int, salt int, blob binary")
 
 
 def train(docs: DataFrame) -> Model:
@@ -267,9 +277,9 @@ def train(docs: DataFrame) -> Model:
 
     def run(batches):
         counts = Counts()
-        for batch in by_bytes(batches, "text", 2 << 20):
+        for batch in by_bytes(batches, "text", 1 << 20):
             counts.add([canonical(t) for t in batch.column(0).to_pylist()], held.value)
-        salt = TaskContext.get().partitionId() % 32
+        salt = TaskContext.get().partitionId()
         for k, t in enumerate(counts.tables):
             for b, lo in enumerate(range(0, len(t), 2 << _BLOCK_BITS)):
                 part = t[lo : lo + (2 << _BLOCK_BITS)]
@@ -277,63 +287,71 @@ def train(docs: DataFrame) -> Model:
                     yield pa.RecordBatch.from_arrays([pa.array([x], pa.int32()) for x in (k, b, salt)] + [pa.array([_pack(part)])], ["k", "b", "salt", "blob"])
 
     parts = docs.select("text").mapInArrow(run, "k int, b int, salt int, blob binary")
-    tables = [t.astype(np.int64) for t in Counts().tables]
-    for r in _summed(_summed(parts, ["k", "b", "salt"]), ["k", "b"]).collect():  # the model: a fixed number of blocks
-        block = _unpack(bytes(r["blob"]))
-        tables[r["k"]][r["b"] * (2 << _BLOCK_BITS) :][: len(block)] += block
-    return Model(code, tables)
+    # blobs of FAN neighbouring tasks are added up at a time
+    for _ in range(LEVELS):
+        parts = _summed(parts.withColumn("salt", F.expr(f"salt div {FAN}").cast("int")))
+    parts = _summed(parts.withColumn("salt", F.lit(0)))
+    parts = cut(parts, "counts")
+    odds = []
+    for k, empty in enumerate(Counts().tables):  # a fixed number of blocks of fixed size
+        table_ = empty.astype(np.int64)
+        for r in parts.where(F.col("k") == k).collect():
+            block = _unpack(bytes(r["blob"]))
+            table_[r["b"] * (2 << _BLOCK_BITS) :][: len(block)] += block
+        odds.append(log_odds(table_))
+    return Model(code, odds)
 
 
 def text_key(raw: bytes) -> int:
     return xxhash.xxh64_intdigest(raw, 7)
 
 
+WORD_ROWS = "batch long, word long, n_train long, docs array<int>, counts array<int>, texts array<long>"
+
+
 def _word_rows(batches):
-    """Rows (word, n_train, keys, counts) of a slice: a word's training count and the texts it is in."""
-    fold = np.arange(256, dtype=np.uint8)
-    fold[65:91] += 32
-    for batch in by_bytes(batches, "text"):
+    """Rows of a slice of texts: a word, its training count, and the texts it is in by their place in the slice.
+
+    The first row also has the keys of the texts; `batch` is a hash of them.
+    """
+    for batch in by_bytes(batches, "text", 4 << 20):
         texts = [canonical(t) for t in batch.column(0).to_pylist()]
         train_ = np.array(batch.column(1).to_pylist(), bool)
-        keys = np.array([text_key(t) for t in texts], np.uint64).view(np.int64)
+        keys = np.array([text_key(t) for t in texts], np.uint64)
+        number = xxhash.xxh64_intdigest(keys.tobytes() + train_.tobytes()) >> 1
         data = np.frombuffer(b"".join(texts), np.uint8)
-        stop = (data == 32) | (data == 10)
-        ends = np.flatnonzero(stop)
+        ends = np.flatnonzero((data == 32) | (data == END_BYTE))
         begins = np.r_[0, ends[:-1] + 1]
-        up, down = _tables(len(data) + 1)
-        sums = np.empty(len(data) + 1, np.uint64)
-        sums[0] = 0
-        np.cumsum((data.astype(np.uint64) + np.uint64(1)) * up[: len(data)], out=sums[1:])
-        words = (sums[ends] - sums[begins]) * down[begins]
-        words ^= words >> np.uint64(31)
-        words *= np.uint64(0x94D049BB133111EB)
-        words ^= words >> np.uint64(29)
-        upto = np.cumsum([len(t) for t in texts])
-        doc = np.searchsorted(upto, ends, "right")
+        words = span_hashes(data, begins, ends)
+        doc = np.searchsorted(np.cumsum([len(t) for t in texts]), ends, "right")
         full = ends > begins
         words = np.concatenate([words[full], np.full(len(texts), _END_TOKEN, np.uint64)])
         doc = np.concatenate([doc[full], np.arange(len(texts))])
         order = np.argsort(words, kind="stable")
         words, doc = words[order], doc[order]
         new_word = np.r_[True, words[1:] != words[:-1]]
-        new = new_word | np.r_[True, doc[1:] != doc[:-1]]
-        pair = np.flatnonzero(new)
+        pair = np.flatnonzero(new_word | np.r_[True, doc[1:] != doc[:-1]])
         n = np.diff(np.r_[pair, len(words)])
         first = np.flatnonzero(new_word[pair])
         in_train = np.add.reduceat(np.where(train_[doc[pair]], n, 0), first)
         lists = pa.array(np.r_[first, len(pair)], pa.int32())
-        yield pa.RecordBatch.from_arrays([pa.array(words[pair[first]].view(np.int64)), pa.array(in_train, pa.int64()), pa.ListArray.from_arrays(lists, pa.array(keys[doc[pair]])), pa.ListArray.from_arrays(lists, pa.array(n.astype(np.int32)))], ["word", "n_train", "keys", "counts"])
+        told = pa.array([keys.view(np.int64)] + [None] * (len(first) - 1), pa.list_(pa.int64()))
+        columns = [pa.array(np.full(len(first), number, np.int64)), pa.array(words[pair[first]].view(np.int64)), pa.array(in_train, pa.int64())]
+        columns += [pa.ListArray.from_arrays(lists, pa.array(v.astype(np.int32))) for v in (doc[pair], n)]
+        yield pa.RecordBatch.from_arrays([*columns, told], ["batch", "word", "n_train", "docs", "counts", "texts"])
 
 
 def unigram(docs: DataFrame, in_train: F.Column) -> tuple[DataFrame, int, int]:
     """((key, tokens, known, logs) by text key: tokens, those seen in training, sum of log10(c + 1) — times its copies; N; V)."""
-    rows = cut(docs.select("text", in_train.alias("train")).mapInArrow(_word_rows, "word long, n_train long, keys array<long>, counts array<int>"), "words")
+    rows = cut(docs.select("text", in_train.alias("train")).mapInArrow(_word_rows, WORD_ROWS), "words")
     counts = rows.groupBy("word").agg(F.sum("n_train").alias("c"))
-    joined = rows.select("word", "keys", "counts").join(counts, "word")
-    flat = joined.select("c", F.explode(F.arrays_zip("keys", "counts")).alias("p")).select("c", F.col("p.keys").alias("key"), F.col("p.counts").alias("n"))
-    sums = flat.groupBy("key").agg(F.sum("n").alias("tokens"), F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("known"), F.sum(F.col("n") * F.log10(F.col("c") + 1.0)).alias("logs"))
+    joined = rows.select("word", "batch", "docs", "counts").join(counts, "word")
+    flat = joined.select("c", "batch", F.explode(F.arrays_zip("docs", "counts")).alias("p")).select("c", "batch", F.col("p.docs").alias("doc"), F.col("p.counts").alias("n"))
+    sums = flat.groupBy("batch", "doc").agg(F.sum("n").alias("tokens"), F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("known"), F.sum(F.col("n") * F.log10(F.col("c") + 1.0)).alias("logs"))
+    named = rows.where("texts is not null").select("batch", F.posexplode("texts").alias("doc", "key")).distinct()
+    by_key = sums.join(named, ["batch", "doc"]).groupBy("key").agg(*[F.sum(c).alias(c) for c in ("tokens", "known", "logs")])
     total = counts.agg(F.sum("c").alias("n"), F.count(F.when(F.col("c") > 0, 1)).alias("v")).head()
-    return sums, int(total["n"] or 0), int(total["v"] or 0)
+    return by_key, int(total["n"] or 0), int(total["v"] or 0)
 
 
 def scores(docs: DataFrame, model: Model, keep: list[str] | None = None, text_col: str = "text") -> DataFrame:
@@ -343,7 +361,7 @@ def scores(docs: DataFrame, model: Model, keep: list[str] | None = None, text_co
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
-        for batch in by_bytes(batches, "__text", 3 << 20):
+        for batch in by_bytes(batches, "__text", 3 << 19):
             texts = [canonical(t) for t in batch.column(0).to_pylist()]
             distinct = list(dict.fromkeys(texts))
             place = {t: i for i, t in enumerate(distinct)}

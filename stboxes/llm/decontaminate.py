@@ -24,8 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_bytes, open_fs, scratch, table
-from .winnowing import _tables
+from .common import by_bytes, open_fs, scratch, span_hashes, table
 
 WINDOW = 10
 _SHARD = 8 << 20
@@ -45,14 +44,7 @@ def word_hashes(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
     inside[1:-1] = data != 0
     edge = np.flatnonzero(inside[1:] != inside[:-1])
     start, end = edge[::2], edge[1::2]
-    up, down = _tables(len(data) + 1)
-    sums = np.empty(len(data) + 1, np.uint64)
-    sums[0] = 0
-    np.cumsum(data.astype(np.uint64) * up[: len(data)], out=sums[1:])
-    hashes = (sums[end] - sums[start]) * down[start]
-    hashes ^= hashes >> np.uint64(31)
-    hashes *= np.uint64(0x94D049BB133111EB)
-    hashes ^= hashes >> np.uint64(29)
+    hashes = span_hashes(data, start, end)
     return hashes | np.uint64(1), start  # never 0, which stands between documents
 
 

@@ -109,7 +109,9 @@ def _glyphs() -> dict[str, str]:
 
 
 _GLYPH = _glyphs()
-_GLYPH_RE = re.compile("[" + "".join(re.escape(c) for c in sorted(_GLYPH)) + "]")
+#: All look-alikes are in these ranges; one range is much faster to search than their set.
+_GLYPH_RANGE = re.compile("[\u00ad\u0370-\U0010ffff]")
+assert all(_GLYPH_RANGE.match(c) for c in _GLYPH)
 _WORD = "|".join(sorted(_NUMBER, key=len, reverse=True))
 _SPELLED_ANY = re.compile(rf"(?<!\w)(?:{_WORD})(?!\w)")
 _SPELLED = re.compile(rf"(?<!\w)(?:plus[\s-]+)?(?:(?:{_WORD}|[0-9])(?:[\s,-]+(?:(?:{_DOT}|\.)[\s,-]+)?|\s*\.\s*)){{3,}}(?:{_WORD}|[0-9])(?!\w)", re.I)
@@ -184,7 +186,7 @@ def _spoken_edits(text: str) -> list[tuple[int, int, str]]:
 
 def disguised(text: str) -> list[tuple[int, int, int]]:
     """Spans found only after rewriting, in source offsets."""
-    glyphs = not text.isascii() and _GLYPH_RE.search(text)
+    glyphs = [] if text.isascii() else [(m.start(), m.end(), _GLYPH[m[0]]) for m in _GLYPH_RANGE.finditer(text) if m[0] in _GLYPH]
     low = text.lower()
     bracket = _BRACKET.search(low) if any(c in low for c in "[({<") else None
     spoken = _SPOKEN_HINT.search(low)
@@ -193,7 +195,7 @@ def disguised(text: str) -> list[tuple[int, int, int]]:
         return []
     tape = Tape(text)
     if glyphs:
-        tape.rewrite([(m.start(), m.end(), _GLYPH[m[0]]) for m in _GLYPH_RE.finditer(tape.text)])
+        tape.rewrite(glyphs)
     if spelled or glyphs:
         tape.rewrite(_spelled_edits(tape.text))
     if bracket or glyphs:
@@ -256,17 +258,15 @@ def mask(text: str | None) -> str | None:
 
 def masked(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """docs with the personal data of its text column masked; n_chars, where present, follows the text."""
-    schema = docs.schema
-    where = docs.columns.index(text_col)
 
-    def run(batches):
-        for batch in by_bytes(batches, text_col):
-            columns = list(batch.columns)
-            columns[where] = pa.array([mask(t) for t in columns[where].to_pylist()], pa.string())
-            yield pa.RecordBatch.from_arrays(columns, batch.schema.names)
+    @F.arrow_udf("string")
+    def mask_texts(texts: pa.Array) -> pa.Array:
+        return pa.array([mask(t.as_py()) for t in texts], pa.string())
 
-    out = docs.mapInArrow(run, schema)
-    return out.withColumn("n_chars", F.when(F.col(text_col).isNull(), F.col("n_chars")).otherwise(F.length(text_col)).cast(schema["n_chars"].dataType)) if "n_chars" in docs.columns else out
+    out = docs.withColumn(text_col, mask_texts(F.col(text_col)))
+    if "n_chars" not in docs.columns:
+        return out
+    return out.withColumn("n_chars", F.when(F.col(text_col).isNull(), F.col("n_chars")).otherwise(F.length(text_col)).cast(docs.schema["n_chars"].dataType))
 
 
 def op7(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -171,33 +171,30 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Forest:
     return boost(x, np.array([r["quality"] for r in got], np.float64))
 
 
-def scored(docs: DataFrame, forest: Forest, text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """`keep` columns and the score of every row."""
-    keep = keep or ["doc_id"]
-    narrow = docs.select(F.col(text_col).alias("__text"), *(F.col(c).alias(f"__k{i}") for i, c in enumerate(keep)))
+def scored(docs: DataFrame, forest: Forest, text_col: str = "text", name: str = "quality_score") -> DataFrame:
+    """docs and the score of every row; only texts go to Python, and only scores come back."""
     held = docs.sparkSession.sparkContext.broadcast(forest)
 
-    def run(batches):
-        for batch in by_bytes(batches, "__text"):
-            for at in range(0, batch.num_rows, 1000):
-                part = batch.slice(at, 1000)
-                x = np.array([statistics(t) for t in part.column(0).to_pylist()], np.float64)
-                yield pa.RecordBatch.from_arrays([*part.columns[1:], pa.array(held.value.score(x))], [*part.schema.names[1:], "__score"])
+    @F.arrow_udf("double")
+    def score(texts: pa.Array) -> pa.Array:
+        parts = []
+        for at in range(0, len(texts), 500):
+            x = np.array([statistics(t.as_py()) for t in texts.slice(at, 500)], np.float64)
+            parts.append(held.value.score(x))
+        return pa.array(np.concatenate(parts) if parts else np.empty(0), pa.float64())
 
-    kept = ", ".join(f"__k{i} {docs.schema[c].dataType.simpleString()}" for i, c in enumerate(keep))
-    out = narrow.mapInArrow(run, f"{kept}, __score double")
-    return out.select(*(F.col(f"__k{i}").alias(c) for i, c in enumerate(keep)), F.col("__score").alias("quality_score"))
+    return docs.withColumn(name, score(F.col(text_col)))
 
 
 def good_only(docs: DataFrame, labels: DataFrame, least: float = 0.5) -> DataFrame:
     """Rows of docs whose score is at least `least`."""
     forest = train(docs, labels)
-    return scored(docs, forest, keep=docs.columns).where(F.col("quality_score") >= least).select(*docs.columns)
+    return scored(docs, forest, name="__quality").where(F.col("__quality") >= least).drop("__quality")
 
 
 def op9(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     held_out = F.coalesce(crc_mod("doc_id", 3) == 1, F.lit(False))
     forest = train(docs.where(~held_out), labels.where(~held_out))
-    out = scored(docs, forest)
+    out = scored(docs.select("doc_id", "text"), forest)
     return out.select("doc_id", held_out.alias("held_out"), F.col("quality_score").alias("score"), (F.col("quality_score") >= 0.5).cast("int").alias("predicted"))

@@ -7,8 +7,9 @@ frames; beside it lies an Arrow index of (doc_id, offset, length, n_tokens), so
 without its neighbours. Rows are dealt to runs of neighbouring ids by quantiles of the ids; a run is a
 file, and the manifest has the number of ids before each file.
 
-The tokenizer drops white space, so a text's ids are those of its space-separated pieces in turn; each
-task keeps the ids of pieces it has met (at most CACHE of them) and asks the library for new ones only.
+The tokenizer drops white space, so a text's ids are those of its space-separated pieces in turn. The
+distinct pieces of a batch (by 64-bit hash) are split into words; each task keeps the ids of words it has
+met (at most CACHE and those of a batch) and asks the library for new ones only.
 
 Defined cases: a null or empty text has the end id only; rows that repeat an id are ordered by frame;
 null ids come first; a dictionary that can't be trained (too few samples) is empty.
@@ -20,6 +21,7 @@ import hashlib
 import io
 import itertools
 import os
+import unicodedata
 import zlib
 
 import numpy as np
@@ -30,64 +32,95 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_bytes, cut, open_fs, scratch, table
+from .common import Ragged, by_bytes, cut, gather, open_fs, scratch, span_hashes, table
 
 END = 2
 MAGIC = b"IDZSTD01"
 SAMPLE, DICT_BYTES, LEVEL = 4000, 64 << 10, 3
 #: Longest sample taken for the dictionary, in ids.
 SAMPLE_IDS = 2048
-CACHE = 400_000
+CACHE = 250_000
 VOCABULARY = _tokenizer_assets.path("word_bpe_49k.json")
 _kept: dict[str, "Pieces"] = {}
 
 
 class Pieces:
-    """Ids of space-separated pieces, remembered."""
+    """Ids of texts by their distinct pieces and words; new words are encoded together.
+
+    A word's last token carries the vocabulary's end-of-word mark, so the library encodes many words in
+    one call. Pieces with the text of a special token, or with the one letter whose lower case depends on
+    its place, go to the library as they are.
+    """
 
     def __init__(self, path: str):
+        import json
+
+        import regex
+
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        with open(path, encoding="utf-8") as f:
+            told = json.load(f)
+        split = told["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
+        self.word = regex.compile(split + "|\n")
+        mark = told["model"]["end_of_word_suffix"]
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.closes = np.zeros(max(vocabulary.values()) + 1, bool)
+        for token, i in vocabulary.items():
+            self.closes[i] = token.endswith(mark)
         self.forget()
 
     def forget(self) -> None:
-        self.slot: dict[str, int] = {}
-        self.flat = np.empty(1 << 16, np.uint32)
-        self.start = np.zeros(1 << 14, np.int64)
-        self.size = np.zeros(1 << 14, np.int64)
-        self.used = 0
-
-    def learn(self, fresh: list[str]) -> None:
-        for at in range(0, len(fresh), 20_000):
-            part = fresh[at : at + 20_000]
-            ids = [e.ids for e in self.tokenizer.encode_batch(part, add_special_tokens=False)]
-            sizes = np.fromiter(map(len, ids), np.int64, len(ids))
-            total, first = int(sizes.sum()), len(self.slot)
-            while self.used + total > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.empty_like(self.flat)])
-            while first + len(part) > len(self.start):
-                self.start, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.size))
-            self.flat[self.used : self.used + total] = np.fromiter(itertools.chain.from_iterable(ids), np.uint32, total)
-            self.start[first : first + len(part)] = self.used + np.cumsum(sizes) - sizes
-            self.size[first : first + len(part)] = sizes
-            self.slot.update(zip(part, range(first, first + len(part)), strict=True))
-            self.used += total
+        self.words = Ragged()
+
+    def _learn_words(self, fresh: list[str]) -> None:
+        for at in range(0, len(fresh), 50_000):
+            part = fresh[at : at + 50_000]
+            texts = [" ".join(part[i : i + 250]) for i in range(0, len(part), 250)]
+            ids = np.concatenate([np.array(e.ids, np.uint32) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)])
+            ends = np.flatnonzero(self.closes[ids]) + 1
+            if len(ends) != len(part):  # some word has no end mark or several
+                lists = [e.ids for e in self.tokenizer.encode_batch_fast(part, add_special_tokens=False)]
+                ids, ends = np.fromiter(itertools.chain.from_iterable(lists), np.uint32), np.cumsum([len(x) for x in lists])
+            self.words.add(part, ids, np.diff(np.r_[0, ends]))
+
+    def _ids(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all pieces in turn, number of ids of each)."""
+        text = b"\n".join(pieces).decode("utf-8", "surrogatepass")
+        found = self.word.findall(unicodedata.normalize("NFC", text).lower() + "\n")
+        if "\n" not in self.words.slot:
+            self.words.add(["\n"], np.empty(0, np.uint32), np.zeros(1, np.int64))
+        self._learn_words([w for w in dict.fromkeys(found) if w not in self.words.slot])
+        ids, ends = self.words.take(found)
+        breaks = np.fromiter((i for i, w in enumerate(found) if w == "\n"), np.int64)
+        sizes = np.diff(np.r_[0, ends[breaks]]) if pieces else np.empty(0, np.int64)
+        if "<|" in text or "\u03a3" in text:
+            lists = np.split(ids, np.cumsum(sizes)[:-1])
+            for i, p in enumerate(pieces):
+                if b"<|" in p or "\u03a3".encode() in p:
+                    lists[i] = np.array(self.tokenizer.encode(p.decode("utf-8", "surrogatepass"), add_special_tokens=False).ids, np.uint32)
+            ids, sizes = np.concatenate(lists), np.array([len(x) for x in lists])
+        return ids, sizes
 
     def encode(self, texts: list[str | None]) -> list[np.ndarray]:
-        if len(self.slot) > CACHE:
+        if not texts:
+            return []
+        if len(self.words.slot) > CACHE:
             self.forget()
-        pieces = [(t or "").replace("\n", " ").replace("\t", " ").split(" ") for t in texts]
-        flat = list(itertools.chain.from_iterable(pieces))
-        self.learn([x for x in dict.fromkeys(flat) if x not in self.slot])
-        slots = np.fromiter(map(self.slot.__getitem__, flat), np.int64, len(flat))
-        sizes = self.size[slots]
-        ends = np.cumsum(sizes)
-        where = np.repeat(self.start[slots] - (ends - sizes), sizes) + np.arange(ends[-1] if len(ends) else 0)
-        ids = self.flat[where]
-        bounds = ends[np.cumsum([len(p) for p in pieces]) - 1]
-        return np.split(ids, bounds[:-1])
+        docs = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
+        raw = b" ".join(docs)
+        data = np.frombuffer(raw, np.uint8)
+        inside = np.zeros(len(data) + 2, np.int8)
+        inside[1:-1] = (data != 32) & (data != 10) & (data != 9)
+        edge = np.flatnonzero(inside[1:] != inside[:-1])
+        start, end = edge[::2], edge[1::2]
+        doc_ends = np.cumsum([len(d) + 1 for d in docs])
+        _, first, which = np.unique(span_hashes(data, start, end), return_index=True, return_inverse=True)
+        ids, sizes = self._ids([raw[a:b] for a, b in zip(start[first].tolist(), end[first].tolist(), strict=True)])
+        out, ends = gather(ids, (np.cumsum(sizes) - sizes)[which], sizes[which])
+        return np.split(out, np.r_[0, ends][np.searchsorted(start, doc_ends)][:-1])
 
 
 def encoder(path: str) -> Pieces:
@@ -139,7 +172,7 @@ def write_ids(docs: DataFrame, folder: str, vocabulary: str = VOCABULARY) -> tup
     def encode(batches):
         bounds, dictionary = held.value
         squeeze = _codec(dictionary)[0].compress
-        for batch in by_bytes(batches, "text", 4 << 20):
+        for batch in by_bytes(batches, "text", 8 << 20):
             ids = encoder(vocabulary).encode(batch.column(1).to_pylist())
             run = np.searchsorted(bounds, pa.compute.fill_null(batch.column(0), lowest).to_numpy(zero_copy_only=False))
             yield pa.RecordBatch.from_arrays([pa.array(run, pa.int32()), batch.column(0), pa.array([len(x) + 1 for x in ids], pa.int64()), pa.array([squeeze(_serial(x)) for x in ids], pa.binary())], ["run", "doc_id", "n_tokens", "frame"])

@@ -16,24 +16,10 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_bytes, table
+from .common import by_bytes, powers, table
 
 K, WINDOW = 20, 31
-#: Odd, so that it has an inverse modulo 2**64.
-BASE = 0x9E3779B97F4A7C15 | 1
 _BLOCK = 1 << 20
-_powers: dict[str, np.ndarray] = {}
-
-
-def _tables(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if not _powers or len(_powers["up"]) < n:
-        size = max(1 << 14, 1 << (n - 1).bit_length())
-        mult = np.full(size, BASE, np.uint64)
-        mult[0] = 1
-        inv = np.full(size, pow(BASE, -1, 1 << 64), np.uint64)
-        inv[0] = 1
-        _powers["up"], _powers["down"] = np.cumprod(mult), np.cumprod(inv)
-    return _powers["up"], _powers["down"]
 
 
 def kgram_hashes(points: np.ndarray, k: int = K) -> np.ndarray:
@@ -42,7 +28,7 @@ def kgram_hashes(points: np.ndarray, k: int = K) -> np.ndarray:
     if not n:
         return np.empty(0, np.uint64)
     k = min(k, n)
-    up, down = _tables(n + 1)
+    up, down = powers(n + 1)
     sums = np.empty(n + 1, np.uint64)
     sums[0] = 0
     np.cumsum((points.astype(np.uint64) + np.uint64(1)) * up[:n], out=sums[1:])
