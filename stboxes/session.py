@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import atexit
 import os
 import shutil
 import tempfile
+import uuid
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _shipped: set[str] = set()
 
@@ -25,3 +27,24 @@ def ship_package(spark: SparkSession) -> SparkSession:
         shutil.rmtree(stage.parent)
         _shipped.add(app)
     return spark
+
+
+_own_root: list[str] = []
+
+
+def shared_root(spark: SparkSession) -> str:
+    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where it is unset."""
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        if not _own_root:
+            _own_root.append(tempfile.mkdtemp(prefix="stboxes-work-"))
+            atexit.register(shutil.rmtree, _own_root[0], ignore_errors=True)
+        root = f"file://{_own_root[0]}"
+    return root.rstrip("/")
+
+
+def cut(df: DataFrame, label: str) -> DataFrame:
+    """Write df to the shared folder and read it back: a lineage cut that outlives any executor."""
+    path = f"{shared_root(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
