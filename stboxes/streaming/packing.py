@@ -38,10 +38,12 @@ class Buffer:
     pieces: dict = field(default_factory=dict)
     held: int = 0
     flushes: int = 0
+    now: int = -(2**31)
 
     def add(self, object_id: int, t: int, x: int, y: int) -> list[tuple]:
-        """Boxes that leave the buffer because of this update."""
-        out = []
+        """Boxes that leave the buffer before this update: a full buffer is flushed when time moves on, so no piece that left grows."""
+        out = self.flush() if t > self.now and self.held >= self.capacity else []
+        self.now = max(self.now, t)
         before = self.last.get(object_id)
         if before is not None and t > before[0]:
             self.pieces.setdefault(object_id, []).append((before[0], t, min(before[1], x), max(before[1], x), min(before[2], y), max(before[2], y)))
@@ -50,8 +52,6 @@ class Buffer:
             a = self.pieces[object_id][-1]
             self.pieces[object_id][-1] = (a[0], a[1], min(a[2], x), max(a[3], x), min(a[4], y), max(a[5], y))
         self.last[object_id] = (t, x, y)
-        if self.held >= self.capacity:
-            out = self.flush()
         return out
 
     def flush(self, final: bool = False) -> list[tuple]:
