@@ -8,7 +8,7 @@ the bytes in order. The merge table has every pair of tokens whose concatenation
 is the rank of the joined bytes; a word that is a token is that token.
 
 A query holds at most WORDS words of up to LONG bytes. A longer word takes one round of the query for
-each merge, so it goes through the same rule with a heap instead. Each task remembers at most CACHE words.
+each merge, so it goes through the same rule with a heap instead. Each worker remembers at most CACHE stretches and words, by 64-bit hash.
 
 Defined cases: null and empty texts have no ids and decode to no bytes; bytes that are not whole
 characters decode as they are.
@@ -28,10 +28,10 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Ragged, by_bytes, gather, span_hashes, table
+from .common import HashStore, by_bytes, bytes_hashes, span_hashes, table
 
 RANKS = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
-WORDS, LONG, CACHE = 25_000, 512, 250_000
+WORDS, LONG, CACHE = 25_000, 512, 4_000_000
 _kept: dict[str, "ByteBpe"] = {}
 
 _CONTRACT = """
@@ -75,6 +75,8 @@ class ByteBpe:
         self._table("merges", {n: np.array(c, np.int32) for n, c in zip(("l", "r", "rank"), zip(*pairs, strict=True), strict=True)})
         # a character for each byte, so that text aggregation joins bytes
         self._table("vocabulary", {"id": np.array(list(self.ranks.values()), np.int32), "s": [t.decode("latin-1") for t in self.ranks]})
+        self.length = np.zeros(max(self.ranks.values()) + 1, np.int64)
+        self.length[list(self.ranks.values())] = [len(t) for t in self.ranks]
         self.byte = np.array([self.ranks[bytes([i])] for i in range(256)], np.int32)
         self.forget()
 
@@ -84,7 +86,7 @@ class ByteBpe:
         self.db.unregister("given")
 
     def forget(self) -> None:
-        self.words = Ragged()
+        self.words, self.stretches = HashStore(), HashStore()
 
     def contract(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """(ids, sizes) of words, by the recursive query."""
@@ -119,34 +121,47 @@ class ByteBpe:
                     heapq.heappush(heap, (r, a))
         return [self.ranks[p] for p in parts if p is not None]
 
-    def learn(self, fresh: list[str]) -> None:
-        for at in range(0, len(fresh), WORDS):
-            words = fresh[at : at + WORDS]
-            raw = [x.encode("utf-8", "surrogatepass") for x in words]
-            known = [i for i, b in enumerate(raw) if b in self.ranks]
-            long_ = [i for i, b in enumerate(raw) if len(b) > LONG and b not in self.ranks]
-            rest = [i for i, b in enumerate(raw) if len(b) <= LONG and b not in self.ranks]
+    def learn(self, keys: np.ndarray, raw: list[bytes]) -> None:
+        """Ids of new words."""
+        for at in range(0, len(raw), WORDS):
+            words = raw[at : at + WORDS]
+            known = [i for i, b in enumerate(words) if b in self.ranks]
+            long_ = [i for i, b in enumerate(words) if len(b) > LONG and b not in self.ranks]
+            rest = [i for i, b in enumerate(words) if len(b) <= LONG and b not in self.ranks]
             sizes = np.ones(len(words), np.int64)
-            parts = [np.array([self.ranks[raw[i]] for i in known], np.int32)]
+            parts = [np.array([self.ranks[words[i]] for i in known], np.int32)]
             if rest:
-                ids, n = self.contract([raw[i] for i in rest])
-                sizes[rest] = n
+                ids, sizes[rest] = self.contract([words[i] for i in rest])
                 parts.append(ids)
             for i in long_:
-                parts.append(np.array(self.contract_long(raw[i]), np.int32))
+                parts.append(np.array(self.contract_long(words[i]), np.int32))
                 sizes[i] = len(parts[-1])
             order = np.array(known + rest + long_, np.int64)
-            self.words.add([words[i] for i in order.tolist()], np.concatenate(parts), sizes[order])
+            self.words.add(keys[at : at + WORDS][order], np.concatenate(parts), sizes[order])
+
+    def _learn_stretches(self, keys: np.ndarray, raw: list[str]) -> None:
+        """Ids of new stretches: their words, and of these the new ones."""
+        found = list(map(self.pattern.findall, raw))
+        flat = list(itertools.chain.from_iterable(found))
+        place = {w: i for i, w in enumerate(dict.fromkeys(flat))}
+        words = [w.encode("utf-8", "surrogatepass") for w in place]
+        hashes = bytes_hashes(words)
+        new = np.flatnonzero(self.words.find(hashes) < 0)
+        self.learn(hashes[new], [words[i] for i in new.tolist()])
+        entries = self.words.find(hashes)[np.fromiter(map(place.__getitem__, flat), np.int64, len(flat))]
+        ids, ends = self.words.take(entries)
+        self.stretches.add(keys, ids, np.diff(np.r_[0, ends][np.cumsum([0, *map(len, found)])]))
 
     def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts in turn, number of ids of each).
 
         A single space between two characters that are no white space starts a stretch that the pattern
-        matches by itself, so only the distinct stretches of a batch (by 64-bit hash) are matched.
+        matches by itself, so only stretches that are new to the task (by 64-bit hash) are matched. A text
+        whose tokens have not its length in bytes, after a clash of hashes, is encoded afresh.
         """
         if not texts:
             return np.empty(0, np.int32), np.empty(0, np.int64)
-        if len(self.words.slot) > CACHE:
+        if len(self.stretches) + len(self.words) > CACHE:
             self.forget()
         docs = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
         raw = b"".join(docs)
@@ -154,20 +169,25 @@ class ByteBpe:
         blank = (data == 32) | ((data >= 9) & (data <= 13)) | ((data >= 28) & (data <= 31))
         begins = np.zeros(len(data) + 1, bool)
         begins[1:-2] = (data[1:-1] == 32) & ~blank[:-2] & ~blank[2:]
-        doc_ends = np.cumsum([len(d) for d in docs])
+        doc_sizes = np.array([len(d) for d in docs])
+        doc_ends = np.cumsum(doc_sizes)
         begins[doc_ends] = True
         begins[0] = True
         edge = np.flatnonzero(begins)
         start, end = edge[:-1], edge[1:]
-        _, first, which = np.unique(span_hashes(data, start, end), return_index=True, return_inverse=True)
-        match = self.pattern.findall
-        found = [match(raw[a:b].decode("utf-8", "surrogatepass")) for a, b in zip(start[first].tolist(), end[first].tolist(), strict=True)]
-        flat = list(itertools.chain.from_iterable(found))
-        self.learn([x for x in dict.fromkeys(flat) if x not in self.words.slot])
-        ids, ends = self.words.take(flat)
-        upto = np.r_[0, ends][np.cumsum([0, *map(len, found)])]
-        out, out_ends = gather(ids, upto[:-1][which], np.diff(upto)[which])
-        return out.astype(np.int32), np.diff(np.r_[0, out_ends][np.r_[0, np.searchsorted(start, doc_ends)]])
+        keys, first, which = np.unique(span_hashes(data, start, end), return_index=True, return_inverse=True)
+        new = np.flatnonzero(self.stretches.find(keys) < 0)
+        self._learn_stretches(keys[new], [raw[a:b].decode("utf-8", "surrogatepass") for a, b in zip(start[first[new]].tolist(), end[first[new]].tolist(), strict=True)])
+        out, ends = self.stretches.take(self.stretches.find(keys)[which])
+        bounds = np.r_[0, ends][np.r_[0, np.searchsorted(start, doc_ends)]]
+        made = np.diff(np.r_[0, np.cumsum(self.length[out])][bounds])
+        if (made != doc_sizes).any():
+            parts = np.split(out, bounds[1:-1])
+            for i in np.flatnonzero(made != doc_sizes):
+                words = [x.encode("utf-8", "surrogatepass") for x in self.pattern.findall(texts[i])]
+                parts[i] = np.array([k for w in words for k in ([self.ranks[w]] if w in self.ranks else self.contract_long(w))], np.uint32)
+            return np.concatenate(parts).astype(np.int32), np.array([len(p) for p in parts], np.int64)
+        return out.astype(np.int32), np.diff(bounds)
 
     def decode(self, ids: np.ndarray, sizes: np.ndarray) -> list[bytes]:
         """Bytes of each document, by ordered aggregation."""

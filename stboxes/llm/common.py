@@ -158,3 +158,66 @@ def gather(flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> tuple[np.nd
     ends = np.cumsum(size)
     where = np.repeat(start - (ends - size), size) + np.arange(ends[-1] if len(ends) else 0)
     return flat[where], ends
+
+
+class HashStore:
+    """Lists of ids by 64-bit hash, in sorted numpy segments: about 20 bytes an entry beside the ids.
+
+    Two keys share a hash with chance n**2 / 2**65 for n entries.
+    """
+
+    def __init__(self):
+        self.segments: list[tuple[np.ndarray, np.ndarray]] = []  # sorted keys, entry numbers
+        self.start = np.empty(0, np.int64)
+        self.size = np.empty(0, np.int32)
+        self.flat = np.empty(1 << 16, np.uint32)
+        self.used = 0
+
+    def __len__(self) -> int:
+        return len(self.start)
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """Entry numbers of keys, -1 for unknown ones."""
+        out = np.full(len(keys), -1, np.int64)
+        left = np.arange(len(keys))
+        for known, entry in self.segments:
+            if not len(left):
+                break
+            spot = np.minimum(np.searchsorted(known, keys[left]), len(known) - 1)
+            hit = known[spot] == keys[left]
+            out[left[hit]] = entry[spot[hit]]
+            left = left[~hit]
+        return out
+
+    def add(self, keys: np.ndarray, ids: np.ndarray, sizes: np.ndarray) -> None:
+        """New entries for keys that are not known."""
+        if not len(keys):
+            return
+        while self.used + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.empty_like(self.flat)])
+        self.flat[self.used : self.used + len(ids)] = ids
+        entry = np.arange(len(self.start), len(self.start) + len(keys))
+        self.start = np.concatenate([self.start, self.used + np.cumsum(sizes) - sizes])
+        self.size = np.concatenate([self.size, np.asarray(sizes, np.int32)])
+        self.used += len(ids)
+        order = np.argsort(keys)
+        self.segments.append((keys[order], entry[order]))
+        while len(self.segments) > 1 and len(self.segments[-1][0]) * 2 > len(self.segments[-2][0]):
+            (a, x), (b, y) = self.segments.pop(), self.segments.pop()
+            both, numbers = np.concatenate([a, b]), np.concatenate([x, y])
+            order = np.argsort(both, kind="stable")
+            self.segments.append((both[order], numbers[order]))
+
+    def take(self, entries: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of the entries in turn, running number of ids after each)."""
+        return gather(self.flat, self.start[entries], self.size[entries].astype(np.int64))
+
+
+def bytes_hashes(parts: list[bytes]) -> np.ndarray:
+    """span_hashes of separate byte strings; empty ones hash to 0."""
+    sizes = np.fromiter(map(len, parts), np.int64, len(parts))
+    ends = np.cumsum(sizes)
+    out = np.zeros(len(parts), np.uint64)
+    full = sizes > 0
+    out[full] = span_hashes(np.frombuffer(b"".join(parts), np.uint8), (ends - sizes)[full], ends[full])
+    return out

@@ -39,7 +39,7 @@ MAGIC = b"IDZSTD01"
 SAMPLE, DICT_BYTES, LEVEL = 4000, 64 << 10, 3
 #: Longest sample taken for the dictionary, in ids.
 SAMPLE_IDS = 2048
-CACHE = 250_000
+CACHE = 300_000
 VOCABULARY = _tokenizer_assets.path("word_bpe_49k.json")
 _kept: dict[str, "Pieces"] = {}
 
