@@ -59,7 +59,7 @@ def conversation_samples(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Turns of a conversation: length and number of space-separated words."""
     turns = read_table(spark, sf_dir, "conversations")
     x, y = F.coalesce(F.length("text"), F.lit(0)).cast("bigint"), F.coalesce(F.size(F.split("text", " ")), F.lit(0)).cast("bigint")
-    return turns.select(F.col("conv_id").alias("object_id"), F.col("turn").cast("int").alias("t"), F.lit(0).alias("at"), F.monotonically_increasing_id().alias("seq"), x.alias("x_lo"), x.alias("x_hi"), y.alias("y_lo"), y.alias("y_hi"))
+    return turns.select(F.col("conv_id").alias("object_id"), F.col("turn").cast("int").alias("t"), F.lit(0).alias("at"), F.col("turn").alias("seq"), x.alias("x_lo"), x.alias("x_hi"), y.alias("y_lo"), y.alias("y_hi"))
 
 
 def to_cells(samples: DataFrame, motion: str = "step") -> DataFrame:
