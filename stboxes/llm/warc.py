@@ -33,9 +33,9 @@ GZIP = 31
 _PIECE = 1 << 20
 
 
-def record(page_id, url, payload: bytes, sha1_hex: str, refers_to=None, revisit: bool = False) -> bytes:
-    """One WARC record. A revisit has the HTTP head of the full response and no payload."""
-    http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n\r\n".encode()
+def record(page_id, url, payload: bytes, sha1_hex: str, refers_to=None, revisit: bool = False, size: int | None = None) -> bytes:
+    """One WARC record. A revisit has the HTTP head of the full response, of `size` bytes, and no payload."""
+    http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload) if size is None else size}\r\n\r\n".encode()
     body = http if revisit else http + payload
     head = [VERSION, f"WARC-Type: {'revisit' if revisit else 'response'}", f"WARC-Record-ID: <urn:page:{page_id}>", f"WARC-Date: {DATE}", f"WARC-Target-URI: {' '.join((url or '').split())}", f"WARC-Payload-Digest: sha1:{base64.b32encode(bytes.fromhex(sha1_hex)).decode()}"]
     if revisit:
@@ -93,7 +93,7 @@ def _told(rows: list[tuple]) -> pa.RecordBatch:
 
 
 def write_monolithic(rows: DataFrame, folder: str, roll: int = 256 << 20) -> DataFrame:
-    """Rows (page_id, url, html, hex, revisit, refers_to) as whole-file gzip archives; the manifest of files."""
+    """Rows (page_id, url, html, hex, size, revisit, refers_to) as whole-file gzip archives; the manifest of files."""
 
     def run(batches):
         at = TaskContext.get()
@@ -101,11 +101,11 @@ def write_monolithic(rows: DataFrame, folder: str, roll: int = 256 << 20) -> Dat
         fs.create_dir(root, recursive=True)
         out, told, files = None, [0, 0], 0
         for batch in batches:
-            for page, url, html, digest, revisit, refers in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for page, url, html, digest, size, revisit, refers in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if out is None:
                     path = f"{root}/part-{at.partitionId():06d}-{at.taskAttemptId()}-{files}.warc.gz"
                     out, z, told, files = fs.open_output_stream(path, compression=None), zlib.compressobj(1, zlib.DEFLATED, GZIP), [0, 0], files + 1
-                raw = record(page, url, (html or "").encode("utf-8", "surrogatepass"), digest, refers, revisit)
+                raw = record(page, url, (html or "").encode("utf-8", "surrogatepass"), digest, refers, revisit, size)
                 out.write(z.compress(raw))
                 told[0] += 1
                 told[1] += len(raw)
@@ -119,7 +119,7 @@ def write_monolithic(rows: DataFrame, folder: str, roll: int = 256 << 20) -> Dat
             out.close()
             yield _told([(path, *told)])
 
-    return cut(rows.select("page_id", "url", "html", "hex", "revisit", "refers_to").mapInArrow(run, MANIFEST), "manifest")
+    return cut(rows.select("page_id", "url", "html", "hex", "size", "revisit", "refers_to").mapInArrow(run, MANIFEST), "manifest")
 
 
 def _spread(manifest: DataFrame) -> DataFrame:
@@ -193,16 +193,26 @@ def read_archives(manifest: DataFrame, payloads: bool = True) -> DataFrame:
 
 
 def classify(pages: DataFrame, least: int = 0) -> DataFrame:
-    """Each page with its payload's SHA-1, and whether it revisits the page of the largest id with that payload.
+    """Each page with its payload's SHA-1 and size, and whether it revisits the page of the largest id with that payload.
 
-    The table of leaders has a row for each payload, combined before its shuffle; the join splits a
-    hot payload's rows at run time.
+    The table of leaders has a row for each payload, combined before its shuffle; the join splits a hot
+    payload's rows at run time. Rows are told apart by their content only: where a leading row is there
+    several times, one copy is the response and the table of leaders gives the others.
     """
-    rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", F.sha1(F.coalesce("html", F.lit("")).cast("binary")).alias("hex")).withColumn("row", F.monotonically_increasing_id())
-    leaders = rows.groupBy("hex").agg(F.max(F.struct("page_id", "row")).alias("first"))
-    joined = rows.join(leaders, "hex")
-    again = (F.col("row") != F.col("first.row")) & (F.octet_length(F.coalesce("html", F.lit(""))) >= least)
-    return joined.select("page_id", "url", "html", "hex", again.alias("revisit"), F.when(again, F.col("first.page_id")).alias("refers_to"))
+    body = F.coalesce("html", F.lit(""))
+    rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", F.sha1(body.cast("binary")).alias("hex"), F.octet_length(body).cast("long").alias("size"))
+    leaders = rows.groupBy("hex", "size", "page_id", "url").agg(F.count("*").alias("n")).groupBy("hex", "size").agg(F.max(F.struct("page_id", "url", "n")).alias("first"))
+    leaders = cut(leaders, "leaders")
+    joined = rows.join(leaders.drop("size"), "hex")
+    top = F.col("page_id").eqNullSafe(F.col("first.page_id")) & F.col("url").eqNullSafe(F.col("first.url"))
+    again = ~top & (F.col("size") >= least)
+    columns = ["page_id", "url", "html", "hex", "size", again.alias("revisit"), F.when(again, F.col("first.page_id")).alias("refers_to")]
+    repeats = leaders.where(F.col("first.n") > 1).where(F.col("size") >= least)
+    if not repeats.limit(1).count():
+        return joined.select(*columns)
+    several = top & (F.col("first.n") > 1) & (F.col("size") >= least)
+    copies = repeats.withColumn("copy", F.explode(F.sequence(F.lit(2).cast("bigint"), F.col("first.n")))).select(F.col("first.page_id").alias("page_id"), F.col("first.url").alias("url"), F.lit(None).cast("string").alias("html"), "hex", "size", F.lit(True).alias("revisit"), F.col("first.page_id").alias("refers_to"))
+    return joined.where(~several).select(*columns).unionByName(joined.where(several).select(*columns).dropDuplicates(["hex"])).unionByName(copies)
 
 
 def archive(pages: DataFrame, least: int = 0) -> DataFrame:
