@@ -1,9 +1,10 @@
 """Language-model scores by online logistic mixing of hashed-context bit predictors.
 
 The scored text is the sequence of its lower-cased (A-Z) words joined by spaces and closed by an end
-byte. Each byte is a path of binary decisions in the prefix code of the byte before it (a Huffman tree
-of corpus counts), so frequent bytes take few decisions. Predictors count the outcomes of each decision
-in contexts (the last 1, 2, 4, 9 bytes, the word so far), hashed to slots, over all training documents. A document is
+byte. Each byte is a path of binary decisions in the prefix code of the byte, or frequent pair of bytes, before
+it (Huffman trees of corpus counts), so likely bytes take few decisions. Predictors count the outcomes of
+each decision, by the node of the code and in contexts (the last 4 and 9 bytes, the word so far) hashed to
+slots, over all training documents. A document is
 then coded online: the log odds of the predictors, each closed by a gate where its slot has little
 evidence, are summed with weights that follow every decision by gradient steps, and a second unit refines
 the sum adaptively by a scale and an offset of its own. The total of the code lengths is the score.
@@ -35,9 +36,13 @@ from pyspark.sql import functions as F
 from .common import by_bytes, crc_mod, cut, powers, span_hashes, table
 
 #: Hashed contexts and the bits of their slot numbers: the last n bytes, or the word so far.
-CONTEXTS = ((2, 18), (4, 21), ("word", 22), (9, 22))
-LANE = 1536
-START, RATE, REFINE = (0.0, 0.1, 0.3, 0.4, 0.4), 0.03, 0.005
+CONTEXTS = ((4, 21), ("word", 22), (9, 22))
+#: Pairs of bytes with a code of their own, the most frequent ones.
+PAIRS = 1024
+LANE = 1024
+#: Parts of a unit of log odds in a model's table.
+STEPS = 14
+START, RATE, REFINE = (0.2, 0.3, 0.4, 0.4), 0.03, 0.005
 #: Added to each count of a slot; evidence at which a slot's gate is half open.
 PRIOR, GATE = np.float32(0.1), np.float32(0.2)
 PAD = 12
@@ -52,36 +57,50 @@ def canonical(text: str | None) -> bytes:
     return b" ".join((text or "").encode("utf-8", "surrogatepass").lower().split()) + b"\n"
 
 
+def _huffman(weights: list[int]) -> list[list[tuple[int, int]]]:
+    """For each symbol its path from the root: (inner node, decision)."""
+    heap = [(w, s, s) for s, w in enumerate(weights)]
+    heapq.heapify(heap)
+    parent, n = {}, len(weights)
+    nodes = n
+    while len(heap) > 1:
+        a, b = heapq.heappop(heap), heapq.heappop(heap)
+        parent[a[2]], parent[b[2]] = (nodes, 0), (nodes, 1)
+        heapq.heappush(heap, (a[0] + b[0], nodes, nodes))
+        nodes += 1
+    paths = []
+    for s in range(n):
+        path, x = [], s
+        while x in parent:
+            up, bit = parent[x]
+            path.append((up - n, bit))
+            x = up
+        paths.append(path[::-1])
+    return paths
+
+
 class Code:
-    """A prefix code of bytes for each preceding byte: for pair = before * 256 + byte, the decisions on its path."""
-
-    def __init__(self, counts: np.ndarray):
-        counts = counts.reshape(256, 256)
-        paths: list[list[int]] = [[] for _ in range(1 << 16)]
-        for before in range(256):
-            row = counts[before] + max(1, int(counts[before].sum()) >> 12)
-            heap = [(int(c), s, s) for s, c in enumerate(row)]
-            heapq.heapify(heap)
-            parent, side, nodes = {}, {}, 256
-            while len(heap) > 1:
-                a, b = heapq.heappop(heap), heapq.heappop(heap)
-                for x, bit in ((a[2], 0), (b[2], 1)):
-                    parent[x], side[x] = nodes, bit
-                heapq.heappush(heap, (a[0] + b[0], nodes, nodes))
-                nodes += 1
-            for byte in range(256):
-                x, path = byte, []
-                while x in parent:
-                    path.append(((before * 255 + parent[x] - 256) << 1) | side[x])
-                    x = parent[x]
-                paths[before * 256 + byte] = path[::-1]
-        self.size = np.array([len(p) for p in paths], np.int32)
+    """A prefix code of bytes for each row: the preceding byte, or one of the frequent preceding pairs.
+
+    size and start give, for row * 256 + byte, the stretch of path: (row * 255 + inner node) << 1 | decision.
+    """
+
+    def __init__(self, row_of_pair: np.ndarray, counts: np.ndarray):
+        self.row_of_pair = row_of_pair.astype(np.int32)
+        size, path = [], []
+        for row, own in enumerate(counts.reshape(-1, 256)):
+            floor = max(1, int(own.sum()) >> 12)
+            for p in _huffman([int(c) + floor for c in own]):
+                size.append(len(p))
+                path += [((row * 255 + node) << 1) | bit for node, bit in p]
+        self.rows = len(size) // 256
+        self.size = np.array(size, np.int32)
         self.start = (np.cumsum(self.size) - self.size).astype(np.int32)
-        self.path = np.array([x for p in paths for x in p], np.int32)  # node << 1 | decision
+        self.path = np.array(path, np.int32)
 
 
 class Stream:
-    """The decisions of a batch of canonical texts: pair path entry, byte of each, document bounds."""
+    """The decisions of a batch of canonical texts: path entry of each, their number for each byte, document bounds."""
 
     def __init__(self, texts: list[bytes], code: Code):
         raw = np.frombuffer(b"".join(b"\n" * PAD + t for t in texts), np.uint8)
@@ -92,15 +111,15 @@ class Stream:
         told[begin + sizes] -= 1
         self.at = np.flatnonzero(np.cumsum(told[:-1]))  # bytes that are coded
         self.raw = raw
-        pair = (raw[self.at - 1].astype(np.int32) << 8) | raw[self.at]
-        n = code.size[pair]
-        ends = np.cumsum(n)
-        self.byte = np.repeat(np.arange(len(pair), dtype=np.int32), n)
-        self.entry = code.path[np.arange(ends[-1], dtype=np.int32) + np.repeat((code.start[pair] - (ends - n)).astype(np.int32), n)]
+        before = (raw[self.at - 2].astype(np.int32) << 8) | raw[self.at - 1]
+        spot = (code.row_of_pair[before] << 8) | raw[self.at]
+        self.n = code.size[spot]
+        ends = np.cumsum(self.n)
+        self.entry = code.path[np.arange(ends[-1], dtype=np.int32) + np.repeat((code.start[spot] - (ends - self.n)).astype(np.int32), self.n)]
         self.bounds = np.r_[0, ends[np.cumsum(sizes) - 1]]
 
     def contexts(self) -> list[np.ndarray]:
-        """For each hashed context, a 32-bit hash of what stands before each coded byte."""
+        """For each hashed context, a 32-bit hash of what stands before each coded byte, repeated for its decisions."""
         out = []
         up, down = powers(len(self.raw) + 1)
         sums = np.empty(len(self.raw) + 1, np.uint64)
@@ -108,14 +127,14 @@ class Stream:
         np.cumsum((self.raw.astype(np.uint64) + np.uint64(1)) * up[: len(self.raw)], out=sums[1:])
         for kind, _ in CONTEXTS:
             if kind == "word":
-                begin = np.where((self.raw == 32) | (self.raw == END_BYTE), np.arange(1, len(self.raw) + 1), 0)
+                begin = np.where((self.raw == 32) | (self.raw == END_BYTE), np.arange(1, len(self.raw) + 1, dtype=np.int32), np.int32(0))
                 begin = np.maximum.accumulate(begin)[self.at - 1]
                 mixed = (sums[self.at] - sums[begin]) * down[begin]
-            else:
-                mixed = (sums[self.at] - sums[self.at - kind]) * down[self.at - kind]
+            else:  # stretches of one length: no look-ups before the last
+                mixed = ((sums[kind:] - sums[:-kind]) * down[: len(sums) - kind])[self.at - kind]
             mixed ^= mixed >> np.uint64(31)
             mixed *= np.uint64(0x9E3779B97F4A7C15)
-            out.append((mixed >> np.uint64(32)).astype(np.uint32))
+            out.append(np.repeat((mixed >> np.uint64(32)).astype(np.uint32), self.n))
         return out
 
 
@@ -127,29 +146,27 @@ def _slots(context: np.ndarray, node: np.ndarray, bits: int) -> np.ndarray:
 
 
 class Counts:
-    """Outcomes by (slot << 1 | decision), for the direct first order and each hashed one."""
+    """Outcomes by (slot << 1 | decision), for the nodes of the code and each hashed context."""
 
-    def __init__(self):
-        self.tables = [np.zeros(256 * 255 * 2, np.int64)] + [np.zeros(2 << bits, np.int32) for _, bits in CONTEXTS]
+    def __init__(self, code: Code):
+        self.code = code
+        self.tables = [np.zeros(code.rows * 255 * 2, np.int64)] + [np.zeros(2 << bits, np.int32) for _, bits in CONTEXTS]
 
-    def add(self, texts: list[bytes], code: Code) -> None:
-        stream = Stream(texts, code)
-        contexts = stream.contexts()
-        for lo in range(0, len(stream.entry), 1 << 18):
-            entry, byte = stream.entry[lo : lo + (1 << 18)], stream.byte[lo : lo + (1 << 18)]
-            found = np.bincount(entry)
-            self.tables[0][: len(found)] += found
-            bit = (entry & 1).astype(np.uint32)
-            for table_, context, (_, bits) in zip(self.tables[1:], contexts, CONTEXTS, strict=True):
-                np.add.at(table_, (_slots(context[byte], entry >> 1, bits) << np.uint32(1)) | bit, np.int32(1))
+    def add(self, texts: list[bytes]) -> None:
+        stream = Stream(texts, self.code)
+        self.tables[0] += np.bincount(stream.entry, minlength=len(self.tables[0]))
+        for table_, context, (_, bits) in zip(self.tables[1:], stream.contexts(), CONTEXTS, strict=True):
+            for lo in range(0, len(stream.entry), 1 << 17):
+                entry = stream.entry[lo : lo + (1 << 17)]
+                np.add.at(table_, (_slots(context[lo : lo + (1 << 17)], entry >> 1, bits) << np.uint32(1)) | (entry & 1).astype(np.uint32), np.int32(1))
 
 
 def log_odds(counts: np.ndarray) -> np.ndarray:
-    """Log odds of each slot's outcomes, times its gate."""
+    """Log odds of each slot's outcomes, times its gate, in whole steps of 1 / STEPS: a byte a slot stays in the caches."""
     zero, one = counts.reshape(-1, 2).T.astype(np.float32)
     n = zero + one
     odds = np.log((one + PRIOR) / (zero + PRIOR)) * (n / (n + GATE))
-    return np.clip(odds, -9, 9, out=odds)
+    return np.rint(np.clip(odds, -9, 9, out=odds) * STEPS).astype(np.int8)
 
 
 class Model:
@@ -158,42 +175,56 @@ class Model:
     def __init__(self, code: Code, odds: list[np.ndarray]):
         self.code, self.odds = code, odds
 
+    def _inputs(self, stream: Stream, place: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+        """(odds of all predictors, sign of the decision) by place in the lanes; 0 where a lane has ended."""
+        x, sign = np.zeros((len(self.odds), size), np.int8), np.zeros(size, np.int8)
+        contexts = stream.contexts()
+        for lo in range(0, len(place), 1 << 17):
+            part = slice(lo, lo + (1 << 17))
+            entry, to = stream.entry[part], place[part]
+            node = entry >> 1
+            sign[to] = (entry & 1) * 2 - 1
+            x[0, to] = self.odds[0][node]
+            for k, (context, (_, bits)) in enumerate(zip(contexts, CONTEXTS, strict=True), 1):
+                x[k, to] = self.odds[k][_slots(context[part], node, bits)]
+        return x, sign
+
     def bits(self, texts: list[bytes]) -> np.ndarray:
         """Code length of each text in bits."""
         if not texts:
             return np.zeros(0)
         stream = Stream(texts, self.code)
-        contexts = stream.contexts()
         sizes = np.diff(stream.bounds)
         per = -(-sizes // LANE)
         doc = np.repeat(np.arange(len(texts)), per)
         number = np.arange(len(doc)) - np.repeat(np.cumsum(per) - per, per)
-        start = stream.bounds[:-1][doc] + number * LANE
-        length = np.minimum(LANE, stream.bounds[1:][doc] - start)
+        length = np.minimum(LANE, sizes[doc] - number * LANE)
         order = np.argsort(-length, kind="stable")
-        doc, start, length = doc[order], start[order], length[order]
-        active = np.searchsorted(-length, -np.arange(length[0]), "left") if len(length) else np.zeros(0, np.int64)
-        weights = np.repeat(np.array(START, np.float32)[:, None], len(doc), 1)
-        scale, offset = np.ones(len(doc), np.float32), np.zeros(len(doc), np.float32)
-        total = np.zeros(len(doc))
-        t, steps = 0, len(active)
-        while t < steps:
-            # odds of the next steps of all lanes, about 2 ** 18 decisions at once
-            upto = min(steps, t + max(1, (1 << 18) // max(1, int(active[t]))))
-            spot = np.concatenate([start[: active[i]] + i for i in range(t, upto)])
-            entry, byte = stream.entry[spot], stream.byte[spot]
-            node = entry >> 1
-            x = np.empty((len(self.odds), len(spot)), np.float32)
-            x[0] = self.odds[0][node]
-            for k, context in enumerate(contexts):
-                x[k + 1] = self.odds[k + 1][_slots(context[byte], node, CONTEXTS[k][1])]
-            sign = ((entry & 1) * 2 - 1).astype(np.float32)
-            at = 0
-            for i in range(t, upto):
-                n = active[i]
-                own, s, w = x[:, at : at + n], sign[at : at + n], weights[:, :n]
+        rank = np.empty(len(order), np.int64)
+        rank[order] = np.arange(len(order))
+        # lanes in descending length, each in a row of places; rows of a power of two would meet in the same cache sets
+        row = LANE + 16
+        begin = np.cumsum(length) - length
+        place = np.arange(len(stream.entry)) + np.repeat(rank * row - begin, length)
+        lanes = len(doc)
+        x, sign = self._inputs(stream, place, lanes * row)
+        x, sign = x.reshape(len(self.odds), lanes, row), sign.reshape(lanes, row)
+        length = length[order]
+        active = np.searchsorted(-length, -np.arange(length[0]), "left")
+        weights = np.repeat(np.array(START, np.float32)[:, None], lanes, 1)
+        scale, offset, total = np.ones(lanes, np.float32), np.zeros(lanes, np.float32), np.zeros(lanes)
+        for t in range(0, len(active), 32):
+            n = active[t]
+            block = np.ascontiguousarray(x[:, :n, t : t + 32].transpose(2, 0, 1)).astype(np.float32)
+            block *= np.float32(1 / STEPS)
+            signs = np.ascontiguousarray(sign[:n, t : t + 32].T).astype(np.float32)
+            for i in range(min(32, len(active) - t)):
+                n = active[t + i]
+                own, s, w = block[i, :, :n], signs[i, :n], weights[:, :n]
                 z = np.einsum("ka,ka->a", w, own)
-                m = s * (scale[:n] * z + offset[:n])
+                m = scale[:n] * z
+                m += offset[:n]
+                m *= s
                 np.maximum(m, -16, out=m)
                 e = np.exp(-m)
                 total[:n] += np.log2(1 + e)
@@ -202,27 +233,44 @@ class Model:
                 pull *= REFINE
                 scale[:n] += pull * z
                 offset[:n] += pull
-                at += n
-            t = upto
-        return np.bincount(doc, total, len(texts))
+        return np.bincount(doc[order], total, len(texts))
 
 
-def _code_of(train: DataFrame) -> Code:
-    """The prefix code from counts of byte pairs over all training texts."""
+def _summed_bins(train: DataFrame, bins: int, keys_of) -> np.ndarray:
+    """Counts of keys_of(bytes) over all training texts, added up in the tasks and then by key."""
 
     def run(batches):
-        total = np.zeros(1 << 16, np.int64)
-        for batch in by_bytes(batches, "text"):
-            raw = np.frombuffer(b"".join(b"\n" + canonical(t) for t in batch.column(0).to_pylist()), np.uint8)
-            total += np.bincount((raw[:-1].astype(np.int32) << 8) | raw[1:], minlength=1 << 16)
+        total = np.zeros(bins, np.int64)
+        for batch in by_bytes(batches, "text", 4 << 20):
+            raw = np.frombuffer(b"".join(b"\n\n" + canonical(t) for t in batch.column(0).to_pylist()), np.uint8)
+            total += np.bincount(keys_of(raw), minlength=bins)
         at = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(total[at])], ["pair", "n"])
+        yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(total[at])], ["bin", "n"])
+
+    counts = np.zeros(bins, np.int64)
+    for r in train.select("text").mapInArrow(run, "bin int, n long").groupBy("bin").agg(F.sum("n").alias("n")).collect():
+        counts[r["bin"]] = r["n"]
+    return counts
+
+
+def _pair(raw: np.ndarray) -> np.ndarray:
+    return (raw[:-1].astype(np.int32) << 8) | raw[1:]
+
+
+def _code_of(train: DataFrame) -> Code:
+    """Codes from counts over all training texts: of bytes by the byte before, then by the frequent pairs before."""
+    pairs = _summed_bins(train, 1 << 16, _pair)
+    frequent = np.argsort(-pairs, kind="stable")[:PAIRS]
+    frequent = frequent[pairs[frequent] > 0]
+    row_of_pair = np.arange(1 << 16, dtype=np.int32) & 255
+    row_of_pair[frequent] = 256 + np.arange(len(frequent))
+
+    def by_row(raw):
+        return (row_of_pair[_pair(raw)[:-1]] << 8) | raw[2:]
 
-    rows = train.select("text").mapInArrow(run, "pair int, n long").groupBy("pair").agg(F.sum("n").alias("n")).collect()
-    counts = np.zeros(1 << 16, np.int64)
-    for r in rows:
-        counts[r["pair"]] = r["n"]
-    return Code(counts)
+    counts = _summed_bins(train, (256 + len(frequent)) * 256, by_row)
+    counts[: 1 << 16] += pairs
+    return Code(row_of_pair, counts)
 
 
 def _pack(a: np.ndarray) -> bytes:
@@ -276,9 +324,9 @@ def train(docs: DataFrame) -> Model:
     held = docs.sparkSession.sparkContext.broadcast(code)
 
     def run(batches):
-        counts = Counts()
+        counts = Counts(held.value)
         for batch in by_bytes(batches, "text", 1 << 20):
-            counts.add([canonical(t) for t in batch.column(0).to_pylist()], held.value)
+            counts.add([canonical(t) for t in batch.column(0).to_pylist()])
         salt = TaskContext.get().partitionId()
         for k, t in enumerate(counts.tables):
             for b, lo in enumerate(range(0, len(t), 2 << _BLOCK_BITS)):
@@ -293,7 +341,7 @@ def train(docs: DataFrame) -> Model:
     parts = _summed(parts.withColumn("salt", F.lit(0)))
     parts = cut(parts, "counts")
     odds = []
-    for k, empty in enumerate(Counts().tables):  # a fixed number of blocks of fixed size
+    for k, empty in enumerate(Counts(code).tables):  # a fixed number of blocks of fixed size
         table_ = empty.astype(np.int64)
         for r in parts.where(F.col("k") == k).collect():
             block = _unpack(bytes(r["blob"]))
@@ -306,15 +354,15 @@ def text_key(raw: bytes) -> int:
     return xxhash.xxh64_intdigest(raw, 7)
 
 
-WORD_ROWS = "batch long, word long, n_train long, docs array<int>, counts array<int>, texts array<long>"
+WORD_ROWS = "batch long, word long, n_train int, docs array<long>, texts array<long>"
 
 
 def _word_rows(batches):
-    """Rows of a slice of texts: a word, its training count, and the texts it is in by their place in the slice.
+    """Rows of a slice of texts: a word, its training count, and for each text it is in, place in the slice << 32 | count.
 
     The first row also has the keys of the texts; `batch` is a hash of them.
     """
-    for batch in by_bytes(batches, "text", 4 << 20):
+    for batch in by_bytes(batches, "text", 8 << 20):
         texts = [canonical(t) for t in batch.column(0).to_pylist()]
         train_ = np.array(batch.column(1).to_pylist(), bool)
         keys = np.array([text_key(t) for t in texts], np.uint64)
@@ -336,17 +384,17 @@ def _word_rows(batches):
         in_train = np.add.reduceat(np.where(train_[doc[pair]], n, 0), first)
         lists = pa.array(np.r_[first, len(pair)], pa.int32())
         told = pa.array([keys.view(np.int64)] + [None] * (len(first) - 1), pa.list_(pa.int64()))
-        columns = [pa.array(np.full(len(first), number, np.int64)), pa.array(words[pair[first]].view(np.int64)), pa.array(in_train, pa.int64())]
-        columns += [pa.ListArray.from_arrays(lists, pa.array(v.astype(np.int32))) for v in (doc[pair], n)]
-        yield pa.RecordBatch.from_arrays([*columns, told], ["batch", "word", "n_train", "docs", "counts", "texts"])
+        columns = [pa.array(np.full(len(first), number, np.int64)), pa.array(words[pair[first]].view(np.int64)), pa.array(in_train, pa.int32())]
+        columns.append(pa.ListArray.from_arrays(lists, pa.array((doc[pair].astype(np.int64) << 32) | n)))
+        yield pa.RecordBatch.from_arrays([*columns, told], ["batch", "word", "n_train", "docs", "texts"])
 
 
 def unigram(docs: DataFrame, in_train: F.Column) -> tuple[DataFrame, int, int]:
     """((key, tokens, known, logs) by text key: tokens, those seen in training, sum of log10(c + 1) — times its copies; N; V)."""
     rows = cut(docs.select("text", in_train.alias("train")).mapInArrow(_word_rows, WORD_ROWS), "words")
     counts = rows.groupBy("word").agg(F.sum("n_train").alias("c"))
-    joined = rows.select("word", "batch", "docs", "counts").join(counts, "word")
-    flat = joined.select("c", "batch", F.explode(F.arrays_zip("docs", "counts")).alias("p")).select("c", "batch", F.col("p.docs").alias("doc"), F.col("p.counts").alias("n"))
+    joined = rows.select("word", "batch", "docs").join(counts, "word")
+    flat = joined.select("c", "batch", F.explode("docs").alias("p")).select("c", "batch", F.shiftright("p", 32).cast("int").alias("doc"), F.col("p").bitwiseAND(F.lit((1 << 32) - 1)).alias("n"))
     sums = flat.groupBy("batch", "doc").agg(F.sum("n").alias("tokens"), F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("known"), F.sum(F.col("n") * F.log10(F.col("c") + 1.0)).alias("logs"))
     named = rows.where("texts is not null").select("batch", F.posexplode("texts").alias("doc", "key")).distinct()
     by_key = sums.join(named, ["batch", "doc"]).groupBy("key").agg(*[F.sum(c).alias(c) for c in ("tokens", "known", "logs")])

@@ -153,12 +153,14 @@ def test_scores(spark, data, texts):
 
 
 def test_codes_are_complete_and_scores_free_of_company():
-    code = context_mixing.Code(np.arange(1 << 16) % 97)
-    kraft = (0.5 ** code.size.reshape(256, 256).astype(float)).sum(1)
-    assert kraft == pytest.approx(np.ones(256))
-    counts = context_mixing.Counts()
+    rows = np.arange(1 << 16) & 255
+    rows[97 * 256 + 98] = 256
+    code = context_mixing.Code(rows, np.arange(257 * 256) % 97)
+    kraft = (0.5 ** code.size.reshape(257, 256).astype(float)).sum(1)
+    assert kraft == pytest.approx(np.ones(257))
+    counts = context_mixing.Counts(code)
     some = [context_mixing.canonical(t) for t in ("the cat sat", "the cat ran off " * 90, "", "ünïcode Text")]
-    counts.add(some, code)
+    counts.add(some)
     model = context_mixing.Model(code, [context_mixing.log_odds(t) for t in counts.tables])
     alone = np.concatenate([model.bits([t]) for t in some])
     assert model.bits(some[::-1])[::-1] == pytest.approx(alone, rel=1e-5)
