@@ -1,10 +1,9 @@
 """Language-model scores by online logistic mixing of hashed-context bit predictors.
 
 The scored text is the sequence of its lower-cased (A-Z) words joined by spaces and closed by an end
-byte. Each byte is a path of binary decisions in the prefix code of the byte, or frequent pair of bytes, before
-it (Huffman trees of corpus counts), so likely bytes take few decisions. Predictors count the outcomes of
-each decision, by the node of the code and in contexts (the last 4 and 9 bytes, the word so far) hashed to
-slots, over all training documents. A document is
+byte. Each byte is a path of binary decisions in a prefix code that the three bytes before it choose (Huffman
+trees of corpus counts), so likely bytes take few decisions. Predictors count the outcomes of each decision,
+by the node of the code and in longer contexts hashed to slots, over all training documents. A document is
 then coded online: the log odds of the predictors, each closed by a gate where its slot has little
 evidence, are summed with weights that follow every decision by gradient steps, and a second unit refines
 the sum adaptively by a scale and an offset of its own. The total of the code lengths is the score.
@@ -35,16 +34,16 @@ from pyspark.sql import functions as F
 
 from .common import by_bytes, crc_mod, cut, powers, span_hashes, table
 
-#: Hashed contexts and the bits of their slot numbers: the last n bytes, or the word so far.
-CONTEXTS = ((4, 21), ("word", 22), (9, 22))
-#: Pairs of bytes with a code of their own, the most frequent ones.
-PAIRS = 1024
+#: Hashed contexts and the bits of their slot numbers: the last n bytes, or `word`, the word so far.
+CONTEXTS = ((5, 22), (9, 22))
+#: Bytes before a byte that choose its code, hashed to one of so many codes.
+CODE_ORDER, CODES = 3, 4096
 LANE = 1024
 #: Parts of a unit of log odds in a model's table.
 STEPS = 14
-START, RATE, REFINE = (0.2, 0.3, 0.4, 0.4), 0.03, 0.005
+START, RATE, REFINE = (0.4, 0.4, 0.4), 0.03, 0.005
 #: Added to each count of a slot; evidence at which a slot's gate is half open.
-PRIOR, GATE = np.float32(0.1), np.float32(0.2)
+PRIOR, GATE = np.float32(0.05), np.float32(0.1)
 PAD = 12
 END_BYTE = 10
 _BLOCK_BITS = 16
@@ -79,24 +78,39 @@ def _huffman(weights: list[int]) -> list[list[tuple[int, int]]]:
     return paths
 
 
+def code_rows(raw: np.ndarray) -> np.ndarray:
+    """For every byte from the CODE_ORDER-th on, the code that the bytes before it choose."""
+    wide = raw[: len(raw) - CODE_ORDER].astype(np.uint32)
+    for i in range(1, CODE_ORDER):
+        wide = (wide << np.uint32(8)) | raw[i : len(raw) - CODE_ORDER + i]
+    wide *= np.uint32(0x9E3779B1)
+    return (wide >> np.uint32(32 - (CODES - 1).bit_length())).astype(np.int32)
+
+
 class Code:
-    """A prefix code of bytes for each row: the preceding byte, or one of the frequent preceding pairs.
+    """A prefix code of bytes for each row of counts; rows without counts share one.
 
-    size and start give, for row * 256 + byte, the stretch of path: (row * 255 + inner node) << 1 | decision.
+    size and start give, for kept row * 256 + byte, the stretch of path: inner node << 1 | decision. A node of
+    the model is kept row * 255 + inner node.
     """
 
-    def __init__(self, row_of_pair: np.ndarray, counts: np.ndarray):
-        self.row_of_pair = row_of_pair.astype(np.int32)
+    def __init__(self, counts: np.ndarray):
+        counts = counts.reshape(CODES, 256)
+        used = np.flatnonzero(counts.any(1))
+        self.kept = np.zeros(CODES, np.int32)
+        self.kept[used] = 1 + np.arange(len(used))
         size, path = [], []
-        for row, own in enumerate(counts.reshape(-1, 256)):
-            floor = max(1, int(own.sum()) >> 12)
-            for p in _huffman([int(c) + floor for c in own]):
+        # 32 counts of all bytes' shares lie under each row, so rare rows fall back to them
+        under = counts.sum(0).astype(object) * 8192 // max(1, int(counts.sum())) + 1
+        for own in (np.zeros(256, np.int64), *counts[used]):
+            floor = int(own.sum()) >> 4
+            for p in _huffman([256 * int(c) + max(int(u), floor) for c, u in zip(own, under, strict=True)]):
                 size.append(len(p))
-                path += [((row * 255 + node) << 1) | bit for node, bit in p]
+                path += [(node << 1) | bit for node, bit in p]
         self.rows = len(size) // 256
         self.size = np.array(size, np.int32)
         self.start = (np.cumsum(self.size) - self.size).astype(np.int32)
-        self.path = np.array(path, np.int32)
+        self.path = np.array(path, np.uint16)
 
 
 class Stream:
@@ -111,11 +125,11 @@ class Stream:
         told[begin + sizes] -= 1
         self.at = np.flatnonzero(np.cumsum(told[:-1]))  # bytes that are coded
         self.raw = raw
-        before = (raw[self.at - 2].astype(np.int32) << 8) | raw[self.at - 1]
-        spot = (code.row_of_pair[before] << 8) | raw[self.at]
+        row = code.kept[code_rows(raw)[self.at - CODE_ORDER]]
+        spot = (row << 8) | raw[self.at]
         self.n = code.size[spot]
         ends = np.cumsum(self.n)
-        self.entry = code.path[np.arange(ends[-1], dtype=np.int32) + np.repeat((code.start[spot] - (ends - self.n)).astype(np.int32), self.n)]
+        self.entry = code.path[np.arange(ends[-1], dtype=np.int32) + np.repeat((code.start[spot] - (ends - self.n)).astype(np.int32), self.n)] + np.repeat(row * 510, self.n)
         self.bounds = np.r_[0, ends[np.cumsum(sizes) - 1]]
 
     def contexts(self) -> list[np.ndarray]:
@@ -236,41 +250,25 @@ class Model:
         return np.bincount(doc[order], total, len(texts))
 
 
-def _summed_bins(train: DataFrame, bins: int, keys_of) -> np.ndarray:
-    """Counts of keys_of(bytes) over all training texts, added up in the tasks and then by key."""
+def _code_of(train: DataFrame) -> Code:
+    """The codes from counts of bytes by code over all training texts, added up in the tasks and then by bin."""
+    bins = CODES * 256
 
     def run(batches):
         total = np.zeros(bins, np.int64)
-        for batch in by_bytes(batches, "text", 4 << 20):
-            raw = np.frombuffer(b"".join(b"\n\n" + canonical(t) for t in batch.column(0).to_pylist()), np.uint8)
-            total += np.bincount(keys_of(raw), minlength=bins)
+        for batch in by_bytes(batches, "text", 2 << 20):
+            raw = np.frombuffer(b"".join(b"\n" * CODE_ORDER + canonical(t) for t in batch.column(0).to_pylist()), np.uint8)
+            if len(raw):
+                key = (code_rows(raw) << 8) | raw[CODE_ORDER:]
+                np.add.at(total, key, np.int64(1))
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(total[at])], ["bin", "n"])
 
     counts = np.zeros(bins, np.int64)
-    for r in train.select("text").mapInArrow(run, "bin int, n long").groupBy("bin").agg(F.sum("n").alias("n")).collect():
+    summed = train.select("text").mapInArrow(run, "bin int, n long").groupBy("bin").agg(F.sum("n").alias("n"))
+    for r in summed.toLocalIterator():  # at most CODES * 256 rows of two numbers
         counts[r["bin"]] = r["n"]
-    return counts
-
-
-def _pair(raw: np.ndarray) -> np.ndarray:
-    return (raw[:-1].astype(np.int32) << 8) | raw[1:]
-
-
-def _code_of(train: DataFrame) -> Code:
-    """Codes from counts over all training texts: of bytes by the byte before, then by the frequent pairs before."""
-    pairs = _summed_bins(train, 1 << 16, _pair)
-    frequent = np.argsort(-pairs, kind="stable")[:PAIRS]
-    frequent = frequent[pairs[frequent] > 0]
-    row_of_pair = np.arange(1 << 16, dtype=np.int32) & 255
-    row_of_pair[frequent] = 256 + np.arange(len(frequent))
-
-    def by_row(raw):
-        return (row_of_pair[_pair(raw)[:-1]] << 8) | raw[2:]
-
-    counts = _summed_bins(train, (256 + len(frequent)) * 256, by_row)
-    counts[: 1 << 16] += pairs
-    return Code(row_of_pair, counts)
+    return Code(counts)
 
 
 def _pack(a: np.ndarray) -> bytes:
@@ -362,7 +360,7 @@ def _word_rows(batches):
 
     The first row also has the keys of the texts; `batch` is a hash of them.
     """
-    for batch in by_bytes(batches, "text", 8 << 20):
+    for batch in by_bytes(batches, "text", 6 << 20):
         texts = [canonical(t) for t in batch.column(0).to_pylist()]
         train_ = np.array(batch.column(1).to_pylist(), bool)
         keys = np.array([text_key(t) for t in texts], np.uint64)

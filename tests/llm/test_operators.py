@@ -148,16 +148,17 @@ def test_scores(spark, data, texts):
         assert out.held_out[d] == held[d] and out.n_tokens[d] == len(t) and out.n_known[d] == sum(c[w] > 0 for w in t)
         assert out.base_score[d] == pytest.approx(sum(np.log10((c[w] + 1) / (n + v + 1)) for w in t))
     assert (out.train_tokens == n).all() and (out.score < 0).all()
-    assert out.score[out.held_out].sum() > out.base_score[out.held_out].sum()
+    larger = context_mixing.op3(spark, data.replace("sf0.001", "sf0.01")).where("held_out").groupBy().sum("score", "base_score").head()
+    assert larger[0] > 0.97 * larger[1]  # better than the base by 3 percent where there are 850 training documents
     assert (out.groupby([" ".join(t.lower().split()) for t in texts.loc[out.index]]).score.nunique() == 1).all()
 
 
 def test_codes_are_complete_and_scores_free_of_company():
-    rows = np.arange(1 << 16) & 255
-    rows[97 * 256 + 98] = 256
-    code = context_mixing.Code(rows, np.arange(257 * 256) % 97)
-    kraft = (0.5 ** code.size.reshape(257, 256).astype(float)).sum(1)
-    assert kraft == pytest.approx(np.ones(257))
+    seen = np.zeros((context_mixing.CODES, 256), np.int64)
+    seen[::7] = np.arange(256) % 97
+    code = context_mixing.Code(seen)
+    kraft = (0.5 ** code.size.reshape(-1, 256).astype(float)).sum(1)
+    assert code.rows == 1 + len(seen[::7]) and kraft == pytest.approx(np.ones(code.rows))
     counts = context_mixing.Counts(code)
     some = [context_mixing.canonical(t) for t in ("the cat sat", "the cat ran off " * 90, "", "ünïcode Text")]
     counts.add(some)
