@@ -221,3 +221,13 @@ def bytes_hashes(parts: list[bytes]) -> np.ndarray:
     full = sizes > 0
     out[full] = span_hashes(np.frombuffer(b"".join(parts), np.uint8), (ends - sizes)[full], ends[full])
     return out
+
+
+def give_back_memory() -> None:
+    """Hand freed memory back to the system at the end of a task: idle workers then hold little. No effect without glibc."""
+    import ctypes
+
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass

@@ -32,7 +32,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_bytes, crc_mod, cut, powers, span_hashes, table
+from .common import by_bytes, crc_mod, cut, give_back_memory, powers, span_hashes, table
 
 #: Hashed contexts and the bits of their slot numbers: the last n bytes, or `word`, the word so far.
 CONTEXTS = ((5, 22), (9, 22))
@@ -101,16 +101,17 @@ class Code:
         self.kept[used] = 1 + np.arange(len(used))
         size, path = [], []
         # 32 counts of all bytes' shares lie under each row, so rare rows fall back to them
-        under = counts.sum(0).astype(object) * 8192 // max(1, int(counts.sum())) + 1
-        for own in (np.zeros(256, np.int64), *counts[used]):
-            floor = int(own.sum()) >> 4
-            for p in _huffman([256 * int(c) + max(int(u), floor) for c, u in zip(own, under, strict=True)]):
-                size.append(len(p))
-                path += [(node << 1) | bit for node, bit in p]
+        under = [int(n) * 8192 // max(1, int(counts.sum())) + 1 for n in counts.sum(0)]
+        for row in (-1, *used):
+            own = counts[row].tolist() if row >= 0 else [0] * 256
+            floor = sum(own) >> 4
+            found = _huffman([256 * c + max(u, floor) for c, u in zip(own, under, strict=True)])
+            size += [len(p) for p in found]
+            path.append(np.array([(node << 1) | bit for p in found for node, bit in p], np.uint16))
         self.rows = len(size) // 256
         self.size = np.array(size, np.int32)
         self.start = (np.cumsum(self.size) - self.size).astype(np.int32)
-        self.path = np.array(path, np.uint16)
+        self.path = np.concatenate(path)
 
 
 class Stream:
@@ -265,9 +266,9 @@ def _code_of(train: DataFrame) -> Code:
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(total[at])], ["bin", "n"])
 
     counts = np.zeros(bins, np.int64)
-    summed = train.select("text").mapInArrow(run, "bin int, n long").groupBy("bin").agg(F.sum("n").alias("n"))
-    for r in summed.toLocalIterator():  # at most CODES * 256 rows of two numbers
-        counts[r["bin"]] = r["n"]
+    # at most CODES * 256 rows of two numbers
+    summed = train.select("text").mapInArrow(run, "bin int, n long").groupBy("bin").agg(F.sum("n").alias("n")).toArrow()
+    counts[summed["bin"].to_numpy()] = summed["n"].to_numpy()
     return Code(counts)
 
 
@@ -331,6 +332,8 @@ def train(docs: DataFrame) -> Model:
                 part = t[lo : lo + (2 << _BLOCK_BITS)]
                 if part.any():
                     yield pa.RecordBatch.from_arrays([pa.array([x], pa.int32()) for x in (k, b, salt)] + [pa.array([_pack(part)])], ["k", "b", "salt", "blob"])
+        del counts
+        give_back_memory()
 
     parts = docs.select("text").mapInArrow(run, "k int, b int, salt int, blob binary")
     # blobs of FAN neighbouring tasks are added up at a time
@@ -360,7 +363,7 @@ def _word_rows(batches):
 
     The first row also has the keys of the texts; `batch` is a hash of them.
     """
-    for batch in by_bytes(batches, "text", 6 << 20):
+    for batch in by_bytes(batches, "text", 5 << 20):
         texts = [canonical(t) for t in batch.column(0).to_pylist()]
         train_ = np.array(batch.column(1).to_pylist(), bool)
         keys = np.array([text_key(t) for t in texts], np.uint64)
@@ -385,6 +388,7 @@ def _word_rows(batches):
         columns = [pa.array(np.full(len(first), number, np.int64)), pa.array(words[pair[first]].view(np.int64)), pa.array(in_train, pa.int32())]
         columns.append(pa.ListArray.from_arrays(lists, pa.array((doc[pair].astype(np.int64) << 32) | n)))
         yield pa.RecordBatch.from_arrays([*columns, told], ["batch", "word", "n_train", "docs", "texts"])
+    give_back_memory()
 
 
 def unigram(docs: DataFrame, in_train: F.Column) -> tuple[DataFrame, int, int]:
@@ -415,6 +419,7 @@ def scores(docs: DataFrame, model: Model, keep: list[str] | None = None, text_co
             keys = np.array([text_key(t) for t in texts], np.uint64).view(np.int64)
             tokens = [t.count(b" ") + 2 if len(t) > 1 else 1 for t in texts]
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(keys), pa.array(tokens, pa.int64()), pa.array([len(t) for t in texts], pa.int64()), pa.array(bits, pa.float64())], [*keep, "key", "n_tokens", "n_bytes", "bits"])
+        give_back_memory()
 
     kept = ", ".join(f"`{c}` {narrow.schema[c].dataType.simpleString()}" for c in keep)
     return narrow.mapInArrow(run, f"{kept}, key long, n_tokens long, n_bytes long, bits double")
