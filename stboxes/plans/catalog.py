@@ -12,11 +12,12 @@ from ..index import build as I
 from ..operators import assign as A
 from ..operators import budget as U
 from ..operators import candidates as C
+from ..operators import measures as M
 from ..operators import query as Q
 from ..operators import represent as R
 from ..operators import split as S
 from ..session import cut
-from ..sources import archives
+from ..sources import archives, generators
 from ..sources.tables import read_table
 from ..streaming import packing, windows
 from . import catalog_sql as L
@@ -158,6 +159,27 @@ def _descend(spark, d) -> DataFrame:
     return I.descend(cut(I.build(_boxes4(spark, d), "mv", 16, 4), "pages"), Q.make_queries(spark, 200, 10))
 
 
+def _from_versions(spark, d) -> DataFrame:
+    """Pieces as a multi-version tree over single boxes would cut them."""
+    cells = archives.cells_of(spark, d, "customers")
+    pages = cut(I.build(R.boxes_single(cells), "mv", 16, 4), "pages")
+    records = pages.where("level = 0").select(F.explode("entries").alias("e")).select(F.expr("e.ref div 4096").alias("object_id"), F.col("e.t0").alias("v_from"), F.col("e.t1").alias("v_to"))
+    return R.boxes_from_versions(records, cells)
+
+
+def _tree_measures(spark, d) -> DataFrame:
+    cells = archives.cells_of(spark, d, "walk")
+    rows = None
+    for kind in ("mv", "rstar", "packed"):
+        one = M.index_size(I.build(R.boxes_uniform(cells, 4), kind, 16, 4)).withColumn("tree", F.lit(kind))
+        rows = one if rows is None else rows.unionByName(one)
+    return rows
+
+
+def _generated(name: str):
+    return lambda spark, d: R.archive_stats(archives.to_cells(getattr(generators, f"gen_{name}")(spark, 300)))
+
+
 def _approximated(split: str, assign: str):
     return lambda spark, d: approximate(archives.cells_of(spark, d, "customers"), split, assign, 12, extra_pct=100)
 
@@ -209,6 +231,10 @@ ENTRIES: dict[str, tuple] = {
     "volume_rollup": (lambda s, d: _located(s, d).rollup("r_name", "n_name").agg(*_SUMS()), L.ROLLUP),
     "volume_cube": (lambda s, d: _located(s, d).cube("r_name", "c_mktsegment").agg(*_SUMS()), L.CUBE),
     "topk_empty_volume": (_topk, L.TOPK),
+    "volume_quantiles": (lambda s, d: _totals(s, d, "customers").agg(*[F.round(F.expr(f"percentile(volume, {q / 100})"), 3).alias(f"q{q}") for q in (25, 50, 75)]), L.QUANTILES),
+    "objects_per_slab": (_on("walk", lambda c: c.groupBy(F.expr("cast(t0 as bigint) div 16").alias("slab")).agg(F.countDistinct("object_id").alias("objects"))), L.PER_SLAB),
+    "box_texts": (lambda s, d: _boxes4(s, d).select(F.concat_ws("-", F.col("object_id").cast("string"), F.col("piece_no").cast("string")).alias("piece"), F.to_json(F.struct("t0", "t1")).alias("box")).withColumn("n", F.length("piece")), L.TEXTS),
+    "curve_lookup": (lambda s, d: _curves(s, d, "walk", 2).select("object_id", F.map_from_arrays(F.sequence(F.lit(1), F.size("curve")), "curve")[2].alias("v2")).where("v2 is not null"), L.LOOKUP),
     "heaviest_per_nation": (_heaviest, L.HEAVIEST),
     "semi_queried": (_queried("left_semi"), L.SEMI),
     "anti_queried": (_queried("left_anti"), L.ANTI),
@@ -227,6 +253,14 @@ ENTRIES: dict[str, tuple] = {
     "online_pack": (lambda s, d: packing.online_pack(archives.walk_samples(s, d), 512), None),
     "online_pack_versioned": (lambda s, d: packing.online_pack(archives.walk_samples(s, d), 512, 4, "versioned", pin_span=0), None),
     **{f"approximate_{a}_{b}": (_approximated(a, b), None) for a in ("optimal", "greedy") for b in ("optimal", "greedy", "lookahead")},
+    "boxes_from_versions": (_from_versions, None),
+    "tree_sizes": (_tree_measures, None),
+    "volume_reduction": (lambda s, d: M.volume_reduction(approximate(archives.cells_of(s, d, "walk"), extra_pct=100), R.boxes_single(archives.cells_of(s, d, "walk"))), None),
+    "excluded_objects": (_on("customers", lambda c: M.excluded(C.select_candidates(C.object_signals(c), 200))), None),
+    "assignment_bound": (lambda s, d: s.createDataFrame([(A.assignment_bound(_curves(s, d, "walk", 8), 100),)], "bound double"), None),
+    "online_measures": (lambda s, d: packing.online_measures(packing.online_pack(archives.walk_samples(s, d), 512), packing.online_piecewise(archives.walk_samples(s, d))), None),
+    **{f"generated_{n}": (_generated(n), None) for n in ("road", "city", "attractor")},
+    "experiment_scaling": (lambda s, d: X.scaling(s, (100, 200)), None),
     "experiment_split_compare": (lambda s, d: X.split_compare(s, d, "walk", (100, 300)), None),
     "experiment_assign_compare": (lambda s, d: X.assign_compare(s, d, "customers", (100, 300)), None),
     "experiment_index_compare": (lambda s, d: X.index_compare(s, d, "attractor", (0, 300), (2, 10, 30), n=150, n_queries=100), None),

@@ -220,3 +220,7 @@ SELECT object_id, pt AS t0, t AS t1, CAST(least(a, ox) AS BIGINT) AS x_lo, CAST(
 _DIMS = "cells AS (SELECT CAST(label AS BIGINT) AS object_id, row_number() OVER (PARTITION BY label ORDER BY vec_id) - 1 AS cell_no, CAST(floor(embedding[1]::DOUBLE * 1000) AS BIGINT) AS a, CAST(floor(embedding[2]::DOUBLE * 1000) AS BIGINT) AS b, CAST(floor(embedding[3]::DOUBLE * 1000) AS BIGINT) AS c FROM embeddings)"
 DIMS = f"WITH {_DIMS} SELECT object_id, count(*) AS n_cells, min(a) AS a_lo, max(a) AS a_hi, min(b) AS b_lo, max(b) AS b_hi, min(c) AS c_lo, max(c) AS c_hi, CAST((max(a) - min(a)) * (max(b) - min(b)) * (max(c) - min(c)) * count(*) AS BIGINT) AS volume FROM cells GROUP BY 1"
 STATIC = "SELECT count(*) AS objects, count(*) FILTER (WHERE n_chars >= 0) AS zero_volume, CAST(sum(n_chars) AS BIGINT) AS x_sum, CAST(sum(coalesce(len(string_split(text, ' ')), 0)) AS BIGINT) AS y_sum FROM documents"
+QUANTILES = f"WITH {CELLS['customers']}, {_TOTALS} SELECT round(quantile_cont(volume, 0.25), 3) AS q25, round(quantile_cont(volume, 0.5), 3) AS q50, round(quantile_cont(volume, 0.75), 3) AS q75 FROM tot"
+PER_SLAB = f"WITH {CELLS['walk']} SELECT CAST(t0 // 16 AS BIGINT) AS slab, count(DISTINCT object_id) AS objects FROM cells GROUP BY 1"
+TEXTS = f"WITH {CELLS['walk']}, {BOXES4} SELECT concat_ws('-', object_id, piece_no) AS piece, CAST(length(concat_ws('-', object_id, piece_no)) AS INTEGER) AS n, CAST(json_object('t0', t0, 't1', t1) AS VARCHAR) AS box FROM boxes"
+LOOKUP = _optimal("walk", 2) + " SELECT object_id, CAST(v AS BIGINT) AS v2 FROM lv2 JOIN n USING (object_id) WHERE i = n"

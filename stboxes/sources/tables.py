@@ -4,7 +4,6 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 TABLES = {
     "region": "r_regionkey bigint, r_name string",
@@ -41,6 +40,5 @@ def write_cells_bucketed(cells: DataFrame, name: str, buckets: int = 16) -> None
 
 def replay_stream(spark: SparkSession, path: str) -> DataFrame:
     """The events as a stream of files, with a timestamp that watermarks accept."""
-    schema = T._parse_datatype_string(TABLES["events"]) if hasattr(T, "_parse_datatype_string") else TABLES["events"]
-    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
+    stream = spark.readStream.schema(TABLES["events"]).option("maxFilesPerTrigger", 1).parquet(path)
     return stream.withColumn("ts", F.col("ts").cast("timestamp"))
