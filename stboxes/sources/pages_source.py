@@ -3,7 +3,7 @@
     spark.dataSource.register(BoxSlabs)
     spark.read.format("box_slabs").option("path", folder).option("q1", 40).option("q2", 50).load()
 
-The folder is what index.build.write_versioned writes. Filters on `slab` that reach the source prune too.
+The folder is what index.build.write_versioned writes. `box_slabs_pushing` also prunes by filters on `slab`.
 """
 
 from __future__ import annotations
@@ -41,15 +41,6 @@ class SlabReader(DataSourceReader):
         self.low = int(options["q1"]) // self.slab_size if "q1" in options else None
         self.high = int(options["q2"]) // self.slab_size if "q2" in options else None
 
-    def pushFilters(self, filters):
-        for f in filters:
-            on_slab = f.attribute == ("slab",) if hasattr(f, "attribute") else False
-            if on_slab and isinstance(f, (EqualTo, GreaterThanOrEqual)):
-                self.low = f.value if self.low is None else max(self.low, f.value)
-            if on_slab and isinstance(f, (EqualTo, LessThanOrEqual)):
-                self.high = f.value if self.high is None else min(self.high, f.value)
-            yield f  # Spark still checks each row
-
     def partitions(self) -> list[Slab]:
         from pyarrow import fs
 
@@ -69,3 +60,25 @@ class SlabReader(DataSourceReader):
         table = pq.ParquetFile(partition.path).read([c.split()[0] for c in BOX.split(", ")])
         table = table.append_column("slab", pa.array([partition.slab] * len(table), pa.int64()))
         yield from table.to_batches()
+
+
+class PushingReader(SlabReader):
+    """The reader for sessions with spark.sql.python.filterPushdown.enabled: filters on slab prune files."""
+
+    def pushFilters(self, filters):
+        for f in filters:
+            on_slab = f.attribute == ("slab",) if hasattr(f, "attribute") else False
+            if on_slab and isinstance(f, (EqualTo, GreaterThanOrEqual)):
+                self.low = f.value if self.low is None else max(self.low, f.value)
+            if on_slab and isinstance(f, (EqualTo, LessThanOrEqual)):
+                self.high = f.value if self.high is None else min(self.high, f.value)
+            yield f  # Spark still checks each row
+
+
+class PushingBoxSlabs(BoxSlabs):
+    @classmethod
+    def name(cls) -> str:
+        return "box_slabs_pushing"
+
+    def reader(self, schema) -> PushingReader:
+        return PushingReader(self.options)

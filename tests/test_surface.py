@@ -10,7 +10,7 @@ from stboxes.operators import query as Q
 from stboxes.operators import represent as R
 from stboxes.operators import split as S
 from stboxes.sources import archives, generators, tables
-from stboxes.sources.pages_source import BoxSlabs
+from stboxes.sources.pages_source import BoxSlabs, PushingBoxSlabs
 
 
 @pytest.fixture(scope="module")
@@ -43,6 +43,10 @@ def test_data_source_prunes(spark, boxes, tmp_path):
     read = spark.read.format("box_slabs").option("path", str(tmp_path / "v")).option("q1", 40).option("q2", 50).load()
     want = I.read_versioned(spark, str(tmp_path / "v"), 40, 50)
     assert read.count() == want.count() and {r[0] for r in read.select("slab").distinct().collect()} == {2, 3}
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    spark.dataSource.register(PushingBoxSlabs)
+    pushed = spark.read.format("box_slabs_pushing").option("path", str(tmp_path / "v")).load().where("slab >= 2 and slab <= 3")
+    assert pushed.count() == want.count() and pushed.rdd.getNumPartitions() < 8
 
 
 def test_sql_functions(spark, boxes):
