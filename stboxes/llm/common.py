@@ -66,7 +66,7 @@ def open_fs(uri: str):
 
 
 def by_bytes(batches, column: str, most: int = 8 << 20):
-    """Slices of Arrow batches that hold at most `most` bytes of a string column (one row at least)."""
+    """Slices of Arrow batches that hold at most `most` bytes of a string column (one row at least); at the end freed memory goes back."""
     for batch in batches:
         n = batch.num_rows
         if not n:
@@ -83,11 +83,7 @@ def by_bytes(batches, column: str, most: int = 8 << 20):
                 start, total = i, 0
             total += size
         yield batch.slice(start)
-
-
-def partitions_hint(df: DataFrame) -> int:
-    """Partition count for exchanges of one row group: the session's shuffle partitions."""
-    return max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    give_back_memory()
 
 
 _BASE = 0x9E3779B97F4A7C15 | 1

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_bytes, crc_mod, table
+from .common import by_bytes, crc_mod, give_back_memory, table
 
 SAMPLE, BINS = 20_000, 64
 STATISTICS = (
@@ -181,6 +181,7 @@ def scored(docs: DataFrame, forest: Forest, text_col: str = "text", name: str =
         for at in range(0, len(texts), 500):
             x = np.array([statistics(t.as_py()) for t in texts.slice(at, 500)], np.float64)
             parts.append(held.value.score(x))
+        give_back_memory()
         return pa.array(np.concatenate(parts) if parts else np.empty(0), pa.float64())
 
     return docs.withColumn(name, score(F.col(text_col)))
