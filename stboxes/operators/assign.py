@@ -95,20 +95,9 @@ def _convolve(tables: list[np.ndarray], most: int) -> tuple[np.ndarray, list[np.
     return total, choices
 
 
-def assign_optimal(curves: DataFrame, extra: int | None = None, fan: int = 64, max_extra: int = 100_000, **budget) -> DataFrame:
-    """(object_id, k) of least total volume, by a tree of min-plus sums.
-
-    Sums of two curves are associative, so groups of `fan` nodes are combined level by level, each level a
-    written table; then the budget is handed down the tree. A group's table has at most E + 1 entries:
-    max_extra guards it (the exact method is for moderate budgets).
-    """
+def _sums(curves: DataFrame, e: int, fan: int) -> tuple[list[DataFrame], DataFrame]:
+    """The tree of min-plus sums: written tables of each level above the leaves, and the rows of the top."""
     spark = curves.sparkSession
-    n = curves.count()
-    e = extra if extra is not None else extra_boxes(n, **budget)
-    if e > max_extra:
-        raise ValueError(f"{e} extra boxes: above {max_extra} use assign_greedy or assign_lookahead")
-    if not n:
-        return curves.select("object_id", F.lit(1).alias("k"))
     order = cut(curves.select(F.col("object_id").alias("node"), "curve").sort("node").withColumn("mid", F.monotonically_increasing_id()), "leaves")
     parts = sorted(order.groupBy(F.shiftright("mid", 33).alias("part")).count().collect())
     starts = np.cumsum([0, *(p["count"] for p in parts)])
@@ -124,13 +113,42 @@ def assign_optimal(curves: DataFrame, extra: int | None = None, fan: int = 64, m
 
         return pd.DataFrame({"node": [key[0]], "pos": [key[0]], "best": [total], "members": [list(pdf["node"])], "took": [[c.tolist() for c in choices]]})
 
-    width = n
+    width = int(starts[-1])
     while width > 1:
         grouped = level.withColumn("up", F.expr(f"pos div {fan}")).groupBy("up").applyInPandas(combine, "node bigint, pos bigint, best array<bigint>, members array<bigint>, took array<array<int>>")
         made = cut(grouped, "sums")
         levels.append(made)
         level = made.select("node", "pos", "best")
         width = -(-width // fan)
+    return levels, level
+
+
+def _exact_budget(curves: DataFrame, extra: int | None, max_extra: int, budget: dict) -> tuple[int, int]:
+    n = curves.count()
+    e = extra if extra is not None else extra_boxes(n, **budget)
+    if e > max_extra:
+        raise ValueError(f"{e} extra boxes: above {max_extra} use assign_greedy or assign_lookahead")
+    return n, e
+
+
+def optimal_volumes(curves: DataFrame, extra: int | None = None, fan: int = 64, max_extra: int = 100_000, **budget) -> DataFrame:
+    """(extra, volume): the least total volume with exactly so many extra boxes, for every number up to E that the curves allow."""
+    _, e = _exact_budget(curves, extra, max_extra, budget)
+    _, level = _sums(curves, e, fan)
+    return level.select(F.posexplode("best").alias("p", "volume")).select(F.col("p").cast("bigint").alias("extra"), "volume")
+
+
+def assign_optimal(curves: DataFrame, extra: int | None = None, fan: int = 64, max_extra: int = 100_000, **budget) -> DataFrame:
+    """(object_id, k) of least total volume, by a tree of min-plus sums.
+
+    Sums of two curves are associative, so groups of `fan` nodes are combined level by level, each level a
+    written table; then the budget is handed down the tree. A group's table has at most E + 1 entries:
+    max_extra guards it (the exact method is for moderate budgets).
+    """
+    n, e = _exact_budget(curves, extra, max_extra, budget)
+    if not n:
+        return curves.select("object_id", F.lit(1).alias("k"))
+    levels, level = _sums(curves, e, fan)
     top = level.select("node", F.least(F.lit(e), F.size("best") - 1).alias("have"))
 
     def hand_down(batches):

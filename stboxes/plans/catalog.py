@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
 from pyspark.sql import functions as F
@@ -54,16 +53,6 @@ def _curves(spark, d, archive: str, k: int, method=S.split_optimal) -> DataFrame
     return cut(method(archives.cells_of(spark, d, archive), k).select("object_id", "curve"), "curves")
 
 
-def _optimal_small(spark, d) -> DataFrame:
-    curves = _curves(spark, d, "walk", 4).orderBy("object_id").limit(12)
-    rows = sorted(curves.collect())  # twelve objects: the tree of sums is checked against every budget
-    total, _ = A._convolve([np.array(r["curve"], np.int64) for r in rows], 12)
-    volumes = [A.assignment_volume(curves, A.assign_optimal(curves, extra=e, fan=4)).head()["volume"] for e in (0, 5, 12)]
-    if [int(total[e]) for e in (0, 5, 12)] != volumes:
-        raise AssertionError("the handed-down assignment does not reach the volume of the sums")
-    return spark.createDataFrame([(e, int(v)) for e, v in enumerate(total)], "extra bigint, volume bigint")
-
-
 def _totals(spark, d, archive: str) -> DataFrame:
     return R.boxes_single(archives.cells_of(spark, d, archive)).select("object_id", B.volume().alias("volume"))
 
@@ -207,7 +196,8 @@ ENTRIES: dict[str, tuple] = {
     "curve_marginals": (lambda s, d: A.ranked(A.marginals(_curves(s, d, "walk", 4))), L.marginals("walk", 4)),
     "assign_greedy_walk": (lambda s, d: A.assign_greedy(_curves(s, d, "walk", 4), extra_pct=100), L.greedy_assignment("walk", 4, 100)),
     "assign_greedy_regions": (lambda s, d: A.assign_greedy(_curves(s, d, "regions", 3), extra_pct=50), L.greedy_assignment("regions", 3, 50)),
-    "assign_optimal_small": (_optimal_small, L.optimal_assignment("walk", 4, 12, 12)),
+    "assign_optimal_volumes": (lambda s, d: A.optimal_volumes(_curves(s, d, "walk", 4), extra_pct=100), L.optimal_volumes("walk", 4, 100)),
+    "assign_optimal": (lambda s, d: A.assign_optimal(_curves(s, d, "customers", 12), extra_pct=100), None),
     "assign_uniform": (lambda s, d: A.assign_uniform(_curves(s, d, "walk", 4), 3), f"WITH {L.CELLS['walk']} SELECT object_id, CAST(least(3, count(*)) AS INTEGER) AS k FROM cells GROUP BY 1"),
     "assign_lookahead": (lambda s, d: A.assign_lookahead(_curves(s, d, "customers", 12), extra_pct=300), None),
     "assign_lookahead_rounds": (lambda s, d: A.assign_lookahead(_curves(s, d, "regions", 12), extra_pct=100, mode="rounds", batch=200), None),

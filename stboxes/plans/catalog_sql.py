@@ -143,13 +143,13 @@ SELECT CAST(extra AS BIGINT) AS extra, CAST(n + extra AS BIGINT) AS total_boxes,
  CAST(saved AS BIGINT) AS cum_reduction, CAST(10000 * saved // v AS BIGINT) AS pct_x100 FROM s, v1"""
 
 
-def optimal_assignment(archive: str, k: int, objects: int, extra: int) -> str:
-    """Least total volume of the first objects for every number of extra boxes, one object a step."""
+def optimal_volumes(archive: str, k: int, pct: int) -> str:
+    """Least total volume for every number of extra boxes up to pct percent of the objects, one object a step."""
     return _optimal(archive, k).replace("WITH", "WITH RECURSIVE", 1) + ", cur AS (" + " UNION ALL ".join(f"SELECT object_id, {p} AS k, CAST(v AS BIGINT) AS volume FROM lv{p} JOIN n USING (object_id) WHERE i = n" for p in range(1, k + 1)) + f"""),
-o AS (SELECT *, dense_rank() OVER (ORDER BY object_id) AS r FROM cur), pick AS MATERIALIZED (SELECT * FROM o WHERE r <= {objects}),
+pick AS MATERIALIZED (SELECT *, dense_rank() OVER (ORDER BY object_id) AS r FROM cur), most AS (SELECT max(r) * {pct} // 100 AS e, max(r) AS r FROM pick),
 dp AS (SELECT CAST(0 AS BIGINT) AS r, CAST(0 AS BIGINT) AS e, CAST(0 AS HUGEINT) AS v
-       UNION ALL SELECT d.r + 1, d.e + p.k - 1, min(d.v + p.volume) FROM dp d JOIN pick p ON p.r = d.r + 1 WHERE d.e + p.k - 1 <= {extra} GROUP BY 1, 2)
-SELECT e AS extra, CAST(v AS BIGINT) AS volume FROM dp WHERE r = {objects}"""
+       UNION ALL SELECT d.r + 1, d.e + p.k - 1, min(d.v + p.volume) FROM dp d JOIN pick p ON p.r = d.r + 1 JOIN most ON d.e + p.k - 1 <= most.e GROUP BY 1, 2)
+SELECT dp.e AS extra, CAST(v AS BIGINT) AS volume FROM dp JOIN most ON dp.r = most.r"""
 
 
 def signals(archive: str, select: str = "SELECT object_id, volume, lifetime, n_functions, distance, turns FROM sg") -> str:
