@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from .common import HashStore, by_bytes, bytes_hashes, span_hashes, table
 
 RANKS = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
-WORDS, LONG, CACHE = 25_000, 512, 4_000_000
+WORDS, LONG, CACHE = 25_000, 512, 1_500_000
 _kept: dict[str, "ByteBpe"] = {}
 
 _CONTRACT = """
