@@ -58,9 +58,8 @@ def nodes_of(docs: DataFrame, text_col: str, keep: list[str], size: int = SHINGL
         for batch in by_bytes(batches, "__text"):
             node, fp, sketches, keys = [], [], [], []
             for text in batch.column(0).to_pylist():
-                hashes = shingle_hashes(text, size)
-                fp.append(fingerprint_of(hashes))
-                own = np.unique(hashes)
+                own = np.unique(shingle_hashes(text, size))
+                fp.append(fingerprint_of(own))  # of the set, as the node: repeats do not count
                 bins, least = sketch(own)
                 # position-free digest of the set
                 node.append(int((own * np.uint64(0xA0761D6478BD642F) ^ (own >> np.uint64(29))).sum(dtype=np.uint64)))
