@@ -4,9 +4,11 @@ Base detection finds emails, IP addresses, payment cards (Luhn) and phone number
 The disguise pass is a chain of transducers, each rewriting some stretches and keeping for every
 character the source stretch it came from: look-alike characters become ASCII and invisible ones go;
 spelled digits (English, German, French, Spanish; runs of four or more) become digits; bracketed or
-spoken `at` and `dot` between host labels become @ and full stops. The same detectors then run on the
-result, and a hit that touches a rewritten stretch is mapped back. Base spans always stay; a mapped span
-that overlaps a base span of its kind is left out.
+spoken `at` and `dot` between host labels become @ and full stops. After a spoken dot any last label of two or
+more letters counts, but for some common words; after a written full stop the last label is of a fixed list,
+and where blanks stand beside the stop and `at` is a word, of its labels that are no words (`at home. In`).
+The same detectors then run on the result, and a hit that touches a rewritten stretch is mapped back. Base
+spans always stay; a mapped span that overlaps a base span of its kind is left out.
 
 Defined cases: null texts count as empty; spans of different kinds may overlap; offsets are code points,
 end exclusive.
@@ -118,9 +120,27 @@ _SPELLED = re.compile(rf"(?<!\w)(?:plus[\s-]+)?(?:(?:{_WORD}|[0-9])(?:[\s,-]+(?:
 _SPELLED_PART = re.compile(rf"({_WORD})|([0-9])|(plus)|({_DOT}|\.)|([\s,-]+)", re.I)
 _OPEN, _CLOSE = r"[\[({<]", r"[\])}>]"
 _BRACKET = re.compile(rf"\s*{_OPEN}\s*(?:({_AT}|@)|({_DOT}|\.))\s*{_CLOSE}\s*", re.I)
-_SPOKEN = re.compile(rf"(?<![\w.%+-])[\w.%+-]+(?:\s+(?:{_DOT})\s+[\w%+-]+)*(?:\s+(?:{_AT})\s+|\s*@\s*)[A-Za-z0-9-]+(?:(?:\s+(?:{_DOT})\s+|\s*\.\s*)[A-Za-z0-9-]+)*?(?:\s+(?:{_DOT})\s+|\s*\.\s*)(?:{_LAST})(?![\w-])", re.I)
+_LABEL = r"[A-Za-z0-9-]+"
+_SAID = rf"\s+(?:{_DOT})\s+"
+#: A last label after a full stop with blanks, where a sentence may begin: labels that are no words.
+_SURE = "com|org|net|edu|gov|biz|uk|ch|fr|mx|nl|pt|pl|ru|jp|cn|br|localhost"
+#: Words that are no label beside a spoken dot: `look at the dot on it`, `at sparse dot products`.
+_ARTICLE = "the|a|an|this|that|these|those|each|every|some|any|which|what|one|its|his|her|my|your|our|their"
+_NO_LAST = "on|and|or|of|the|an|that|this|these|those|with|for|from|was|were|has|had|have|are|when|where|which|who|you|your|we|he|she|they|but|if|then|than|into|onto|above|below|near|inside|between|will|would|can|could|should|may|might|must|over|under|after|before|because|while|there|here|not|only|just|also|product|products|matrix|plot|plots|notation"
+_ANY_LAST = rf"(?!(?:{_NO_LAST})(?![\w-]))[A-Za-z]{{2,}}(?!{_SAID}[A-Za-z0-9])"
+_SPOKEN = re.compile(
+    rf"(?<![\w.%+-])[\w.%+-]+(?:{_SAID}[\w%+-]+)*(?:"
+    rf"\s*@\s*{_LABEL}(?:(?:{_SAID}|\s*\.\s*){_LABEL})*?(?:{_SAID}|\s*\.\s*)(?:{_LAST})"
+    rf"|\s+(?:{_AT})\s+{_LABEL}(?:(?:{_SAID}|\s*\.(?=\S)|\s+\.\s+){_LABEL})*?(?:(?:{_SAID}|\.)(?:{_LAST})|\s*\.\s*(?:{_SURE}))"
+    # any last label after a spoken dot; `at` and `point` are common words, so one of the two marks is not such a word
+    rf"|(?:\s*@\s*|\s+(?!at\s)(?:{_AT})\s+){_LABEL}(?:(?:{_SAID}|\.){_LABEL})*?{_SAID}{_ANY_LAST}"
+    rf"|\s+at\s+(?!(?:{_ARTICLE})\s){_LABEL}(?:(?:\s+dot\s+|\.){_LABEL})*?\s+dot\s+{_ANY_LAST}"
+    rf")(?![\w-])",
+    re.I,
+)
 _SPOKEN_PART = re.compile(rf"\s+({_AT})\s+|\s*(@)\s*|\s+({_DOT})\s+|\s*(\.)\s*", re.I)
-_SPOKEN_HINT = re.compile(rf"\s(?:{_DOT})\s|\s@|@\s", re.I)
+#: What every match of _SPOKEN holds, so texts without it may be passed over.
+_SPOKEN_HINT = re.compile(rf"@|\s(?:{_DOT})\s|\s(?:{_AT})\s+{_LABEL}\s*\.", re.I)
 
 
 class Tape:
@@ -189,7 +209,7 @@ def disguised(text: str) -> list[tuple[int, int, int]]:
     glyphs = [] if text.isascii() else [(m.start(), m.end(), _GLYPH[m[0]]) for m in _GLYPH_RANGE.finditer(text) if m[0] in _GLYPH]
     low = text.lower()
     bracket = _BRACKET.search(low) if any(c in low for c in "[({<") else None
-    spoken = _SPOKEN_HINT.search(low)
+    spoken = _SPOKEN_HINT.search(text)
     spelled = _SPELLED_ANY.search(low)
     if not (glyphs or bracket or spoken or spelled):
         return []
