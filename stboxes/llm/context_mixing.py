@@ -8,9 +8,9 @@ then coded online: the log odds of the predictors, each closed by a gate where i
 evidence, are summed with weights that follow every decision by gradient steps, and a second unit refines
 the sum adaptively by a scale and an offset of its own. The total of the code lengths is the score.
 
-Coding runs in lanes: stretches of at most LANE decisions of one document start from the same weights,
-and all lanes of a batch advance together, a decision a step. A score depends on the text and the corpus
-alone, not on the batch. Corpus counts are summed in every task and added up in shuffled rounds of FAN tasks at a time; the
+Weights, scale and offset are carried through the whole of a document, however long. All documents of a
+batch advance together, a decision a step, and one ends where its text ends. A score depends on the text and
+the corpus alone, not on the batch. Corpus counts are summed in every task and added up in shuffled rounds of FAN tasks at a time; the
 model has a fixed size, the slots of CONTEXTS.
 
 The base score, a unigram model with add-one smoothing, has exact counts: each task gathers (word,
@@ -38,7 +38,8 @@ from .common import by_bytes, crc_mod, cut, give_back_memory, powers, span_hashe
 CONTEXTS = ((5, 22), (9, 22))
 #: Bytes before a byte that choose its code, hashed to one of so many codes.
 CODE_ORDER, CODES = 3, 4096
-LANE = 1024
+#: Bytes of texts that are coded together.
+BATCH = 3 << 19
 #: Parts of a unit of log odds in a model's table.
 STEPS = 14
 START, RATE, REFINE = (0.4, 0.4, 0.4), 0.03, 0.005
@@ -205,37 +206,45 @@ class Model:
         return x, sign
 
     def bits(self, texts: list[bytes]) -> np.ndarray:
-        """Code length of each text in bits."""
-        if not texts:
-            return np.zeros(0)
+        """Code length of each text in bits; texts of like lengths are coded together, BATCH bytes at a time."""
+        out = np.zeros(len(texts))
+        order = sorted(range(len(texts)), key=lambda i: len(texts[i]))
+        at = 0
+        while at < len(order):
+            size = np.cumsum([len(texts[i]) for i in order[at : at + BATCH]])
+            part = order[at : at + max(1, int(np.searchsorted(size, BATCH, "right")))]
+            out[part] = self._bits([texts[i] for i in part])
+            at += len(part)
+        return out
+
+    def _bits(self, texts: list[bytes]) -> np.ndarray:
         stream = Stream(texts, self.code)
-        sizes = np.diff(stream.bounds)
-        per = -(-sizes // LANE)
-        doc = np.repeat(np.arange(len(texts)), per)
-        number = np.arange(len(doc)) - np.repeat(np.cumsum(per) - per, per)
-        length = np.minimum(LANE, sizes[doc] - number * LANE)
+        length = np.diff(stream.bounds)
         order = np.argsort(-length, kind="stable")
         rank = np.empty(len(order), np.int64)
         rank[order] = np.arange(len(order))
-        # lanes in descending length, each in a row of places; rows of a power of two would meet in the same cache sets
-        row = LANE + 16
-        begin = np.cumsum(length) - length
-        place = np.arange(len(stream.entry)) + np.repeat(rank * row - begin, length)
-        lanes = len(doc)
-        x, sign = self._inputs(stream, place, lanes * row)
-        x, sign = x.reshape(len(self.odds), lanes, row), sign.reshape(lanes, row)
-        length = length[order]
-        active = np.searchsorted(-length, -np.arange(length[0]), "left")
+        # documents in descending length, so those that go on at a step are the first; decision t of the one of
+        # rank r is at row[t] + r, and no place is left empty
+        sorted_ = length[order]
+        active = np.searchsorted(-sorted_, -np.arange(sorted_[0]), "left")
+        row = np.cumsum(active) - active
+        place = row[np.arange(len(stream.entry)) - np.repeat(stream.bounds[:-1], length)] + np.repeat(rank, length)
+        x, sign = self._inputs(stream, place, len(stream.entry))
+        lanes = len(texts)
         weights = np.repeat(np.array(START, np.float32)[:, None], lanes, 1)
         scale, offset, total = np.ones(lanes, np.float32), np.zeros(lanes, np.float32), np.zeros(lanes)
-        for t in range(0, len(active), 32):
-            n = active[t]
-            block = np.ascontiguousarray(x[:, :n, t : t + 32].transpose(2, 0, 1)).astype(np.float32)
+        starts, counts = row.tolist(), active.tolist()
+        t = 0
+        while t < len(counts):
+            # steps of about 32,768 decisions become floats at a time
+            upto = min(len(counts), t + max(1, 32_768 // counts[t]))
+            lo, hi = starts[t], starts[upto - 1] + counts[upto - 1]
+            block = x[:, lo:hi].astype(np.float32)
             block *= np.float32(1 / STEPS)
-            signs = np.ascontiguousarray(sign[:n, t : t + 32].T).astype(np.float32)
-            for i in range(min(32, len(active) - t)):
-                n = active[t + i]
-                own, s, w = block[i, :, :n], signs[i, :n], weights[:, :n]
+            signs = sign[lo:hi].astype(np.float32)
+            for i in range(t, upto):
+                n, at = counts[i], starts[i] - lo
+                own, s, w = block[:, at : at + n], signs[at : at + n], weights[:, :n]
                 z = np.einsum("ka,ka->a", w, own)
                 m = scale[:n] * z
                 m += offset[:n]
@@ -248,7 +257,8 @@ class Model:
                 pull *= REFINE
                 scale[:n] += pull * z
                 offset[:n] += pull
-        return np.bincount(doc[order], total, len(texts))
+            t = upto
+        return total[rank]
 
 
 def _code_of(train: DataFrame) -> Code:
@@ -410,7 +420,7 @@ def scores(docs: DataFrame, model: Model, keep: list[str] | None = None, text_co
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
-        for batch in by_bytes(batches, "__text", 3 << 19):
+        for batch in by_bytes(batches, "__text", 8 << 20):
             texts = [canonical(t) for t in batch.column(0).to_pylist()]
             distinct = list(dict.fromkeys(texts))
             place = {t: i for i, t in enumerate(distinct)}
