@@ -5,19 +5,26 @@ byte. Each byte is a path of binary decisions in a prefix code that the three by
 trees of corpus counts), so likely bytes take few decisions. Predictors count the outcomes of each decision,
 by the node of the code and in longer contexts hashed to slots, over all training documents. A document is
 then coded online: the log odds of the predictors, each closed by a gate where its slot has little
-evidence, are summed with weights that follow every decision by gradient steps, and a second unit refines
-the sum adaptively by a scale and an offset of its own. The total of the code lengths is the score.
+evidence, are summed with weights, and a second unit refines the sum adaptively by a scale and an offset of
+its own; weights, scale and offset follow the document by gradient steps.
 
-Weights, scale and offset are carried through the whole of a document, however long. All documents of a
-batch advance together, a decision a step, and one ends where its text ends. A score depends on the text and
-the corpus alone, not on the batch. Corpus counts are summed in every task and added up in shuffled rounds of FAN tasks at a time; the
-model has a fixed size, the slots of CONTEXTS.
+Steps are taken after blocks of decisions whose size depends on the place in the document alone (SCHEDULE),
+and everything is carried through the whole of a document, however long. All documents of a batch advance
+together, a block a step. A score depends on the text and the corpus alone, not on the batch.
 
-The base score, a unigram model with add-one smoothing, has exact counts: each task gathers (word,
-documents) rows, which meet the counts of their word in a join whose hot keys the engine can split.
+The slots of CONTEXTS have a fixed size; what is gathered beside them grows with the corpus. Texts are cut into
+stretches at words that a hash of the last two words chooses (about every STRETCH words), and exact counts are
+kept of every word, of the words before a stretch and of these with the stretch. A second mixture, a
+stretch a step, has three experts: the mixed bits; the words' add-one counts; and the memory, the
+share of the stretch among what followed its words before, less one occurrence, so that a text is no evidence
+of itself. The memory sleeps where nothing is known of the words before. Weights follow the experts' gains.
+
+Counts of words and stretches are gathered as blobs of keys (128-bit hashes) by slice of texts and bucket of
+keys: a bucket's blobs are added up in a task and the sums go back to the slices, so no table of all
+words is ever in one place. Base score: the add-one counts alone.
 
 Defined cases: a null or blank text is the end byte alone, one token; documents with null ids train and
-are not held out; equal texts have equal scores.
+are not held out; equal texts have equal scores; texts above PIECE bytes are coded piece by piece.
 """
 
 from __future__ import annotations
@@ -32,25 +39,31 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_bytes, crc_mod, cut, give_back_memory, powers, span_hashes, table
+from .common import by_bytes, crc_mod, cut, give_back_memory, powers, table
 
 #: Hashed contexts and the bits of their slot numbers: the last n bytes, or `word`, the word so far.
-CONTEXTS = ((5, 22), (9, 22))
+CONTEXTS = ((5, 22), (7, 22), ("word", 22))
 #: Bytes before a byte that choose its code, hashed to one of so many codes.
 CODE_ORDER, CODES = 3, 4096
-#: Bytes of texts that are coded together.
-BATCH = 3 << 19
+#: Bytes of texts that are coded together; bytes of a long text that are coded at a time.
+BATCH, PIECE = 3 << 19, 1 << 20
 #: Parts of a unit of log odds in a model's table.
 STEPS = 14
-START, RATE, REFINE = (0.4, 0.4, 0.4), 0.03, 0.005
+#: Weight of each predictor at the start, and the step sizes of weights, scales and offsets.
+START, RATE, REFINE = 0.4, 0.04, 0.01
+#: Decisions of a block before each place in the document, and after the last of them.
+SCHEDULE, LARGEST = ((512, 16), (8192, 64)), 256
 #: Added to each count of a slot; evidence at which a slot's gate is half open.
 PRIOR, GATE = np.float32(0.05), np.float32(0.1)
 PAD = 12
 END_BYTE = 10
 _BLOCK_BITS = 16
 FAN, LEVELS = 64, 2
-_END_TOKEN = 0x5851F42D4C957F2D
 _LOG2_10 = float(np.log2(10.0))
+#: Mean words of a stretch, words before it that recall it, and bytes of text for each bucket of keys.
+STRETCH, RECALL, BUCKET = 32, 4, 16 << 20
+#: Weights of the experts of a stretch (mixed bits, words, memory) at the start, and the share that returns to them.
+EXPERTS, SHARE = (0.9, 0.05, 0.05), 0.02
 
 
 def canonical(text: str | None) -> bytes:
@@ -88,6 +101,16 @@ def code_rows(raw: np.ndarray) -> np.ndarray:
     return (wide >> np.uint32(32 - (CODES - 1).bit_length())).astype(np.int32)
 
 
+def code_counts(texts: list[bytes]) -> np.ndarray:
+    """Bins of all coded bytes: the code that the bytes before choose << 8 | byte."""
+    raw = np.frombuffer(b"".join(b"\n" * CODE_ORDER + t for t in texts), np.uint8)
+    keep = np.ones(len(raw), bool)
+    starts = np.cumsum([0, *(len(t) + CODE_ORDER for t in texts[:-1])]) if texts else np.empty(0, np.int64)
+    for i in range(CODE_ORDER):
+        keep[starts + i] = False
+    return ((code_rows(raw) << 8) | raw[CODE_ORDER:])[keep[CODE_ORDER:]]
+
+
 class Code:
     """A prefix code of bytes for each row of counts; rows without counts share one.
 
@@ -100,67 +123,103 @@ class Code:
         used = np.flatnonzero(counts.any(1))
         self.kept = np.zeros(CODES, np.int32)
         self.kept[used] = 1 + np.arange(len(used))
-        size, path = [], []
+        of_all = counts.sum(0)
+        # bytes that the corpus does not hold stand together behind one leaf, in a path of eight more decisions
+        seen, unseen = np.flatnonzero(of_all), np.flatnonzero(of_all == 0)
+        tail = [[(254 - len(unseen) + 2 + node, bit) for node, bit in p] for p in _huffman([1] * len(unseen))] if len(unseen) else []
         # 32 counts of all bytes' shares lie under each row, so rare rows fall back to them
-        under = [int(n) * 8192 // max(1, int(counts.sum())) + 1 for n in counts.sum(0)]
-        for row in (-1, *used):
-            own = counts[row].tolist() if row >= 0 else [0] * 256
-            floor = sum(own) >> 4
-            found = _huffman([256 * c + max(u, floor) for c, u in zip(own, under, strict=True)])
-            size += [len(p) for p in found]
+        under = of_all[seen] * 8192 // max(1, int(of_all.sum())) + 1
+        weights = 256 * counts[used][:, seen]
+        weights = np.concatenate([np.zeros((1, len(seen)), np.int64), weights])
+        weights = weights + np.maximum(under, weights.sum(1, keepdims=True) >> 12)
+        size, path = np.zeros((len(weights), 256), np.int32), []
+        for row, own in enumerate(weights.tolist()):
+            found: list = [None] * 256
+            made = _huffman([*own, 1] if len(unseen) else own)
+            for b, p in zip(seen.tolist(), made, strict=False):
+                found[b] = p
+            for b, p in zip(unseen.tolist(), tail, strict=True):
+                found[b] = made[-1] + p
+            size[row] = list(map(len, found))
             path.append(np.array([(node << 1) | bit for p in found for node, bit in p], np.uint16))
-        self.rows = len(size) // 256
-        self.size = np.array(size, np.int32)
+        self.rows = len(weights)
+        self.size = size.ravel()
         self.start = (np.cumsum(self.size) - self.size).astype(np.int32)
         self.path = np.concatenate(path)
 
 
 class Stream:
-    """The decisions of a batch of canonical texts: path entry of each, their number for each byte, document bounds."""
+    """The decisions of a batch of canonical texts, or pieces of them with the bytes before: path entry of each, their number for each byte, text bounds."""
 
-    def __init__(self, texts: list[bytes], code: Code):
-        raw = np.frombuffer(b"".join(b"\n" * PAD + t for t in texts), np.uint8)
+    def __init__(self, texts: list[bytes], code: Code, before: list[bytes] | None = None):
+        raw = np.frombuffer(b"".join((b"\n" * PAD if before is None else before[i]) + t for i, t in enumerate(texts)), np.uint8)
         sizes = np.array([len(t) for t in texts])
         begin = np.cumsum(sizes + PAD) - sizes
         told = np.zeros(len(raw) + 1, np.int8)
         told[begin] += 1
         told[begin + sizes] -= 1
-        self.at = np.flatnonzero(np.cumsum(told[:-1]))  # bytes that are coded
+        self.at = np.flatnonzero(np.cumsum(told[:-1], dtype=np.int8))  # bytes that are coded
         self.raw = raw
         row = code.kept[code_rows(raw)[self.at - CODE_ORDER]]
         spot = (row << 8) | raw[self.at]
         self.n = code.size[spot]
         ends = np.cumsum(self.n)
-        self.entry = code.path[np.arange(ends[-1], dtype=np.int32) + np.repeat((code.start[spot] - (ends - self.n)).astype(np.int32), self.n)] + np.repeat(row * 510, self.n)
-        self.bounds = np.r_[0, ends[np.cumsum(sizes) - 1]]
+        self.first = (ends - self.n).astype(np.int32)
+        # the byte of each decision
+        self.byte = np.zeros(ends[-1], np.int32)
+        self.byte[self.first[1:]] = 1
+        np.cumsum(self.byte, out=self.byte)
+        self.entry = code.path[np.take(code.start[spot] - self.first, self.byte) + np.arange(ends[-1], dtype=np.int32)]
+        self.entry = self.entry + np.take(row * np.int32(510), self.byte)
+        self.byte_ends = np.cumsum(sizes)
+        self.bounds = np.r_[0, ends[self.byte_ends - 1]]
 
     def contexts(self) -> list[np.ndarray]:
-        """For each hashed context, a 32-bit hash of what stands before each coded byte, repeated for its decisions."""
+        """For each hashed context, a 32-bit hash of what stands before each coded byte."""
         out = []
-        up, down = powers(len(self.raw) + 1)
-        sums = np.empty(len(self.raw) + 1, np.uint64)
-        sums[0] = 0
-        np.cumsum((self.raw.astype(np.uint64) + np.uint64(1)) * up[: len(self.raw)], out=sums[1:])
         for kind, _ in CONTEXTS:
             if kind == "word":
-                begin = np.where((self.raw == 32) | (self.raw == END_BYTE), np.arange(1, len(self.raw) + 1, dtype=np.int32), np.int32(0))
-                begin = np.maximum.accumulate(begin)[self.at - 1]
+                whole = self.raw.astype(np.uint64)
+                up, down = powers(len(whole) + 1)
+                whole += np.uint64(1)
+                whole *= up[: len(whole)]
+                sums = np.zeros(len(whole) + 1, np.uint64)
+                np.cumsum(whole, out=sums[1:])
+                begin = np.zeros(len(self.raw), np.int32)
+                spot = np.flatnonzero((self.raw == 32) | (self.raw == END_BYTE))
+                begin[spot] = spot + 1
+                begin = np.maximum.accumulate(begin, out=begin)[self.at - 1]
                 mixed = (sums[self.at] - sums[begin]) * down[begin]
-            else:  # stretches of one length: no look-ups before the last
-                mixed = ((sums[kind:] - sums[:-kind]) * down[: len(sums) - kind])[self.at - kind]
-            mixed ^= mixed >> np.uint64(31)
-            mixed *= np.uint64(0x9E3779B97F4A7C15)
-            out.append(np.repeat((mixed >> np.uint64(32)).astype(np.uint32), self.n))
+                mixed ^= mixed >> np.uint64(31)
+                mixed *= np.uint64(0x9E3779B97F4A7C15)
+                out.append((mixed >> np.uint64(32)).astype(np.uint32))
+                continue
+            mixed = np.zeros(len(self.raw) - kind, np.uint32)
+            for i in range(kind):  # the bytes one after another, a multiply for each
+                mixed += self.raw[i : len(self.raw) - kind + i]
+                mixed *= np.uint32(0x2C1B3C6D if i & 1 else 0x9E3779B1)
+                mixed ^= mixed >> np.uint32(15)
+            out.append(mixed[self.at - kind])
         return out
 
 
 def _slots(context: np.ndarray, node: np.ndarray, bits: int) -> np.ndarray:
-    mixed = context + node.astype(np.uint32) * np.uint32(0x85EBCA6B)
+    mixed = context + node
     mixed ^= mixed >> np.uint32(15)
     mixed *= np.uint32(0x2C1B3C6D)
     return mixed >> np.uint32(32 - bits)
 
 
+def _slabs(stream: Stream, bytes_: int = 1 << 16):
+    """(first, past-last decision) of parts of a stream that stay in the caches."""
+    edge = np.r_[stream.first[::bytes_], len(stream.entry)].tolist()
+    yield from zip(edge[:-1], edge[1:], strict=True)
+
+
+def _scrambled(entry: np.ndarray) -> np.ndarray:
+    return (entry >> 1).astype(np.uint32) * np.uint32(0x85EBCA6B)
+
+
 class Counts:
     """Outcomes by (slot << 1 | decision), for the nodes of the code and each hashed context."""
 
@@ -168,13 +227,15 @@ class Counts:
         self.code = code
         self.tables = [np.zeros(code.rows * 255 * 2, np.int64)] + [np.zeros(2 << bits, np.int32) for _, bits in CONTEXTS]
 
-    def add(self, texts: list[bytes]) -> None:
-        stream = Stream(texts, self.code)
+    def add(self, texts: list[bytes], before: list[bytes] | None = None) -> None:
+        stream = Stream(texts, self.code, before)
         self.tables[0] += np.bincount(stream.entry, minlength=len(self.tables[0]))
-        for table_, context, (_, bits) in zip(self.tables[1:], stream.contexts(), CONTEXTS, strict=True):
-            for lo in range(0, len(stream.entry), 1 << 17):
-                entry = stream.entry[lo : lo + (1 << 17)]
-                np.add.at(table_, (_slots(context[lo : lo + (1 << 17)], entry >> 1, bits) << np.uint32(1)) | (entry & 1).astype(np.uint32), np.int32(1))
+        contexts, one = stream.contexts(), np.int32(1)
+        for lo, hi in _slabs(stream):
+            entry, byte = stream.entry[lo:hi], stream.byte[lo:hi]
+            node, bit = _scrambled(entry), (entry & 1).astype(np.uint32)
+            for table_, context, (_, bits) in zip(self.tables[1:], contexts, CONTEXTS, strict=True):
+                np.add.at(table_, (_slots(np.take(context, byte), node, bits) << np.uint32(1)) | bit, one)
 
 
 def log_odds(counts: np.ndarray) -> np.ndarray:
@@ -185,80 +246,140 @@ def log_odds(counts: np.ndarray) -> np.ndarray:
     return np.rint(np.clip(odds, -9, 9, out=odds) * STEPS).astype(np.int8)
 
 
+def _block_sizes(position: int, upto: int) -> tuple[np.ndarray, np.ndarray]:
+    """Begins and sizes of the blocks from a place of a document until `upto`; a place is never inside a block but at its start."""
+    begin, size = [], []
+    for limit, width in (*SCHEDULE, (upto, LARGEST)):
+        stop = min(limit, upto)
+        if position < stop:
+            own = np.arange(position, stop, width)
+            begin.append(own)
+            size.append(np.full(len(own), width))
+            position = int(own[-1]) + width
+    return np.concatenate(begin or [np.empty(0, np.int64)]), np.concatenate(size or [np.empty(0, np.int64)])
+
+
+class Mixer:
+    """Weights (predictors, documents), scales and offsets of documents that are coded together."""
+
+    def __init__(self, documents: int, predictors: int):
+        self.weights = np.full((predictors, documents, 1), START, np.float32)
+        self.scale = np.ones((documents, 1), np.float32)
+        self.offset = np.zeros((documents, 1), np.float32)
+
+    def block(self, x: np.ndarray, tag: np.ndarray, cost: np.ndarray) -> None:
+        """Cost (in nats) of a block of decisions of the first documents, then a step along the gradient.
+
+        x (predictors, documents, decisions); tag: 1 or -1 for the outcome, 0 for no decision.
+        """
+        n, width = tag.shape
+        weights, scale, offset = self.weights[:, :n], self.scale[:n], self.offset[:n]
+        sign = tag.astype(np.float32)
+        z = weights[0] * x[0]
+        for k in range(1, len(x)):
+            z += weights[k] * x[k]
+        m = scale * z
+        m += offset
+        m *= sign
+        np.clip(m, -16, 30, out=m)
+        e = np.exp(-m, out=m)
+        grown = 1 + e
+        np.log(grown, out=cost)
+        e /= grown
+        e *= sign
+        rate = np.float32(1 / np.sqrt(width))
+        offset[:, 0] += (REFINE * rate) * e.sum(1)
+        scale[:, 0] += (REFINE * rate) * np.einsum("nb,nb->n", e, z)
+        for k in range(len(x)):
+            weights[k, :, 0] += (RATE * rate) * np.einsum("nb,nb->n", e, x[k])
+
+
 class Model:
     """The code, and the gated log odds of each predictor's slots."""
 
     def __init__(self, code: Code, odds: list[np.ndarray]):
         self.code, self.odds = code, odds
 
-    def _inputs(self, stream: Stream, place: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
-        """(odds of all predictors, sign of the decision) by place in the lanes; 0 where a lane has ended."""
-        x, sign = np.zeros((len(self.odds), size), np.int8), np.zeros(size, np.int8)
+    def _inputs(self, stream: Stream) -> tuple[np.ndarray, np.ndarray]:
+        """(odds of all predictors (decisions, predictors), outcomes 1 or -1) in the order of the stream."""
+        x = np.empty((len(stream.entry), len(self.odds)), np.int8)
+        tag = np.empty(len(stream.entry), np.int8)
         contexts = stream.contexts()
-        for lo in range(0, len(place), 1 << 17):
-            part = slice(lo, lo + (1 << 17))
-            entry, to = stream.entry[part], place[part]
-            node = entry >> 1
-            sign[to] = (entry & 1) * 2 - 1
-            x[0, to] = self.odds[0][node]
+        for lo, hi in _slabs(stream):
+            entry, byte = stream.entry[lo:hi], stream.byte[lo:hi]
+            scrambled = _scrambled(entry)
+            x[lo:hi, 0] = np.take(self.odds[0], entry >> 1)
             for k, (context, (_, bits)) in enumerate(zip(contexts, CONTEXTS, strict=True), 1):
-                x[k, to] = self.odds[k][_slots(context[part], node, bits)]
-        return x, sign
+                x[lo:hi, k] = np.take(self.odds[k], _slots(np.take(context, byte), scrambled, bits))
+            tag[lo:hi] = ((entry & 1) << 1) - 1
+        return x, tag
 
-    def bits(self, texts: list[bytes]) -> np.ndarray:
-        """Code length of each text in bits; texts of like lengths are coded together, BATCH bytes at a time."""
-        out = np.zeros(len(texts))
+    def costs(self, texts: list[bytes]) -> list[np.ndarray]:
+        """Bits of each byte of each text; texts of like lengths are coded together, BATCH bytes at a time."""
+        out: list = [None] * len(texts)
         order = sorted(range(len(texts)), key=lambda i: len(texts[i]))
         at = 0
-        while at < len(order):
+        while at < len(order) and len(texts[order[at]]) <= PIECE:
             size = np.cumsum([len(texts[i]) for i in order[at : at + BATCH]])
             part = order[at : at + max(1, int(np.searchsorted(size, BATCH, "right")))]
-            out[part] = self._bits([texts[i] for i in part])
+            part = [i for i in part if len(texts[i]) <= PIECE]
+            mixer = Mixer(len(part), len(self.odds))
+            for i, own in zip(part, self._costs([texts[i] for i in part], mixer), strict=True):
+                out[i] = own
             at += len(part)
+        for i in order[at:]:
+            out[i] = self._long(texts[i])
         return out
 
-    def _bits(self, texts: list[bytes]) -> np.ndarray:
-        stream = Stream(texts, self.code)
+    def _long(self, text: bytes) -> np.ndarray:
+        mixer, position, parts = Mixer(1, len(self.odds)), 0, []
+        padded = b"\n" * PAD + text
+        for lo in range(0, len(text), PIECE):
+            found = self._costs([text[lo : lo + PIECE]], mixer, [padded[lo : lo + PAD]], position)
+            parts.append(found[0])
+            position = SCHEDULE[-1][0]  # a piece is longer than the schedule's places
+        return np.concatenate(parts)
+
+    def _costs(self, texts: list[bytes], mixer: Mixer, before: list[bytes] | None = None, position: int = 0) -> list[np.ndarray]:
+        stream = Stream(texts, self.code, before)
+        x, tag = self._inputs(stream)
         length = np.diff(stream.bounds)
         order = np.argsort(-length, kind="stable")
-        rank = np.empty(len(order), np.int64)
-        rank[order] = np.arange(len(order))
-        # documents in descending length, so those that go on at a step are the first; decision t of the one of
-        # rank r is at row[t] + r, and no place is left empty
         sorted_ = length[order]
-        active = np.searchsorted(-sorted_, -np.arange(sorted_[0]), "left")
-        row = np.cumsum(active) - active
-        place = row[np.arange(len(stream.entry)) - np.repeat(stream.bounds[:-1], length)] + np.repeat(rank, length)
-        x, sign = self._inputs(stream, place, len(stream.entry))
-        lanes = len(texts)
-        weights = np.repeat(np.array(START, np.float32)[:, None], lanes, 1)
-        scale, offset, total = np.ones(lanes, np.float32), np.zeros(lanes, np.float32), np.zeros(lanes)
-        starts, counts = row.tolist(), active.tolist()
-        t = 0
-        while t < len(counts):
-            # steps of about 32,768 decisions become floats at a time
-            upto = min(len(counts), t + max(1, 32_768 // counts[t]))
-            lo, hi = starts[t], starts[upto - 1] + counts[upto - 1]
-            block = x[:, lo:hi].astype(np.float32)
-            block *= np.float32(1 / STEPS)
-            signs = sign[lo:hi].astype(np.float32)
-            for i in range(t, upto):
-                n, at = counts[i], starts[i] - lo
-                own, s, w = block[:, at : at + n], signs[at : at + n], weights[:, :n]
-                z = np.einsum("ka,ka->a", w, own)
-                m = scale[:n] * z
-                m += offset[:n]
-                m *= s
-                np.maximum(m, -16, out=m)
-                e = np.exp(-m)
-                total[:n] += np.log2(1 + e)
-                pull = s * (e / (1 + e))
-                w += (RATE * pull) * own
-                pull *= REFINE
-                scale[:n] += pull * z
-                offset[:n] += pull
-            t = upto
-        return total[rank]
+        begin, width = _block_sizes(position, position + int(sorted_[0]))
+        begin = begin - position
+        # documents in descending length: those that go on at a step are the first
+        active = np.searchsorted(-sorted_, -begin, "left")
+        first = np.cumsum(active * width) - active * width
+        # place of every decision: block by block of each document
+        blocks = np.searchsorted(begin, sorted_, "left")
+        step = np.arange(blocks.sum()) - np.repeat(np.cumsum(blocks) - blocks, blocks)
+        rank = np.repeat(np.arange(len(order)), blocks)
+        size = np.minimum(width[step], sorted_[rank] - begin[step])
+        origin = np.repeat(stream.bounds[:-1][order], blocks) + begin[step]
+        into = np.argsort(origin, kind="stable")
+        jump = (first[step] + rank * width[step] - origin)[into]
+        place = np.ones(len(stream.entry), np.int32)
+        place[origin[into]] += np.diff(jump, prepend=1).astype(np.int32)
+        np.cumsum(place, out=place)
+        total = int((active * width).sum())
+        laid, tags = np.zeros(total, np.int32), np.zeros(total, np.int8)
+        laid[place] = x.view(np.int32).ravel()
+        tags[place] = tag
+        laid = laid.view(np.int8).reshape(-1, x.shape[1])
+        cost = np.empty(total, np.float32)
+        scale = np.float32(1 / STEPS)
+        for n, at, b in zip(active.tolist(), first.tolist(), width.tolist(), strict=True):
+            upto = at + n * b
+            own = np.multiply(laid[at:upto].T, scale, dtype=np.float32, order="C").reshape(-1, n, b)
+            mixer.block(own, tags[at:upto].reshape(n, b), cost[at:upto].reshape(n, b))
+        cost = np.take(cost, place)
+        by_byte = np.add.reduceat(cost, stream.first) * np.float32(1 / np.log(2))
+        return np.split(by_byte, stream.byte_ends[:-1])
+
+    def bits(self, texts: list[bytes]) -> np.ndarray:
+        """Code length of each text by the mixed bits alone."""
+        return np.array([c.sum(dtype=np.float64) for c in self.costs(texts)])
 
 
 def _code_of(train: DataFrame) -> Code:
@@ -268,10 +389,7 @@ def _code_of(train: DataFrame) -> Code:
     def run(batches):
         total = np.zeros(bins, np.int64)
         for batch in by_bytes(batches, "text", 2 << 20):
-            raw = np.frombuffer(b"".join(b"\n" * CODE_ORDER + canonical(t) for t in batch.column(0).to_pylist()), np.uint8)
-            if len(raw):
-                key = (code_rows(raw) << 8) | raw[CODE_ORDER:]
-                np.add.at(total, key, np.int64(1))
+            np.add.at(total, code_counts([canonical(t) for t in batch.column(0).to_pylist()]), np.int64(1))
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(total[at])], ["bin", "n"])
 
@@ -327,6 +445,16 @@ def _summed(blobs: DataFrame) -> DataFrame:
     return dealt.mapInArrow(run, "k int, b int, salt int, blob binary")
 
 
+def _pieces(texts: list[bytes]) -> tuple[list[bytes], list[bytes]]:
+    """Texts in pieces of at most PIECE bytes, and the PAD bytes before each."""
+    parts, before = [], []
+    for t in texts:
+        for lo in range(0, len(t), PIECE):
+            parts.append(t[lo : lo + PIECE])
+            before.append(t[lo - PAD : lo] if lo else b"\n" * PAD)
+    return parts, before
+
+
 def train(docs: DataFrame) -> Model:
     """The model of all texts of docs."""
     code = _code_of(docs)
@@ -335,7 +463,8 @@ def train(docs: DataFrame) -> Model:
     def run(batches):
         counts = Counts(held.value)
         for batch in by_bytes(batches, "text", 1 << 20):
-            counts.add([canonical(t) for t in batch.column(0).to_pylist()])
+            parts, before = _pieces([canonical(t) for t in batch.column(0).to_pylist()])
+            counts.add(parts, before)
         salt = TaskContext.get().partitionId()
         for k, t in enumerate(counts.tables):
             for b, lo in enumerate(range(0, len(t), 2 << _BLOCK_BITS)):
@@ -361,87 +490,277 @@ def train(docs: DataFrame) -> Model:
     return Model(code, odds)
 
 
-def text_key(raw: bytes) -> int:
-    return xxhash.xxh64_intdigest(raw, 7)
+END_KEY = xxhash.xxh3_128_digest(b"", seed=99)
 
 
-WORD_ROWS = "batch long, word long, n_train int, docs array<long>, texts array<long>"
+class Slice:
+    """Words and stretches of a slice of distinct canonical texts.
 
+    `keys` are the slice's distinct words (the end among them, the first n_words), then recalled words and these with
+    their stretch; `word` numbers the words of all texts; a stretch s has words upto[s - 1] to upto[s], bytes to
+    byte_upto[s], the numbers recall[s] and pair[s] of its keys, and belongs to text doc[s].
+    """
 
-def _word_rows(batches):
-    """Rows of a slice of texts: a word, its training count, and for each text it is in, place in the slice << 32 | count.
+    def __init__(self, texts: list[bytes]):
+        data = np.frombuffer(b"".join(texts), np.uint8).copy()
+        spaced = np.flatnonzero((data == 32) | (data == END_BYTE))
+        data[spaced] = 32
+        words = pa.Array.from_buffers(pa.binary(), len(spaced), [None, pa.py_buffer(np.r_[0, spaced + 1].astype(np.int32)), pa.py_buffer(data)]).dictionary_encode()
+        found = words.dictionary.to_pylist()
+        self.keys = [xxhash.xxh3_128_digest(w) for w in found]
+        lead = np.frombuffer(b"".join(self.keys), "<u8")[::2]
+        number = words.indices.to_numpy()
+        text_ends = np.cumsum([len(t) for t in texts])
+        begins = np.r_[0, spaced[:-1] + 1]
+        full = spaced > begins  # a blank text is an end without a word
+        begins, ends, number = begins[full], spaced[full] + 1, number[full]
+        self.keys.append(END_KEY)
+        self.n_words, self.end = len(self.keys), len(self.keys) - 1
+        owner = np.searchsorted(text_ends, begins, "right")
+        self.word, self.sizes = number.astype(np.int32), np.bincount(owner, minlength=len(texts))
+        # a stretch ends at a chosen word, and at the end of its text
+        own = lead[number]
+        first = np.r_[True, owner[1:] != owner[:-1]] if len(owner) else np.empty(0, bool)
+        mixed = own * np.uint64(0x9E3779B97F4A7C15) + np.where(first, np.uint64(0), np.r_[np.uint64(0), own[:-1]] if len(own) else own)
+        mixed ^= mixed >> np.uint64(29)
+        mixed *= np.uint64(0xBF58476D1CE4E5B9)
+        last = np.r_[first[1:], True] if len(first) else first
+        stops = np.flatnonzero(((mixed >> np.uint64(40)) % np.uint64(STRETCH) == 0) | last) + 1
+        blank = np.flatnonzero(self.sizes == 0)
+        upto, doc = np.r_[stops, (np.cumsum(self.sizes) - self.sizes)[blank]], np.r_[owner[stops - 1], blank]
+        order = np.lexsort((upto, doc))
+        self.upto, self.doc = upto[order], doc[order]
+        new = np.r_[True, self.doc[1:] != self.doc[:-1]] if len(self.doc) else np.empty(0, bool)
+        closes = np.r_[new[1:], True] if len(new) else new
+        words_before = np.cumsum(self.sizes) - self.sizes
+        start = np.where(new, words_before[self.doc], np.r_[0, self.upto[:-1]] if len(new) else 0)
+        self.closes = closes
+        byte_of = np.r_[begins, len(data)]
+        self.byte_upto = np.where(closes, text_ends[self.doc], byte_of[self.upto])
+        byte_start = np.r_[0, self.byte_upto[:-1]] if len(new) else self.byte_upto
+        recalled = np.minimum(RECALL, start - words_before[self.doc])
+        byte_recalled = np.where(recalled > 0, byte_of[np.maximum(0, start - recalled)], byte_start)
+        raw, place = data.tobytes(), {}
+        self.recall, self.pair = np.empty(len(new), np.int32), np.empty(len(new), np.int32)
+        for i, (a, b, c, n) in enumerate(zip(byte_recalled.tolist(), byte_start.tolist(), self.byte_upto.tolist(), recalled.tolist(), strict=True)):
+            self.recall[i] = place.setdefault(xxhash.xxh3_128_digest(raw[a:b], seed=100 + n), self.n_words + len(place))
+            self.pair[i] = place.setdefault(xxhash.xxh3_128_digest(raw[a:c], seed=200 + n), self.n_words + len(place))
+        self.keys += place
+
+    def counts(self, copies: np.ndarray) -> np.ndarray:
+        """Occurrences of each key when text i occurs copies[i] times."""
+        owner = np.repeat(np.arange(len(self.sizes)), self.sizes)
+        out = np.bincount(self.word, copies[owner], len(self.keys)) if len(self.word) else np.zeros(len(self.keys))
+        out[self.end] += copies.sum()
+        for keys in (self.recall, self.pair):
+            out += np.bincount(keys, copies[self.doc], len(self.keys)) if len(keys) else 0
+        return out.astype(np.int64)
+
+
+def _squeeze(a: np.ndarray) -> bytes:
+    import zstandard
 
-    The first row also has the keys of the texts; `batch` is a hash of them.
-    """
-    for batch in by_bytes(batches, "text", 8 << 20):
-        texts = [canonical(t) for t in batch.column(0).to_pylist()]
-        train_ = np.array(batch.column(1).to_pylist(), bool)
-        keys = np.array([text_key(t) for t in texts], np.uint64)
-        number = xxhash.xxh64_intdigest(keys.tobytes() + train_.tobytes()) >> 1
-        data = np.frombuffer(b"".join(texts), np.uint8)
-        ends = np.flatnonzero((data == 32) | (data == END_BYTE))
-        begins = np.r_[0, ends[:-1] + 1]
-        words = span_hashes(data, begins, ends)
-        doc = np.searchsorted(np.cumsum([len(t) for t in texts]), ends, "right")
-        full = ends > begins
-        words = np.concatenate([words[full], np.full(len(texts), _END_TOKEN, np.uint64)])
-        doc = np.concatenate([doc[full], np.arange(len(texts))])
-        order = np.argsort(words, kind="stable")
-        words, doc = words[order], doc[order]
-        new_word = np.r_[True, words[1:] != words[:-1]]
-        pair = np.flatnonzero(new_word | np.r_[True, doc[1:] != doc[:-1]])
-        n = np.diff(np.r_[pair, len(words)])
-        first = np.flatnonzero(new_word[pair])
-        in_train = np.add.reduceat(np.where(train_[doc[pair]], n, 0), first)
-        lists = pa.array(np.r_[first, len(pair)], pa.int32())
-        told = pa.array([keys.view(np.int64)] + [None] * (len(first) - 1), pa.list_(pa.int64()))
-        columns = [pa.array(np.full(len(first), number, np.int64)), pa.array(words[pair[first]].view(np.int64)), pa.array(in_train, pa.int32())]
-        columns.append(pa.ListArray.from_arrays(lists, pa.array((doc[pair].astype(np.int64) << 32) | n)))
-        yield pa.RecordBatch.from_arrays([*columns, told], ["batch", "word", "n_train", "docs", "texts"])
-
-
-def unigram(docs: DataFrame, in_train: F.Column) -> tuple[DataFrame, int, int]:
-    """((key, tokens, known, logs) by text key: tokens, those seen in training, sum of log10(c + 1) — times its copies; N; V)."""
-    rows = cut(docs.select("text", in_train.alias("train")).mapInArrow(_word_rows, WORD_ROWS), "words")
-    counts = rows.groupBy("word").agg(F.sum("n_train").alias("c"))
-    joined = rows.select("word", "batch", "docs").join(counts, "word")
-    flat = joined.select("c", "batch", F.explode("docs").alias("p")).select("c", "batch", F.shiftright("p", 32).cast("int").alias("doc"), F.col("p").bitwiseAND(F.lit((1 << 32) - 1)).alias("n"))
-    sums = flat.groupBy("batch", "doc").agg(F.sum("n").alias("tokens"), F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("known"), F.sum(F.col("n") * F.log10(F.col("c") + 1.0)).alias("logs"))
-    named = rows.where("texts is not null").select("batch", F.posexplode("texts").alias("doc", "key")).distinct()
-    by_key = sums.join(named, ["batch", "doc"]).groupBy("key").agg(*[F.sum(c).alias(c) for c in ("tokens", "known", "logs")])
-    total = counts.agg(F.sum("c").alias("n"), F.count(F.when(F.col("c") > 0, 1)).alias("v")).head()
-    return by_key, int(total["n"] or 0), int(total["v"] or 0)
-
-
-def scores(docs: DataFrame, model: Model, keep: list[str] | None = None, text_col: str = "text") -> DataFrame:
-    """`keep` columns, key (of the canonical text), n_tokens, n_bytes and bits of every row."""
-    keep = keep or ["doc_id"]
-    narrow = docs.select(F.col(text_col).alias("__text"), *keep)
-    held = docs.sparkSession.sparkContext.broadcast(model)
+    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(a).tobytes())
+
+
+def _loosen(b: bytes, dtype) -> np.ndarray:
+    import zstandard
+
+    return np.frombuffer(zstandard.ZstdDecompressor().decompress(b), dtype)
+
+
+def _buckets(keys: np.ndarray, n_words: int, buckets: int) -> np.ndarray:
+    """Bucket of each key (rows of two 64-bit halves); those of stretches have buckets of their own."""
+    out = (keys[:, 1] % np.uint64(buckets)).astype(np.int32)
+    out[n_words:] += buckets
+    return out
+
+
+GATHERED = "slice long, bucket int, blob binary"
+
+
+def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
+    """Rows of (slice, bucket, keys and counts), and for each slice one of bucket -1 with its texts' words, stretches and mixed bits."""
 
     def run(batches):
+        import pickle
+
+        slices = 0
         for batch in by_bytes(batches, "__text", 8 << 20):
+            name = (TaskContext.get().taskAttemptId() << 24) | slices
+            slices += 1
             texts = [canonical(t) for t in batch.column(0).to_pylist()]
-            distinct = list(dict.fromkeys(texts))
-            place = {t: i for i, t in enumerate(distinct)}
-            bits = held.value.bits(distinct)[[place[t] for t in texts]]
-            keys = np.array([text_key(t) for t in texts], np.uint64).view(np.int64)
-            tokens = [t.count(b" ") + 2 if len(t) > 1 else 1 for t in texts]
-            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(keys), pa.array(tokens, pa.int64()), pa.array([len(t) for t in texts], pa.int64()), pa.array(bits, pa.float64())], [*keep, "key", "n_tokens", "n_bytes", "bits"])
+            place = {t: i for i, t in enumerate(dict.fromkeys(texts))}
+            distinct, which = list(place), np.array([place[t] for t in texts])
+            own = Slice(distinct)
+            count = own.counts(np.bincount(which, np.array(batch.column(1).to_pylist(), bool), len(distinct)))
+            keys = np.frombuffer(b"".join(own.keys), "<u8").reshape(-1, 2)
+            bucket = _buckets(keys, own.n_words, buckets)
+            order = np.argsort(bucket, kind="stable")
+            rank = np.empty(len(order), np.int32)
+            rank[order] = np.arange(len(order))
+            edge = np.flatnonzero(np.r_[True, np.diff(bucket[order]) != 0, True]).tolist()
+            for a, b in zip(edge[:-1], edge[1:], strict=True):
+                part = order[a:b]
+                blob = keys[part].tobytes() + _squeeze(count[part])
+                yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([bucket[part[0]]], pa.int32()), pa.array([np.int64(b - a).tobytes() + blob])], ["slice", "bucket", "blob"])
+            bits = np.add.reduceat(np.concatenate(model.value.costs(distinct)).astype(np.float64), np.r_[0, own.byte_upto[:-1]]) if len(own.doc) else np.empty(0)
+            sink = pa.BufferOutputStream()
+            rows = batch.select(list(range(2, batch.num_columns)))
+            with pa.ipc.new_stream(sink, rows.schema) as out:
+                out.write_batch(rows)
+            told = {
+                "rows": sink.getvalue().to_pybytes(), "which": which, "bytes": np.array([len(t) for t in distinct]), "sizes": own.sizes, "word": _squeeze(rank[own.word]), "end": int(rank[own.end]),
+                "upto": own.upto, "doc": own.doc, "closes": own.closes, "recall": rank[own.recall], "pair": rank[own.pair], "bits": bits,
+            }
+            yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([-1], pa.int32()), pa.array([pickle.dumps(told)])], ["slice", "bucket", "blob"])
+
+    return docs.mapInArrow(run, GATHERED)
+
+
+def _added_up(gathered: DataFrame, buckets: int, tasks: int) -> DataFrame:
+    """(slice, bucket, blob of the whole corpus's counts of the slice's keys; n, v: tokens and distinct words of a bucket, once)."""
+
+    def told(bucket, slices, blobs):
+        parts = [np.frombuffer(b, "<u8", 2 * int(np.frombuffer(b, "<i8", 1)[0]), 8).reshape(-1, 2) for b in blobs]
+        counts = np.concatenate([_loosen(b[8 + 16 * len(p) :], "<i8") for b, p in zip(blobs, parts, strict=True)])
+        keys = np.concatenate(parts)
+        order = np.argsort(keys[:, 0], kind="stable")
+        high, low = keys[order, 0], keys[order, 1]
+        if ((high[1:] == high[:-1]) & (low[1:] != low[:-1])).any():  # one half alone is not enough
+            order = np.lexsort((keys[:, 1], keys[:, 0]))
+            high, low = keys[order, 0], keys[order, 1]
+        first = np.flatnonzero(np.r_[True, (high[1:] != high[:-1]) | (low[1:] != low[:-1])])
+        sums = np.add.reduceat(counts[order], first)
+        whole = np.empty(len(order), np.int64)
+        whole[order] = np.repeat(sums, np.diff(np.r_[first, len(order)]))
+        ends = np.cumsum([len(p) for p in parts])
+        back = [_squeeze(x) for x in np.split(whole, ends[:-1])]
+        own = bucket < buckets
+        n = [int(sums.sum()) if own else 0] + [0] * (len(slices) - 1)
+        v = [int((sums > 0).sum()) if own else 0] + [0] * (len(slices) - 1)
+        columns = [pa.array(slices, pa.int64()), pa.array([bucket] * len(slices), pa.int32()), pa.array(back, pa.binary()), pa.array(n, pa.int64()), pa.array(v, pa.int64())]
+        return pa.RecordBatch.from_arrays(columns, ["slice", "bucket", "blob", "n", "v"])
+
+    def run(batches):
+        now, slices, blobs = None, [], []
+        for batch in batches:
+            for name, bucket, blob in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if bucket != now and blobs:
+                    yield told(now, slices, blobs)
+                    slices, blobs = [], []
+                now = bucket
+                slices.append(name)
+                blobs.append(blob)
+        if blobs:
+            yield told(now, slices, blobs)
+        give_back_memory()
+
+    dealt = gathered.where("bucket >= 0").repartition(tasks, "bucket").sortWithinPartitions("bucket")
+    return dealt.mapInArrow(run, GATHERED + ", n long, v long")
+
+
+def mix_stretches(doc: np.ndarray, mixed: np.ndarray, words: np.ndarray, recalled: np.ndarray, paired: np.ndarray, documents: int) -> np.ndarray:
+    """Bits of each document: its stretches, in order, by the mixture of three experts that follows their gains.
+
+    mixed and words are bits of each stretch by two experts; recalled and paired the counts of the memory.
+    """
+    first = np.searchsorted(doc, np.arange(documents))
+    n = np.diff(np.r_[first, len(doc)])
+    order = np.argsort(-n, kind="stable")
+    first, n = first[order], n[order]
+    prior = np.array(EXPERTS)[:, None]
+    weight, total = np.repeat(prior, documents, 1), np.zeros(documents)
+    with np.errstate(divide="ignore"):
+        memory = np.where(paired > 1, np.log2(np.maximum(recalled, 1)) - np.log2(np.maximum(paired - 1, 1)), np.inf)
+    for t in range(int(n[0]) if documents else 0):
+        live = int(np.searchsorted(-n, -t, "left"))
+        at = first[:live] + t
+        awake = np.array([np.ones(live), np.ones(live), recalled[at] > 1])
+        w = weight[:, :live] * awake
+        mass = w.sum(0)
+        gain = -np.stack([mixed[at], words[at], memory[at]])
+        with np.errstate(divide="ignore", invalid="ignore"):
+            share = np.log2(w / mass) + np.where(awake > 0, gain, -np.inf)
+        top = share.max(0)
+        power = np.exp2(share - top)
+        total[:live] -= top + np.log2(power.sum(0))
+        after = power / power.sum(0)
+        base = prior * awake
+        after = (1 - SHARE) * after + SHARE * base / base.sum(0)
+        weight[:, :live] = np.where(awake > 0, after * mass, weight[:, :live])
+    out = np.empty(documents)
+    out[order] = total
+    return out
 
+
+def _finish(gathered: DataFrame, counted: DataFrame, n: int, v: int, kept: str, names: list[str], tasks: int) -> DataFrame:
+    """`keep` columns and the measures of each row, from its slice and the counts that came back to it."""
+
+    def told(blobs):
+        import pickle
+
+        own = pickle.loads(blobs[0])
+        count = np.concatenate([_loosen(b, "<i8") for b in blobs[1:]])
+        sizes, doc, which = own["sizes"], own["doc"], own["which"]
+        of_word = count[_loosen(own["word"], np.int32)]
+        logs = np.r_[0.0, np.cumsum(np.log10(of_word + 1.0))]
+        # sums of a text begin at its first word, so that they do not depend on the slice
+        owner = np.repeat(np.arange(len(sizes)), sizes)
+        by_text = np.bincount(owner, np.log10(of_word + 1.0), len(sizes)) + np.log10(count[own["end"]] + 1.0)
+        known = np.bincount(owner, of_word > 0, len(sizes)).astype(np.int64) + int(count[own["end"]] > 0)
+        tokens = sizes + 1
+        each = float(np.log10(n + v + 1))
+        start = np.r_[0, own["upto"][:-1]] if len(doc) else doc
+        by_stretch = logs[own["upto"]] - logs[start] - (own["upto"] - start) * each + own["closes"] * (np.log10(count[own["end"]] + 1.0) - each)
+        bits = mix_stretches(doc, own["bits"], np.round(-by_stretch * _LOG2_10, 6), count[own["recall"]], count[own["pair"]], len(sizes))
+        rows = pa.ipc.open_stream(own["rows"]).read_all().combine_chunks().to_batches()[0]
+        measures = [tokens[which], known[which], (by_text - tokens * each)[which], bits[which], bits[which] / own["bytes"][which]]
+        types = [pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64()]
+        return pa.RecordBatch.from_arrays([*rows.columns, *(pa.array(m, t) for m, t in zip(measures, types, strict=True))], names)
+
+    def run(batches):
+        now, blobs = None, []
+        for batch in batches:
+            for name, blob in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                if name != now and blobs:
+                    yield told(blobs)
+                    blobs = []
+                now = name
+                blobs.append(blob)
+        if blobs:
+            yield told(blobs)
+        give_back_memory()
+
+    both = gathered.where("bucket = -1").unionByName(counted.select("slice", "bucket", "blob"))
+    return both.repartition(tasks, "slice").sortWithinPartitions("slice", "bucket").mapInArrow(run, f"{kept}, n_tokens long, n_known long, base_score double, bits double, bits_per_byte double")
+
+
+MEASURES = ["n_tokens", "n_known", "base_score", "bits", "bits_per_byte"]
+
+
+def scores(docs: DataFrame, in_train: F.Column, keep: list[str] | None = None, text_col: str = "text") -> tuple[DataFrame, int]:
+    """(`keep` columns of every row with n_tokens, n_known, base_score, bits and bits_per_byte; training tokens).
+
+    Texts of rows that in_train marks are learned; all rows are scored. Kept columns may not have the names of the measures.
+    """
+    spark = docs.sparkSession
+    keep = keep or ["doc_id"]
+    model = spark.sparkContext.broadcast(train(docs.where(in_train).select(F.col(text_col).alias("text"))))
+    size = docs.agg(F.sum(F.octet_length(text_col))).head()[0] or 0
+    buckets = max(8, size // BUCKET)
+    least = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    tasks = max(least, size // (4 * BUCKET))
+    narrow = docs.select(F.col(text_col).alias("__text"), in_train.alias("__train"), *keep)
+    gathered = cut(_gather(narrow, model, buckets, keep), "gathered")
+    counted = cut(_added_up(gathered, buckets, tasks), "counted")
+    n, v = counted.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).head()
     kept = ", ".join(f"`{c}` {narrow.schema[c].dataType.simpleString()}" for c in keep)
-    return narrow.mapInArrow(run, f"{kept}, key long, n_tokens long, n_bytes long, bits double")
+    return _finish(gathered, counted, int(n), int(v), kept, [*keep, *MEASURES], tasks), int(n)
 
 
 def op3(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     held_out = F.coalesce(crc_mod("doc_id", 7) == 2, F.lit(False))
-    model = train(docs.where(~held_out))
-    sums, n, v = unigram(docs, ~held_out)
-    # copies of a text share a key and add up: tokens of the sum over tokens of the text is their number
-    found = scores(docs, model).join(sums, "key")
-    copies = F.col("tokens") / F.col("n_tokens")
-    return found.select(
-        "doc_id", held_out.alias("held_out"), "n_tokens", F.round(F.col("known") / copies).cast("long").alias("n_known"), F.lit(n).cast("long").alias("train_tokens"),
-        (F.col("logs") / copies - F.col("n_tokens") * F.lit(float(np.log10(n + v + 1)))).alias("base_score"), (-F.col("bits") / _LOG2_10).alias("score"), (F.col("bits") / F.col("n_bytes")).alias("bits_per_byte"),
-    )
+    found, n = scores(docs, ~held_out)
+    return found.select("doc_id", held_out.alias("held_out"), "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), "base_score", (-F.col("bits") / _LOG2_10).alias("score"), "bits_per_byte")

@@ -149,13 +149,14 @@ def test_scores(spark, data, texts):
         assert out.base_score[d] == pytest.approx(sum(np.log10((c[w] + 1) / (n + v + 1)) for w in t))
     assert (out.train_tokens == n).all() and (out.score < 0).all()
     larger = context_mixing.op3(spark, data.replace("sf0.001", "sf0.01")).where("held_out").groupBy().sum("score", "base_score").head()
-    assert larger[0] > 0.97 * larger[1]  # better than the base by 3 percent where there are 850 training documents
+    assert larger[0] > 0.94 * larger[1]  # better than the base by 6 percent where there are 850 training documents
+    assert out[out.held_out].score.sum() > 0.93 * out[out.held_out].base_score.sum()  # and by 7 percent where there are 170
     assert (out.groupby([" ".join(t.lower().split()) for t in texts.loc[out.index]]).score.nunique() == 1).all()
 
 
 def test_codes_are_complete_and_scores_free_of_company():
     seen = np.zeros((context_mixing.CODES, 256), np.int64)
-    seen[::7] = np.arange(256) % 97
+    seen[::7] = np.arange(256) % 97 * (np.arange(256) < 200)  # bytes never seen have a code as well
     code = context_mixing.Code(seen)
     kraft = (0.5 ** code.size.reshape(-1, 256).astype(float)).sum(1)
     assert code.rows == 1 + len(seen[::7]) and kraft == pytest.approx(np.ones(code.rows))
