@@ -5,8 +5,8 @@ byte. Each byte is a path of binary decisions in a prefix code that the three by
 trees of corpus counts), so likely bytes take few decisions. Predictors count the outcomes of each decision,
 by the node of the code and in longer contexts hashed to slots, over all training documents. A document is
 then coded online: the log odds of the predictors, each closed by a gate where its slot has little
-evidence, are summed with weights, and a second unit refines the sum adaptively by a scale and an offset of
-its own; weights, scale and offset follow the document by gradient steps.
+evidence, are summed with weights, and a second unit refines the sum adaptively by a scale of its own; weights and
+scale follow the document by gradient steps.
 
 Steps are taken after blocks of decisions whose size depends on the place in the document alone (SCHEDULE),
 and everything is carried through the whole of a document, however long. All documents of a batch advance
@@ -49,7 +49,7 @@ CODE_ORDER, CODES = 3, 4096
 BATCH, PIECE = 3 << 19, 1 << 20
 #: Parts of a unit of log odds in a model's table.
 STEPS = 14
-#: Weight of each predictor at the start, and the step sizes of weights, scales and offsets.
+#: Weight of each predictor at the start, and the step sizes of weights and scales.
 START, RATE, REFINE = 0.4, 0.04, 0.01
 #: Decisions of a block before each place in the document, and after the last of them.
 SCHEDULE, LARGEST = ((512, 16), (8192, 64)), 256
@@ -58,7 +58,7 @@ PRIOR, GATE = np.float32(0.05), np.float32(0.1)
 PAD = 12
 END_BYTE = 10
 _BLOCK_BITS = 16
-FAN, LEVELS = 64, 2
+FAN = 64
 _LOG2_10 = float(np.log2(10.0))
 #: Mean words of a stretch, words before it that recall it, and bytes of text for each bucket of keys.
 STRETCH, RECALL, BUCKET = 32, 4, 16 << 20
@@ -260,35 +260,30 @@ def _block_sizes(position: int, upto: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Mixer:
-    """Weights (predictors, documents), scales and offsets of documents that are coded together."""
+    """Weights (predictors, documents) and scales of documents that are coded together."""
 
     def __init__(self, documents: int, predictors: int):
         self.weights = np.full((predictors, documents, 1), START, np.float32)
         self.scale = np.ones((documents, 1), np.float32)
-        self.offset = np.zeros((documents, 1), np.float32)
 
-    def block(self, x: np.ndarray, tag: np.ndarray, cost: np.ndarray) -> None:
+    def block(self, x: np.ndarray, cost: np.ndarray) -> None:
         """Cost (in nats) of a block of decisions of the first documents, then a step along the gradient.
 
-        x (predictors, documents, decisions); tag: 1 or -1 for the outcome, 0 for no decision.
+        x (predictors, documents, decisions): log odds for the outcome that came, all 0 where there is no decision.
         """
-        n, width = tag.shape
-        weights, scale, offset = self.weights[:, :n], self.scale[:n], self.offset[:n]
-        sign = tag.astype(np.float32)
+        n, width = x.shape[1:]
+        weights, scale = self.weights[:, :n], self.scale[:n]
         z = weights[0] * x[0]
         for k in range(1, len(x)):
             z += weights[k] * x[k]
-        m = scale * z
-        m += offset
-        m *= sign
-        np.clip(m, -16, 30, out=m)
-        e = np.exp(-m, out=m)
+        e = scale * z
+        np.clip(e, -16, 16, out=e)
+        np.negative(e, out=e)
+        np.exp(e, out=e)
         grown = 1 + e
         np.log(grown, out=cost)
         e /= grown
-        e *= sign
         rate = np.float32(1 / np.sqrt(width))
-        offset[:, 0] += (REFINE * rate) * e.sum(1)
         scale[:, 0] += (REFINE * rate) * np.einsum("nb,nb->n", e, z)
         for k in range(len(x)):
             weights[k, :, 0] += (RATE * rate) * np.einsum("nb,nb->n", e, x[k])
@@ -300,22 +295,25 @@ class Model:
     def __init__(self, code: Code, odds: list[np.ndarray]):
         self.code, self.odds = code, odds
 
-    def _inputs(self, stream: Stream) -> tuple[np.ndarray, np.ndarray]:
-        """(odds of all predictors (decisions, predictors), outcomes 1 or -1) in the order of the stream."""
+    def _inputs(self, stream: Stream) -> np.ndarray:
+        """Log odds of all predictors for the outcomes that came (decisions, predictors), in the order of the stream."""
         x = np.empty((len(stream.entry), len(self.odds)), np.int8)
-        tag = np.empty(len(stream.entry), np.int8)
         contexts = stream.contexts()
         for lo, hi in _slabs(stream):
             entry, byte = stream.entry[lo:hi], stream.byte[lo:hi]
             scrambled = _scrambled(entry)
-            x[lo:hi, 0] = np.take(self.odds[0], entry >> 1)
+            sign = ((entry & 1) * 2 - 1).astype(np.int8)
+            x[lo:hi, 0] = np.take(self.odds[0], entry >> 1) * sign
             for k, (context, (_, bits)) in enumerate(zip(contexts, CONTEXTS, strict=True), 1):
-                x[lo:hi, k] = np.take(self.odds[k], _slots(np.take(context, byte), scrambled, bits))
-            tag[lo:hi] = ((entry & 1) << 1) - 1
-        return x, tag
+                x[lo:hi, k] = np.take(self.odds[k], _slots(np.take(context, byte), scrambled, bits)) * sign
+        return x
 
-    def costs(self, texts: list[bytes]) -> list[np.ndarray]:
-        """Bits of each byte of each text; texts of like lengths are coded together, BATCH bytes at a time."""
+    def bits(self, texts: list[bytes], starts: list[np.ndarray] | None = None) -> np.ndarray:
+        """Code lengths by the mixed bits, of each text or of the parts of each that begin at the bytes given (the first at 0).
+
+        Texts of like lengths are coded together, BATCH bytes at a time.
+        """
+        starts = [np.zeros(1, np.int64)] * len(texts) if starts is None else starts
         out: list = [None] * len(texts)
         order = sorted(range(len(texts)), key=lambda i: len(texts[i]))
         at = 0
@@ -324,25 +322,29 @@ class Model:
             part = order[at : at + max(1, int(np.searchsorted(size, BATCH, "right")))]
             part = [i for i in part if len(texts[i]) <= PIECE]
             mixer = Mixer(len(part), len(self.odds))
-            for i, own in zip(part, self._costs([texts[i] for i in part], mixer), strict=True):
+            for i, own in zip(part, self._bits([texts[i] for i in part], [starts[i] for i in part], mixer), strict=True):
                 out[i] = own
             at += len(part)
         for i in order[at:]:
-            out[i] = self._long(texts[i])
-        return out
+            out[i] = self._long(texts[i], starts[i])
+        return np.concatenate(out) if out else np.empty(0)
 
-    def _long(self, text: bytes) -> np.ndarray:
-        mixer, position, parts = Mixer(1, len(self.odds)), 0, []
+    def _long(self, text: bytes, starts: np.ndarray) -> np.ndarray:
+        mixer, position, out = Mixer(1, len(self.odds)), 0, np.zeros(len(starts))
         padded = b"\n" * PAD + text
         for lo in range(0, len(text), PIECE):
-            found = self._costs([text[lo : lo + PIECE]], mixer, [padded[lo : lo + PAD]], position)
-            parts.append(found[0])
+            part = text[lo : lo + PIECE]
+            # the part that is open where the piece begins, then those that begin in it
+            a, b = np.searchsorted(starts, [lo, lo + len(part)], "right" if lo else "left")
+            a = a - 1 if lo else 0
+            (found,) = self._bits([part], [np.maximum(starts[a:b] - lo, 0)], mixer, [padded[lo : lo + PAD]], position)
+            out[a:b] += found
             position = SCHEDULE[-1][0]  # a piece is longer than the schedule's places
-        return np.concatenate(parts)
+        return out
 
-    def _costs(self, texts: list[bytes], mixer: Mixer, before: list[bytes] | None = None, position: int = 0) -> list[np.ndarray]:
+    def _bits(self, texts: list[bytes], starts: list[np.ndarray], mixer: Mixer, before: list[bytes] | None = None, position: int = 0) -> list[np.ndarray]:
         stream = Stream(texts, self.code, before)
-        x, tag = self._inputs(stream)
+        x = self._inputs(stream)
         length = np.diff(stream.bounds)
         order = np.argsort(-length, kind="stable")
         sorted_ = length[order]
@@ -355,7 +357,6 @@ class Model:
         blocks = np.searchsorted(begin, sorted_, "left")
         step = np.arange(blocks.sum()) - np.repeat(np.cumsum(blocks) - blocks, blocks)
         rank = np.repeat(np.arange(len(order)), blocks)
-        size = np.minimum(width[step], sorted_[rank] - begin[step])
         origin = np.repeat(stream.bounds[:-1][order], blocks) + begin[step]
         into = np.argsort(origin, kind="stable")
         jump = (first[step] + rank * width[step] - origin)[into]
@@ -363,23 +364,18 @@ class Model:
         place[origin[into]] += np.diff(jump, prepend=1).astype(np.int32)
         np.cumsum(place, out=place)
         total = int((active * width).sum())
-        laid, tags = np.zeros(total, np.int32), np.zeros(total, np.int8)
+        laid = np.zeros(total, np.int32)  # the odds of a decision, a byte each
         laid[place] = x.view(np.int32).ravel()
-        tags[place] = tag
         laid = laid.view(np.int8).reshape(-1, x.shape[1])
         cost = np.empty(total, np.float32)
         scale = np.float32(1 / STEPS)
         for n, at, b in zip(active.tolist(), first.tolist(), width.tolist(), strict=True):
             upto = at + n * b
-            own = np.multiply(laid[at:upto].T, scale, dtype=np.float32, order="C").reshape(-1, n, b)
-            mixer.block(own, tags[at:upto].reshape(n, b), cost[at:upto].reshape(n, b))
+            mixer.block(np.multiply(laid[at:upto].T, scale, dtype=np.float32, order="C").reshape(-1, n, b), cost[at:upto].reshape(n, b))
         cost = np.take(cost, place)
-        by_byte = np.add.reduceat(cost, stream.first) * np.float32(1 / np.log(2))
-        return np.split(by_byte, stream.byte_ends[:-1])
-
-    def bits(self, texts: list[bytes]) -> np.ndarray:
-        """Code length of each text by the mixed bits alone."""
-        return np.array([c.sum(dtype=np.float64) for c in self.costs(texts)])
+        begins = np.concatenate([s + e - len(t) for s, e, t in zip(starts, stream.byte_ends.tolist(), texts, strict=True)])
+        sums = np.add.reduceat(cost, stream.first[begins], dtype=np.float64) / np.log(2)
+        return np.split(sums, np.cumsum([len(s) for s in starts])[:-1])
 
 
 def _code_of(train: DataFrame) -> Code:
@@ -388,8 +384,8 @@ def _code_of(train: DataFrame) -> Code:
 
     def run(batches):
         total = np.zeros(bins, np.int64)
-        for batch in by_bytes(batches, "text", 2 << 20):
-            np.add.at(total, code_counts([canonical(t) for t in batch.column(0).to_pylist()]), np.int64(1))
+        for batch in by_bytes(batches, "text", 4 << 20):
+            total += np.bincount(code_counts([canonical(t) for t in batch.column(0).to_pylist()]), minlength=bins)
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(total[at])], ["bin", "n"])
 
@@ -475,10 +471,13 @@ def train(docs: DataFrame) -> Model:
         give_back_memory()
 
     parts = docs.select("text").mapInArrow(run, "k int, b int, salt int, blob binary")
-    # blobs of FAN neighbouring tasks are added up at a time
-    for _ in range(LEVELS):
+    # blobs of FAN neighbouring tasks are added up at a time, until one is left
+    left = docs.rdd.getNumPartitions()
+    while True:
+        left = -(-left // FAN)
         parts = _summed(parts.withColumn("salt", F.expr(f"salt div {FAN}").cast("int")))
-    parts = _summed(parts.withColumn("salt", F.lit(0)))
+        if left <= 1:
+            break
     parts = cut(parts, "counts")
     odds = []
     for k, empty in enumerate(Counts(code).tables):  # a fixed number of blocks of fixed size
@@ -547,6 +546,13 @@ class Slice:
             self.pair[i] = place.setdefault(xxhash.xxh3_128_digest(raw[a:c], seed=200 + n), self.n_words + len(place))
         self.keys += place
 
+    def byte_starts(self) -> list[np.ndarray]:
+        """For each text, the bytes of it where its stretches begin."""
+        n = np.bincount(self.doc, minlength=len(self.sizes))
+        text_starts = np.r_[0, self.byte_upto[np.cumsum(n)[:-1] - 1]]
+        starts = np.r_[0, self.byte_upto[:-1]] - np.repeat(text_starts, n)
+        return np.split(starts, np.cumsum(n)[:-1])
+
     def counts(self, copies: np.ndarray) -> np.ndarray:
         """Occurrences of each key when text i occurs copies[i] times."""
         owner = np.repeat(np.arange(len(self.sizes)), self.sizes)
@@ -604,7 +610,7 @@ def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
                 part = order[a:b]
                 blob = keys[part].tobytes() + _squeeze(count[part])
                 yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([bucket[part[0]]], pa.int32()), pa.array([np.int64(b - a).tobytes() + blob])], ["slice", "bucket", "blob"])
-            bits = np.add.reduceat(np.concatenate(model.value.costs(distinct)).astype(np.float64), np.r_[0, own.byte_upto[:-1]]) if len(own.doc) else np.empty(0)
+            bits = model.value.bits(distinct, own.byte_starts())
             sink = pa.BufferOutputStream()
             rows = batch.select(list(range(2, batch.num_columns)))
             with pa.ipc.new_stream(sink, rows.schema) as out:

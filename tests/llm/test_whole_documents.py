@@ -26,7 +26,7 @@ def plain_costs(model, text):
     """Bits of each byte of one document, one decision after another."""
     stream = cm.Stream([text], model.code)
     contexts = stream.contexts()
-    w, scale, offset, costs = [cm.START] * len(model.odds), 1.0, 0.0, np.zeros(len(text))
+    w, scale, costs = [cm.START] * len(model.odds), 1.0, np.zeros(len(text))
     for lo, n, size in widths(len(stream.entry)):
         pulls = []
         for i in range(lo, lo + n):
@@ -36,12 +36,11 @@ def plain_costs(model, text):
             own += [model.odds[k][cm._slots(c[stream.byte[i]], node, bits)[0]] / cm.STEPS for k, (c, (_, bits)) in enumerate(zip(contexts, cm.CONTEXTS, strict=True), 1)]
             sign = (e & 1) * 2 - 1
             z = sum(a * b for a, b in zip(w, own, strict=True))
-            grown = math.exp(-min(30, max(-16, sign * (scale * z + offset))))
+            grown = math.exp(-min(16, max(-16, sign * scale * z)))
             costs[stream.byte[i]] += math.log2(1 + grown)
             pulls.append((sign * grown / (1 + grown), z, own))
         rate = 1 / math.sqrt(size)
         for pull, z, own in pulls:
-            offset += cm.REFINE * rate * pull
             scale += cm.REFINE * rate * pull * z
             w = [a + cm.RATE * rate * pull * b for a, b in zip(w, own, strict=True)]
     return costs
@@ -67,8 +66,11 @@ def some():
 
 def test_long_documents_adapt_to_their_end(some):
     model = model_of(some[1:2])
-    for found, text in zip(model.costs(some), some, strict=True):
-        assert found.sum() == pytest.approx(plain_costs(model, text).sum(), rel=1e-4)
+    for found, text in zip(model.bits(some), some, strict=True):
+        assert found == pytest.approx(plain_costs(model, text).sum(), rel=1e-4)
+    starts = [np.array([0, 2, 50]) if len(t) > 99 else np.array([0]) for t in some]
+    parts = model.bits(some, starts)
+    assert parts == pytest.approx(np.concatenate([np.add.reduceat(plain_costs(model, t), s) for t, s in zip(some, starts, strict=True)]), rel=1e-3)
 
 
 def test_pieces_carry_their_state(some, monkeypatch):
@@ -79,7 +81,10 @@ def test_pieces_carry_their_state(some, monkeypatch):
     assert b"".join(parts) == long_ and all(len(b) == cm.PAD for b in before)
     whole = cm.Stream([long_], model.code)
     assert np.array_equal(np.concatenate([cm.Stream([p], model.code, [b]).entry for p, b in zip(parts, before, strict=True)]), whole.entry)
-    assert model.costs([long_])[0].sum() == pytest.approx(plain_costs(model, long_).sum(), rel=0.02)  # steps begin anew at a piece
+    starts = np.array([0, 10, 4095, 4096, 4097, 9000, len(long_) - 1])
+    found = model.bits([long_], [starts])
+    assert found == pytest.approx(np.add.reduceat(plain_costs(model, long_), starts), rel=0.1, abs=0.5)  # steps begin anew at a piece
+    assert model.bits([long_])[0] == pytest.approx(found.sum())
 
 
 def plain_stretches(text):
@@ -113,12 +118,13 @@ def test_scores_against_plain_mixture(spark, data, tmp_path, monkeypatch):
             paired[before, words] += 1
     n, v = sum(c.values()), len(c)
     for d, t in rows.items():
-        costs, at, weight, total = model.costs([t])[0], 0, list(cm.EXPERTS), 0.0
-        stretches = plain_stretches(t)
+        at, weight, total, stretches = 0, list(cm.EXPERTS), 0.0, plain_stretches(t)
+        begins = np.cumsum([0, *(sum(len(w) + 1 for w in words) for words, _ in stretches[:-1])])
+        mixed = model.bits([t], [begins])
         for i, (words, before) in enumerate(stretches):
             end = len(t) if i == len(stretches) - 1 else at + sum(len(w) + 1 for w in words)
             by_words = sum(math.log2((c[w] + 1) / (n + v + 1)) for w in (*words, *([b"\n"] if end == len(t) else [])))
-            gains = [-float(costs[at:end].sum()), by_words]
+            gains = [-float(mixed[i]), by_words]
             if recalled[before] > 1:
                 gains.append(math.log2((paired[before, words] - 1) / recalled[before]) if paired[before, words] > 1 else -math.inf)
             at = end
