@@ -86,6 +86,47 @@ def by_bytes(batches, column: str, most: int = 8 << 20):
     give_back_memory()
 
 
+def in_slices(batches, column: str, most: int):
+    """Arrow batches joined, or cut, to slices of about `most` bytes of a string column."""
+    held, size = [], 0
+    for batch in by_bytes(batches, column, most):
+        n = batch.column(batch.schema.get_field_index(column)).nbytes
+        if held and size + n > most:
+            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            held, size = [], 0
+        held.append(batch)
+        size += n
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+    give_back_memory()
+
+
+_opened: dict[str, object] = {}
+
+
+class Shared:
+    """A value of bounded size for all tasks: broadcast compressed, opened once in each worker."""
+
+    def __init__(self, spark: SparkSession, value):
+        import pickle
+
+        import zstandard
+
+        self.name = uuid.uuid4().hex
+        self.held = spark.sparkContext.broadcast(zstandard.ZstdCompressor(level=1).compress(pickle.dumps(value, protocol=5)))
+
+    @property
+    def value(self):
+        if self.name not in _opened:
+            import pickle
+
+            import zstandard
+
+            _opened.clear()
+            _opened[self.name] = pickle.loads(zstandard.ZstdDecompressor().decompress(self.held.value))
+        return _opened[self.name]
+
+
 _BASE = 0x9E3779B97F4A7C15 | 1
 _powers: dict[str, np.ndarray] = {}
 

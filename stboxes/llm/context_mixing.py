@@ -19,7 +19,7 @@ stretch a step, has three experts: the mixed bits; the words' add-one counts; an
 share of the stretch among what followed its words before, less one occurrence, so that a text is no evidence
 of itself. The memory sleeps where nothing is known of the words before. Weights follow the experts' gains.
 
-Counts of words and stretches are gathered as blobs of keys (128-bit hashes) by slice of texts and bucket of
+Counts of words and stretches are gathered as blobs of keys (96-bit hashes) by slice of texts and bucket of
 keys: a bucket's blobs are added up in a task and the sums go back to the slices, so no table of all
 words is ever in one place. Base score: the add-one counts alone.
 
@@ -39,7 +39,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_bytes, crc_mod, cut, give_back_memory, powers, table
+from .common import Shared, by_bytes, crc_mod, cut, give_back_memory, in_slices, powers, table
 
 #: Hashed contexts and the bits of their slot numbers: the last n bytes, or `word`, the word so far.
 CONTEXTS = ((5, 22), (7, 22), ("word", 22))
@@ -61,7 +61,9 @@ _BLOCK_BITS = 16
 FAN = 64
 _LOG2_10 = float(np.log2(10.0))
 #: Mean words of a stretch, words before it that recall it, and bytes of text for each bucket of keys.
-STRETCH, RECALL, BUCKET = 32, 4, 16 << 20
+STRETCH, RECALL, BUCKET = 48, 4, 16 << 20
+#: Bytes of texts whose words are told apart together, and bytes of a key.
+SLICE, KEY = 16 << 20, 12
 #: Weights of the experts of a stretch (mixed bits, words, memory) at the start, and the share that returns to them.
 EXPERTS, SHARE = (0.9, 0.05, 0.05), 0.02
 
@@ -454,7 +456,7 @@ def _pieces(texts: list[bytes]) -> tuple[list[bytes], list[bytes]]:
 def train(docs: DataFrame) -> Model:
     """The model of all texts of docs."""
     code = _code_of(docs)
-    held = docs.sparkSession.sparkContext.broadcast(code)
+    held = Shared(docs.sparkSession, code)
 
     def run(batches):
         counts = Counts(held.value)
@@ -489,7 +491,17 @@ def train(docs: DataFrame) -> Model:
     return Model(code, odds)
 
 
-END_KEY = xxhash.xxh3_128_digest(b"", seed=99)
+def _key(raw: bytes, seed: int = 0) -> bytes:
+    return xxhash.xxh3_128_digest(raw, seed=seed)[:KEY]
+
+
+END_KEY = _key(b"", 99)
+
+
+def _halves(keys: list[bytes] | bytes) -> tuple[np.ndarray, np.ndarray]:
+    """The first 64 and the other 32 bits of keys."""
+    parts = np.frombuffer(keys if isinstance(keys, bytes) else b"".join(keys), "<u4").reshape(-1, 3)
+    return np.ascontiguousarray(parts[:, :2]).view("<u8").ravel(), parts[:, 2]
 
 
 class Slice:
@@ -506,8 +518,8 @@ class Slice:
         data[spaced] = 32
         words = pa.Array.from_buffers(pa.binary(), len(spaced), [None, pa.py_buffer(np.r_[0, spaced + 1].astype(np.int32)), pa.py_buffer(data)]).dictionary_encode()
         found = words.dictionary.to_pylist()
-        self.keys = [xxhash.xxh3_128_digest(w) for w in found]
-        lead = np.frombuffer(b"".join(self.keys), "<u8")[::2]
+        self.keys = [_key(w) for w in found]
+        lead = _halves(self.keys)[0]
         number = words.indices.to_numpy()
         text_ends = np.cumsum([len(t) for t in texts])
         begins = np.r_[0, spaced[:-1] + 1]
@@ -542,8 +554,8 @@ class Slice:
         raw, place = data.tobytes(), {}
         self.recall, self.pair = np.empty(len(new), np.int32), np.empty(len(new), np.int32)
         for i, (a, b, c, n) in enumerate(zip(byte_recalled.tolist(), byte_start.tolist(), self.byte_upto.tolist(), recalled.tolist(), strict=True)):
-            self.recall[i] = place.setdefault(xxhash.xxh3_128_digest(raw[a:b], seed=100 + n), self.n_words + len(place))
-            self.pair[i] = place.setdefault(xxhash.xxh3_128_digest(raw[a:c], seed=200 + n), self.n_words + len(place))
+            self.recall[i] = place.setdefault(_key(raw[a:b], 100 + n), self.n_words + len(place))
+            self.pair[i] = place.setdefault(_key(raw[a:c], 200 + n), self.n_words + len(place))
         self.keys += place
 
     def byte_starts(self) -> list[np.ndarray]:
@@ -575,9 +587,9 @@ def _loosen(b: bytes, dtype) -> np.ndarray:
     return np.frombuffer(zstandard.ZstdDecompressor().decompress(b), dtype)
 
 
-def _buckets(keys: np.ndarray, n_words: int, buckets: int) -> np.ndarray:
-    """Bucket of each key (rows of two 64-bit halves); those of stretches have buckets of their own."""
-    out = (keys[:, 1] % np.uint64(buckets)).astype(np.int32)
+def _buckets(keys: list[bytes], n_words: int, buckets: int) -> np.ndarray:
+    """Bucket of each key; those of stretches have buckets of their own."""
+    out = (_halves(keys)[1] % np.uint32(buckets)).astype(np.int32)
     out[n_words:] += buckets
     return out
 
@@ -592,7 +604,7 @@ def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
         import pickle
 
         slices = 0
-        for batch in by_bytes(batches, "__text", 8 << 20):
+        for batch in in_slices(batches, "__text", SLICE):
             name = (TaskContext.get().taskAttemptId() << 24) | slices
             slices += 1
             texts = [canonical(t) for t in batch.column(0).to_pylist()]
@@ -600,8 +612,8 @@ def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
             distinct, which = list(place), np.array([place[t] for t in texts])
             own = Slice(distinct)
             count = own.counts(np.bincount(which, np.array(batch.column(1).to_pylist(), bool), len(distinct)))
-            keys = np.frombuffer(b"".join(own.keys), "<u8").reshape(-1, 2)
-            bucket = _buckets(keys, own.n_words, buckets)
+            bucket = _buckets(own.keys, own.n_words, buckets)
+            keys = np.frombuffer(b"".join(own.keys), np.uint8).reshape(-1, KEY)
             order = np.argsort(bucket, kind="stable")
             rank = np.empty(len(order), np.int32)
             rank[order] = np.arange(len(order))
@@ -616,10 +628,10 @@ def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
             with pa.ipc.new_stream(sink, rows.schema) as out:
                 out.write_batch(rows)
             told = {
-                "rows": sink.getvalue().to_pybytes(), "which": which, "bytes": np.array([len(t) for t in distinct]), "sizes": own.sizes, "word": _squeeze(rank[own.word]), "end": int(rank[own.end]),
+                "rows": sink.getvalue().to_pybytes(), "which": which, "bytes": np.array([len(t) for t in distinct]), "sizes": own.sizes, "word": rank[own.word], "end": int(rank[own.end]),
                 "upto": own.upto, "doc": own.doc, "closes": own.closes, "recall": rank[own.recall], "pair": rank[own.pair], "bits": bits,
             }
-            yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([-1], pa.int32()), pa.array([pickle.dumps(told)])], ["slice", "bucket", "blob"])
+            yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([-1], pa.int32()), pa.array([_squeeze(np.frombuffer(pickle.dumps(told), np.uint8))])], ["slice", "bucket", "blob"])
 
     return docs.mapInArrow(run, GATHERED)
 
@@ -628,19 +640,18 @@ def _added_up(gathered: DataFrame, buckets: int, tasks: int) -> DataFrame:
     """(slice, bucket, blob of the whole corpus's counts of the slice's keys; n, v: tokens and distinct words of a bucket, once)."""
 
     def told(bucket, slices, blobs):
-        parts = [np.frombuffer(b, "<u8", 2 * int(np.frombuffer(b, "<i8", 1)[0]), 8).reshape(-1, 2) for b in blobs]
-        counts = np.concatenate([_loosen(b[8 + 16 * len(p) :], "<i8") for b, p in zip(blobs, parts, strict=True)])
-        keys = np.concatenate(parts)
-        order = np.argsort(keys[:, 0], kind="stable")
-        high, low = keys[order, 0], keys[order, 1]
-        if ((high[1:] == high[:-1]) & (low[1:] != low[:-1])).any():  # one half alone is not enough
-            order = np.lexsort((keys[:, 1], keys[:, 0]))
-            high, low = keys[order, 0], keys[order, 1]
+        sizes = [int(np.frombuffer(b, "<i8", 1)[0]) for b in blobs]
+        counts = np.concatenate([_loosen(b[8 + KEY * n :], "<i8") for b, n in zip(blobs, sizes, strict=True)])
+        high, low = _halves(b"".join(b[8 : 8 + KEY * n] for b, n in zip(blobs, sizes, strict=True)))
+        order = np.argsort(high, kind="stable")
+        if ((high[order][1:] == high[order][:-1]) & (low[order][1:] != low[order][:-1])).any():  # the first bits alone are not enough
+            order = np.lexsort((low, high))
+        high, low = high[order], low[order]
         first = np.flatnonzero(np.r_[True, (high[1:] != high[:-1]) | (low[1:] != low[:-1])])
         sums = np.add.reduceat(counts[order], first)
         whole = np.empty(len(order), np.int64)
         whole[order] = np.repeat(sums, np.diff(np.r_[first, len(order)]))
-        ends = np.cumsum([len(p) for p in parts])
+        ends = np.cumsum(sizes)
         back = [_squeeze(x) for x in np.split(whole, ends[:-1])]
         own = bucket < buckets
         n = [int(sums.sum()) if own else 0] + [0] * (len(slices) - 1)
@@ -706,10 +717,10 @@ def _finish(gathered: DataFrame, counted: DataFrame, n: int, v: int, kept: str,
     def told(blobs):
         import pickle
 
-        own = pickle.loads(blobs[0])
+        own = pickle.loads(_loosen(blobs[0], np.uint8))
         count = np.concatenate([_loosen(b, "<i8") for b in blobs[1:]])
         sizes, doc, which = own["sizes"], own["doc"], own["which"]
-        of_word = count[_loosen(own["word"], np.int32)]
+        of_word = count[own["word"]]
         logs = np.r_[0.0, np.cumsum(np.log10(of_word + 1.0))]
         # sums of a text begin at its first word, so that they do not depend on the slice
         owner = np.repeat(np.arange(len(sizes)), sizes)
@@ -752,7 +763,7 @@ def scores(docs: DataFrame, in_train: F.Column, keep: list[str] | None = None, t
     """
     spark = docs.sparkSession
     keep = keep or ["doc_id"]
-    model = spark.sparkContext.broadcast(train(docs.where(in_train).select(F.col(text_col).alias("text"))))
+    model = Shared(spark, train(docs.where(in_train).select(F.col(text_col).alias("text"))))
     size = docs.agg(F.sum(F.octet_length(text_col))).head()[0] or 0
     buckets = max(8, size // BUCKET)
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
