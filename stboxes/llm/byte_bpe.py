@@ -8,7 +8,7 @@ the bytes in order. The merge table has every pair of tokens whose concatenation
 is the rank of the joined bytes; a word that is a token is that token.
 
 A query holds at most WORDS words of up to LONG bytes. A longer word takes one round of the query for
-each merge, so it goes through the same rule with a heap instead. Each worker remembers at most CACHE stretches and words, by 64-bit hash.
+each merge, so it goes through the same rule with a heap instead. Each worker remembers at most CACHE stretches and words.
 
 Defined cases: null and empty texts have no ids and decode to no bytes; bytes that are not whole
 characters decode as they are.
@@ -28,7 +28,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import HashStore, by_bytes, bytes_hashes, span_hashes, table
+from .common import HashStore, by_bytes, distinct_spans, gather, table, wide_keys
 
 RANKS = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
 WORDS, LONG, CACHE = 25_000, 512, 1_500_000
@@ -75,8 +75,10 @@ class ByteBpe:
         self._table("merges", {n: np.array(c, np.int32) for n, c in zip(("l", "r", "rank"), zip(*pairs, strict=True), strict=True)})
         # a character for each byte, so that text aggregation joins bytes
         self._table("vocabulary", {"id": np.array(list(self.ranks.values()), np.int32), "s": [t.decode("latin-1") for t in self.ranks]})
-        self.length = np.zeros(max(self.ranks.values()) + 1, np.int64)
+        self.length, self.begin = (np.zeros(max(self.ranks.values()) + 1, np.int64) for _ in range(2))
         self.length[list(self.ranks.values())] = [len(t) for t in self.ranks]
+        self.begin[list(self.ranks.values())] = np.cumsum([0, *map(len, self.ranks)])[:-1]
+        self.bytes = np.frombuffer(b"".join(self.ranks), np.uint8)
         self.byte = np.array([self.ranks[bytes([i])] for i in range(256)], np.int32)
         self.forget()
 
@@ -145,7 +147,7 @@ class ByteBpe:
         flat = list(itertools.chain.from_iterable(found))
         place = {w: i for i, w in enumerate(dict.fromkeys(flat))}
         words = [w.encode("utf-8", "surrogatepass") for w in place]
-        hashes = bytes_hashes(words)
+        hashes = wide_keys(words)
         new = np.flatnonzero(self.words.find(hashes) < 0)
         self.learn(hashes[new], [words[i] for i in new.tolist()])
         entries = self.words.find(hashes)[np.fromiter(map(place.__getitem__, flat), np.int64, len(flat))]
@@ -156,16 +158,16 @@ class ByteBpe:
         """(ids of all texts in turn, number of ids of each).
 
         A single space between two characters that are no white space starts a stretch that the pattern
-        matches by itself, so only stretches that are new to the task (by 64-bit hash) are matched. A text
-        whose tokens have not its length in bytes, after a clash of hashes, is encoded afresh.
+        matches by itself, so only stretches that are new to the task are matched. Stretches of a batch are told
+        apart by their bytes; what is remembered is found by 128-bit keys, and a text whose tokens have not its
+        bytes is encoded afresh.
         """
         if not texts:
             return np.empty(0, np.int32), np.empty(0, np.int64)
         if len(self.stretches) + len(self.words) > CACHE:
             self.forget()
         docs = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
-        raw = b"".join(docs)
-        data = np.frombuffer(raw, np.uint8)
+        data = np.frombuffer(b"".join(docs), np.uint8)
         blank = (data == 32) | ((data >= 9) & (data <= 13)) | ((data >= 28) & (data <= 31))
         begins = np.zeros(len(data) + 1, bool)
         begins[1:-2] = (data[1:-1] == 32) & ~blank[:-2] & ~blank[2:]
@@ -174,18 +176,19 @@ class ByteBpe:
         begins[doc_ends] = True
         begins[0] = True
         edge = np.flatnonzero(begins)
-        start, end = edge[:-1], edge[1:]
-        keys, first, which = np.unique(span_hashes(data, start, end), return_index=True, return_inverse=True)
+        found, which = distinct_spans(data, edge)
+        keys = wide_keys(found)
         new = np.flatnonzero(self.stretches.find(keys) < 0)
-        self._learn_stretches(keys[new], [raw[a:b].decode("utf-8", "surrogatepass") for a, b in zip(start[first[new]].tolist(), end[first[new]].tolist(), strict=True)])
+        self._learn_stretches(keys[new], [found[i].decode("utf-8", "surrogatepass") for i in new.tolist()])
         out, ends = self.stretches.take(self.stretches.find(keys)[which])
-        bounds = np.r_[0, ends][np.r_[0, np.searchsorted(start, doc_ends)]]
+        bounds = np.r_[0, ends][np.r_[0, np.searchsorted(edge[:-1], doc_ends)]]
         made = np.diff(np.r_[0, np.cumsum(self.length[out])][bounds])
-        if (made != doc_sizes).any():
+        if (made != doc_sizes).any() or not np.array_equal(gather(self.bytes, self.begin[out], self.length[out])[0], data):
             parts = np.split(out, bounds[1:-1])
-            for i in np.flatnonzero(made != doc_sizes):
-                words = [x.encode("utf-8", "surrogatepass") for x in self.pattern.findall(texts[i])]
-                parts[i] = np.array([k for w in words for k in ([self.ranks[w]] if w in self.ranks else self.contract_long(w))], np.uint32)
+            for i, d in enumerate(docs):
+                if made[i] != doc_sizes[i] or gather(self.bytes, self.begin[parts[i]], self.length[parts[i]])[0].tobytes() != d:
+                    words = [x.encode("utf-8", "surrogatepass") for x in self.pattern.findall(texts[i])]
+                    parts[i] = np.array([k for w in words for k in ([self.ranks[w]] if w in self.ranks else self.contract_long(w))], np.uint32)
             return np.concatenate(parts).astype(np.int32), np.array([len(p) for p in parts], np.int64)
         return out.astype(np.int32), np.diff(bounds)
 

@@ -142,26 +142,6 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers["up"], _powers["down"]
 
 
-def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, block: int = 1 << 20) -> np.ndarray:
-    """64-bit hashes of byte stretches [start, end), in ascending order and apart, from running polynomial sums.
-
-    Sums run over stretches that start within one block, so tables and temporaries stay small.
-    """
-    out = np.empty(len(start), np.uint64)
-    cuts = np.flatnonzero(np.r_[True, start[1:] // block != start[:-1] // block, True]) if len(start) else np.zeros(1, np.int64)
-    for a, b in zip(cuts[:-1], cuts[1:], strict=True):
-        base = start[a]
-        part = data[base : end[b - 1]]
-        up, down = powers(len(part) + 1)
-        sums = np.empty(len(part) + 1, np.uint64)
-        sums[0] = 0
-        np.cumsum((part.astype(np.uint64) + np.uint64(1)) * up[: len(part)], out=sums[1:])
-        out[a:b] = (sums[end[a:b] - base] - sums[start[a:b] - base]) * down[start[a:b] - base]
-    out ^= out >> np.uint64(31)
-    out *= np.uint64(0x94D049BB133111EB)
-    return out ^ (out >> np.uint64(29))
-
-
 class Ragged:
     """Growing lists of ids by name, in flat arrays."""
 
@@ -197,14 +177,26 @@ def gather(flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> tuple[np.nd
     return flat[where], ends
 
 
-class HashStore:
-    """Lists of ids by 64-bit hash, in sorted numpy segments: about 20 bytes an entry beside the ids.
+def distinct_spans(data: np.ndarray, edge: np.ndarray) -> tuple[list[bytes], np.ndarray]:
+    """(distinct byte strings, number of each span's string) of the spans between neighbouring edges, told apart by their bytes."""
+    offsets = pa.py_buffer(edge.astype(np.int32))
+    spans = pa.Array.from_buffers(pa.binary(), len(edge) - 1, [None, offsets, pa.py_buffer(data)]).dictionary_encode()
+    return spans.dictionary.to_pylist(), spans.indices.to_numpy()
+
 
-    Two keys share a hash with chance n**2 / 2**65 for n entries.
-    """
+def wide_keys(parts: list[bytes]) -> np.ndarray:
+    """128-bit hashes of byte strings, as rows of two numbers."""
+    import xxhash
+
+    return np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, parts)), "<u8").reshape(-1, 2)
+
+
+class HashStore:
+    """Lists of ids by 128-bit key, in sorted numpy segments: about 30 bytes an entry beside the ids."""
 
     def __init__(self):
-        self.segments: list[tuple[np.ndarray, np.ndarray]] = []  # sorted keys, entry numbers
+        self.segments: list[tuple[np.ndarray, np.ndarray]] = []  # sorted first halves, entry numbers
+        self.other = np.empty(0, np.uint64)  # second half of each entry
         self.start = np.empty(0, np.int64)
         self.size = np.empty(0, np.int32)
         self.flat = np.empty(1 << 16, np.uint32)
@@ -218,12 +210,18 @@ class HashStore:
         out = np.full(len(keys), -1, np.int64)
         left = np.arange(len(keys))
         for known, entry in self.segments:
+            spot = np.searchsorted(known, keys[left, 0])
+            while len(left):
+                # entries that share the first half stand side by side
+                same = spot < len(known)
+                same[same] = known[spot[same]] == keys[left[same], 0]
+                left_, spot_ = left[same], spot[same]
+                hit = self.other[entry[spot_]] == keys[left_, 1]
+                out[left_[hit]] = entry[spot_[hit]]
+                left, spot = left_[~hit], spot_[~hit] + 1
+            left = np.flatnonzero(out < 0)
             if not len(left):
                 break
-            spot = np.minimum(np.searchsorted(known, keys[left]), len(known) - 1)
-            hit = known[spot] == keys[left]
-            out[left[hit]] = entry[spot[hit]]
-            left = left[~hit]
         return out
 
     def add(self, keys: np.ndarray, ids: np.ndarray, sizes: np.ndarray) -> None:
@@ -236,9 +234,10 @@ class HashStore:
         entry = np.arange(len(self.start), len(self.start) + len(keys))
         self.start = np.concatenate([self.start, self.used + np.cumsum(sizes) - sizes])
         self.size = np.concatenate([self.size, np.asarray(sizes, np.int32)])
+        self.other = np.concatenate([self.other, keys[:, 1]])
         self.used += len(ids)
-        order = np.argsort(keys)
-        self.segments.append((keys[order], entry[order]))
+        order = np.argsort(keys[:, 0], kind="stable")
+        self.segments.append((keys[order, 0], entry[order]))
         while len(self.segments) > 1 and len(self.segments[-1][0]) * 2 > len(self.segments[-2][0]):
             (a, x), (b, y) = self.segments.pop(), self.segments.pop()
             both, numbers = np.concatenate([a, b]), np.concatenate([x, y])
@@ -250,14 +249,11 @@ class HashStore:
         return gather(self.flat, self.start[entries], self.size[entries].astype(np.int64))
 
 
-def bytes_hashes(parts: list[bytes]) -> np.ndarray:
-    """span_hashes of separate byte strings; empty ones hash to 0."""
-    sizes = np.fromiter(map(len, parts), np.int64, len(parts))
-    ends = np.cumsum(sizes)
-    out = np.zeros(len(parts), np.uint64)
-    full = sizes > 0
-    out[full] = span_hashes(np.frombuffer(b"".join(parts), np.uint8), (ends - sizes)[full], ends[full])
-    return out
+def under_plain_names(docs: DataFrame, needed: list[str], stage) -> DataFrame:
+    """stage(docs) with all columns but the needed ones under names that clash with none; rows come back with docs' columns."""
+    names = docs.columns
+    plain = [c if c in needed else f"__c{i}" for i, c in enumerate(names)]
+    return stage(docs.toDF(*plain)).select(*plain).toDF(*names)
 
 
 def give_back_memory() -> None:

@@ -16,6 +16,7 @@ end exclusive.
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import re
 import sys
@@ -67,7 +68,7 @@ def detect(text: str) -> list[tuple[int, int, int]]:
     """(start, end, kind number), sorted."""
     found = [(a, b, 0) for a, b in _emails(text)]
     for m in _IP.finditer(text):
-        if all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in m[0].split(".")):
+        if all(len(p := part.lstrip("0") or "0") <= 3 and int(p) <= 255 for part in m[0].split(".")):
             found.append((m.start(), m.end(), 1))
     for m in _CARD.finditer(text):
         if m.end() - m.start() >= 12 and 12 <= len(d := _digits(m[0])) <= 19 and luhn(d):
@@ -119,7 +120,8 @@ _SPELLED_ANY = re.compile(rf"(?<!\w)(?:{_WORD})(?!\w)")
 _SPELLED = re.compile(rf"(?<!\w)(?:plus[\s-]+)?(?:(?:{_WORD}|[0-9])(?:[\s,-]+(?:(?:{_DOT}|\.)[\s,-]+)?|\s*\.\s*)){{3,}}(?:{_WORD}|[0-9])(?!\w)", re.I)
 _SPELLED_PART = re.compile(rf"({_WORD})|([0-9])|(plus)|({_DOT}|\.)|([\s,-]+)", re.I)
 _OPEN, _CLOSE = r"[\[({<]", r"[\])}>]"
-_BRACKET = re.compile(rf"\s*{_OPEN}\s*(?:({_AT}|@)|({_DOT}|\.))\s*{_CLOSE}\s*", re.I)
+#: A mark in brackets; white space around them is looked for from there, so that long stretches of it are read once.
+_BRACKET = re.compile(rf"{_OPEN}\s*+(?:({_AT}|@)|({_DOT}|\.))\s*+{_CLOSE}\s*+", re.I)
 _LABEL = r"[A-Za-z0-9-]+"
 _SAID = rf"\s+(?:{_DOT})\s+"
 #: A last label after a full stop with blanks, where a sentence may begin: labels that are no words.
@@ -128,13 +130,15 @@ _SURE = "com|org|net|edu|gov|biz|uk|ch|fr|mx|nl|pt|pl|ru|jp|cn|br|localhost"
 _ARTICLE = "the|a|an|this|that|these|those|each|every|some|any|which|what|one|its|his|her|my|your|our|their"
 _NO_LAST = "on|and|or|of|the|an|that|this|these|those|with|for|from|was|were|has|had|have|are|when|where|which|who|you|your|we|he|she|they|but|if|then|than|into|onto|above|below|near|inside|between|will|would|can|could|should|may|might|must|over|under|after|before|because|while|there|here|not|only|just|also|product|products|matrix|plot|plots|notation"
 _ANY_LAST = rf"(?!(?:{_NO_LAST})(?![\w-]))[A-Za-z]{{2,}}(?!{_SAID}[A-Za-z0-9])"
+#: Most spoken dots before the `at`, and most labels between it and the last: chains of `dot` are read in linear time.
+_CHAIN = 8
 _SPOKEN = re.compile(
-    rf"(?<![\w.%+-])[\w.%+-]+(?:{_SAID}[\w%+-]+)*(?:"
-    rf"\s*@\s*{_LABEL}(?:(?:{_SAID}|\s*\.\s*){_LABEL})*?(?:{_SAID}|\s*\.\s*)(?:{_LAST})"
-    rf"|\s+(?:{_AT})\s+{_LABEL}(?:(?:{_SAID}|\s*\.(?=\S)|\s+\.\s+){_LABEL})*?(?:(?:{_SAID}|\.)(?:{_LAST})|\s*\.\s*(?:{_SURE}))"
+    rf"(?<![\w.%+-])[\w.%+-]+(?:{_SAID}[\w%+-]+){{0,{_CHAIN}}}(?:"
+    rf"\s*@\s*{_LABEL}(?:(?:{_SAID}|\s*\.\s*){_LABEL}){{0,{_CHAIN}}}?(?:{_SAID}|\s*\.\s*)(?:{_LAST})"
+    rf"|\s+(?:{_AT})\s+{_LABEL}(?:(?:{_SAID}|\s*\.(?=\S)|\s+\.\s+){_LABEL}){{0,{_CHAIN}}}?(?:(?:{_SAID}|\.)(?:{_LAST})|\s*\.\s*(?:{_SURE}))"
     # any last label after a spoken dot; `at` and `point` are common words, so one of the two marks is not such a word
-    rf"|(?:\s*@\s*|\s+(?!at\s)(?:{_AT})\s+){_LABEL}(?:(?:{_SAID}|\.){_LABEL})*?{_SAID}{_ANY_LAST}"
-    rf"|\s+at\s+(?!(?:{_ARTICLE})\s){_LABEL}(?:(?:\s+dot\s+|\.){_LABEL})*?\s+dot\s+{_ANY_LAST}"
+    rf"|(?:\s*@\s*|\s+(?!at\s)(?:{_AT})\s+){_LABEL}(?:(?:{_SAID}|\.){_LABEL}){{0,{_CHAIN}}}?{_SAID}{_ANY_LAST}"
+    rf"|\s+at\s+(?!(?:{_ARTICLE})\s){_LABEL}(?:(?:\s+dot\s+|\.){_LABEL}){{0,{_CHAIN}}}?\s+dot\s+{_ANY_LAST}"
     rf")(?![\w-])",
     re.I,
 )
@@ -194,6 +198,16 @@ def _spelled_edits(text: str) -> list[tuple[int, int, str]]:
     return edits
 
 
+def _bracket_edits(text: str) -> list[tuple[int, int, str]]:
+    edits: list[tuple[int, int, str]] = []
+    for m in _BRACKET.finditer(text):
+        start, least = m.start(), edits[-1][1] if edits else 0
+        while start > least and text[start - 1].isspace():
+            start -= 1
+        edits.append((start, m.end(), "@" if m[1] else "."))
+    return edits
+
+
 def _spoken_edits(text: str) -> list[tuple[int, int, str]]:
     edits = []
     for whole in _SPOKEN.finditer(text):
@@ -219,7 +233,7 @@ def disguised(text: str) -> list[tuple[int, int, int]]:
     if spelled or glyphs:
         tape.rewrite(_spelled_edits(tape.text))
     if bracket or glyphs:
-        tape.rewrite([(m.start(), m.end(), "@" if m[1] else ".") for m in _BRACKET.finditer(tape.text)])
+        tape.rewrite(_bracket_edits(tape.text))
     if spoken or glyphs or bracket:
         tape.rewrite(_spoken_edits(tape.text))
     if True not in tape.changed:
@@ -232,7 +246,13 @@ def find(text: str | None) -> tuple[list[tuple[int, int, int]], list[tuple[int,
     text = text or ""
     base = detect(text)
     base.sort(key=lambda s: (s[0], s[2]))
-    added = [s for s in disguised(text) if not any(s[2] == b[2] and s[0] < b[1] and b[0] < s[1] for b in base)]
+    own = [[s for s in base if s[2] == k] for k in range(len(KINDS))]  # spans of a kind are apart and in order
+    starts = [[s[0] for s in spans] for spans in own]
+    added = []
+    for a, b, k in disguised(text):
+        at = bisect.bisect_left(starts[k], b)  # the last span that starts before the end
+        if not (at and own[k][at - 1][1] > a):
+            added.append((a, b, k))
     return base, sorted({*base, *added}, key=lambda s: (s[0], s[2]))
 
 

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_bytes, crc_mod, give_back_memory, table
+from .common import by_bytes, crc_mod, give_back_memory, table, under_plain_names
 
 SAMPLE, BINS = 20_000, 64
 STATISTICS = (
@@ -190,7 +190,7 @@ def scored(docs: DataFrame, forest: Forest, text_col: str = "text", name: str =
 def good_only(docs: DataFrame, labels: DataFrame, least: float = 0.5) -> DataFrame:
     """Rows of docs whose score is at least `least`."""
     forest = train(docs, labels)
-    return scored(docs, forest, name="__quality").where(F.col("__quality") >= least).drop("__quality")
+    return under_plain_names(docs, ["doc_id", "text"], lambda plain: scored(plain, forest, name="__quality").where(F.col("__quality") >= least))
 
 
 def op9(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -81,12 +81,11 @@ def _spanning(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return label
 
 
-def tile_links(values: np.ndarray, radius: int = RADIUS, tile: int = TILE) -> tuple[np.ndarray, np.ndarray]:
-    """All pairs (i, j) of fingerprints at most `radius` bits apart, as indexes into values."""
+def tile_pairs(values: np.ndarray, radius: int = RADIUS, tile: int = TILE):
+    """Pairs (i, j) of fingerprints at most `radius` bits apart, as indexes into values, a tile pair at a time."""
     weight = np.bitwise_count(values)
     order = np.argsort(weight, kind="stable")
     values, weight = values[order], weight[order].astype(np.int64)
-    left, right = [], []
     for i in range(0, len(values), tile):
         one = values[i : i + tile]
         high = weight[min(i + tile, len(values)) - 1]
@@ -95,9 +94,8 @@ def tile_links(values: np.ndarray, radius: int = RADIUS, tile: int = TILE) -> tu
                 break
             near = np.bitwise_count(one[:, None] ^ values[None, j : j + tile]) <= radius
             x, y = np.nonzero(np.triu(near, 1) if i == j else near)
-            left.append(order[i + x])
-            right.append(order[j + y])
-    return (np.concatenate(left), np.concatenate(right)) if left else (np.empty(0, np.int64),) * 2
+            if len(x):
+                yield order[i + x], order[j + y]
 
 
 def _stars(group: np.ndarray, values: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
@@ -115,9 +113,12 @@ def _stars(group: np.ndarray, values: np.ndarray, radius: int) -> tuple[np.ndarr
         b.append(index[near] + step)
         step += 1
     for s, n in zip(start[size > SMALL], size[size > SMALL], strict=True):
-        x, y = tile_links(values[s : s + n], radius)
-        a.append(x + s)
-        b.append(y + s)
+        own = np.arange(n)
+        for x, y in tile_pairs(values[s : s + n], radius):  # joined tile by tile: no list of all pairs
+            own = _spanning(n, own[x], own[y])[own]
+        moved = np.flatnonzero(own != np.arange(n))
+        a.append(own[moved] + s)
+        b.append(moved + s)
     if not a:
         return values[:0], values[:0]
     label = _spanning(len(values), np.concatenate(a), np.concatenate(b))

@@ -24,8 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_bytes, cut, give_back_memory
-from .simhash import SMALL, TILE_ROWS, _spanning, components, fingerprint_of, shingle_hashes, tile_links
+from .common import by_bytes, cut, give_back_memory, under_plain_names
+from .simhash import SMALL, TILE_ROWS, _spanning, components, fingerprint_of, shingle_hashes, tile_pairs
 
 SHINGLE, LEAST, LOOSE = 5, 0.8, 0.7
 BINS, KEYS, WIDE = 256, 5, 26
@@ -109,8 +109,10 @@ def _stars(group, node, fp, sketches, least, wide):
         label = _verified(label, index[near], index[near] + step, sketches, least)
         step += 1
     for s, n in zip(start[size > SMALL], size[size > SMALL], strict=True):
-        a, b = tile_links(fp[s : s + n], wide)
-        label = _verified(label, a + s, b + s, sketches, least)
+        own = np.arange(n)
+        for a, b in tile_pairs(fp[s : s + n], wide):  # joined tile by tile: no list of all pairs
+            own = _verified(own, a, b, sketches[s : s + n], least)
+        label[s : s + n] = own + s
     moved = np.flatnonzero(label != np.arange(len(label)))
     return pa.RecordBatch.from_arrays([pa.array(node[moved]), pa.array(node[label[moved]])], ["a", "b"])
 
@@ -219,8 +221,12 @@ def one_of_each(docs: DataFrame, text_col: str = "text", size: int = SHINGLE, le
     """Rows of docs, one of each group: that of the least doc_id, null ids last, then by a hash of the text.
 
     Rows that repeat id and text are one row here. Rows are told apart by id and text hash, both
-    functions of the row, so a rerun on other executors or splits picks the same.
+    functions of the row, so a rerun on other executors or splits picks the same. Other columns may have any names.
     """
+    return under_plain_names(docs, ["doc_id", text_col], lambda plain: _one_of_each(plain, text_col, size, least))
+
+
+def _one_of_each(docs: DataFrame, text_col: str, size: int, least: float) -> DataFrame:
     rows = docs.withColumn("__text_hash", F.xxhash64(text_col))
     rank = F.struct(F.col("doc_id").isNull().alias("no"), "doc_id", F.col("__text_hash").alias("hash"))
     made = nodes_of(rows, text_col, ["__text_hash", "doc_id"], size)

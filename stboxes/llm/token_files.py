@@ -8,7 +8,7 @@ without its neighbours. Rows are dealt to runs of neighbouring ids by quantiles
 file, and the manifest has the number of ids before each file.
 
 The tokenizer drops white space, so a text's ids are those of its space-separated pieces in turn. The
-distinct pieces of a batch (by 64-bit hash) are split into words; each task keeps the ids of words it has
+distinct pieces of a batch are split into words; each task keeps the ids of words it has
 met (at most CACHE and those of a batch) and asks the library for new ones only.
 
 Defined cases: a null or empty text has the end id only; rows that repeat an id are ordered by frame;
@@ -32,7 +32,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Ragged, by_bytes, cut, gather, open_fs, scratch, span_hashes, table
+from .common import Ragged, by_bytes, cut, distinct_spans, gather, open_fs, scratch, table
 
 END = 2
 MAGIC = b"IDZSTD01"
@@ -110,15 +110,14 @@ class Pieces:
         if len(self.words.slot) > CACHE:
             self.forget()
         docs = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
-        raw = b" ".join(docs)
-        data = np.frombuffer(raw, np.uint8)
+        data = np.frombuffer(b" ".join(docs), np.uint8)
         inside = np.zeros(len(data) + 2, np.int8)
         inside[1:-1] = (data != 32) & (data != 10) & (data != 9)
         edge = np.flatnonzero(inside[1:] != inside[:-1])
         start, end = edge[::2], edge[1::2]
         doc_ends = np.cumsum([len(d) + 1 for d in docs])
-        _, first, which = np.unique(span_hashes(data, start, end), return_index=True, return_inverse=True)
-        ids, sizes = self._ids([raw[a:b] for a, b in zip(start[first].tolist(), end[first].tolist(), strict=True)])
+        found, which = distinct_spans(data[inside[1:-1] > 0], np.r_[0, np.cumsum(end - start)])
+        ids, sizes = self._ids(found)
         out, ends = gather(ids, (np.cumsum(sizes) - sizes)[which], sizes[which])
         return np.split(out, np.r_[0, ends][np.searchsorted(start, doc_ends)][:-1])
 

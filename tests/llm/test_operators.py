@@ -12,7 +12,7 @@ from stboxes import _tokenizer_assets
 import pytest
 from conftest import same_rows
 from stboxes.llm import byte_bpe, context_mixing, decontaminate, language, private_data, quality, queries, simhash, simhash_similar, token_files, warc, winnowing
-from stboxes.llm.common import HashStore, by_bytes, cut, span_hashes
+from stboxes.llm.common import HashStore, by_bytes, cut, distinct_spans
 
 ODD = [(1, None), (2, ""), (3, "   \n "), (4, "one two"), (5, "one two"), (6, "é ü 漢字 " * 40), (7, "word " * 30_000), (8, "a" * 3000), (None, "no id here"), (9, "x <|endoftext|> ΣΑΣ it's\t　y")]
 
@@ -405,22 +405,20 @@ def test_long_words_and_query_agree(tiktok):
 def test_hash_store():
     store = HashStore()
     rng = np.random.default_rng(2)
-    keys = np.unique(rng.integers(0, 1 << 60, 500).astype(np.uint64))
+    keys = rng.integers(0, 1 << 60, (500, 2)).astype(np.uint64)
+    keys[250:, 0] = keys[:250, 0]  # halves that agree are told apart by the others
     rng.shuffle(keys)
     for part in np.array_split(keys, 9):
-        store.add(part, np.repeat(part % np.uint64(1000), 2).astype(np.uint32), np.full(len(part), 2))
+        store.add(part, np.repeat(part[:, 1] % np.uint64(1000), 2).astype(np.uint32), np.full(len(part), 2))
     ids, ends = store.take(store.find(keys))
-    assert (ids == np.repeat(keys % np.uint64(1000), 2)).all() and ends[-1] == 2 * len(keys)
-    assert (store.find(np.array([1, 2], np.uint64)) == -1).all()
+    assert (ids == np.repeat(keys[:, 1] % np.uint64(1000), 2)).all() and ends[-1] == 2 * len(keys)
+    assert (store.find(np.array([[1, 2], [keys[0, 0], 5]], np.uint64)) == -1).all()
 
 
-def test_span_hashes_by_block():
-    data = np.frombuffer(b"abc de abc fghij de" * 50, np.uint8)
-    edge = np.flatnonzero(np.diff(np.r_[0, (data != 32).astype(np.int8), 0]))
-    a = span_hashes(data, edge[::2], edge[1::2])
-    assert (a == span_hashes(data, edge[::2], edge[1::2], block=16)).all()
-    words = bytes(data).split()
-    assert len(set(a.tolist())) == len(set(words))
+def test_distinct_spans():
+    data = np.frombuffer(b"abcdeabcfde", np.uint8)
+    found, which = distinct_spans(data, np.array([0, 3, 5, 8, 9, 9, 11]))
+    assert [found[i] for i in which] == [b"abc", b"de", b"abc", b"f", b"", b"de"] and len(found) == 4
 
 
 def test_slices_by_bytes():
