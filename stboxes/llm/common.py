@@ -92,8 +92,9 @@ def in_slices(batches, column: str, most: int):
     for batch in by_bytes(batches, column, most):
         n = batch.column(batch.schema.get_field_index(column)).nbytes
         if held and size + n > most:
-            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-            held, size = [], 0
+            joined, held, size = pa.Table.from_batches(held).combine_chunks().to_batches()[0], [], 0
+            yield joined
+            del joined
         held.append(batch)
         size += n
     if held:

@@ -46,7 +46,7 @@ CONTEXTS = ((5, 22), (7, 22), ("word", 22))
 #: Bytes before a byte that choose its code, hashed to one of so many codes.
 CODE_ORDER, CODES = 3, 4096
 #: Bytes of texts that are coded together; bytes of a long text that are coded at a time.
-BATCH, PIECE = 3 << 19, 1 << 20
+BATCH, PIECE = 1 << 20, 1 << 20
 #: Parts of a unit of log odds in a model's table.
 STEPS = 14
 #: Weight of each predictor at the start, and the step sizes of weights and scales.
@@ -63,7 +63,7 @@ _LOG2_10 = float(np.log2(10.0))
 #: Mean words of a stretch, words before it that recall it, and bytes of text for each bucket of keys.
 STRETCH, RECALL, BUCKET = 48, 4, 16 << 20
 #: Bytes of texts whose words are told apart together, and bytes of a key.
-SLICE, KEY = 16 << 20, 12
+SLICE, KEY = 8 << 20, 12
 #: Weights of the experts of a stretch (mixed bits, words, memory) at the start, and the share that returns to them.
 EXPERTS, SHARE = (0.9, 0.05, 0.05), 0.02
 
@@ -514,20 +514,21 @@ class Slice:
 
     def __init__(self, texts: list[bytes]):
         data = np.frombuffer(b"".join(texts), np.uint8).copy()
-        spaced = np.flatnonzero((data == 32) | (data == END_BYTE))
+        spaced = np.flatnonzero((data == 32) | (data == END_BYTE)).astype(np.int32)
         data[spaced] = 32
-        words = pa.Array.from_buffers(pa.binary(), len(spaced), [None, pa.py_buffer(np.r_[0, spaced + 1].astype(np.int32)), pa.py_buffer(data)]).dictionary_encode()
+        words = pa.Array.from_buffers(pa.binary(), len(spaced), [None, pa.py_buffer(np.concatenate([np.zeros(1, np.int32), spaced + np.int32(1)])), pa.py_buffer(data)]).dictionary_encode()
         found = words.dictionary.to_pylist()
         self.keys = [_key(w) for w in found]
         lead = _halves(self.keys)[0]
         number = words.indices.to_numpy()
         text_ends = np.cumsum([len(t) for t in texts])
-        begins = np.r_[0, spaced[:-1] + 1]
+        begins = np.concatenate([np.zeros(1, np.int32), spaced[:-1] + np.int32(1)])[: len(spaced)]
         full = spaced > begins  # a blank text is an end without a word
-        begins, ends, number = begins[full], spaced[full] + 1, number[full]
+        begins, number = begins[full], number[full]
+        del words, spaced, full
         self.keys.append(END_KEY)
         self.n_words, self.end = len(self.keys), len(self.keys) - 1
-        owner = np.searchsorted(text_ends, begins, "right")
+        owner = np.searchsorted(text_ends, begins, "right").astype(np.int32)
         self.word, self.sizes = number.astype(np.int32), np.bincount(owner, minlength=len(texts))
         # a stretch ends at a chosen word, and at the end of its text
         own = lead[number]
@@ -610,6 +611,7 @@ def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
             texts = [canonical(t) for t in batch.column(0).to_pylist()]
             place = {t: i for i, t in enumerate(dict.fromkeys(texts))}
             distinct, which = list(place), np.array([place[t] for t in texts])
+            del texts, place
             own = Slice(distinct)
             count = own.counts(np.bincount(which, np.array(batch.column(1).to_pylist(), bool), len(distinct)))
             bucket = _buckets(own.keys, own.n_words, buckets)
