@@ -1,8 +1,9 @@
 """Trees as tables: a tree for each shard of a box table, its pages as rows, and page accesses of queries.
 
-A page is (shard, tree, page, level, root_from, root_to, entries of (ref, t0, t1, x_lo, x_hi, y_lo, y_hi)); roots have
-the time range in which they are the root, and open ends are the largest int. Shards hold neighbouring
-objects (by tile of the first position), and a shard should fit in a task.
+A page is (shard, page, level, root_from, root_to, entries of (ref, piece, t0, t1, x_lo, x_hi, y_lo, y_hi)); roots have
+the time range in which they are the root, and open ends are the largest int. An entry of a leaf refers to an
+object and a piece, one of an inner page to a page (piece is null). Shards are tiles of space, by the lower
+corner of each box, and a shard should fit in a task; a query reads nothing of shards it does not meet.
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ from .mvtree import MvTree
 from .rtree import RStarTree, pack
 
 FOREVER = 2**31 - 1
-ENTRY = "struct<ref:bigint,t0:int,t1:int,x_lo:bigint,x_hi:bigint,y_lo:bigint,y_hi:bigint>"
+ENTRY = "struct<ref:bigint,piece:int,t0:int,t1:int,x_lo:bigint,x_hi:bigint,y_lo:bigint,y_hi:bigint>"
 PAGES = f"shard int, page bigint, level int, root_from int, root_to int, entries array<{ENTRY}>"
 
 
@@ -28,14 +29,22 @@ def entries_in(page_bytes: int = 4096, entry_bytes: int = 56) -> int:
     return page_bytes // entry_bytes
 
 
-def sharded(boxes: DataFrame, shards: int) -> DataFrame:
-    return boxes.withColumn("shard", F.pmod(F.hash("object_id"), F.lit(shards)))
+def sharded(boxes: DataFrame, shards: int, universe: int = 10_000) -> DataFrame:
+    """boxes with the shard of their tile: the greatest square grid of at most `shards` tiles."""
+    grid = max(1, int(shards**0.5))
+    tile = lambda c: F.expr(f"greatest(0, least({grid - 1}, cast({c} * {grid} div {universe} as int)))")
+    return boxes.withColumn("shard", tile("x_lo") * grid + tile("y_lo"))
 
 
-def _rows(shard, pages, root, scale=1.0):
+def _named(level: int, ref: int, names: list[tuple[int, int]]) -> dict:
+    """A leaf's entry refers to a box by its number in the shard: its object and piece."""
+    return dict(ref=int(ref), piece=None) if level else dict(ref=names[ref][0], piece=names[ref][1])
+
+
+def _rows(shard, pages, root, names, scale=1.0):
     out = []
     for page, level, entries in pages:
-        rows = [dict(ref=int(r), t0=int(round(a[2] / scale)), t1=int(round(b[2] / scale)), x_lo=int(a[0]), x_hi=int(b[0]), y_lo=int(a[1]), y_hi=int(b[1])) for r, a, b in entries]
+        rows = [dict(**_named(level, r, names), t0=int(round(a[2] / scale)), t1=int(round(b[2] / scale)), x_lo=int(a[0]), x_hi=int(b[0]), y_lo=int(a[1]), y_hi=int(b[1])) for r, a, b in entries]
         out.append((shard, page, level, 0 if page == root else None, FOREVER if page == root else None, rows))
     return pd.DataFrame(out, columns=["shard", "page", "level", "root_from", "root_to", "entries"])
 
@@ -43,13 +52,14 @@ def _rows(shard, pages, root, scale=1.0):
 def build(boxes: DataFrame, kind: str = "mv", capacity: int = 73, shards: int = 8, universe: int = 10_000, instants: int = 120, seed: int = 7, **params) -> DataFrame:
     """Pages of trees over boxes. kind: `mv` (multi-version), `rstar` (3-D R*, random insertion order), `packed`.
 
-    A leaf record's ref is object_id * 4096 + piece_no.
     """
     scale = universe / instants
 
     def run(key, pdf):
         shard = int(key[0])
-        ref = (pdf["object_id"] * 4096 + pdf["piece_no"]).tolist()
+        pdf = pdf.sort_values(["object_id", "piece_no"])
+        names = list(zip(pdf["object_id"].tolist(), pdf["piece_no"].tolist(), strict=True))
+        ref = list(range(len(names)))
         if kind == "mv":
             rects = pdf[["x_lo", "x_hi", "y_lo", "y_hi"]].values.tolist()
             steps = sorted([(t, 1, r, x) for t, r, x in zip(pdf["t0"], ref, rects, strict=True)] + [(t, 0, r, x) for t, r, x in zip(pdf["t1"], ref, rects, strict=True)], key=lambda u: u[:3])
@@ -57,7 +67,7 @@ def build(boxes: DataFrame, kind: str = "mv", capacity: int = 73, shards: int =
             roots = {n: (a, b if b is not None else FOREVER) for a, b, n in tree.roots}
             out = []
             for n in tree.nodes.values():
-                rows = [dict(ref=int(e.ref), t0=int(e.t_ins), t1=int(e.t_del if e.t_del is not None else (n.t_to if n.t_to is not None else FOREVER)), x_lo=int(e.rect[0]), x_hi=int(e.rect[1]), y_lo=int(e.rect[2]), y_hi=int(e.rect[3])) for e in n.entries]
+                rows = [dict(**_named(n.level, e.ref, names), t0=int(e.t_ins), t1=int(e.t_del if e.t_del is not None else (n.t_to if n.t_to is not None else FOREVER)), x_lo=int(e.rect[0]), x_hi=int(e.rect[1]), y_lo=int(e.rect[2]), y_hi=int(e.rect[3])) for e in n.entries]
                 out.append((shard, n.id, n.level, *roots.get(n.id, (None, None)), rows))
             return pd.DataFrame(out, columns=["shard", "page", "level", "root_from", "root_to", "entries"])
         lo = np.column_stack([pdf["x_lo"], pdf["y_lo"], pdf["t0"] * scale]).astype(float)
@@ -71,15 +81,17 @@ def build(boxes: DataFrame, kind: str = "mv", capacity: int = 73, shards: int =
             for i in order:
                 tree.insert(ref[i], lo[i], hi[i])
             root, pages = tree.root, tree.pages()
-        return _rows(shard, pages, root, scale)
+        return _rows(shard, pages, root, names, scale)
 
-    return sharded(boxes, shards).groupBy("shard").applyInPandas(run, PAGES)
+    return sharded(boxes, shards, universe).groupBy("shard").applyInPandas(run, PAGES)
 
 
 def replay_accesses(pages: DataFrame, queries: DataFrame, buffer_pages: int = 10) -> DataFrame:
-    """(query_id, reads, refs): pages read by each query in each shard after a least-recently-used buffer, emptied for each query.
+    """(query_id, reads, objects, leaf_reads): pages read by each query in each shard after a least-recently-used buffer, emptied for each query.
 
-    The queries are a stated set, sent to every shard in one broadcast of at most 100,000 rows.
+    leaf_reads are the distinct leaves with a record that the query meets: where the objects' own data lie beside
+    their leaf (cluster_leaves), checking the answers reads one stretch for each. The queries are a stated set,
+    sent to every shard in one broadcast of at most 100,000 rows.
     """
     rows = queries.select("query_id", "q1", "q2", "qx_lo", "qx_hi", "qy_lo", "qy_hi").limit(100_001).collect()
     if len(rows) > 100_000:
@@ -90,9 +102,13 @@ def replay_accesses(pages: DataFrame, queries: DataFrame, buffer_pages: int = 10
         nodes = {int(p): (int(lv), np.array([[e["ref"], e["t0"], e["t1"], e["x_lo"], e["x_hi"], e["y_lo"], e["y_hi"]] for e in es], np.int64).reshape(-1, 7)) for p, lv, es in zip(pdf["page"], pdf["level"], pdf["entries"], strict=True)}
         roots = [(int(a), int(b), int(p)) for a, b, p in zip(pdf["root_from"], pdf["root_to"], pdf["page"], strict=True) if a == a and a is not None]
         out = []
+        every = np.concatenate([e for _, e in nodes.values()]) if nodes else np.empty((0, 7), np.int64)
+        ends = [every[:, i].min() if i % 2 else every[:, i].max() for i in range(1, 7)] if len(every) else None
         for qid, q1, q2, x0, x1, y0, y1 in held.value:
+            if ends is None or ends[0] > q2 or ends[1] <= q1 or ends[2] > x1 or ends[3] < x0 or ends[4] > y1 or ends[5] < y0:
+                continue
             buffer: OrderedDict[int, None] = OrderedDict()
-            reads, refs, seen = 0, set(), set()
+            reads, refs, seen, leaves = 0, set(), set(), 0
             stack = [p for a, b, p in sorted(roots) if a <= q2 and b > q1]
             while stack:
                 p = stack.pop()
@@ -110,13 +126,17 @@ def replay_accesses(pages: DataFrame, queries: DataFrame, buffer_pages: int = 10
                 hit = e[(e[:, 1] <= q2) & (e[:, 2] > q1) & (e[:, 3] <= x1) & (e[:, 4] >= x0) & (e[:, 5] <= y1) & (e[:, 6] >= y0), 0]
                 if level:
                     stack += hit.tolist()
-                else:
+                elif len(hit):
                     refs.update(hit.tolist())
-            out.append((int(key[0]), qid, reads, sorted({r // 4096 for r in refs})))
-        return pd.DataFrame(out, columns=["shard", "query_id", "reads", "objects"])
+                    leaves += 1
+            out.append((int(key[0]), qid, reads, sorted(refs), leaves))
+        return pd.DataFrame(out, columns=["shard", "query_id", "reads", "objects", "leaf_reads"])
 
-    per = pages.groupBy("shard").applyInPandas(run, "shard int, query_id bigint, reads bigint, objects array<bigint>")
-    return per.groupBy("query_id").agg(F.sum("reads").alias("reads"), F.flatten(F.collect_list("objects")).alias("objects"))
+    per = pages.groupBy("shard").applyInPandas(run, "shard int, query_id bigint, reads bigint, objects array<bigint>, leaf_reads bigint")
+    met = per.groupBy("query_id").agg(F.sum("reads").alias("reads"), F.flatten(F.collect_list("objects")).alias("objects"), F.sum("leaf_reads").alias("leaf_reads"))
+    # queries that meet no shard read nothing
+    told = queries.select("query_id").join(met, "query_id", "left")
+    return told.select("query_id", F.coalesce("reads", F.lit(0)).alias("reads"), F.coalesce("objects", F.array().cast("array<bigint>")).alias("objects"), F.coalesce("leaf_reads", F.lit(0)).alias("leaf_reads"))
 
 
 def descend(pages: DataFrame, queries: DataFrame) -> DataFrame:
@@ -127,32 +147,21 @@ def descend(pages: DataFrame, queries: DataFrame) -> DataFrame:
     found = None
     for _ in range(height + 1):
         e = front.withColumn("e", F.explode("entries")).where("e.t0 <= q2 and e.t1 > q1 and e.x_lo <= qx_hi and e.x_hi >= qx_lo and e.y_lo <= qy_hi and e.y_hi >= qy_lo")
-        hits = e.where("level = 0").select("query_id", F.expr("e.ref div 4096").alias("object_id"))
+        hits = e.where("level = 0").select("query_id", F.col("e.ref").alias("object_id"))
         found = hits if found is None else found.unionByName(hits)
         down = e.where("level > 0").select("query_id", "q1", "q2", "qx_lo", "qx_hi", "qy_lo", "qy_hi", "shard", F.col("e.ref").alias("page")).distinct()
         front = down.join(pages.select("shard", "page", "level", "entries"), ["shard", "page"])
     return found.distinct()
 
 
-def page_boxes(pages: DataFrame) -> DataFrame:
-    """The bounding box of each page, for cost models."""
-    e = pages.select("shard", "page", "level", F.explode("entries").alias("e"))
-    return e.groupBy("shard", "page", "level").agg(*[(F.min if c.endswith("lo") or c == "t0" else F.max)(F.col(f"e.{c}")).alias(c) for c in ("t0", "t1", "x_lo", "x_hi", "y_lo", "y_hi")])
-
-
 def cluster_leaves(pages: DataFrame, cells: DataFrame, path: str) -> None:
     """Cells of the objects of each leaf, written together: by leaf, object and time, so a leaf's data is one read."""
-    leaf = pages.where("level = 0").select("shard", "page", F.explode("entries").alias("e")).select("shard", "page", F.expr("e.ref div 4096").alias("object_id"), F.col("e.t0").alias("v0"), F.col("e.t1").alias("v1"))
+    leaf = pages.where("level = 0").select("shard", "page", F.explode("entries").alias("e")).select("shard", "page", F.col("e.ref").alias("object_id"), F.col("e.t0").alias("v0"), F.col("e.t1").alias("v1"))
     rows = leaf.join(cells, "object_id").where("t0 < v1 and t1 > v0").drop("v0", "v1")
     n = int(cells.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows.repartitionByRange(n, "shard", "page").sortWithinPartitions("shard", "page", "object_id", "cell_no").write.mode("overwrite").parquet(path)
 
 
-def needs_clustering(boxes_per_segment: bool = False, exact: bool = False) -> bool:
-    """Leaf data need not lie beside leaves where a box holds one function, or leaves are exact."""
-    return not (boxes_per_segment or exact)
-
-
 def write_versioned(boxes: DataFrame, path: str, slab: int = 16, tile: int = 1250) -> DataFrame:
     """The scalable analogue of version splits: boxes by time slab, copied into each slab they cross, Z-ordered inside. One row: boxes, copies."""
     from ..functions.boxes import z_key

@@ -123,11 +123,25 @@ def _sums(curves: DataFrame, e: int, fan: int) -> tuple[list[DataFrame], DataFra
     return levels, level
 
 
+#: Most steps of one sum of two curves; numpy takes some 10**9 a second.
+MAX_STEPS = 10**11
+
+
+def unspent(curves: DataFrame, assignment: DataFrame, extra: int) -> int:
+    """Extra boxes that were not given out, because curves end before the budget does."""
+    given = curves.join(assignment, "object_id").agg(F.sum(F.least("k", F.size("curve")) - 1)).head()[0] or 0
+    return extra - int(given)
+
+
 def _exact_budget(curves: DataFrame, extra: int | None, max_extra: int, budget: dict) -> tuple[int, int]:
     n = curves.count()
     e = extra if extra is not None else extra_boxes(n, **budget)
     if e > max_extra:
         raise ValueError(f"{e} extra boxes: above {max_extra} use assign_greedy or assign_lookahead")
+    # steps of the top sum, the dearest of all: two tables of at most e + 1 entries each for each of its nodes
+    most = curves.agg(F.sum(F.least(F.size("curve") - 1, F.lit(e)))).head()[0] or 0
+    if min(e, most) ** 2 > MAX_STEPS:
+        raise ValueError(f"about {min(e, most) ** 2} steps in one task: above {MAX_STEPS} use assign_greedy or assign_lookahead")
     return n, e
 
 
@@ -174,8 +188,12 @@ def _gain(v: list[int], k: int, depth: int) -> int | None:
     return v[k - 1] - v[k - 1 + depth] if k - 1 + depth < len(v) else None
 
 
-def exchange(curves: dict[int, list[int]], k: dict[int, int], depth: int = 2, receivers: str = "top", max_exchanges: int = 1_000_000) -> tuple[dict[int, int], int]:
-    """Look-ahead exchanges on the driver: `depth` donors give their last box to the object that gains most from as many."""
+def exchange(curves: dict[int, list[int]], k: dict[int, int], depth: int = 2, receivers: str = "top", max_exchanges: int = 1_000_000, gain_above: int | None = None, last_below: int | None = None) -> tuple[dict[int, int], int]:
+    """Look-ahead exchanges on the driver: `depth` donors give their last box to the object that gains most from as many.
+
+    Where other objects stand by, none of them gains more than gain_above nor gives less than last_below: an
+    exchange that they could have a part in is not made.
+    """
     gain = [(-g, i) for i, v in curves.items() if (g := _gain(v, k[i], depth)) is not None]
     last = [(curves[i][k[i] - 2] - curves[i][k[i] - 1], i) for i in curves if k[i] > 1]
     heapq.heapify(gain)
@@ -198,6 +216,8 @@ def exchange(curves: dict[int, list[int]], k: dict[int, int], depth: int = 2, re
         fresh(gain, gain_now)
         while gain:
             g, to = gain[0]
+            if gain_above is not None and -g <= gain_above:
+                break
             donors, kept = [], []
             while len(donors) < depth:
                 fresh(last, last_now)
@@ -209,7 +229,11 @@ def exchange(curves: dict[int, list[int]], k: dict[int, int], depth: int = 2, re
                     donors.append(x)
             for x in kept:
                 heapq.heappush(last, x)
-            if len(donors) == depth and -g > sum(d for d, _ in donors):
+            # donors at or above the bound cost more than a gain within it; above it others may be cheaper
+            bound = last_below is not None and (len(donors) < depth or donors[-1][0] >= last_below)
+            if bound and -g > last_below:
+                break
+            if not bound and len(donors) == depth and -g > sum(d for d, _ in donors):
                 k[to] += depth
                 for _, d in donors:
                     k[d] -= 1
@@ -235,7 +259,9 @@ def assign_lookahead(curves: DataFrame, extra: int | None = None, depth: int = 2
     """(object_id, k): greedy, then exchanges while they lower the volume.
 
     `sequential` makes them one by one on the driver, for at most max_objects objects that can give or take
-    (those whose gain exceeds the least last reductions, or whose last reduction is below the largest gain).
+    (those whose gain exceeds the least last reductions, or whose last reduction is below the largest gain), as
+    long as no other object could have a part in the next one; then the objects are chosen anew, until none of
+    all objects can take part. The exchanges are those of the method on all objects.
     `rounds` makes up to `batch` disjoint exchanges at once from ranked donors and receivers; only those
     rows reach the driver. Both keep the number of boxes, lower the volume with each exchange and end when
     the best exchange does not.
@@ -245,20 +271,26 @@ def assign_lookahead(curves: DataFrame, extra: int | None = None, depth: int = 2
     gain = F.when(F.col("k") + depth <= F.size("curve"), F.element_at("curve", F.col("k")) - F.element_at("curve", F.col("k") + depth))
     last = F.when(F.col("k") > 1, F.element_at("curve", F.greatest(F.col("k") - 1, F.lit(1))) - F.element_at("curve", F.col("k")))
     if mode == "sequential":
-        can = start.withColumns({"gain": gain, "last": last})
-        most = can.agg(F.max("gain")).head()[0]
-        least = sorted(r[0] for r in can.where("last is not null").orderBy("last").limit(depth).select("last").collect())
-        if most is None or len(least) < depth:
-            return start.select("object_id", "k")
-        # exchanges move marginals of these objects only upward through the bounds of the first exchange
-        able = can.where((F.col("gain") > sum(least)) | (F.col("last") < most))
-        if (n := able.count()) > max_objects:
-            raise ValueError(f"{n} objects can take part: above {max_objects} use mode='rounds'")
-        rows = able.select("object_id", "curve", "k").collect()
-        new, _ = exchange({r[0]: r[1] for r in rows}, {r[0]: r[2] for r in rows}, depth, receivers)
-        changed = [(i, new[i]) for i, _, k in rows if new[i] != k]
+        made: dict[int, int] = {}
+        for _ in range(max_rounds):
+            # exchanges so far: at most those among max_objects objects a pass
+            steps = spark.createDataFrame(list(made.items()), "object_id bigint, new_k int")
+            now = start.join(F.broadcast(steps), "object_id", "left").select("object_id", "curve", F.coalesce("new_k", "k").alias("k"))
+            can = now.withColumns({"gain": gain, "last": last})
+            most = can.agg(F.max("gain")).head()[0]
+            least = sorted(r[0] for r in can.where("last is not null").orderBy("last").limit(depth).select("last").collect())
+            if most is None or len(least) < depth or most <= sum(least):
+                return now.select("object_id", "k")
+            able = can.where((F.col("gain") > sum(least)) | (F.col("last") < most))
+            if (n := able.count()) > max_objects:
+                raise ValueError(f"{n} objects can take part: above {max_objects} use mode='rounds'")
+            rows = able.select("object_id", "curve", "k").collect()
+            new, done = exchange({r[0]: r[1] for r in rows}, {r[0]: r[2] for r in rows}, depth, receivers, gain_above=sum(least), last_below=most)
+            made |= new
+            if not done:
+                return now.select("object_id", "k")
+        raise RuntimeError(f"exchanges go on after {max_rounds} passes")
     else:
-        changed_k: dict[int, int] = {}
         state = start
         for _ in range(max_rounds):
             can = state.withColumns({"gain": gain, "last": last})
@@ -286,8 +318,6 @@ def assign_lookahead(curves: DataFrame, extra: int | None = None, depth: int = 2
             steps = spark.createDataFrame(list(moves.items()), "object_id bigint, step int")
             state = cut(state.join(F.broadcast(steps), "object_id", "left").withColumn("k", (F.col("k") + F.coalesce("step", F.lit(0))).cast("int")).drop("step"), "exchange")
         return state.select("object_id", "k")
-    told = spark.createDataFrame(changed, "object_id bigint, new_k int")
-    return start.join(F.broadcast(told), "object_id", "left").select("object_id", F.coalesce("new_k", "k").alias("k"))
 
 
 def assignment_bound(curves: DataFrame, extra: int, rounds: int = 40) -> float:

@@ -22,8 +22,8 @@ def gap_to_optimal(volume: int, optimal: int) -> float:
 
 def index_size(pages: DataFrame, page_bytes: int = 4096) -> DataFrame:
     """Pages, bytes, leaf pages and records, without the objects' own data; copies are leaf records beyond the first of a box."""
-    leaf = pages.where("level = 0").select(F.explode("entries.ref").alias("ref"))
-    copies = leaf.agg(F.count("*").alias("records"), (F.count("*") - F.countDistinct("ref")).alias("copies"))
+    leaf = pages.where("level = 0").select(F.explode("entries").alias("e")).select("e.ref", "e.piece")
+    copies = leaf.agg(F.count("*").alias("records"), (F.count("*") - F.countDistinct("ref", "piece")).alias("copies"))
     size = pages.agg(F.count("*").alias("pages"), (F.count("*") * page_bytes).alias("bytes"), F.sum((F.col("level") == 0).cast("int")).alias("leaf_pages"))
     return size.crossJoin(F.broadcast(copies))  # one row each
 

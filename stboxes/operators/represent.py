@@ -63,14 +63,18 @@ def _ends(c: str, a: Column, b: Column, span: Column) -> tuple[Column, Column]:
     return F.least(low, F.coalesce(turn, low)), F.greatest(high, F.coalesce(turn, high))
 
 
-def segment_cells(segments: DataFrame) -> DataFrame:
-    """Cells of linear or quadratic movement: the hull over each whole step, interior turning points included."""
+def _segment_steps(segments: DataFrame) -> DataFrame:
     each = segments.withColumn("u", F.explode(F.sequence(F.lit(0), F.col("t1") - F.col("t0") - 1)))
     span = (F.col("t1") - F.col("t0")).cast("bigint")
     a, b = F.col("u").cast("bigint"), (F.col("u") + 1).cast("bigint")
     (x0, x1), (y0, y1) = _ends("cx", a, b, span), _ends("cy", a, b, span)
     square = span * span
-    made = each.select("object_id", (F.col("t0") + F.col("u")).alias("t0"), (F.col("t0") + F.col("u") + 1).alias("t1"), F.floor(x0 / square).cast("bigint").alias("x_lo"), F.ceil(x1 / square).cast("bigint").alias("x_hi"), F.floor(y0 / square).cast("bigint").alias("y_lo"), F.ceil(y1 / square).cast("bigint").alias("y_hi"))
+    return each.select("object_id", "seg_no", (F.col("t0") + F.col("u")).alias("t0"), (F.col("t0") + F.col("u") + 1).alias("t1"), F.floor(x0 / square).cast("bigint").alias("x_lo"), F.ceil(x1 / square).cast("bigint").alias("x_hi"), F.floor(y0 / square).cast("bigint").alias("y_lo"), F.ceil(y1 / square).cast("bigint").alias("y_hi"))
+
+
+def segment_cells(segments: DataFrame) -> DataFrame:
+    """Cells of linear or quadratic movement: the hull over each whole step, interior turning points included."""
+    made = _segment_steps(segments)
     return made.select("object_id", (F.col("t0") - F.min("t0").over(W.partitionBy("object_id"))).cast("int").alias("cell_no"), "t0", "t1", *EXTENT)
 
 
@@ -80,6 +84,20 @@ def boxes_piecewise(segments: DataFrame) -> DataFrame:
     return segments.select("object_id", F.col("seg_no").cast("int").alias("piece_no"), "t0", "t1", *(v.alias(f"{axis}_{side}") for axis, pair in ends.items() for side, v in zip(("lo", "hi"), pair, strict=True)))
 
 
+def boxes_of_functions(segments: DataFrame) -> DataFrame:
+    """A box for each movement function, linear or of degree 2: the hull of its steps."""
+    return with_piece(_segment_steps(segments).groupBy("object_id", F.col("seg_no").cast("int").alias("piece_no")).agg(*hull_aggregates()))
+
+
+def boxes_of_stretches(cells: DataFrame) -> DataFrame:
+    """A box for each movement function under step motion: a stretch of cells with one extent."""
+    order = W.partitionBy("object_id").orderBy("cell_no")
+    now = F.struct(*EXTENT)
+    marked = cells.withColumn("new", F.when(F.lag(now).over(order).isNull() | (F.lag(now).over(order) != now), 1).otherwise(0))
+    numbered = marked.withColumn("piece_no", (F.sum("new").over(order) - 1).cast("int"))
+    return with_piece(numbered.groupBy("object_id", "piece_no").agg(*hull_aggregates()))
+
+
 def boxes_from_versions(lifetimes: DataFrame, cells: DataFrame) -> DataFrame:
     """Pieces cut where a tree cut them: hulls of cells by the record lifetimes (object_id, v_from, v_to) of its versions."""
     order = W.partitionBy("object_id").orderBy("v_from")

@@ -21,11 +21,21 @@ from ..functions import boxes as B
 from .represent import hull_aggregates, with_piece
 
 _FAR = np.int64(1) << 62
-SPLITS = "object_id bigint, curve array<bigint>, cuts array<array<int>>"
+SPLITS = "object_id bigint, curve array<bigint>, cuts array<array<int>>, nested array<int>"
 
 
-def optimal_kernel(lo: np.ndarray, hi: np.ndarray, span: np.ndarray, k_max: int) -> tuple[list[int], list[list[int]]]:
+def _fits(lo: np.ndarray, hi: np.ndarray, span: np.ndarray) -> None:
+    """Volumes are 64-bit: the whole object's must be below _FAR, or the archive needs a coarser lattice."""
+    size = int(span.sum())
+    for a, b in zip(lo.min(1).tolist(), hi.max(1).tolist(), strict=True):
+        size *= b - a
+    if size >= _FAR:
+        raise OverflowError("an object's volume needs more than 62 bits: normalise the archive first")
+
+
+def optimal_kernel(lo: np.ndarray, hi: np.ndarray, span: np.ndarray, k_max: int) -> tuple[list[int], list[list[int]], None]:
     """Least volumes V_1..V_k and the first cells of the pieces that reach them; O(n * n * k) vectorised over cuts."""
+    _fits(lo, hi, span)
     n = lo.shape[1]
     k = min(k_max, n)
     best = np.full((k + 1, n + 1), _FAR, np.int64)
@@ -47,12 +57,22 @@ def optimal_kernel(lo: np.ndarray, hi: np.ndarray, span: np.ndarray, k_max: int)
             i = int(back[level, i])
             own.append(i)
         cuts.append(own[::-1])
-    return [int(v) for v in best[1:, n]], cuts
+    return [int(v) for v in best[1:, n]], cuts, None
+
 
+def nested_cuts(nested: list[int], k: int) -> list[int]:
+    """First cells of k pieces, from the order in which they appear as pieces grow."""
+    return sorted(nested[:k])
 
-def greedy_kernel(lo: np.ndarray, hi: np.ndarray, span: np.ndarray, k_max: int) -> tuple[list[int], list[list[int]]]:
-    """The nested curve of bottom-up merging: always the adjacent pair that adds least volume; O(n log n)."""
+
+def greedy_kernel(lo: np.ndarray, hi: np.ndarray, span: np.ndarray, k_max: int | None) -> tuple[list[int], None, list[int]]:
+    """The nested curve of bottom-up merging, always the adjacent pair that adds least volume; O(n log n) time, O(n) memory.
+
+    (V_1..V_k, None, first cells of pieces): k pieces begin at the first k of these. k_max None means all cells.
+    """
+    _fits(lo, hi, span)
     n = lo.shape[1]
+    k_max = n if k_max is None else k_max
     low, high, length = [list(map(int, c)) for c in lo.T], [list(map(int, c)) for c in hi.T], list(map(int, span))
     after, before, version = list(range(1, n + 1)), list(range(-1, n - 1)), [0] * n
 
@@ -74,10 +94,7 @@ def greedy_kernel(lo: np.ndarray, hi: np.ndarray, span: np.ndarray, k_max: int)
     heap = [entry(i, i + 1) for i in range(n - 1)]
     heapq.heapify(heap)
     total, alive = sum(vol), n
-    starts = set(range(n))
-    curve, cuts = {}, {}
-    if alive <= k_max:
-        curve[alive], cuts[alive] = total, sorted(starts)
+    curve, gone = [total], []
     while alive > 1:
         gain, i, j, vi, vj = heapq.heappop(heap)
         if version[i] != vi or version[j] != vj or vol[i] is None or vol[j] is None:
@@ -93,11 +110,11 @@ def greedy_kernel(lo: np.ndarray, hi: np.ndarray, span: np.ndarray, k_max: int)
             heapq.heappush(heap, entry(i, after[i]))
         if before[i] >= 0:
             heapq.heappush(heap, entry(before[i], i))
-        starts.discard(j)
+        gone.append(j)
         alive -= 1
-        if alive <= k_max:
-            curve[alive], cuts[alive] = total, sorted(starts)
-    return [curve[k] for k in range(1, min(k_max, n) + 1)], [cuts[k] for k in range(1, min(k_max, n) + 1)]
+        curve.append(total)
+    k = min(k_max, n)
+    return curve[::-1][:k], None, [0, *gone[::-1]][:k]
 
 
 def per_object(cells: DataFrame, kernel: Callable, out: str, schema: pa.Schema) -> DataFrame:
@@ -140,7 +157,7 @@ def per_object(cells: DataFrame, kernel: Callable, out: str, schema: pa.Schema)
     return cells.repartition(n, "object_id").sortWithinPartitions("object_id", "cell_no").mapInArrow(run, out)
 
 
-_SCHEMA = pa.schema([("object_id", pa.int64()), ("curve", pa.list_(pa.int64())), ("cuts", pa.list_(pa.list_(pa.int32())))])
+_SCHEMA = pa.schema([("object_id", pa.int64()), ("curve", pa.list_(pa.int64())), ("cuts", pa.list_(pa.list_(pa.int32()))), ("nested", pa.list_(pa.int32()))])
 
 
 def _shaped(cells: DataFrame) -> DataFrame:
@@ -161,8 +178,8 @@ def split_optimal(cells: DataFrame, k_max: int, interest: list[tuple[int, int]]
     return per_object(made, lambda lo, hi, span: optimal_kernel(lo, hi, span, k_max), SPLITS, _SCHEMA)
 
 
-def split_greedy(cells: DataFrame, k_max: int, interest: list[tuple[int, int]] | None = None) -> DataFrame:
-    """(object_id, curve, cuts) by merging; nested cuts."""
+def split_greedy(cells: DataFrame, k_max: int | None = None, interest: list[tuple[int, int]] | None = None) -> DataFrame:
+    """(object_id, curve, nested) by merging: the cuts for k are the first k of nested; k_max None bounds no object."""
     made = _shaped(weigh(cells, interest) if interest else cells)
     return per_object(made, lambda lo, hi, span: greedy_kernel(lo, hi, span, k_max), SPLITS, _SCHEMA)
 
@@ -197,6 +214,6 @@ def curve_rows(splits: DataFrame) -> DataFrame:
 
 def materialise(cells: DataFrame, splits: DataFrame, assignment: DataFrame) -> DataFrame:
     """Boxes of the assignment (object_id, k): each cell finds its piece among the cuts for k; one join and one aggregation."""
-    chosen = splits.join(assignment, "object_id").select("object_id", F.element_at("cuts", F.least("k", F.size("cuts")).cast("int")).alias("cut"))
+    chosen = splits.join(assignment, "object_id").select("object_id", F.coalesce(F.element_at("cuts", F.least("k", F.size("curve")).cast("int")), F.slice("nested", F.lit(1), F.least("k", F.size("curve")).cast("int"))).alias("cut"))
     piece = F.size(F.filter("cut", lambda c: c <= F.col("cell_no"))) - 1
     return with_piece(cells.join(chosen, "object_id").withColumn("piece_no", piece).groupBy("object_id", "piece_no").agg(*hull_aggregates()))

@@ -11,10 +11,11 @@ from ..operators.represent import boxes_single
 from ..session import cut
 
 
-def approximate(cells: DataFrame, split: str = "greedy", assign: str = "lookahead", k_max: int = 24, filter_sample: int | None = None, **budget) -> DataFrame:
+def approximate(cells: DataFrame, split: str = "greedy", assign: str = "lookahead", k_max: int | None = 24, filter_sample: int | None = None, **budget) -> DataFrame:
     """Boxes of an archive under a budget (extra=, total_boxes= or extra_pct=).
 
-    Cells are split once; curves end at k_max, so an assignment is best within that cap. With
+    Cells are split once; curves end at k_max, so an assignment is best within that cap (greedy splits take None,
+    for no cap; assign.unspent tells what a cap left over). With
     filter_sample, objects below the average volume of that many sampled objects keep a single box.
     """
     whole, kept = cells, None

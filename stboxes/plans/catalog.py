@@ -152,7 +152,7 @@ def _from_versions(spark, d) -> DataFrame:
     """Pieces as a multi-version tree over single boxes would cut them."""
     cells = archives.cells_of(spark, d, "customers")
     pages = cut(I.build(R.boxes_single(cells), "mv", 16, 4), "pages")
-    records = pages.where("level = 0").select(F.explode("entries").alias("e")).select(F.expr("e.ref div 4096").alias("object_id"), F.col("e.t0").alias("v_from"), F.col("e.t1").alias("v_to"))
+    records = pages.where("level = 0").select(F.explode("entries").alias("e")).select(F.col("e.ref").alias("object_id"), F.col("e.t0").alias("v_from"), F.col("e.t1").alias("v_to"))
     return R.boxes_from_versions(records, cells)
 
 
@@ -166,7 +166,46 @@ def _tree_measures(spark, d) -> DataFrame:
 
 
 def _generated(name: str):
-    return lambda spark, d: R.archive_stats(archives.to_cells(getattr(generators, f"gen_{name}")(spark, 300)))
+    """Statistics of a generated archive, its movement functions counted."""
+
+    def run(spark, d):
+        made = cut(getattr(generators, f"gen_{name}")(spark, 300), "functions")
+        per = made.agg((F.count("*") * 100 / F.countDistinct("object_id")).cast("bigint").alias("functions_per_object_x100"), F.count("*").alias("functions"))
+        return R.archive_stats(cut(R.segment_cells(made), "cells")).drop("functions", "functions_per_object_x100").crossJoin(F.broadcast(per))  # one row each
+
+    return run
+
+
+def _optimal_total(spark, d) -> DataFrame:
+    curves = _curves(spark, d, "walk", 4)
+    return A.assignment_volume(curves, A.assign_optimal(curves, extra_pct=100)).select("objects", F.col("boxes").cast("bigint").alias("boxes"), F.col("volume").cast("bigint").alias("volume"))
+
+
+def _lookahead_holds(mode: str, depth: int):
+    """Whether look-ahead keeps the boxes, is no worse than greedy and ends where no exchange on all objects helps."""
+
+    def run(spark, d):
+        curves = _curves(spark, d, "customers", 12)
+        n = curves.count()
+        start, end = A.assign_greedy(curves, extra=3 * n), cut(A.assign_lookahead(curves, extra=3 * n, mode=mode, depth=depth), "lookahead")
+        rows = curves.join(end, "object_id").collect()  # the customers of one archive: a check on the driver
+        _, more = A.exchange({r["object_id"]: r["curve"] for r in rows}, {r["object_id"]: r["k"] for r in rows}, depth)
+        a, b = (A.assignment_volume(curves, x).head() for x in (start, end))
+        return spark.createDataFrame([(a["objects"], a["boxes"] == b["boxes"], b["volume"] <= a["volume"], more == 0)], "objects bigint, same_boxes boolean, no_worse boolean, fixpoint boolean")
+
+    return run
+
+
+def _large_pieces(spark, d) -> DataFrame:
+    """Boxes whose objects have more than 4,096 pieces and ids near 2**52: the same answers by pages and by a scan."""
+    one = spark.range(6000).selectExpr("cast(id % 2 + 4503599627370400 AS bigint) AS object_id", "cast(id div 2 + 3000 AS int) AS piece_no", "cast(id div 60 AS int) AS t0", "cast(id div 60 + 1 AS int) AS t1", "(id * 7919) % 9000 AS x_lo", "(id * 7919) % 9000 + 50 AS x_hi", "(id * 104729) % 9000 AS y_lo", "(id * 104729) % 9000 + 50 AS y_hi")
+    found = I.replay_accesses(cut(I.build(one, "packed", 16, 4), "pages"), Q.make_queries(spark, 200, 10))
+    return found.select("query_id", F.explode("objects").alias("object_id")).distinct()
+
+
+_LARGE = f"""WITH {L.queries_cte(200, 10, False, 120)}, boxes AS (SELECT CAST(id % 2 + 4503599627370400 AS BIGINT) AS object_id, id // 60 AS t0, id // 60 + 1 AS t1, (id * 7919) % 9000 AS x_lo, (id * 7919) % 9000 + 50 AS x_hi, (id * 104729) % 9000 AS y_lo, (id * 104729) % 9000 + 50 AS y_hi FROM range(6000) r(id))
+SELECT DISTINCT query_id, object_id FROM boxes, q WHERE {L._MEETS}"""
+_HOLDS = f"WITH {L.CELLS['customers']} SELECT count(DISTINCT object_id) AS objects, true AS same_boxes, true AS no_worse, true AS fixpoint FROM cells"
 
 
 def _approximated(split: str, assign: str):
@@ -201,6 +240,11 @@ ENTRIES: dict[str, tuple] = {
     "assign_uniform": (lambda s, d: A.assign_uniform(_curves(s, d, "walk", 4), 3), f"WITH {L.CELLS['walk']} SELECT object_id, CAST(least(3, count(*)) AS INTEGER) AS k FROM cells GROUP BY 1"),
     "assign_lookahead": (lambda s, d: A.assign_lookahead(_curves(s, d, "customers", 12), extra_pct=300), None),
     "assign_lookahead_rounds": (lambda s, d: A.assign_lookahead(_curves(s, d, "regions", 12), extra_pct=100, mode="rounds", batch=200), None),
+    "assign_optimal_total": (_optimal_total, f"WITH c AS ({L.optimal_volumes('walk', 4, 100)}) SELECT extra AS objects, 2 * extra AS boxes, volume FROM c ORDER BY extra DESC LIMIT 1"),
+    "assign_lookahead_fixpoint": (_lookahead_holds("sequential", 2), _HOLDS),
+    "assign_lookahead_fixpoint_rounds": (_lookahead_holds("rounds", 2), _HOLDS),
+    "assign_lookahead_fixpoint_depth3": (_lookahead_holds("sequential", 3), _HOLDS),
+    "tree_answers_many_pieces": (_large_pieces, _LARGE),
     "reduction_curve": (lambda s, d: U.reduction_curve(_curves(s, d, "walk", 4), BUDGETS), L.curve_of_budgets("walk", 4, BUDGETS)),
     "choose_budget": (lambda s, d: U.choose_budget(U.reduction_curve(_curves(s, d, "walk", 4), BUDGETS), 500), f"WITH c AS ({L.curve_of_budgets('walk', 4, BUDGETS)}), n AS (SELECT *, lead(pct_x100) OVER (ORDER BY extra) - pct_x100 AS g FROM c) SELECT extra, total_boxes, volume, pct_x100 FROM n WHERE g <= 500 OR g IS NULL ORDER BY extra LIMIT 1"),
     "predict_accesses": (_predict, L.PREDICT),
@@ -246,18 +290,19 @@ ENTRIES: dict[str, tuple] = {
     "boxes_from_versions": (_from_versions, None),
     "tree_sizes": (_tree_measures, None),
     "volume_reduction": (lambda s, d: M.volume_reduction(approximate(archives.cells_of(s, d, "walk"), extra_pct=100), R.boxes_single(archives.cells_of(s, d, "walk"))), None),
-    "excluded_objects": (_on("customers", lambda c: M.excluded(C.select_candidates(C.object_signals(c), 200))), None),
+    "excluded_objects": (_on("customers", lambda c: M.excluded(C.select_candidates(C.object_signals(c), 200))), L.excluded("customers", 200, 1)),
     "assignment_bound": (lambda s, d: s.createDataFrame([(A.assignment_bound(_curves(s, d, "walk", 8), 100),)], "bound double"), None),
     "online_measures": (lambda s, d: packing.online_measures(packing.online_pack(archives.walk_samples(s, d), 512), packing.online_piecewise(archives.walk_samples(s, d))), None),
-    **{f"generated_{n}": (_generated(n), None) for n in ("road", "city", "attractor")},
-    "experiment_scaling": (lambda s, d: X.scaling(s, (100, 200)), None),
-    "experiment_split_compare": (lambda s, d: X.split_compare(s, d, "walk", (100, 300)), None),
-    "experiment_assign_compare": (lambda s, d: X.assign_compare(s, d, "customers", (100, 300)), None),
-    "experiment_index_compare": (lambda s, d: X.index_compare(s, d, "attractor", (0, 300), (2, 10, 30), n=150, n_queries=100), None),
+    **{f"generated_{n}": (_generated(n), None) for n in ("road", "city", "goals")},
+    "experiment_scaling": (lambda s, d: X.scaling(s, (200, 800)), None),
+    "experiment_split_compare": (lambda s, d: X.split_compare(s, d, "walk", (10, 50, 100, 200, 300)), None),
+    "experiment_assign_compare": (lambda s, d: X.assign_compare(s, d, "customers", (10, 50, 100, 200, 300)), None),
+    **{f"experiment_index_{a}": (lambda s, d, a=a: X.index_compare(s, d, a, (0, 50, 100, 300), (2, 10, 30), 16, 1000, 150), None) for a in ("road", "city", "goals")},
     "experiment_filter_compare": (lambda s, d: X.filter_compare(s, d), None),
-    "experiment_reduction_against_reads": (lambda s, d: X.reduction_against_reads(s, d, pcts=(0, 100, 300)), None),
-    "experiment_online_compare": (lambda s, d: X.online_compare(s, d, buffers=(64, 512)), None),
-    "experiment_dataset_statistics": (lambda s, d: X.dataset_statistics(s, d), None),
+    "experiment_filter_compare_road": (lambda s, d: X.filter_compare(s, d, "road"), None),
+    **{f"experiment_reduction_against_reads_{a}": (lambda s, d, a=a: X.reduction_against_reads(s, d, a, n_objects=150), None) for a in ("walk", "road", "city", "goals")},
+    **{f"experiment_online_compare_{a}": (lambda s, d, a=a: X.online_compare(s, d, a, (64, 512, 4096), n_objects=200), None) for a in ("walk", "city", "goals")},
+    "experiment_dataset_statistics": (lambda s, d: X.dataset_statistics(s, d), " UNION ALL ".join(f"SELECT '{a}' AS archive, * FROM ({L.stats(a)})" for a in ("walk", "customers", "regions", "conversations"))),
 }
 QUERIES = {name: f for name, (f, _) in ENTRIES.items()}
 ORACLE_SQL = {name: sql for name, (_, sql) in ENTRIES.items() if sql}

@@ -165,6 +165,11 @@ def candidates(archive: str, sample: int, seed: int, tau_lifetime: float) -> str
 SELECT object_id, volume, lifetime, n_functions, distance, turns, CASE WHEN volume < v THEN 'volume' WHEN lifetime < {tau_lifetime} * l THEN 'lifetime' END AS skip_reason, NOT (volume < v OR lifetime < {tau_lifetime} * l) AS kept FROM sg, av""")
 
 
+def excluded(archive: str, sample: int, seed: int) -> str:
+    return f"""WITH c AS ({candidates(archive, sample, seed, 0)}) SELECT round(100 * avg(CASE WHEN kept THEN 0 ELSE 1 END), 3) AS excluded_pct,
+ round(100 * CAST(sum(CASE WHEN kept THEN 0 ELSE volume END) AS DOUBLE) / CAST(sum(volume) AS DOUBLE), 3) AS excluded_volume_pct FROM c"""
+
+
 def restricted(archive: str, a: int, b: int) -> str:
     return f"WITH {CELLS[archive]} SELECT * FROM cells WHERE object_id IN (SELECT object_id FROM cells WHERE t0 < {b} AND t1 > {a})"
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import statistics
 import time
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,6 +12,7 @@ from ..functions.boxes import volume
 from ..index import build as I
 from ..operators import assign as A
 from ..operators import budget as U
+from ..operators import measures as M
 from ..operators import query as Q
 from ..operators import represent as R
 from ..operators import split as S
@@ -20,9 +22,19 @@ from ..sources import archives, generators
 from ..streaming import packing
 
 
+GENERATED = {"road": generators.gen_road, "city": generators.gen_city, "goals": generators.gen_goals}
+
+
 def _cells(spark: SparkSession, sf_dir: str, archive: str, n: int = 500) -> DataFrame:
-    made = {"road": generators.gen_road, "city": generators.gen_city, "attractor": generators.gen_attractor}.get(archive)
-    return cut(archives.to_cells(made(spark, n)) if made else archives.cells_of(spark, sf_dir, archive), "cells")
+    """Cells of an archive; generated ones have n objects."""
+    if archive in GENERATED:
+        return cut(R.segment_cells(cut(GENERATED[archive](spark, n), "functions")), "cells")
+    return cut(archives.cells_of(spark, sf_dir, archive), "cells")
+
+
+def _function_boxes(spark: SparkSession, cells: DataFrame, archive: str, n: int) -> DataFrame:
+    """The piecewise baseline: a box for each movement function."""
+    return R.boxes_of_functions(GENERATED[archive](spark, n)) if archive in GENERATED else R.boxes_of_stretches(cells)
 
 
 def _lattice(cells: DataFrame) -> DataFrame:
@@ -57,16 +69,20 @@ def assign_compare(spark, sf_dir, archive="customers", pcts=(10, 50, 100, 200, 3
     return spark.createDataFrame(rows, "archive string, assign string, extra_pct int, volume bigint, gap_pct double, assign_s double")
 
 
-def index_compare(spark, sf_dir, archive="city", pcts=(0, 100, 300), lengths=(2, 10, 30), capacity=73, n_queries=200, k_max=24, n=500, shards=1) -> DataFrame:
-    """X3 and X4: pages and mean accesses of the multi-version and R* trees over single, tuned and piecewise boxes."""
+def index_compare(spark, sf_dir, archive="city", pcts=(0, 100, 300), lengths=(2, 10, 30), capacity=73, n_queries=1000, n=500, shards=1) -> DataFrame:
+    """X3 and X4: pages and mean accesses of the multi-version and R* trees over single, tuned and piecewise boxes.
+
+    leaf_reads are the further reads where answers are checked on data beside the leaves. space_ratio and
+    io_gain_pct compare with the R*-tree over single boxes, the smallest structure, for queries of the same length.
+    """
     cells = _cells(spark, sf_dir, archive, n)
     if archive in ("customers", "regions"):
         cells = cut(_lattice(cells), "cells")
     span = cells.agg(F.min("t0"), F.max("t1")).head()
-    made = cut(S.split_greedy(cells, k_max), "splits")
+    made = cut(S.split_greedy(cells), "splits")
     objects, rows = made.count(), []
     boxes = {f"tuned {p}%": S.materialise(cells, made, A.assign_lookahead(made, extra=objects * p // 100)) for p in pcts}
-    boxes["piecewise"] = R.boxes_exact(cells)
+    boxes["piecewise"] = _function_boxes(spark, cells, archive, n)
     for name, table in boxes.items():
         table = cut(table, "boxes")
         count, vol = table.agg(F.count("*"), F.sum(volume())).head()
@@ -75,14 +91,16 @@ def index_compare(spark, sf_dir, archive="city", pcts=(0, 100, 300), lengths=(2,
             size = pages.count()
             for length in lengths:
                 queries = Q.make_queries(spark, n_queries, length, instants=span[1] - span[0], varied=length <= 2, t_from=span[0])
-                reads = I.replay_accesses(pages, queries).agg(F.avg("reads")).head()[0]
-                rows.append((archive, name, kind, length, count, vol, size, round(reads, 3)))
-    return spark.createDataFrame(rows, "archive string, boxes string, tree string, length int, n_boxes bigint, volume bigint, pages bigint, mean_reads double")
+                told = I.replay_accesses(pages, queries).agg(F.avg("reads"), F.avg("leaf_reads")).head()
+                rows.append((archive, name, kind, length, count, vol, size, round(told[0], 3), round(told[1], 3)))
+    plain = {r[3]: r for r in rows if r[1] == f"tuned {pcts[0]}%" and r[2] == "rstar"}
+    rows = [(*r, round(r[6] / plain[r[3]][6], 3), round(M.io_gain(r[7], plain[r[3]][7]), 2)) for r in rows]
+    return spark.createDataFrame(rows, "archive string, boxes string, tree string, length int, n_boxes bigint, volume bigint, pages bigint, mean_reads double, leaf_reads double, space_ratio double, io_gain_pct double")
 
 
-def filter_compare(spark, sf_dir, archive="customers", pct=100, k_max=12) -> DataFrame:
+def filter_compare(spark, sf_dir, archive="customers", pct=100, k_max=12, n_objects=500) -> DataFrame:
     """X5: all objects against those of at least average volume, with the same boxes: objects split, seconds, reduction."""
-    cells, rows = _cells(spark, sf_dir, archive), []
+    cells, rows = _cells(spark, sf_dir, archive, n_objects), []
     signals = cut(object_signals(cells), "signals")
     n, v1 = signals.agg(F.count("*"), F.sum("volume")).head()
     for name in ("all", "filtered"):
@@ -96,10 +114,10 @@ def filter_compare(spark, sf_dir, archive="customers", pct=100, k_max=12) -> Dat
     return spark.createDataFrame(rows, "archive string, filter string, objects bigint, reduction_pct double, split_s double")
 
 
-def reduction_against_reads(spark, sf_dir, archive="walk", pcts=(0, 25, 50, 100, 200, 300), capacity=16, n_queries=200, k_max=24) -> DataFrame:
-    """X6: the reduction curve beside page accesses of the multi-version tree, over the same budgets."""
-    cells = _cells(spark, sf_dir, archive)
-    made = cut(S.split_greedy(cells, k_max), "splits")
+def reduction_against_reads(spark, sf_dir, archive="walk", pcts=(0, 25, 50, 100, 200, 300), capacity=16, n_queries=1000, n_objects=500) -> DataFrame:
+    """X6: the reduction curve beside page accesses of the multi-version tree, over the same budgets, and their correlation."""
+    cells = _cells(spark, sf_dir, archive, n_objects)
+    made = cut(S.split_greedy(cells), "splits")
     n, rows = made.count(), []
     span = cells.agg(F.min("t0"), F.max("t1")).head()
     queries = Q.make_queries(spark, n_queries, 2, instants=span[1] - span[0], varied=True, t_from=span[0])
@@ -108,12 +126,15 @@ def reduction_against_reads(spark, sf_dir, archive="walk", pcts=(0, 25, 50, 100,
         boxes = cut(S.materialise(cells, made, A.assign_greedy(made, extra=n * p // 100)), "boxes")
         pages = cut(I.build(boxes, "mv", capacity, 1, instants=span[1] - span[0]), "pages")
         rows.append((archive, p, curve[n * p // 100], round(I.replay_accesses(pages, queries).agg(F.avg("reads")).head()[0], 3), pages.count()))
-    return spark.createDataFrame(rows, "archive string, extra_pct int, reduction_x100 bigint, mean_reads double, pages bigint")
+    saved, reads = ([float(r[i]) for r in rows] for i in (2, 3))
+    together = statistics.correlation(saved, reads) if len(set(saved)) > 1 and len(set(reads)) > 1 else 0.0
+    return spark.createDataFrame([(*r, round(together, 4)) for r in rows], "archive string, extra_pct int, reduction_x100 bigint, mean_reads double, pages bigint, correlation double")
 
 
-def online_compare(spark, sf_dir, archive="walk", buffers=(64, 256, 1024, 4096), capacity=16, n_queries=200) -> DataFrame:
-    """X7: packing with growing buffers against a box an update: boxes, volume, pages and accesses of an R*-tree."""
-    samples = cut({"walk": archives.walk_samples, "customers": lambda s, d: archives.normalise(archives.customer_samples(s, d))}[archive](spark, sf_dir), "samples")
+def online_compare(spark, sf_dir, archive="walk", buffers=(64, 256, 1024, 4096), capacity=16, n_queries=1000, n_objects=500) -> DataFrame:
+    """X7: packing with growing buffers against a box an update: boxes, volume, pages, accesses of an R*-tree, and gains in percent."""
+    made = {"walk": archives.walk_samples, "customers": lambda s, d: archives.normalise(archives.customer_samples(s, d))}
+    samples = cut(generators.function_ends(GENERATED[archive](spark, n_objects)) if archive in GENERATED else made[archive](spark, sf_dir), "samples")
     first, last = samples.agg(F.min("t"), F.max("t")).head()
     queries = Q.make_queries(spark, n_queries, 2, instants=last - first, varied=True, t_from=first)
     rows = []
@@ -125,14 +146,15 @@ def online_compare(spark, sf_dir, archive="walk", buffers=(64, 256, 1024, 4096),
         count, vol = boxes.agg(F.count("*"), F.sum(volume())).head()
         pages = cut(I.build(boxes, "rstar", capacity, 1, instants=last - first), "pages")
         rows.append((archive, name, count, vol, pages.count(), round(I.replay_accesses(pages, queries).agg(F.avg("reads")).head()[0], 3)))
-    return spark.createDataFrame(rows, "archive string, method string, n_boxes bigint, volume bigint, pages bigint, mean_reads double")
+    rows = [(*r, round(r[4] / rows[0][4], 3), round(M.io_gain(r[5], rows[0][5]), 2)) for r in rows]
+    return spark.createDataFrame(rows, "archive string, method string, n_boxes bigint, volume bigint, pages bigint, mean_reads double, space_ratio double, io_gain_pct double")
 
 
 def scaling(spark, sizes=(200, 400, 800), k_max=16, pct=100) -> DataFrame:
     """X8: seconds of split and assignment as the number of objects grows."""
     rows = []
     for n in sizes:
-        cells = cut(archives.to_cells(generators.gen_road(spark, n)), "cells")
+        cells = _cells(spark, "", "road", n)
         for name, method in (("optimal", S.split_optimal), ("greedy", S.split_greedy)):
             began = time.time()
             made = cut(method(cells, k_max), "splits")

@@ -6,6 +6,10 @@ objects whose pieces span fewer than pin_span instants are pinned and the others
 fraction of the instants they span, by greedy splits and greedy assignment, and leave the buffer. If
 pinned pieces hold more than purge_ratio of the buffer, pinned objects are packed too. A target that
 must be filled in time order allows no pinning. A shard of objects has a buffer of its own.
+
+A late update, before its object's last one, widens the buffered piece it falls in and leaves the object's
+last position as it is; where that piece has left the buffer, the update is refused and counted (`refused`). With
+`idle`, objects without an update for so many instants are forgotten at a flush; a later update starts anew.
 """
 
 from __future__ import annotations
@@ -19,7 +23,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.split import greedy_kernel
+from ..operators.split import greedy_kernel, nested_cuts
 
 PACKED = "shard int, flush_id int, object_id bigint, t0 int, t1 int, x_lo bigint, x_hi bigint, y_lo bigint, y_hi bigint, updates bigint, objects bigint, boxes bigint, pinned bigint, purged boolean"
 _NAMES = [c.split()[0] for c in PACKED.split(", ")]
@@ -39,12 +43,17 @@ class Buffer:
     held: int = 0
     flushes: int = 0
     now: int = -(2**31)
+    idle: int = 0
+    refused: int = 0
 
     def add(self, object_id: int, t: int, x: int, y: int) -> list[tuple]:
         """Boxes that leave the buffer before this update: a full buffer is flushed when time moves on, so no piece that left grows."""
         out = self.flush() if t > self.now and self.held >= self.capacity else []
         self.now = max(self.now, t)
         before = self.last.get(object_id)
+        if before is not None and t < before[0]:
+            self._late(object_id, t, x, y)
+            return out
         if before is not None and t > before[0]:
             self.pieces.setdefault(object_id, []).append((before[0], t, min(before[1], x), max(before[1], x), min(before[2], y), max(before[2], y)))
             self.held += 1
@@ -54,6 +63,13 @@ class Buffer:
         self.last[object_id] = (t, x, y)
         return out
 
+    def _late(self, object_id: int, t: int, x: int, y: int) -> None:
+        own, widened = self.pieces.get(object_id, []), False
+        for i, a in enumerate(own):
+            if a[0] <= t <= a[1]:  # an instant between two pieces belongs to both
+                own[i], widened = (a[0], a[1], min(a[2], x), max(a[3], x), min(a[4], y), max(a[5], y)), True
+        self.refused += not widened
+
     def flush(self, final: bool = False) -> list[tuple]:
         span = {i: p[-1][1] - p[0][0] for i, p in self.pieces.items()}
         pinned = set() if final else {i for i, s in span.items() if s < self.pin_span}
@@ -77,13 +93,15 @@ class Buffer:
                 rows.append((i, part[0][0], part[-1][1], min(p[2] for p in part), max(p[3] for p in part), min(p[4] for p in part), max(p[5] for p in part)))
         told = (updates, len(ready), len(rows), len(pinned), purged)
         self.flushes += 1
+        if self.idle:
+            self.last = {i: p for i, p in self.last.items() if i in self.pieces or p[0] >= self.now - self.idle}
         return [(self.flushes, *r, *told) for r in rows]
 
     def _assign(self, ready: list[int], total: int) -> dict[int, list[int]]:
         curves, cuts = {}, {}
         for i in ready:
             p = np.array(self.pieces[i], np.int64)
-            curves[i], cuts[i] = greedy_kernel(p[:, [2, 4]].T, p[:, [3, 5]].T, p[:, 1] - p[:, 0], len(p))
+            curves[i], _, cuts[i] = greedy_kernel(p[:, [2, 4]].T, p[:, [3, 5]].T, p[:, 1] - p[:, 0], len(p))
         rows = []
         for i in ready:
             least = None
@@ -94,7 +112,7 @@ class Buffer:
         more = {i: 0 for i in ready}
         for _, i, _ in sorted(rows)[: total - len(ready)]:
             more[i] += 1
-        return {i: cuts[i][more[i]] for i in ready}
+        return {i: nested_cuts(cuts[i], more[i] + 1) for i in ready}
 
 
 def routed(samples: DataFrame, shards: int) -> DataFrame:
@@ -135,9 +153,9 @@ def online_pack(samples: DataFrame, capacity: int, shards: int = 1, target: str
 def stream_pack(updates: DataFrame, capacity: int, target: str = "spatial", close_after_ms: int | None = None, **policy) -> DataFrame:
     """The same on a stream of (shard, object_id, t, x, y, at timestamp), with the buffer in the state of its shard.
 
-    Updates of a micro-batch are put in time order; late rows of an object (before its last instant)
-    widen its open piece or, for a versioned target, are refused by the watermark before they get here.
-    With close_after_ms a processing-time timeout flushes a shard that has gone quiet.
+    Updates of a micro-batch are put in time order; late rows are treated as the buffer treats them. A
+    processing-time timeout flushes the rest of a shard that has gone quiet for close_after_ms; without it (a stream
+    that is read to its end once) the rest stays in the state.
     """
     from pyspark.sql.streaming.state import GroupStateTimeout
 

@@ -71,6 +71,58 @@ def test_ranking_equals_a_queue(spark, seed):
         assert result(A.assign_greedy(df, extra, ranking=ranking)) == queue_greedy(rows, extra)
 
 
+@pytest.mark.parametrize("depth, receivers, mode", [(2, "top", "sequential"), (3, "top", "sequential"), (2, "any", "sequential"), (2, "top", "rounds")])
+def test_lookahead_is_that_of_all_objects(spark, depth, receivers, mode):
+    """Many archives in one: the passes over chosen objects end where exchanges among all objects do."""
+    rng = np.random.default_rng(depth)
+    for _ in range(12):
+        rows = []
+        for i in range(int(rng.integers(3, 10))):
+            drops = rng.integers(0, 40, int(rng.integers(1, 7)))
+            rows.append((i, [int(v) for v in np.r_[200, 200 - np.cumsum(drops)]]))
+        extra, df = int(rng.integers(2, 9)), frame(spark, rows)
+        start = result(A.assign_greedy(df, extra))
+        whole, _ = A.exchange(dict(rows), dict(start), depth, receivers)
+        k = result(A.assign_lookahead(df, extra, depth, mode, receivers, batch=2))
+        assert volume(rows, k) <= volume(rows, start) and sum(k.values()) == sum(start.values())
+        assert A.exchange(dict(rows), dict(k), depth, receivers)[1] == 0
+        if mode == "sequential":
+            assert k == whole
+
+
+def test_lookahead_passes_equal_one(monkeypatch):
+    """The choice of objects, its bounds and the passes, without an engine: thousands of random archives."""
+    rng = np.random.default_rng(9)
+    for _ in range(3000):
+        n = int(rng.integers(3, 10))
+        curves = {i: [int(v) for v in np.r_[300, 300 - np.cumsum(rng.integers(0, 40, int(rng.integers(1, 7))))]] for i in range(n)}
+        rows = list(curves.items())
+        k = queue_greedy(rows, int(rng.integers(2, 9)))
+        for receivers in ("top", "any"):
+            whole, _ = A.exchange(curves, dict(k), 2, receivers)
+            now = dict(k)
+            while True:
+                gain = {i: g for i, c in rows if (g := A._gain(c, now[i], 2)) is not None}
+                last = {i: c[now[i] - 2] - c[now[i] - 1] for i, c in rows if now[i] > 1}
+                least = sum(sorted(last.values())[:2])
+                if not gain or len(last) < 2 or max(gain.values()) <= least:
+                    break
+                able = [i for i in curves if gain.get(i, -1) > least or last.get(i, 10**9) < max(gain.values())]
+                new, done = A.exchange({i: curves[i] for i in able}, {i: now[i] for i in able}, 2, receivers, gain_above=least, last_below=max(gain.values()))
+                now |= new
+                if not done:
+                    break
+            assert volume(rows, now) == volume(rows, whole) and now == whole
+
+
+def test_unspent_and_dear_budgets(spark, monkeypatch):
+    df = frame(spark, TOY)
+    assert A.unspent(df, A.assign_greedy(df, 99), 99) == 93
+    monkeypatch.setattr(A, "MAX_STEPS", 3)
+    with pytest.raises(ValueError):
+        A.assign_optimal(df, 4)
+
+
 def test_budgets_at_the_ends(spark):
     df = frame(spark, TOY)
     assert set(result(A.assign_greedy(df, 0)).values()) == {1}

@@ -65,6 +65,19 @@ def test_clustered_and_versioned_layouts(spark, data, tmp_path):
     assert "PartitionFilters: [isnotnull(slab" in plan
 
 
+@pytest.mark.parametrize("kind", ["mv", "rstar", "packed"])
+def test_pieces_and_ids_without_limit(spark, kind):
+    far = 2**52
+    box = spark.createDataFrame([(1, 4096, 0, 9, 0, 5, 0, 5), (2, 0, 0, 9, 9000, 9005, 9000, 9005), (far, 70_000, 0, 9, 0, 5, 9000, 9005)], "object_id bigint, piece_no int, t0 int, t1 int, x_lo bigint, x_hi bigint, y_lo bigint, y_hi bigint")
+    rows = [(0, 0, 10, 0, 10, 1, 2), (1, 8999, 9999, 8999, 9999, 1, 2), (2, 0, 10, 8999, 9999, 1, 2), (3, 4000, 4100, 0, 10, 1, 2)]
+    queries = spark.createDataFrame(rows, "query_id bigint, qx_lo bigint, qx_hi bigint, qy_lo bigint, qy_hi bigint, q1 int, q2 int")
+    for shards in (1, 4):
+        pages = I.build(box, kind, 4, shards).cache()
+        found = {r["query_id"]: (r["objects"], r["leaf_reads"]) for r in I.replay_accesses(pages, queries).collect()}
+        assert found == {0: ([1], 1), 1: ([2], 1), 2: ([far], 1), 3: ([], 0)}
+        assert set(map(tuple, I.descend(pages, queries).collect())) == {(0, 1), (1, 2), (2, far)}
+
+
 def test_edges_of_queries(spark):
     box = spark.createDataFrame([(1, 0, 2, 5, 10, 20, 10, 20)], "object_id bigint, piece_no int, t0 int, t1 int, x_lo bigint, x_hi bigint, y_lo bigint, y_hi bigint")
     rows = [(0, 20, 30, 20, 30, 4, 4), (1, 20, 30, 20, 30, 5, 9), (2, 0, 100, 0, 100, 0, 9), (3, 21, 30, 0, 99, 2, 3)]

@@ -44,6 +44,39 @@ def test_pins_and_purge():
     assert {r[1] for r in c.add(1, 2, 2, 2)} == {1, 2}  # all pinned: purged
 
 
+def test_late_updates_widen_or_are_refused():
+    b = packing.Buffer(100, pin_span=0)
+    for t in (0, 10):
+        b.add(1, t, t, t)
+    b.add(1, 5, 50, 0)  # inside the piece [0, 10)
+    b.add(1, 12, 12, 12)
+    b.add(1, 10, 70, 70)  # where two pieces meet: both
+    assert b.pieces[1] == [(0, 10, 0, 70, 0, 70), (10, 12, 10, 70, 10, 70)] and b.last[1] == (12, 12, 12)
+    b.flush(final=True)
+    b.add(1, 3, 0, 0)
+    assert b.refused == 1 and b.last[1][0] == 12 and not b.pieces
+    b.idle, b.now = 5, 40
+    b.add(2, 41, 0, 0)
+    b.add(2, 42, 1, 1)
+    b.flush(final=True)
+    assert set(b.last) == {2}
+
+
+def test_late_updates_leave_pieces_apart():
+    import random
+
+    rng = random.Random(3)
+    for _ in range(200):
+        b, out = packing.Buffer(6, pin_span=3, fraction=0.4), []
+        steps = [(rng.randrange(3), t + rng.choice((0, 0, 0, -4, -9))) for t in range(10, 60)]
+        for i, t in steps:
+            out += b.add(i, t, rng.randrange(100), rng.randrange(100))
+        out += b.flush(final=True)
+        for i in range(3):
+            own = sorted(r[2:4] for r in out if r[1] == i)
+            assert all(x[1] == y[0] for x, y in zip(own, own[1:], strict=False))  # neither gaps nor overlaps
+
+
 def test_stream_equals_batch(spark, data, tmp_path):
     samples = packing.routed(archives.walk_samples(spark, data), 2)
     samples.orderBy("t", "at", "seq").coalesce(1).write.parquet(str(tmp_path / "in"))

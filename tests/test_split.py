@@ -3,6 +3,7 @@
 from itertools import combinations
 
 import numpy as np
+import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
@@ -37,8 +38,8 @@ def shaped(cells):
 def test_optimal_is_least_and_greedy_is_nested(cells):
     lo, hi, span = shaped(cells)
     n = lo.shape[1]
-    curve, cuts = S.optimal_kernel(lo, hi, span, n + 2)
-    greedy, nested = S.greedy_kernel(lo, hi, span, n + 2)
+    curve, cuts, _ = S.optimal_kernel(lo, hi, span, n + 2)
+    greedy, _, nested = S.greedy_kernel(lo, hi, span, None)
     assert len(curve) == len(greedy) == n  # budgets above the cells mean a box a cell
     for k in range(1, n + 1):
         assert curve[k - 1] == brute(lo, hi, span, k)
@@ -46,10 +47,19 @@ def test_optimal_is_least_and_greedy_is_nested(cells):
         assert greedy[k - 1] >= curve[k - 1]
         if k > 1:
             assert curve[k - 1] <= curve[k - 2] and greedy[k - 1] <= greedy[k - 2]
-            assert set(nested[k - 2]) < set(nested[k - 1])
+        starts = [*S.nested_cuts(nested, k), n]
+        assert len(starts) == k + 1 and starts[0] == 0
+        assert greedy[k - 1] == sum(int(np.prod(hi[:, a:b].max(1) - lo[:, a:b].min(1)) * span[a:b].sum()) for a, b in zip(starts, starts[1:], strict=False))
     assert curve[n - 1] == greedy[n - 1] == int((np.prod(hi - lo, axis=0) * span).sum())
 
 
+def test_volumes_that_do_not_fit_are_refused():
+    lo, hi = np.zeros((2, 3), np.int64), np.full((2, 3), 1 << 31)
+    for kernel in (S.optimal_kernel, S.greedy_kernel):
+        with pytest.raises(OverflowError):
+            kernel(lo, hi, np.ones(3, np.int64), 2)
+
+
 def test_three_dimensions():
     rng = np.random.default_rng(1)
     lo = rng.integers(0, 5, (3, 6))

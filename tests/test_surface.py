@@ -93,9 +93,39 @@ def test_plans_at_scale(spark, data):
 
 
 def test_generators_repeat(spark):
-    for f in (generators.gen_road, generators.gen_city, generators.gen_attractor):
-        a = set(map(tuple, f(spark, 20).collect()))
-        assert a == set(map(tuple, f(spark, 20).repartition(7).collect())) and len(a) > 20
+    for f in (generators.gen_road, generators.gen_city, generators.gen_goals):
+        a = set(map(str, f(spark, 20).collect()))
+        assert a == set(map(str, f(spark, 20).repartition(7).collect())) and len(a) > 20
+
+
+def test_generated_archives_have_the_published_shape(spark):
+    """Functions an object near 22, 55 and 3; cells follow one another; a box of a function covers its cells."""
+    for f, low, high in ((generators.gen_road, 18, 27), (generators.gen_city, 48, 62), (generators.gen_goals, 2.1, 4.0)):
+        made = f(spark, 120).cache()
+        objects, functions = made.select("object_id").distinct().count(), made.count()
+        assert objects == 120 and low <= functions / objects <= high
+        cells = R.segment_cells(made).cache()
+        life = cells.groupBy("object_id").agg(F.count("*").alias("n"), (F.max("t1") - F.min("t0")).alias("life"))
+        assert life.where("n <> life").count() == 0
+        boxes = R.boxes_of_functions(made)
+        assert boxes.count() == functions
+        own = cells.join(boxes.select("object_id", *(F.col(c).alias(f"b_{c}") for c in ("t0", "t1", "x_lo", "x_hi", "y_lo", "y_hi"))), "object_id")
+        inside = own.where("t0 >= b_t0 and t1 <= b_t1 and x_lo >= b_x_lo and x_hi <= b_x_hi and y_lo >= b_y_lo and y_hi <= b_y_hi")
+        assert inside.select("object_id", "cell_no").distinct().count() == cells.count()
+        moving = cells.where("x_lo < x_hi or y_lo < y_hi").count()
+        assert moving > 0.9 * cells.count()
+
+
+def test_curved_cells_hold_their_function(spark):
+    """Degree 2 against points of the function at many fractions of each step."""
+    made = generators.gen_goals(spark, 10).collect()
+    cells = {(r["object_id"], r["t0"]): r for r in R.segment_cells(spark.createDataFrame(made)).collect()}
+    for s in made:
+        for i in range(8 * (s["t1"] - s["t0"]) + 1):
+            u = i / 8 / (s["t1"] - s["t0"])
+            x, y = (c[0] + c[1] * u + c[2] * u * u for c in (s["cx"], s["cy"]))
+            r = cells[s["object_id"], min(s["t1"] - 1, s["t0"] + i // 8)]
+            assert r["x_lo"] - 1e-6 <= x <= r["x_hi"] + 1e-6 and r["y_lo"] - 1e-6 <= y <= r["y_hi"] + 1e-6
 
 
 def test_measures(spark, boxes, data):
