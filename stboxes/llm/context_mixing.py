@@ -42,7 +42,7 @@ from pyspark.sql import functions as F
 from .common import Shared, by_bytes, crc_mod, cut, give_back_memory, in_slices, powers, table
 
 #: Hashed contexts and the bits of their slot numbers: the last n bytes, or `word`, the word so far.
-CONTEXTS = ((5, 22), (7, 22), ("word", 22))
+CONTEXTS = ((6, 22), ("word", 22))
 #: Bytes before a byte that choose its code, hashed to one of so many codes.
 CODE_ORDER, CODES = 3, 4096
 #: Bytes of texts that are coded together; bytes of a long text that are coded at a time.
@@ -298,8 +298,8 @@ class Model:
         self.code, self.odds = code, odds
 
     def _inputs(self, stream: Stream) -> np.ndarray:
-        """Log odds of all predictors for the outcomes that came (decisions, predictors), in the order of the stream."""
-        x = np.empty((len(stream.entry), len(self.odds)), np.int8)
+        """Log odds of all predictors for the outcomes that came (decisions, predictors; 4 columns at least), in the order of the stream."""
+        x = np.zeros((len(stream.entry), 4), np.int8)
         contexts = stream.contexts()
         for lo, hi in _slabs(stream):
             entry, byte = stream.entry[lo:hi], stream.byte[lo:hi]
@@ -373,7 +373,7 @@ class Model:
         scale = np.float32(1 / STEPS)
         for n, at, b in zip(active.tolist(), first.tolist(), width.tolist(), strict=True):
             upto = at + n * b
-            mixer.block(np.multiply(laid[at:upto].T, scale, dtype=np.float32, order="C").reshape(-1, n, b), cost[at:upto].reshape(n, b))
+            mixer.block(np.multiply(laid[at:upto, : len(self.odds)].T, scale, dtype=np.float32, order="C").reshape(-1, n, b), cost[at:upto].reshape(n, b))
         cost = np.take(cost, place)
         begins = np.concatenate([s + e - len(t) for s, e, t in zip(starts, stream.byte_ends.tolist(), texts, strict=True)])
         sums = np.add.reduceat(cost, stream.first[begins], dtype=np.float64) / np.log(2)
@@ -386,7 +386,7 @@ def _code_of(train: DataFrame) -> Code:
 
     def run(batches):
         total = np.zeros(bins, np.int64)
-        for batch in by_bytes(batches, "text", 4 << 20):
+        for batch in by_bytes(batches, "text", 2 << 20):
             total += np.bincount(code_counts([canonical(t) for t in batch.column(0).to_pylist()]), minlength=bins)
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(total[at])], ["bin", "n"])
@@ -460,7 +460,7 @@ def train(docs: DataFrame) -> Model:
 
     def run(batches):
         counts = Counts(held.value)
-        for batch in by_bytes(batches, "text", 1 << 20):
+        for batch in by_bytes(batches, "text", 1 << 19):
             parts, before = _pieces([canonical(t) for t in batch.column(0).to_pylist()])
             counts.add(parts, before)
         salt = TaskContext.get().partitionId()
