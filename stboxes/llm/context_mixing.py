@@ -42,11 +42,11 @@ from pyspark.sql import functions as F
 from .common import Shared, by_bytes, crc_mod, cut, give_back_memory, in_slices, powers, table
 
 #: Hashed contexts and the bits of their slot numbers: the last n bytes, or `word`, the word so far.
-CONTEXTS = ((6, 22), ("word", 22))
+CONTEXTS = ((5, 22), (7, 22), ("word", 22))
 #: Bytes before a byte that choose its code, hashed to one of so many codes.
 CODE_ORDER, CODES = 3, 4096
 #: Bytes of texts that are coded together; bytes of a long text that are coded at a time.
-BATCH, PIECE = 1 << 20, 1 << 20
+BATCH, PIECE = 3 << 19, 1 << 20
 #: Parts of a unit of log odds in a model's table.
 STEPS = 14
 #: Weight of each predictor at the start, and the step sizes of weights and scales.
@@ -347,6 +347,7 @@ class Model:
     def _bits(self, texts: list[bytes], starts: list[np.ndarray], mixer: Mixer, before: list[bytes] | None = None, position: int = 0) -> list[np.ndarray]:
         stream = Stream(texts, self.code, before)
         x = self._inputs(stream)
+        decisions, stream.entry, stream.byte = len(stream.entry), None, None  # what was used goes, so that less is held
         length = np.diff(stream.bounds)
         order = np.argsort(-length, kind="stable")
         sorted_ = length[order]
@@ -362,13 +363,14 @@ class Model:
         origin = np.repeat(stream.bounds[:-1][order], blocks) + begin[step]
         into = np.argsort(origin, kind="stable")
         jump = (first[step] + rank * width[step] - origin)[into]
-        place = np.ones(len(stream.entry), np.int32)
+        place = np.ones(decisions, np.int32)
         place[origin[into]] += np.diff(jump, prepend=1).astype(np.int32)
         np.cumsum(place, out=place)
         total = int((active * width).sum())
         laid = np.zeros(total, np.int32)  # the odds of a decision, a byte each
         laid[place] = x.view(np.int32).ravel()
-        laid = laid.view(np.int8).reshape(-1, x.shape[1])
+        del x
+        laid = laid.view(np.int8).reshape(-1, 4)
         cost = np.empty(total, np.float32)
         scale = np.float32(1 / STEPS)
         for n, at, b in zip(active.tolist(), first.tolist(), width.tolist(), strict=True):
