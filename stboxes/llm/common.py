@@ -258,9 +258,11 @@ def under_plain_names(docs: DataFrame, needed: list[str], stage) -> DataFrame:
 
 
 def give_back_memory() -> None:
-    """Hand freed memory back to the system at the end of a task: idle workers then hold little. No effect without glibc."""
+    """Drop tables that are made anew when asked for, and hand freed memory back to the system, at the end of a task: idle workers then hold little."""
     import ctypes
 
+    _opened.clear()
+    _powers.clear()
     try:
         ctypes.CDLL("libc.so.6").malloc_trim(0)
     except (OSError, AttributeError):

@@ -606,7 +606,7 @@ def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
     def run(batches):
         import pickle
 
-        slices = 0
+        opened, slices = model.value, 0
         for batch in in_slices(batches, "__text", SLICE):
             name = (TaskContext.get().taskAttemptId() << 24) | slices
             slices += 1
@@ -626,7 +626,7 @@ def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
                 part = order[a:b]
                 blob = keys[part].tobytes() + _squeeze(count[part])
                 yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([bucket[part[0]]], pa.int32()), pa.array([np.int64(b - a).tobytes() + blob])], ["slice", "bucket", "blob"])
-            bits = model.value.bits(distinct, own.byte_starts())
+            bits = opened.bits(distinct, own.byte_starts())
             sink = pa.BufferOutputStream()
             rows = batch.select(list(range(2, batch.num_columns)))
             with pa.ipc.new_stream(sink, rows.schema) as out:
