@@ -257,13 +257,18 @@ def under_plain_names(docs: DataFrame, needed: list[str], stage) -> DataFrame:
     return stage(docs.toDF(*plain)).select(*plain).toDF(*names)
 
 
-def give_back_memory() -> None:
-    """Drop tables that are made anew when asked for, and hand freed memory back to the system, at the end of a task: idle workers then hold little."""
+def trim() -> None:
+    """Hand freed memory back to the system. No effect without glibc."""
     import ctypes
 
-    _opened.clear()
-    _powers.clear()
     try:
         ctypes.CDLL("libc.so.6").malloc_trim(0)
     except (OSError, AttributeError):
         pass
+
+
+def give_back_memory() -> None:
+    """Drop tables that are made anew when asked for, and hand freed memory back, at the end of a task: idle workers then hold little."""
+    _opened.clear()
+    _powers.clear()
+    trim()

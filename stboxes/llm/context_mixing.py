@@ -30,6 +30,7 @@ are not held out; equal texts have equal scores; texts above PIECE bytes are cod
 from __future__ import annotations
 
 import heapq
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -39,14 +40,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Shared, by_bytes, crc_mod, cut, give_back_memory, in_slices, powers, table
+from .common import Shared, by_bytes, crc_mod, cut, give_back_memory, in_slices, powers, table, trim
 
 #: Hashed contexts and the bits of their slot numbers: the last n bytes, or `word`, the word so far.
 CONTEXTS = ((5, 22), (7, 22), ("word", 22))
 #: Bytes before a byte that choose its code, hashed to one of so many codes.
 CODE_ORDER, CODES = 3, 4096
 #: Bytes of texts that are coded together; bytes of a long text that are coded at a time.
-BATCH, PIECE = 3 << 19, 1 << 20
+BATCH, PIECE = 1 << 20, 1 << 20
 #: Parts of a unit of log odds in a model's table.
 STEPS = 14
 #: Weight of each predictor at the start, and the step sizes of weights and scales.
@@ -150,8 +151,13 @@ class Code:
         self.path = np.concatenate(path)
 
 
+def _at(values: np.ndarray, where: np.ndarray) -> np.ndarray:
+    """values[where] for places that are known to be inside, which saves the check of each."""
+    return np.take(values, where, mode="clip")
+
+
 class Stream:
-    """The decisions of a batch of canonical texts, or pieces of them with the bytes before: path entry of each, their number for each byte, text bounds."""
+    """The decisions of a batch of canonical texts, or pieces of them with the bytes before: their number for each byte, text bounds, and path entries by slabs."""
 
     def __init__(self, texts: list[bytes], code: Code, before: list[bytes] | None = None):
         raw = np.frombuffer(b"".join((b"\n" * PAD if before is None else before[i]) + t for i, t in enumerate(texts)), np.uint8)
@@ -162,24 +168,43 @@ class Stream:
         told[begin + sizes] -= 1
         self.at = np.flatnonzero(np.cumsum(told[:-1], dtype=np.int8))  # bytes that are coded
         self.raw = raw
-        row = code.kept[code_rows(raw)[self.at - CODE_ORDER]]
-        spot = (row << 8) | raw[self.at]
-        self.n = code.size[spot]
+        row = _at(code.kept, _at(code_rows(raw), self.at - CODE_ORDER))
+        spot = (row << 8) | _at(raw, self.at)
+        self.n = _at(code.size, spot)
         ends = np.cumsum(self.n)
+        self.decisions = int(ends[-1])
         self.first = (ends - self.n).astype(np.int32)
-        # the byte of each decision
-        self.byte = np.zeros(ends[-1], np.int32)
-        self.byte[self.first[1:]] = 1
-        np.cumsum(self.byte, out=self.byte)
-        self.entry = code.path[np.take(code.start[spot] - self.first, self.byte) + np.arange(ends[-1], dtype=np.int32)]
-        self.entry = self.entry + np.take(row * np.int32(510), self.byte)
+        self.path, self.shift, self.node = code.path, _at(code.start, spot) - self.first, row * np.int32(510)
         self.byte_ends = np.cumsum(sizes)
         self.bounds = np.r_[0, ends[self.byte_ends - 1]]
 
+    def slabs(self, bytes_: int = 1 << 16):
+        """Parts that stay in the caches: first and past-last decision, the slice of coded bytes, path entries and the byte (of the slice) of each decision."""
+        for a in range(0, len(self.n), bytes_):
+            own = slice(a, a + bytes_)
+            first = self.first[own]
+            lo = int(first[0])
+            hi = int(self.first[a + bytes_]) if a + bytes_ < len(self.n) else self.decisions
+            byte = np.zeros(hi - lo, np.intp)
+            byte[first[1:] - lo] = 1
+            np.cumsum(byte, out=byte)
+            entry = _at(self.path, _at(self.shift[own], byte) + np.arange(lo, hi))
+            yield lo, hi, own, entry + _at(self.node[own], byte), byte
+
+    @cached_property
+    def entry(self) -> np.ndarray:
+        """Path entries of all decisions."""
+        return np.concatenate([entry for _, _, _, entry, _ in self.slabs()])
+
+    @cached_property
+    def byte(self) -> np.ndarray:
+        """The coded byte of each decision."""
+        return np.concatenate([own.start + byte for _, _, own, _, byte in self.slabs()])
+
     def contexts(self) -> list[np.ndarray]:
         """For each hashed context, a 32-bit hash of what stands before each coded byte."""
-        out = []
-        for kind, _ in CONTEXTS:
+        out, mixed, done = [], np.zeros(len(self.raw), np.uint32), 0
+        for kind, _ in CONTEXTS:  # the numbers ascend, so a longer context goes on from the shorter one
             if kind == "word":
                 whole = self.raw.astype(np.uint64)
                 up, down = powers(len(whole) + 1)
@@ -190,18 +215,19 @@ class Stream:
                 begin = np.zeros(len(self.raw), np.int32)
                 spot = np.flatnonzero((self.raw == 32) | (self.raw == END_BYTE))
                 begin[spot] = spot + 1
-                begin = np.maximum.accumulate(begin, out=begin)[self.at - 1]
-                mixed = (sums[self.at] - sums[begin]) * down[begin]
-                mixed ^= mixed >> np.uint64(31)
-                mixed *= np.uint64(0x9E3779B97F4A7C15)
-                out.append((mixed >> np.uint64(32)).astype(np.uint32))
+                begin = _at(np.maximum.accumulate(begin, out=begin), self.at - 1)
+                word = (_at(sums, self.at) - _at(sums, begin)) * _at(down, begin)
+                word ^= word >> np.uint64(31)
+                word *= np.uint64(0x9E3779B97F4A7C15)
+                out.append((word >> np.uint64(32)).astype(np.uint32))
                 continue
-            mixed = np.zeros(len(self.raw) - kind, np.uint32)
-            for i in range(kind):  # the bytes one after another, a multiply for each
+            mixed = mixed[: len(self.raw) - kind]
+            for i in range(done, kind):  # the bytes one after another, a multiply for each
                 mixed += self.raw[i : len(self.raw) - kind + i]
                 mixed *= np.uint32(0x2C1B3C6D if i & 1 else 0x9E3779B1)
                 mixed ^= mixed >> np.uint32(15)
-            out.append(mixed[self.at - kind])
+            done = kind
+            out.append(_at(mixed, self.at - kind))
         return out
 
 
@@ -212,12 +238,6 @@ def _slots(context: np.ndarray, node: np.ndarray, bits: int) -> np.ndarray:
     return mixed >> np.uint32(32 - bits)
 
 
-def _slabs(stream: Stream, bytes_: int = 1 << 16):
-    """(first, past-last decision) of parts of a stream that stay in the caches."""
-    edge = np.r_[stream.first[::bytes_], len(stream.entry)].tolist()
-    yield from zip(edge[:-1], edge[1:], strict=True)
-
-
 def _scrambled(entry: np.ndarray) -> np.ndarray:
     return (entry >> 1).astype(np.uint32) * np.uint32(0x85EBCA6B)
 
@@ -231,13 +251,13 @@ class Counts:
 
     def add(self, texts: list[bytes], before: list[bytes] | None = None) -> None:
         stream = Stream(texts, self.code, before)
-        self.tables[0] += np.bincount(stream.entry, minlength=len(self.tables[0]))
-        contexts, one = stream.contexts(), np.int32(1)
-        for lo, hi in _slabs(stream):
-            entry, byte = stream.entry[lo:hi], stream.byte[lo:hi]
+        contexts, one, entries = stream.contexts(), np.int32(1), []
+        for _, _, own, entry, byte in stream.slabs():
+            entries.append(entry)
             node, bit = _scrambled(entry), (entry & 1).astype(np.uint32)
             for table_, context, (_, bits) in zip(self.tables[1:], contexts, CONTEXTS, strict=True):
-                np.add.at(table_, (_slots(np.take(context, byte), node, bits) << np.uint32(1)) | bit, one)
+                np.add.at(table_, (_slots(_at(context[own], byte), node, bits) << np.uint32(1)) | bit, one)
+        self.tables[0] += np.bincount(np.concatenate(entries), minlength=len(self.tables[0]))
 
 
 def log_odds(counts: np.ndarray) -> np.ndarray:
@@ -299,15 +319,14 @@ class Model:
 
     def _inputs(self, stream: Stream) -> np.ndarray:
         """Log odds of all predictors for the outcomes that came (decisions, predictors; 4 columns at least), in the order of the stream."""
-        x = np.zeros((len(stream.entry), 4), np.int8)
+        x = np.zeros((stream.decisions, 4), np.int8)
         contexts = stream.contexts()
-        for lo, hi in _slabs(stream):
-            entry, byte = stream.entry[lo:hi], stream.byte[lo:hi]
+        for lo, hi, own, entry, byte in stream.slabs():
             scrambled = _scrambled(entry)
             sign = ((entry & 1) * 2 - 1).astype(np.int8)
-            x[lo:hi, 0] = np.take(self.odds[0], entry >> 1) * sign
+            x[lo:hi, 0] = _at(self.odds[0], entry >> 1) * sign
             for k, (context, (_, bits)) in enumerate(zip(contexts, CONTEXTS, strict=True), 1):
-                x[lo:hi, k] = np.take(self.odds[k], _slots(np.take(context, byte), scrambled, bits)) * sign
+                x[lo:hi, k] = _at(self.odds[k], _slots(_at(context[own], byte), scrambled, bits)) * sign
         return x
 
     def bits(self, texts: list[bytes], starts: list[np.ndarray] | None = None) -> np.ndarray:
@@ -327,6 +346,7 @@ class Model:
             for i, own in zip(part, self._bits([texts[i] for i in part], [starts[i] for i in part], mixer), strict=True):
                 out[i] = own
             at += len(part)
+            trim()
         for i in order[at:]:
             out[i] = self._long(texts[i], starts[i])
         return np.concatenate(out) if out else np.empty(0)
@@ -347,7 +367,6 @@ class Model:
     def _bits(self, texts: list[bytes], starts: list[np.ndarray], mixer: Mixer, before: list[bytes] | None = None, position: int = 0) -> list[np.ndarray]:
         stream = Stream(texts, self.code, before)
         x = self._inputs(stream)
-        decisions, stream.entry, stream.byte = len(stream.entry), None, None  # what was used goes, so that less is held
         length = np.diff(stream.bounds)
         order = np.argsort(-length, kind="stable")
         sorted_ = length[order]
@@ -363,7 +382,7 @@ class Model:
         origin = np.repeat(stream.bounds[:-1][order], blocks) + begin[step]
         into = np.argsort(origin, kind="stable")
         jump = (first[step] + rank * width[step] - origin)[into]
-        place = np.ones(decisions, np.int32)
+        place = np.ones(stream.decisions, np.int32)
         place[origin[into]] += np.diff(jump, prepend=1).astype(np.int32)
         np.cumsum(place, out=place)
         total = int((active * width).sum())
@@ -376,7 +395,7 @@ class Model:
         for n, at, b in zip(active.tolist(), first.tolist(), width.tolist(), strict=True):
             upto = at + n * b
             mixer.block(np.multiply(laid[at:upto, : len(self.odds)].T, scale, dtype=np.float32, order="C").reshape(-1, n, b), cost[at:upto].reshape(n, b))
-        cost = np.take(cost, place)
+        cost = _at(cost, place)
         begins = np.concatenate([s + e - len(t) for s, e, t in zip(starts, stream.byte_ends.tolist(), texts, strict=True)])
         sums = np.add.reduceat(cost, stream.first[begins], dtype=np.float64) / np.log(2)
         return np.split(sums, np.cumsum([len(s) for s in starts])[:-1])
@@ -464,7 +483,10 @@ def train(docs: DataFrame) -> Model:
         counts = Counts(held.value)
         for batch in by_bytes(batches, "text", 1 << 19):
             parts, before = _pieces([canonical(t) for t in batch.column(0).to_pylist()])
-            counts.add(parts, before)
+            step = 1 if len(parts) > batch.num_rows else max(1, len(parts))  # pieces of a long text one by one
+            for i in range(0, len(parts), step):
+                counts.add(parts[i : i + step], before[i : i + step])
+        trim()
         salt = TaskContext.get().partitionId()
         for k, t in enumerate(counts.tables):
             for b, lo in enumerate(range(0, len(t), 2 << _BLOCK_BITS)):
@@ -520,7 +542,7 @@ class Slice:
         data[spaced] = 32
         words = pa.Array.from_buffers(pa.binary(), len(spaced), [None, pa.py_buffer(np.concatenate([np.zeros(1, np.int32), spaced + np.int32(1)])), pa.py_buffer(data)]).dictionary_encode()
         found = words.dictionary.to_pylist()
-        self.keys = [_key(w) for w in found]
+        self.keys = [digest[:KEY] for digest in map(xxhash.xxh3_128_digest, found)]
         lead = _halves(self.keys)[0]
         number = words.indices.to_numpy()
         text_ends = np.cumsum([len(t) for t in texts])
@@ -626,6 +648,8 @@ def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
                 part = order[a:b]
                 blob = keys[part].tobytes() + _squeeze(count[part])
                 yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([bucket[part[0]]], pa.int32()), pa.array([np.int64(b - a).tobytes() + blob])], ["slice", "bucket", "blob"])
+            own.keys = keys = order = bucket = count = part = blob = None  # what was sent goes before the texts are coded
+            trim()
             bits = opened.bits(distinct, own.byte_starts())
             sink = pa.BufferOutputStream()
             rows = batch.select(list(range(2, batch.num_columns)))
