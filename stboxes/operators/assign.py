@@ -12,6 +12,7 @@ budget at once.
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -152,14 +153,155 @@ def optimal_volumes(curves: DataFrame, extra: int | None = None, fan: int = 64,
     return level.select(F.posexplode("best").alias("p", "volume")).select(F.col("p").cast("bigint").alias("extra"), "volume")
 
 
+#: Most steps of the largest group of sums; dearer budgets are settled by deviations from the hulls.
+SUM_STEPS = 10**10
+
+
+def hull_edges(curve: list[int]) -> list[tuple[int, int, int]]:
+    """(first extra box, boxes, reduction) of each edge of a curve's lower convex hull; even slopes stay apart."""
+    at: list[int] = []
+    for x, v in enumerate(curve):
+        while len(at) > 1 and (curve[at[-1]] - curve[at[-2]]) * (x - at[-1]) > (v - curve[at[-1]]) * (at[-1] - at[-2]):
+            at.pop()
+        at.append(x)
+    return [(a, b - a, curve[a] - curve[b]) for a, b in zip(at, at[1:], strict=False)]
+
+
+def _slope(boxes: int, drop: int) -> tuple[int, float]:
+    """Reduction a box, greatest first: the whole part, and a fraction of a small denominator, which doubles tell apart."""
+    return -(drop // boxes), -(drop % boxes / boxes)
+
+
+def _hull_extra(curve: list[int], object_id: int, first: tuple) -> int:
+    """Extra boxes that an object has by hull edges before the edge `first` of the giving order."""
+    return sum(d for a, d, drop in hull_edges(curve) if (*_slope(d, drop), object_id, a) < first)
+
+
+def _first_left(curves: DataFrame, e: int) -> tuple[tuple, int, int, int] | None:
+    """The first hull edge that does not fit into e extra boxes: its place in the order, boxes, reduction, and the boxes left over."""
+
+    def edges(batches):
+        for batch in batches:
+            rows = [(*_slope(d, drop), i, a, d, drop) for i, c in zip(*(x.to_pylist() for x in batch.columns), strict=True) for a, d, drop in hull_edges(c)]
+            kinds = (pa.int64(), pa.float64(), pa.int64(), pa.int32(), pa.int32(), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate(kinds)], ["whole", "part", "object_id", "a", "d", "drop"])
+
+    made = curves.select("object_id", "curve").mapInArrow(edges, "whole bigint, part double, object_id bigint, a int, d int, drop bigint")
+    order = cut(made.sort("whole", "part", "object_id", "a").withColumn("mid", F.monotonically_increasing_id()), "edges").withColumn("shard", F.shiftright("mid", 33))
+    before = 0
+    for shard, d in sorted(tuple(r) for r in order.groupBy("shard").agg(F.sum("d")).collect()):
+        if before + d > e:
+            upto = F.sum("d").over(W.partitionBy("shard").orderBy("mid").rowsBetween(W.unboundedPreceding, 0))
+            r = order.where(F.col("shard") == shard).withColumn("upto", upto).where(F.col("upto") > e - before).orderBy("mid").head()
+            return (r["whole"], r["part"], r["object_id"], r["a"]), r["d"], r["drop"], e - before - (r["upto"] - r["d"])
+        before += d
+    return None
+
+
+def _settle(options: list[dict[int, int]], left: int) -> list[int]:
+    """A step of each object (0 or one of its options) of sum `left` and least total cost. Costs are not negative; one option is `left`."""
+    cap = min((o[left] for o in options if left in o), default=0) if left else 0
+    if not cap:
+        done = next((n for n, o in enumerate(options) if o.get(left) == 0), -1) if left else -1
+        return [left if n == done else 0 for n in range(len(options))]
+    options = [{s: c for s, c in o.items() if c <= cap} for o in options]
+    far = max(abs(s) for o in options for s in o)
+    reach = (far + max(far, left) - 1) * far  # of any order of so many steps
+    size = 2 * reach + 1
+    if (steps := size * sum(map(len, options))) > MAX_STEPS:
+        raise ValueError(f"about {steps} steps on the driver: above {MAX_STEPS} give curves a lower cap")
+    kind = np.int64 if cap < _TOP // 4 else object
+    best = np.full(size, cap + 1, kind)
+    best[reach] = 0
+    took = []
+    for o in options:
+        now, own = best.copy(), np.zeros(size, np.int32)
+        for s, c in sorted(o.items()):
+            source, target = slice(max(0, -s), size - max(0, s)), slice(max(0, s), size - max(0, -s))
+            v = best[source] + c
+            better = v < now[target]
+            now[target] = np.where(better, v, now[target])
+            own[target][better] = s
+        best = now
+        took.append(own)
+    at, out = reach + left, []
+    for own in reversed(took):
+        out.append(int(own[at]))
+        at -= out[-1]
+    return out[::-1]
+
+
+_TOP = 2**62
+
+
+def assign_by_deviations(curves: DataFrame, extra: int) -> DataFrame:
+    """(object_id, k) of least total volume for any number of objects and extra boxes.
+
+    Objects take the edges of their convex hulls in the order of reduction a box while they fit; fewer boxes
+    than the next edge has are left over. At that edge's price a box, every other number of boxes of an
+    object costs nothing or more, and the least total volume is the least total cost of deviations that
+    use up the rest. With steps of at most D boxes a best set of deviations can be put in an order whose
+    running sums stay in 2D values and never repeat (what lies between two equal sums can be dropped at no
+    cost), so it has fewer than 2D of them, and of each step only the 2D cheapest objects can be in it.
+    Those few objects, found by every task for its own rows, are settled exactly on the driver.
+    """
+    spark = curves.sparkSession
+    found = _first_left(curves, extra)
+    if found is None:
+        return curves.select("object_id", F.size("curve").alias("k"))
+    first, boxes, drop, left = found
+    whole = curves.select("object_id", "curve")
+
+    def base(batches):
+        for batch in batches:
+            ids, lists = (c.to_pylist() for c in batch.columns)
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([_hull_extra(c, i, first) + 1 for i, c in zip(ids, lists, strict=True)], pa.int32())], ["object_id", "k"])
+
+    start = whole.mapInArrow(base, "object_id bigint, k int")
+    if not left:
+        return start
+    most = 2 * (whole.agg(F.max(F.size("curve"))).head()[0] - 1)
+
+    def cheapest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kept: dict[int, list] = {}  # heaps with the dearest on top
+        for batch in batches:
+            for i, c in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                b = _hull_extra(c, i, first)
+                for x, v in enumerate(c):
+                    if x == b:
+                        continue
+                    row, heap = (-(boxes * (v - c[b]) + drop * (x - b)), -i), kept.setdefault(x - b, [])
+                    if len(heap) < most:
+                        heapq.heappush(heap, row)
+                    elif row > heap[0]:
+                        heapq.heapreplace(heap, row)
+        rows = [(s, -i, -c) for s, heap in kept.items() for c, i in heap]
+        # costs in text: they may need more than 64 bits
+        yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.int64()), pa.array([str(r[2]) for r in rows], pa.string())], ["step", "object_id", "cost"])
+
+    near = whole.mapInArrow(cheapest, "step int, object_id bigint, cost string").withColumn("cost", F.col("cost").cast("decimal(38,0)"))
+    by_step = W.partitionBy("step").orderBy("cost", "object_id")
+    options: dict[int, dict[int, int]] = {}
+    for i, s, c in near.withColumn("n", F.row_number().over(by_step)).where(F.col("n") <= most).select("object_id", "step", "cost").collect():
+        options.setdefault(i, {})[s] = int(c)
+    ids = sorted(options)
+    steps = [(i, s) for i, s in zip(ids, _settle([options[i] for i in ids], left), strict=True) if s]
+    moved = F.broadcast(spark.createDataFrame(steps, "object_id bigint, step int"))  # fewer than 2D rows
+    return start.join(moved, "object_id", "left").select("object_id", (F.col("k") + F.coalesce("step", F.lit(0))).cast("int").alias("k"))
+
+
 def assign_optimal(curves: DataFrame, extra: int | None = None, fan: int = 64, max_extra: int = 100_000, **budget) -> DataFrame:
-    """(object_id, k) of least total volume, by a tree of min-plus sums.
+    """(object_id, k) of least total volume, by a tree of min-plus sums, or by deviations from the hulls where sums are dear.
 
     Sums of two curves are associative, so groups of `fan` nodes are combined level by level, each level a
-    written table; then the budget is handed down the tree. A group's table has at most E + 1 entries:
-    max_extra guards it (the exact method is for moderate budgets).
+    written table; then the budget is handed down the tree. A group's table has at most E + 1 entries, so a
+    group takes up to fan * E * E steps: above max_extra extra boxes or SUM_STEPS, assign_by_deviations takes over.
     """
-    n, e = _exact_budget(curves, extra, max_extra, budget)
+    n = curves.count()
+    e = extra if extra is not None else extra_boxes(n, **budget)
+    if e > max_extra or min(fan, n) * e**2 > SUM_STEPS:
+        return assign_by_deviations(curves, e)
+    _exact_budget(curves, e, max_extra, {})
     if not n:
         return curves.select("object_id", F.lit(1).alias("k"))
     levels, level = _sums(curves, e, fan)

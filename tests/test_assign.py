@@ -141,3 +141,64 @@ def test_reduction_by_each_method(spark):
     curves = {m: [r["volume"] for r in U.reduction_curve(df, [0, 2, 4, 6], m).orderBy("extra").collect()] for m in ("greedy", "lookahead", "optimal")}
     assert all(o <= x <= g for o, x, g in zip(curves["optimal"], curves["lookahead"], curves["greedy"], strict=True))
     assert U.choose_budget(U.reduction_curve(df, [0, 2, 4, 6]), rule="max_chord").count() == 1
+
+
+def least_volume(rows, extra):
+    """Least volume with exactly so many extra boxes, or all that the curves have, by a plain table over objects."""
+    best = {0: 0}
+    for _, c in rows:
+        now = {}
+        for have, v in best.items():
+            for x, w in enumerate(c):
+                now[have + x] = min(now.get(have + x, v + w), v + w)
+        best = now
+    return best[min(extra, max(best))]
+
+
+def test_settled_deviations_equal_all_sums():
+    """Deviations from the hulls against plain tables, without an engine: bumpy curves, ties and copies."""
+    rng = np.random.default_rng(5)
+    for case in range(400):
+        made = []
+        for _ in range(int(rng.integers(1, 6))):
+            c = [int(v) for v in np.r_[400, 400 - np.cumsum(rng.choice([0, 1, 3, 30, 60], int(rng.integers(0, 6))))]]
+            made += [c] * (1 + case % 3)
+        rows = list(enumerate(made))
+        edges = sorted((*A._slope(d, drop), i, a, d, drop) for i, c in rows for a, d, drop in A.hull_edges(c))
+        extra, told = int(rng.integers(0, sum(len(c) - 1 for c in made) + 1)), 0
+        for *first, d, drop in edges:
+            if told + d > extra:
+                break
+            told += d
+        else:
+            continue
+        base = [A._hull_extra(c, i, tuple(first)) for i, c in rows]
+        assert sum(base) == told
+        options = [{x - b: d * (v - c[b]) + drop * (x - b) for x, v in enumerate(c) if x != b} for b, (_, c) in zip(base, rows, strict=True)]
+        assert all(v >= 0 for o in options for v in o.values())
+        steps = A._settle(options, extra - told)
+        assert sum(base) + sum(steps) == extra
+        assert sum(c[b + s] for b, s, (_, c) in zip(base, steps, rows, strict=True)) == least_volume(rows, extra)
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_deviations_equal_sums(spark, seed):
+    rng = np.random.default_rng(50 + seed)
+    rows = [(i, [int(v) for v in np.r_[900, 900 - np.cumsum(rng.choice([0, 2, 5, 70], int(rng.integers(0, 12))))]]) for i in range(60)]
+    df = frame(spark, rows)
+    for extra in (1, 37, 90, 10_000):
+        k = result(A.assign_by_deviations(df, extra))
+        assert set(k) == set(range(60)) and sum(k.values()) == 60 + min(extra, sum(len(c) - 1 for _, c in rows))
+        assert volume(rows, k) == volume(rows, result(A.assign_optimal(df, extra))) == least_volume(rows, extra)
+
+
+def test_exact_budget_above_the_sums(spark):
+    """More extra boxes than a tree of sums takes: settled exactly, not refused."""
+    n = 60_000
+    df = spark.range(n).selectExpr("id AS object_id", "CASE WHEN id = 7 THEN array(100, 99, 40) ELSE array(100, 99, 0) END AS curve").selectExpr("object_id", "cast(curve AS array<bigint>) AS curve")
+    end = A.assign_optimal(df, extra_pct=199)
+    # 119,400 extra boxes: two each for all but 300 objects, of which the one that saves least is one
+    row = A.assignment_volume(df, end).head()
+    assert (row["objects"], row["boxes"], row["volume"]) == (n, n + 119_400, 300 * 100)
+    odd = A.assignment_volume(df, A.assign_optimal(df, extra=119_399)).head()
+    assert (odd["boxes"], odd["volume"]) == (n + 119_399, 300 * 100 + 99)
