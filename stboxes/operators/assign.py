@@ -330,11 +330,12 @@ def _gain(v: list[int], k: int, depth: int) -> int | None:
     return v[k - 1] - v[k - 1 + depth] if k - 1 + depth < len(v) else None
 
 
-def exchange(curves: dict[int, list[int]], k: dict[int, int], depth: int = 2, receivers: str = "top", max_exchanges: int = 1_000_000, gain_above: int | None = None, last_below: int | None = None) -> tuple[dict[int, int], int]:
+def exchange(curves: dict[int, list[int]], k: dict[int, int], depth: int = 2, receivers: str = "top", max_exchanges: int = 1_000_000, gain_above: int | None = None, last_below: int | None = None, gain_next: tuple[int, int] | None = None, last_next: tuple[int, int] | None = None) -> tuple[dict[int, int], int]:
     """Look-ahead exchanges on the driver: `depth` donors give their last box to the object that gains most from as many.
 
     Where other objects stand by, none of them gains more than gain_above nor gives less than last_below: an
-    exchange that they could have a part in is not made.
+    exchange that they could have a part in is not made. gain_next and last_next say the same of others that can take
+    part: the first of them by (-gain, object) and by (last reduction, object); what would come after them is left for later.
     """
     gain = [(-g, i) for i, v in curves.items() if (g := _gain(v, k[i], depth)) is not None]
     last = [(curves[i][k[i] - 2] - curves[i][k[i] - 1], i) for i in curves if k[i] > 1]
@@ -360,6 +361,8 @@ def exchange(curves: dict[int, list[int]], k: dict[int, int], depth: int = 2, re
             g, to = gain[0]
             if gain_above is not None and -g <= gain_above:
                 break
+            if gain_next is not None and (g, to) > gain_next:
+                break
             donors, kept = [], []
             while len(donors) < depth:
                 fresh(last, last_now)
@@ -371,6 +374,8 @@ def exchange(curves: dict[int, list[int]], k: dict[int, int], depth: int = 2, re
                     donors.append(x)
             for x in kept:
                 heapq.heappush(last, x)
+            if last_next is not None and (len(donors) < depth or donors[-1] > last_next):
+                break
             # donors at or above the bound cost more than a gain within it; above it others may be cheaper
             bound = last_below is not None and (len(donors) < depth or donors[-1][0] >= last_below)
             if bound and -g > last_below:
@@ -397,21 +402,43 @@ def exchange(curves: dict[int, list[int]], k: dict[int, int], depth: int = 2, re
     return k, done
 
 
+def _before(value, end: tuple[int, int] | None):
+    """Rows before (value, object_id) of `end`; all where there is none."""
+    return F.lit(True) if end is None else (value < end[0]) | (value == end[0]) & (F.col("object_id") < end[1])
+
+
+def _changes(depth: int):
+    """What an object gains from `depth` more boxes, and what its last box saves; null where it has none to take or give."""
+    gain = F.when(F.col("k") + depth <= F.size("curve"), F.element_at("curve", F.col("k")) - F.element_at("curve", F.col("k") + depth))
+    last = F.when(F.col("k") > 1, F.element_at("curve", F.greatest(F.col("k") - 1, F.lit(1))) - F.element_at("curve", F.col("k")))
+    return gain, last
+
+
+def exchange_helps(curves: DataFrame, assignment: DataFrame, depth: int = 2) -> bool:
+    """Whether the next look-ahead exchange among all objects lowers the volume: that of the largest gain and the least last reductions."""
+    gain, last = _changes(depth)
+    can = curves.join(assignment, "object_id").select("object_id", gain.alias("gain"), last.alias("last"))
+    top = can.where("gain is not null").orderBy(F.desc("gain"), "object_id").head()
+    if top is None:
+        return False
+    donors = can.where((F.col("last").isNotNull()) & (F.col("object_id") != top["object_id"])).orderBy("last", "object_id").limit(depth).select("last").collect()
+    return len(donors) == depth and top["gain"] > sum(r[0] for r in donors)
+
+
 def assign_lookahead(curves: DataFrame, extra: int | None = None, depth: int = 2, mode: str = "sequential", receivers: str = "top", max_objects: int = 200_000, batch: int = 1000, max_rounds: int = 1000, **budget) -> DataFrame:
     """(object_id, k): greedy, then exchanges while they lower the volume.
 
-    `sequential` makes them one by one on the driver, for at most max_objects objects that can give or take
-    (those whose gain exceeds the least last reductions, or whose last reduction is below the largest gain), as
-    long as no other object could have a part in the next one; then the objects are chosen anew, until none of
-    all objects can take part. The exchanges are those of the method on all objects.
+    `sequential` makes them one by one on the driver, for objects that can give or take (those whose gain exceeds
+    the least last reductions, or whose last reduction is below the largest gain), where more than max_objects can for the
+    first of them by gain and by last reduction, as long as no other object could have a part in the next one; then the
+    objects are chosen anew, until none of all objects can take part. The exchanges are those of the method on all objects.
     `rounds` makes up to `batch` disjoint exchanges at once from ranked donors and receivers; only those
     rows reach the driver. Both keep the number of boxes, lower the volume with each exchange and end when
     the best exchange does not.
     """
     spark = curves.sparkSession
     start = cut(curves.join(assign_greedy(curves, extra, **budget), "object_id"), "greedy")
-    gain = F.when(F.col("k") + depth <= F.size("curve"), F.element_at("curve", F.col("k")) - F.element_at("curve", F.col("k") + depth))
-    last = F.when(F.col("k") > 1, F.element_at("curve", F.greatest(F.col("k") - 1, F.lit(1))) - F.element_at("curve", F.col("k")))
+    gain, last = _changes(depth)
     if mode == "sequential":
         made: dict[int, int] = {}
         for _ in range(max_rounds):
@@ -424,11 +451,17 @@ def assign_lookahead(curves: DataFrame, extra: int | None = None, depth: int = 2
             if most is None or len(least) < depth or most <= sum(least):
                 return now.select("object_id", "k")
             able = can.where((F.col("gain") > sum(least)) | (F.col("last") < most))
-            if (n := able.count()) > max_objects:
-                raise ValueError(f"{n} objects can take part: above {max_objects} use mode='rounds'")
+            gain_next = last_next = None
+            if able.count() > max_objects:
+                each = max(max_objects // 2, depth + 1)
+                by_gain = able.where(F.col("gain") > sum(least)).select((-F.col("gain")).alias("v"), "object_id").orderBy("v", "object_id").offset(each).head()
+                by_last = able.where(F.col("last") < most).select(F.col("last").alias("v"), "object_id").orderBy("v", "object_id").offset(each).head()
+                gain_next, last_next = (tuple(r) if r else None for r in (by_gain, by_last))
+                able = able.where(_before(-F.col("gain"), gain_next) & (F.col("gain") > sum(least)) | _before(F.col("last"), last_next) & (F.col("last") < most))
             rows = able.select("object_id", "curve", "k").collect()
-            new, done = exchange({r[0]: r[1] for r in rows}, {r[0]: r[2] for r in rows}, depth, receivers, gain_above=sum(least), last_below=most)
-            made |= new
+            curve_of, k_of = {r[0]: r[1] for r in rows}, {r[0]: r[2] for r in rows}
+            new, done = exchange(curve_of, dict(k_of), depth, receivers, gain_above=sum(least), last_below=most, gain_next=gain_next, last_next=last_next)
+            made |= {i: k for i, k in new.items() if k != k_of[i]}
             if not done:
                 return now.select("object_id", "k")
         raise RuntimeError(f"exchanges go on after {max_rounds} passes")

@@ -202,3 +202,19 @@ def test_exact_budget_above_the_sums(spark):
     assert (row["objects"], row["boxes"], row["volume"]) == (n, n + 119_400, 300 * 100)
     odd = A.assignment_volume(df, A.assign_optimal(df, extra=119_399)).head()
     assert (odd["boxes"], odd["volume"]) == (n + 119_399, 300 * 100 + 99)
+
+
+@pytest.mark.parametrize("depth, receivers", [(2, "top"), (3, "top"), (2, "any")])
+def test_lookahead_of_few_objects_a_pass(spark, depth, receivers):
+    """More objects can take part than a pass takes: the same exchanges, ties between copies included."""
+    rng = np.random.default_rng(70 + depth)
+    for _ in range(2):
+        made = [[int(v) for v in np.r_[400, 400 - np.cumsum(rng.choice([0, 1, 8, 30, 60], int(rng.integers(1, 7))))]] for _ in range(12)]
+        rows = list(enumerate(made * 2))
+        df = frame(spark, rows)
+        start = result(A.assign_greedy(df, 20))
+        whole, done = A.exchange(dict(rows), dict(start), depth, receivers)
+        assert done
+        end = A.assign_lookahead(df, 20, depth, receivers=receivers, max_objects=8)
+        assert result(end) == whole
+        assert A.exchange_helps(df, frame(spark, rows).select("object_id").join(A.assign_greedy(df, 20), "object_id"), depth) and not A.exchange_helps(df, end, depth)
