@@ -7,6 +7,10 @@ import math
 import numpy as np
 
 
+def _volumes(side: np.ndarray) -> np.ndarray:
+    return side[..., 0] * side[..., 1] * side[..., 2]
+
+
 class RStarTree:
     """R*-tree: least overlap growth above leaves, least volume growth elsewhere, one forced reinsertion a level, margin splits.
 
@@ -31,11 +35,11 @@ class RStarTree:
         while self.level[n] > level:
             a, b = self.lo[n], self.hi[n]
             wide_lo, wide_hi = np.minimum(a, lo), np.maximum(b, hi)
-            size = np.prod(b - a, 1)
-            grow = np.prod(wide_hi - wide_lo, 1) - size
+            size = _volumes(b - a)
+            grow = _volumes(wide_hi - wide_lo) - size
             if self.level[n] == 1 and len(a) > 1:
                 pick = np.lexsort((size, grow))[:16]
-                worse = [self._overlap(wide_lo[i], wide_hi[i], a, b, i) - self._overlap(a[i], b[i], a, b, i) for i in pick]
+                worse = self._overlaps(wide_lo[pick], wide_hi[pick], a, b, pick) - self._overlaps(a[pick], b[pick], a, b, pick)
                 at = pick[np.lexsort((size[pick], grow[pick], worse))[0]]
             else:
                 at = np.lexsort((size, grow))[0]
@@ -43,10 +47,11 @@ class RStarTree:
         return n
 
     @staticmethod
-    def _overlap(lo, hi, a, b, own) -> float:
-        side = np.clip(np.minimum(b, hi) - np.maximum(a, lo), 0, None)
-        v = np.prod(side, 1)
-        return v.sum() - v[own]
+    def _overlaps(lo, hi, a, b, own) -> np.ndarray:
+        """Volume that each box lo..hi shares with all boxes a..b but its own."""
+        side = np.minimum(b, hi[:, None]) - np.maximum(a, lo[:, None])
+        v = _volumes(np.maximum(side, 0, out=side))
+        return v.sum(1) - v[np.arange(len(own)), own]
 
     def insert(self, ref: int, lo, hi) -> None:
         self._insert(ref, np.asarray(lo, float), np.asarray(hi, float), 0, set())

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import statistics
 import time
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -137,15 +138,18 @@ def online_compare(spark, sf_dir, archive="walk", buffers=(64, 256, 1024, 4096),
     samples = cut(generators.function_ends(GENERATED[archive](spark, n_objects)) if archive in GENERATED else made[archive](spark, sf_dir), "samples")
     first, last = samples.agg(F.min("t"), F.max("t")).head()
     queries = Q.make_queries(spark, n_queries, 2, instants=last - first, varied=True, t_from=first)
-    rows = []
     from pyspark.sql import Window as W
 
-    for name, boxes in [("piecewise", packing.online_piecewise(samples)), *((f"buffer {b}", packing.online_pack(samples, b)) for b in buffers)]:
+    def measured(name, boxes):
         order = W.partitionBy("object_id").orderBy("t0")
         boxes = cut(boxes.select("object_id", (F.row_number().over(order) - 1).alias("piece_no"), "t0", "t1", *R.EXTENT), "boxes")
         count, vol = boxes.agg(F.count("*"), F.sum(volume())).head()
         pages = cut(I.build(boxes, "rstar", capacity, 1, instants=last - first), "pages")
-        rows.append((archive, name, count, vol, pages.count(), round(I.replay_accesses(pages, queries).agg(F.avg("reads")).head()[0], 3)))
+        return archive, name, count, vol, pages.count(), round(I.replay_accesses(pages, queries).agg(F.avg("reads")).head()[0], 3)
+
+    methods = [("piecewise", packing.online_piecewise(samples)), *((f"buffer {b}", packing.online_pack(samples, b)) for b in buffers)]
+    with ThreadPoolExecutor(len(methods)) as side_by_side:  # a tree is one task: those of all methods are built at once
+        rows = list(side_by_side.map(lambda m: measured(*m), methods))
     rows = [(*r, round(r[4] / rows[0][4], 3), round(M.io_gain(r[5], rows[0][5]), 2)) for r in rows]
     return spark.createDataFrame(rows, "archive string, method string, n_boxes bigint, volume bigint, pages bigint, mean_reads double, space_ratio double, io_gain_pct double")
 

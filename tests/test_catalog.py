@@ -66,3 +66,18 @@ def test_flagship(spark, data):
     rows = catalog.flagship(spark, data).collect()
     assert rows and all(r["volume_after"] <= r["volume_before"] for r in rows)
     assert sum(r["k"] for r in rows) == 2 * len(rows)
+
+
+def test_online_trees_are_built_side_by_side(spark, data, monkeypatch):
+    """A tree of one shard is one task, so the methods' trees must not wait for each other."""
+    import threading
+
+    together, build = threading.Barrier(3, timeout=120), X.I.build
+
+    def waits(*a, **k):
+        together.wait()
+        return build(*a, **k)
+
+    monkeypatch.setattr(X.I, "build", waits)
+    rows = X.online_compare(spark, data, "city", (64, 512), n_queries=20, n_objects=10).collect()
+    assert [r["method"] for r in rows] == ["piecewise", "buffer 64", "buffer 512"]
