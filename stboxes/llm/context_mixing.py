@@ -3,7 +3,8 @@
 The scored text is the sequence of its lower-cased (A-Z) words joined by spaces and closed by an end
 byte. Each byte is a path of binary decisions in a prefix code that the three bytes before it choose (Huffman
 trees of corpus counts), so likely bytes take few decisions. Predictors count the outcomes of each decision,
-by the node of the code and in longer contexts hashed to slots, over all training documents. A document is
+by the node of the code and in longer contexts hashed to slots, over all training documents; the nodes of a
+context share a line of LINE slots. A document is
 then coded online: the log odds of the predictors, each closed by a gate where its slot has little
 evidence, are summed with weights, and a second unit refines the sum adaptively by a scale of its own; weights and
 scale follow the document by gradient steps.
@@ -40,7 +41,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Shared, by_bytes, crc_mod, cut, give_back_memory, in_slices, powers, table, trim
+from .common import Shared, by_bytes, crc_mod, cut, give_back_memory, in_slices, table, trim
 
 #: Hashed contexts and the bits of their slot numbers: the last n bytes, or `word`, the word so far.
 CONTEXTS = ((5, 22), (7, 22), ("word", 22))
@@ -56,6 +57,11 @@ START, RATE, REFINE = 0.4, 0.04, 0.01
 SCHEDULE, LARGEST = ((512, 16), (8192, 64)), 256
 #: Added to each count of a slot; evidence at which a slot's gate is half open.
 PRIOR, GATE = np.float32(0.05), np.float32(0.1)
+#: Slots of a context's line, and coded bytes that are handled together to stay in the caches.
+LINE, SLAB = 64, 1 << 15
+#: Odd numbers by the place of a byte in its word, from the start again after so many.
+_places = np.arange(1, 4097, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+TIMES = (((_places ^ (_places >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)) >> np.uint64(32)).astype(np.uint32) | np.uint32(1)
 PAD = 12
 END_BYTE = 10
 _BLOCK_BITS = 16
@@ -99,7 +105,12 @@ def code_rows(raw: np.ndarray) -> np.ndarray:
     """For every byte from the CODE_ORDER-th on, the code that the bytes before it choose."""
     wide = raw[: len(raw) - CODE_ORDER].astype(np.uint32)
     for i in range(1, CODE_ORDER):
-        wide = (wide << np.uint32(8)) | raw[i : len(raw) - CODE_ORDER + i]
+        wide |= raw[i : len(raw) - CODE_ORDER + i].astype(np.uint32) << np.uint32(8 * i)
+    return _code_row(wide)
+
+
+def _code_row(wide: np.ndarray) -> np.ndarray:
+    """The code that CODE_ORDER bytes, the first the lowest, choose."""
     wide *= np.uint32(0x9E3779B1)
     return (wide >> np.uint32(32 - (CODES - 1).bit_length())).astype(np.int32)
 
@@ -107,11 +118,13 @@ def code_rows(raw: np.ndarray) -> np.ndarray:
 def code_counts(texts: list[bytes]) -> np.ndarray:
     """Bins of all coded bytes: the code that the bytes before choose << 8 | byte."""
     raw = np.frombuffer(b"".join(b"\n" * CODE_ORDER + t for t in texts), np.uint8)
-    keep = np.ones(len(raw), bool)
-    starts = np.cumsum([0, *(len(t) + CODE_ORDER for t in texts[:-1])]) if texts else np.empty(0, np.int64)
-    for i in range(CODE_ORDER):
-        keep[starts + i] = False
-    return ((code_rows(raw) << 8) | raw[CODE_ORDER:])[keep[CODE_ORDER:]]
+    sizes = np.array([len(t) for t in texts], np.int64)
+    at = np.repeat(CODE_ORDER * np.arange(len(texts)), sizes)
+    at += np.arange(len(at))
+    bins = code_rows(raw)
+    bins <<= 8
+    bins |= raw[CODE_ORDER:]
+    return _at(bins, at)
 
 
 class Code:
@@ -135,7 +148,9 @@ class Code:
         weights = 256 * counts[used][:, seen]
         weights = np.concatenate([np.zeros((1, len(seen)), np.int64), weights])
         weights = weights + np.maximum(under, weights.sum(1, keepdims=True) >> 12)
-        size, path = np.zeros((len(weights), 256), np.int32), []
+        # paths of bytes that the row has seen stand together at the front, which keeps them in the caches
+        size, seen_here = np.zeros((len(weights), 256), np.int32), np.concatenate([np.zeros((1, 256), bool), counts[used] > 0])
+        front, back = [], []
         for row, own in enumerate(weights.tolist()):
             found: list = [None] * 256
             made = _huffman([*own, 1] if len(unseen) else own)
@@ -144,11 +159,14 @@ class Code:
             for b, p in zip(unseen.tolist(), tail, strict=True):
                 found[b] = made[-1] + p
             size[row] = list(map(len, found))
-            path.append(np.array([(node << 1) | bit for p in found for node, bit in p], np.uint16))
+            for part, own_bytes in ((front, seen_here[row]), (back, ~seen_here[row])):
+                part.append(np.array([(node << 1) | bit for b in np.flatnonzero(own_bytes).tolist() for node, bit in found[b]], np.uint16))
         self.rows = len(weights)
-        self.size = size.ravel()
-        self.start = (np.cumsum(self.size) - self.size).astype(np.int32)
-        self.path = np.concatenate(path)
+        self.size, at_front = size.ravel(), seen_here.ravel()
+        sizes = [np.where(at_front, self.size, 0), np.where(at_front, 0, self.size)]
+        ends = [np.cumsum(sizes[0]), np.cumsum(sizes[1]) + sizes[0].sum()]
+        self.start = (np.where(at_front, *ends) - self.size).astype(np.int32)
+        self.path = np.concatenate(front + back)
 
 
 def _at(values: np.ndarray, where: np.ndarray) -> np.ndarray:
@@ -156,40 +174,63 @@ def _at(values: np.ndarray, where: np.ndarray) -> np.ndarray:
     return np.take(values, where, mode="clip")
 
 
+def _runs(values: np.ndarray, n: int) -> np.ndarray:
+    """For each place the n values from there on, as one item that is copied at once."""
+    return np.ndarray(len(values) - n + 1, f"V{n * values.itemsize}", values, strides=values.strides)
+
+
+def _expanded(code: Code, spot: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Path entries of the decisions of bytes (row << 8 | byte) with n decisions each, and the place of each one's byte."""
+    ends = np.cumsum(n)
+    byte = np.zeros(int(ends[-1]), np.intp)
+    byte[ends[:-1]] = 1
+    np.cumsum(byte, out=byte)
+    where = _at(_at(code.start, spot) - (ends - n), byte)
+    where += np.arange(len(byte))
+    return _at(code.path, where) + _at((spot >> 8) * np.int32(510), byte), byte
+
+
 class Stream:
     """The decisions of a batch of canonical texts, or pieces of them with the bytes before: their number for each byte, text bounds, and path entries by slabs."""
 
     def __init__(self, texts: list[bytes], code: Code, before: list[bytes] | None = None):
         raw = np.frombuffer(b"".join((b"\n" * PAD if before is None else before[i]) + t for i, t in enumerate(texts)), np.uint8)
         sizes = np.array([len(t) for t in texts])
-        begin = np.cumsum(sizes + PAD) - sizes
-        told = np.zeros(len(raw) + 1, np.int8)
-        told[begin] += 1
-        told[begin + sizes] -= 1
-        self.at = np.flatnonzero(np.cumsum(told[:-1], dtype=np.int8))  # bytes that are coded
-        self.raw = raw
-        row = _at(code.kept, _at(code_rows(raw), self.at - CODE_ORDER))
-        spot = (row << 8) | _at(raw, self.at)
-        self.n = _at(code.size, spot)
-        ends = np.cumsum(self.n)
-        self.decisions = int(ends[-1])
-        self.first = (ends - self.n).astype(np.int32)
-        self.path, self.shift, self.node = code.path, _at(code.start, spot) - self.first, row * np.int32(510)
+        self.at = np.repeat(PAD * np.arange(1, len(texts) + 1), sizes)  # bytes that are coded
+        self.at += np.arange(len(self.at))
+        self.raw, self.code = raw, code
+        # eight bytes that end at each byte, the first the lowest
+        self.eight = _at(np.ndarray(len(raw) - 7, "<u8", raw, strides=(1,)), self.at - 7)
+        before_ = (self.eight >> np.uint64(8 * (7 - CODE_ORDER))).astype(np.uint32)
+        row = _at(code.kept, _code_row(before_ & np.uint32((1 << 8 * CODE_ORDER) - 1)))
+        self.spot = (row << 8) | (self.eight >> np.uint64(56)).astype(np.int32)
         self.byte_ends = np.cumsum(sizes)
-        self.bounds = np.r_[0, ends[self.byte_ends - 1]]
 
-    def slabs(self, bytes_: int = 1 << 16):
+    @cached_property
+    def n(self) -> np.ndarray:
+        """Decisions of each coded byte."""
+        return _at(self.code.size, self.spot)
+
+    @cached_property
+    def first(self) -> np.ndarray:
+        """The first decision of each coded byte, and their number at the end."""
+        first = np.zeros(len(self.n) + 1, np.int32)
+        np.cumsum(self.n, out=first[1:])
+        return first
+
+    @cached_property
+    def bounds(self) -> np.ndarray:
+        """Where each text begins among the decisions, and their number at the end."""
+        return self.first[np.r_[0, self.byte_ends]]
+
+    def slabs(self, bytes_: int = SLAB):
         """Parts that stay in the caches: first and past-last decision, the slice of coded bytes, path entries and the byte (of the slice) of each decision."""
-        for a in range(0, len(self.n), bytes_):
+        lo = 0
+        for a in range(0, len(self.spot), bytes_):
             own = slice(a, a + bytes_)
-            first = self.first[own]
-            lo = int(first[0])
-            hi = int(self.first[a + bytes_]) if a + bytes_ < len(self.n) else self.decisions
-            byte = np.zeros(hi - lo, np.intp)
-            byte[first[1:] - lo] = 1
-            np.cumsum(byte, out=byte)
-            entry = _at(self.path, _at(self.shift[own], byte) + np.arange(lo, hi))
-            yield lo, hi, own, entry + _at(self.node[own], byte), byte
+            entry, byte = _expanded(self.code, self.spot[own], self.n[own])
+            yield lo, lo + len(byte), own, entry, byte
+            lo += len(byte)
 
     @cached_property
     def entry(self) -> np.ndarray:
@@ -201,63 +242,98 @@ class Stream:
         """The coded byte of each decision."""
         return np.concatenate([own.start + byte for _, _, own, _, byte in self.slabs()])
 
-    def contexts(self) -> list[np.ndarray]:
-        """For each hashed context, a 32-bit hash of what stands before each coded byte."""
-        out, mixed, done = [], np.zeros(len(self.raw), np.uint32), 0
-        for kind, _ in CONTEXTS:  # the numbers ascend, so a longer context goes on from the shorter one
-            if kind == "word":
-                whole = self.raw.astype(np.uint64)
-                up, down = powers(len(whole) + 1)
-                whole += np.uint64(1)
-                whole *= up[: len(whole)]
-                sums = np.zeros(len(whole) + 1, np.uint64)
-                np.cumsum(whole, out=sums[1:])
-                begin = np.zeros(len(self.raw), np.int32)
-                spot = np.flatnonzero((self.raw == 32) | (self.raw == END_BYTE))
-                begin[spot] = spot + 1
-                begin = _at(np.maximum.accumulate(begin, out=begin), self.at - 1)
-                word = (_at(sums, self.at) - _at(sums, begin)) * _at(down, begin)
-                word ^= word >> np.uint64(31)
-                word *= np.uint64(0x9E3779B97F4A7C15)
-                out.append((word >> np.uint64(32)).astype(np.uint32))
-                continue
-            mixed = mixed[: len(self.raw) - kind]
-            for i in range(done, kind):  # the bytes one after another, a multiply for each
-                mixed += self.raw[i : len(self.raw) - kind + i]
-                mixed *= np.uint32(0x2C1B3C6D if i & 1 else 0x9E3779B1)
-                mixed ^= mixed >> np.uint32(15)
-            done = kind
-            out.append(_at(mixed, self.at - kind))
-        return out
+    @cached_property
+    def _words(self) -> tuple[np.ndarray, np.ndarray]:
+        """Where the word before each byte begins, and sums of the bytes before each byte, times numbers that their places in words choose."""
+        begin = np.zeros(len(self.raw), np.int32)
+        spot = np.flatnonzero((self.raw == 32) | (self.raw == END_BYTE))
+        begin[spot] = spot + 1
+        np.maximum.accumulate(begin, out=begin)
+        place = np.arange(len(begin), dtype=np.int32)
+        place -= begin
+        place &= len(TIMES) - 1
+        part = _at(TIMES, place)
+        part *= self.raw.astype(np.uint32) + np.uint32(1)
+        sums = np.zeros(len(part) + 1, np.uint32)
+        np.cumsum(part, out=sums[1:])
+        return begin, sums
+
+    def context(self, kind: int | str, own: slice = slice(None)) -> np.ndarray:
+        """A 32-bit hash of what stands before each coded byte of a slice."""
+        if kind == "word":
+            begin, sums = self._words
+            at = self.at[own]
+            word = _at(sums, at) - _at(sums, _at(begin, at - 1))
+            word ^= (self.spot[own] >> 8).astype(np.uint32) * np.uint32(0x85EBCA6B)  # at the begin of a word, the bytes before it
+            word ^= word >> np.uint32(15)
+            word *= np.uint32(0x9E3779B1)
+            return word ^ (word >> np.uint32(16))
+        mixed = self.eight[own] << np.uint64(8)  # without the byte itself
+        if kind < 7:
+            mixed >>= np.uint64(8 * (8 - kind))
+        mixed *= np.uint64(0x9E3779B97F4A7C15)
+        mixed ^= mixed >> np.uint64(31)
+        mixed *= np.uint64(0xBF58476D1CE4E5B9)
+        mixed >>= np.uint64(32)
+        return mixed.astype(np.uint32)
+
+    def contexts(self, own: slice = slice(None)) -> list[np.ndarray]:
+        return [self.context(kind, own) for kind, _ in CONTEXTS]
+
+
+def _lines(context: np.ndarray, bits: int) -> np.ndarray:
+    """Slots of the places 0 of contexts' lines; other places of a line differ in their last bits alone."""
+    return context >> np.uint32(32 - bits)
 
 
 def _slots(context: np.ndarray, node: np.ndarray, bits: int) -> np.ndarray:
-    mixed = context + node
-    mixed ^= mixed >> np.uint32(15)
-    mixed *= np.uint32(0x2C1B3C6D)
-    return mixed >> np.uint32(32 - bits)
+    """Slots of decisions: the nodes of a context are spread over LINE slots side by side, so a byte's decisions stay in a cache line."""
+    return _lines(context, bits) ^ node
 
 
 def _scrambled(entry: np.ndarray) -> np.ndarray:
-    return (entry >> 1).astype(np.uint32) * np.uint32(0x85EBCA6B)
+    """The place of an entry's node in its context's line; LINE nodes next to the root of a code have places of their own."""
+    return ((entry >> 1) & (LINE - 1)).astype(np.uint32)
 
 
 class Counts:
-    """Outcomes by (slot << 1 | decision), for the nodes of the code and each hashed context."""
+    """Outcomes by (slot << 1 | decision), for the nodes of the code and each hashed context.
+
+    Bytes are counted by code at once, and after each context by its sorted occurrences, so that equal ones are one addition.
+    """
 
     def __init__(self, code: Code):
         self.code = code
-        self.tables = [np.zeros(code.rows * 255 * 2, np.int64)] + [np.zeros(2 << bits, np.int32) for _, bits in CONTEXTS]
+        self.bytes = np.zeros(code.rows * 256, np.int64)
+        self.hashed = [np.zeros(2 << bits, np.int32) for _, bits in CONTEXTS]
+
+    @property
+    def tables(self) -> list[np.ndarray]:
+        nodes = np.zeros(self.code.rows * 255 * 2, np.int64)
+        some = np.flatnonzero(self.bytes).astype(np.int32)
+        if len(some):
+            entry, byte = _expanded(self.code, some, self.code.size[some])
+            np.add.at(nodes, entry, self.bytes[some][byte])
+        return [nodes, *self.hashed]
 
     def add(self, texts: list[bytes], before: list[bytes] | None = None) -> None:
         stream = Stream(texts, self.code, before)
-        contexts, one, entries = stream.contexts(), np.int32(1), []
-        for _, _, own, entry, byte in stream.slabs():
-            entries.append(entry)
-            node, bit = _scrambled(entry), (entry & 1).astype(np.uint32)
-            for table_, context, (_, bits) in zip(self.tables[1:], contexts, CONTEXTS, strict=True):
-                np.add.at(table_, (_slots(_at(context[own], byte), node, bits) << np.uint32(1)) | bit, one)
-        self.tables[0] += np.bincount(np.concatenate(entries), minlength=len(self.tables[0]))
+        np.add.at(self.bytes, stream.spot, 1)
+        for table_, (kind, bits) in zip(self.hashed, CONTEXTS, strict=True):
+            key = stream.context(kind).astype(np.uint64)
+            key <<= np.uint64(32)
+            key |= stream.spot.view(np.uint32)
+            key.sort()
+            edge = np.flatnonzero(key[1:] != key[:-1]) + 1
+            first = np.concatenate([[0], edge])
+            times = np.diff(first, append=len(key)).astype(np.int32)
+            key = _at(key, first)
+            spot, line = key.astype(np.uint32).astype(np.int32), _lines((key >> np.uint64(32)).astype(np.uint32), bits)
+            for a in range(0, len(spot), SLAB):
+                own = slice(a, a + SLAB)
+                entry, byte = _expanded(self.code, spot[own], _at(self.code.size, spot[own]))
+                slot = _at(line[own], byte) ^ _scrambled(entry)
+                np.add.at(table_, (slot << np.uint32(1)) | (entry & 1).astype(np.uint32), _at(times[own], byte))
 
 
 def log_odds(counts: np.ndarray) -> np.ndarray:
@@ -285,7 +361,7 @@ class Mixer:
     """Weights (predictors, documents) and scales of documents that are coded together."""
 
     def __init__(self, documents: int, predictors: int):
-        self.weights = np.full((predictors, documents, 1), START, np.float32)
+        self.weights = np.full((predictors, documents), START, np.float32)
         self.scale = np.ones((documents, 1), np.float32)
 
     def block(self, x: np.ndarray, cost: np.ndarray) -> None:
@@ -295,20 +371,16 @@ class Mixer:
         """
         n, width = x.shape[1:]
         weights, scale = self.weights[:, :n], self.scale[:n]
-        z = weights[0] * x[0]
-        for k in range(1, len(x)):
-            z += weights[k] * x[k]
-        e = scale * z
+        z = np.einsum("knb,kn->nb", x, weights)
+        e = -scale * z
         np.clip(e, -16, 16, out=e)
-        np.negative(e, out=e)
         np.exp(e, out=e)
         grown = 1 + e
         np.log(grown, out=cost)
         e /= grown
         rate = np.float32(1 / np.sqrt(width))
-        scale[:, 0] += (REFINE * rate) * np.einsum("nb,nb->n", e, z)
-        for k in range(len(x)):
-            weights[k, :, 0] += (RATE * rate) * np.einsum("nb,nb->n", e, x[k])
+        scale[:, 0] += (REFINE * rate) * np.vecdot(e, z)
+        weights += (RATE * rate) * np.vecdot(e, x)
 
 
 class Model:
@@ -318,15 +390,13 @@ class Model:
         self.code, self.odds = code, odds
 
     def _inputs(self, stream: Stream) -> np.ndarray:
-        """Log odds of all predictors for the outcomes that came (decisions, predictors; 4 columns at least), in the order of the stream."""
-        x = np.zeros((stream.decisions, 4), np.int8)
-        contexts = stream.contexts()
+        """Log odds of all predictors for the outcomes that came (predictors, decisions and LARGEST more), in the order of the stream."""
+        x = np.zeros((len(self.odds), int(stream.first[-1]) + LARGEST), np.int8)
         for lo, hi, own, entry, byte in stream.slabs():
-            scrambled = _scrambled(entry)
-            sign = ((entry & 1) * 2 - 1).astype(np.int8)
-            x[lo:hi, 0] = _at(self.odds[0], entry >> 1) * sign
-            for k, (context, (_, bits)) in enumerate(zip(contexts, CONTEXTS, strict=True), 1):
-                x[lo:hi, k] = _at(self.odds[k], _slots(_at(context[own], byte), scrambled, bits)) * sign
+            place, sign = _scrambled(entry), ((entry & 1) * 2 - 1).astype(np.int8)
+            np.multiply(_at(self.odds[0], entry >> 1), sign, out=x[0, lo:hi])
+            for k, (context, (_, bits)) in enumerate(zip(stream.contexts(own), CONTEXTS, strict=True), 1):
+                np.multiply(_at(self.odds[k], _at(_lines(context, bits), byte) ^ place), sign, out=x[k, lo:hi])
         return x
 
     def bits(self, texts: list[bytes], starts: list[np.ndarray] | None = None) -> np.ndarray:
@@ -372,30 +442,26 @@ class Model:
         sorted_ = length[order]
         begin, width = _block_sizes(position, position + int(sorted_[0]))
         begin = begin - position
-        # documents in descending length: those that go on at a step are the first
+        # documents in descending length: those that go on at a step are the first, and those that fill its block the first of them
         active = np.searchsorted(-sorted_, -begin, "left")
-        first = np.cumsum(active * width) - active * width
-        # place of every decision: block by block of each document
-        blocks = np.searchsorted(begin, sorted_, "left")
-        step = np.arange(blocks.sum()) - np.repeat(np.cumsum(blocks) - blocks, blocks)
-        rank = np.repeat(np.arange(len(order)), blocks)
-        origin = np.repeat(stream.bounds[:-1][order], blocks) + begin[step]
-        into = np.argsort(origin, kind="stable")
-        jump = (first[step] + rank * width[step] - origin)[into]
-        place = np.ones(stream.decisions, np.int32)
-        place[origin[into]] += np.diff(jump, prepend=1).astype(np.int32)
-        np.cumsum(place, out=place)
-        total = int((active * width).sum())
-        laid = np.zeros(total, np.int32)  # the odds of a decision, a byte each
-        laid[place] = x.view(np.int32).ravel()
-        del x
-        laid = laid.view(np.int8).reshape(-1, 4)
-        cost = np.empty(total, np.float32)
+        whole = np.searchsorted(-sorted_, -(begin + width), "right")
+        start, cost = stream.bounds[:-1][order].astype(np.intp), np.empty(x.shape[1], np.float32)
+        blocks = {int(b): ([_runs(row, int(b)) for row in x], _runs(cost, int(b))) for b in np.unique(width)}
         scale = np.float32(1 / STEPS)
-        for n, at, b in zip(active.tolist(), first.tolist(), width.tolist(), strict=True):
-            upto = at + n * b
-            mixer.block(np.multiply(laid[at:upto, : len(self.odds)].T, scale, dtype=np.float32, order="C").reshape(-1, n, b), cost[at:upto].reshape(n, b))
-        cost = _at(cost, place)
+        for n, filled, at, b in zip(active.tolist(), whole.tolist(), begin.tolist(), width.tolist(), strict=True):
+            rows, costs = blocks[b]
+            where = start[:n] + at
+            odds, own = np.empty((len(rows), n, b), np.float32), np.empty((n, b), np.float32)
+            for k, row in enumerate(rows):
+                np.multiply(row[where].view(np.int8).reshape(n, b), scale, out=odds[k])
+            left = [(i, upto - at) for i, upto in enumerate(sorted_[filled:n].tolist(), filled)]
+            for i, upto in left:
+                odds[:, i, upto:] = 0  # what follows is another text
+            mixer.block(odds, own)
+            costs[where[:filled]] = own[:filled].view(costs.dtype).ravel()
+            for i, upto in left:
+                cost[where[i] : where[i] + upto] = own[i, :upto]
+        cost = cost[: int(stream.first[-1])]
         begins = np.concatenate([s + e - len(t) for s, e, t in zip(starts, stream.byte_ends.tolist(), texts, strict=True)])
         sums = np.add.reduceat(cost, stream.first[begins], dtype=np.float64) / np.log(2)
         return np.split(sums, np.cumsum([len(s) for s in starts])[:-1])
@@ -481,7 +547,7 @@ def train(docs: DataFrame) -> Model:
 
     def run(batches):
         counts = Counts(held.value)
-        for batch in by_bytes(batches, "text", 1 << 19):
+        for batch in by_bytes(batches, "text", BATCH):
             parts, before = _pieces([canonical(t) for t in batch.column(0).to_pylist()])
             step = 1 if len(parts) > batch.num_rows else max(1, len(parts))  # pieces of a long text one by one
             for i in range(0, len(parts), step):
@@ -541,15 +607,16 @@ class Slice:
         spaced = np.flatnonzero((data == 32) | (data == END_BYTE)).astype(np.int32)
         data[spaced] = 32
         words = pa.Array.from_buffers(pa.binary(), len(spaced), [None, pa.py_buffer(np.concatenate([np.zeros(1, np.int32), spaced + np.int32(1)])), pa.py_buffer(data)]).dictionary_encode()
-        found = words.dictionary.to_pylist()
-        self.keys = [digest[:KEY] for digest in map(xxhash.xxh3_128_digest, found)]
+        found = words.dictionary
+        edges, held = np.frombuffer(found.buffers()[1], np.int32, len(found) + 1, 4 * found.offset).tolist(), found.buffers()[2].to_pybytes() if len(found) else b""
+        self.keys = [xxhash.xxh3_128_digest(held[a:b])[:KEY] for a, b in zip(edges[:-1], edges[1:], strict=True)]
         lead = _halves(self.keys)[0]
         number = words.indices.to_numpy()
         text_ends = np.cumsum([len(t) for t in texts])
         begins = np.concatenate([np.zeros(1, np.int32), spaced[:-1] + np.int32(1)])[: len(spaced)]
         full = spaced > begins  # a blank text is an end without a word
         begins, number = begins[full], number[full]
-        del words, spaced, full
+        del words, found, held, edges, spaced, full
         self.keys.append(END_KEY)
         self.n_words, self.end = len(self.keys), len(self.keys) - 1
         owner = np.searchsorted(text_ends, begins, "right").astype(np.int32)

@@ -87,6 +87,32 @@ def test_pieces_carry_their_state(some, monkeypatch):
     assert model.bits([long_])[0] == pytest.approx(found.sum())
 
 
+def test_counts_are_plain_counts_and_a_byte_stays_in_a_line(some):
+    model = model_of(some)
+    counts = cm.Counts(model.code)
+    counts.add(some[:2])
+    counts.add(some[2:] + some[2:3])
+    plain = [np.zeros_like(t) for t in counts.tables]
+    for t in [*some, some[2]]:
+        stream = cm.Stream([t], model.code)
+        np.add.at(plain[0], stream.entry, 1)
+        for table, context, (_, bits) in zip(plain[1:], stream.contexts(), cm.CONTEXTS, strict=True):
+            slots = cm._slots(context[stream.byte], cm._scrambled(stream.entry), bits).astype(np.int64)
+            np.add.at(table, (slots << 1) | (stream.entry & 1), 1)
+            lines = slots // cm.LINE
+            assert (lines[1:] == lines[:-1])[stream.byte[1:] == stream.byte[:-1]].all()
+    assert all(np.array_equal(a, b) for a, b in zip(counts.tables, plain, strict=True))
+
+
+def test_word_contexts_follow_word_and_code(some):
+    model = model_of(some)
+    stream = cm.Stream([cm.canonical("x" * 9000 + " abcdefgh zabcdefgh abcdefgh")], model.code)
+    word, seven = stream.context("word"), stream.context(7)
+    assert len(set(word[:9000].tolist())) > 8990  # places beyond the table's end are told apart as well
+    assert (word[9001:9010] == word[-9:]).sum() >= 8 and seven[-1] == seven[-10]
+    assert not (word[-6:-1] == word[-15:-10]).any()  # the same bytes in a longer word
+
+
 def plain_stretches(text):
     """(words, words recalled) of each stretch."""
     words, out, at = text.split(), [], 0
