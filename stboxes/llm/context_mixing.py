@@ -41,7 +41,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Shared, by_bytes, crc_mod, cut, give_back_memory, in_slices, table, trim
+from .common import Shared, by_bytes, crc_mod, cut, give_back_memory, in_slices, small_batches, table, trim
 
 #: Hashed contexts and the bits of their slot numbers: the last n bytes, or `word`, the word so far.
 CONTEXTS = ((5, 22), (7, 22), ("word", 22))
@@ -71,6 +71,8 @@ _LOG2_10 = float(np.log2(10.0))
 STRETCH, RECALL, BUCKET = 48, 4, 16 << 20
 #: Bytes of texts whose words are told apart together, and bytes of a key.
 SLICE, KEY = 8 << 20, 12
+#: Bytes of a row at most, of what a slice hands on; blobs are compressed already, so files are not again.
+PART, PLAIN = 1 << 19, {"compression": "none"}
 #: Weights of the experts of a stretch (mixed bits, words, memory) at the start, and the share that returns to them.
 EXPERTS, SHARE = (0.9, 0.05, 0.05), 0.02
 
@@ -570,7 +572,7 @@ def train(docs: DataFrame) -> Model:
         parts = _summed(parts.withColumn("salt", F.expr(f"salt div {FAN}").cast("int")))
         if left <= 1:
             break
-    parts = cut(parts, "counts")
+    parts = cut(parts, "counts", **PLAIN)
     odds = []
     for k, empty in enumerate(Counts(code).tables):  # a fixed number of blocks of fixed size
         table_ = empty.astype(np.int64)
@@ -690,7 +692,7 @@ GATHERED = "slice long, bucket int, blob binary"
 
 
 def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
-    """Rows of (slice, bucket, keys and counts), and for each slice one of bucket -1 with its texts' words, stretches and mixed bits."""
+    """Rows of (slice, bucket, keys and counts), and for each slice rows of buckets -n to -1: parts, in this order, of its texts' words, stretches and mixed bits."""
 
     def run(batches):
         import pickle
@@ -726,7 +728,10 @@ def _gather(docs: DataFrame, model, buckets: int, keep: list[str]) -> DataFrame:
                 "rows": sink.getvalue().to_pybytes(), "which": which, "bytes": np.array([len(t) for t in distinct]), "sizes": own.sizes, "word": rank[own.word], "end": int(rank[own.end]),
                 "upto": own.upto, "doc": own.doc, "closes": own.closes, "recall": rank[own.recall], "pair": rank[own.pair], "bits": bits,
             }
-            yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([-1], pa.int32()), pa.array([_squeeze(np.frombuffer(pickle.dumps(told), np.uint8))])], ["slice", "bucket", "blob"])
+            blob = _squeeze(np.frombuffer(pickle.dumps(told), np.uint8))
+            del told, rows, sink, bits
+            for i, a in enumerate(range(0, len(blob), PART), -len(blob) // PART):
+                yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([i], pa.int32()), pa.array([blob[a : a + PART]])], ["slice", "bucket", "blob"])
 
     return docs.mapInArrow(run, GATHERED)
 
@@ -809,11 +814,11 @@ def mix_stretches(doc: np.ndarray, mixed: np.ndarray, words: np.ndarray, recalle
 def _finish(gathered: DataFrame, counted: DataFrame, n: int, v: int, kept: str, names: list[str], tasks: int) -> DataFrame:
     """`keep` columns and the measures of each row, from its slice and the counts that came back to it."""
 
-    def told(blobs):
+    def told(parts, blobs):
         import pickle
 
-        own = pickle.loads(_loosen(blobs[0], np.uint8))
-        count = np.concatenate([_loosen(b, "<i8") for b in blobs[1:]])
+        own = pickle.loads(_loosen(b"".join(parts), np.uint8))
+        count = np.concatenate([_loosen(b, "<i8") for b in blobs])
         sizes, doc, which = own["sizes"], own["doc"], own["which"]
         of_word = count[own["word"]]
         logs = np.r_[0.0, np.cumsum(np.log10(of_word + 1.0))]
@@ -832,19 +837,19 @@ def _finish(gathered: DataFrame, counted: DataFrame, n: int, v: int, kept: str,
         return pa.RecordBatch.from_arrays([*rows.columns, *(pa.array(m, t) for m, t in zip(measures, types, strict=True))], names)
 
     def run(batches):
-        now, blobs = None, []
+        now, parts, blobs = None, [], []
         for batch in batches:
-            for name, blob in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                if name != now and blobs:
-                    yield told(blobs)
-                    blobs = []
+            for name, bucket, blob in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if name != now and parts:
+                    yield told(parts, blobs)
+                    parts, blobs = [], []
                 now = name
-                blobs.append(blob)
-        if blobs:
-            yield told(blobs)
+                (parts if bucket < 0 else blobs).append(blob)
+        if parts:
+            yield told(parts, blobs)
         give_back_memory()
 
-    both = gathered.where("bucket = -1").unionByName(counted.select("slice", "bucket", "blob"))
+    both = gathered.where("bucket < 0").unionByName(counted.select("slice", "bucket", "blob"))
     return both.repartition(tasks, "slice").sortWithinPartitions("slice", "bucket").mapInArrow(run, f"{kept}, n_tokens long, n_known long, base_score double, bits double, bits_per_byte double")
 
 
@@ -858,14 +863,16 @@ def scores(docs: DataFrame, in_train: F.Column, keep: list[str] | None = None, t
     """
     spark = docs.sparkSession
     keep = keep or ["doc_id"]
-    model = Shared(spark, train(docs.where(in_train).select(F.col(text_col).alias("text"))))
+    with small_batches(spark):
+        model = Shared(spark, train(docs.where(in_train).select(F.col(text_col).alias("text"))))
     size = docs.agg(F.sum(F.octet_length(text_col))).head()[0] or 0
     buckets = max(8, size // BUCKET)
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
     tasks = max(least, size // (4 * BUCKET))
     narrow = docs.select(F.col(text_col).alias("__text"), in_train.alias("__train"), *keep)
-    gathered = cut(_gather(narrow, model, buckets, keep), "gathered")
-    counted = cut(_added_up(gathered, buckets, tasks), "counted")
+    with small_batches(spark):
+        gathered = cut(_gather(narrow, model, buckets, keep), "gathered", **PLAIN)
+        counted = cut(_added_up(gathered, buckets, tasks), "counted", **PLAIN)
     n, v = counted.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).head()
     kept = ", ".join(f"`{c}` {narrow.schema[c].dataType.simpleString()}" for c in keep)
     return _finish(gathered, counted, int(n), int(v), kept, [*keep, *MEASURES], tasks), int(n)
