@@ -71,8 +71,8 @@ _LOG2_10 = float(np.log2(10.0))
 STRETCH, RECALL, BUCKET = 48, 4, 16 << 20
 #: Bytes of texts whose words are told apart together, and bytes of a key.
 SLICE, KEY = 8 << 20, 12
-#: Bytes of a row at most, of what a slice hands on; blobs are compressed already, so files are not again.
-PART, PLAIN = 1 << 19, {"compression": "none"}
+#: Bytes of a row at most, of what a slice hands on; files of blobs, which are compressed already, with small pages and row groups.
+PART, PLAIN = 1 << 19, {"compression": "none", "parquet.block.size": str(8 << 20), "parquet.page.size.row.check.min": "2", "parquet.page.size.row.check.max": "16"}
 #: Weights of the experts of a stretch (mixed bits, words, memory) at the start, and the share that returns to them.
 EXPERTS, SHARE = (0.9, 0.05, 0.05), 0.02
 
@@ -325,12 +325,19 @@ class Counts:
             key = stream.context(kind).astype(np.uint64)
             key <<= np.uint64(32)
             key |= stream.spot.view(np.uint32)
+            if kind == CONTEXTS[-1][0]:
+                del stream
             key.sort()
-            edge = np.flatnonzero(key[1:] != key[:-1]) + 1
-            first = np.concatenate([[0], edge])
-            times = np.diff(first, append=len(key)).astype(np.int32)
+            first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+            times = np.empty(len(first), np.int32)
+            np.subtract(first[1:], first[:-1], out=times[:-1], casting="same_kind")
+            times[-1] = len(key) - first[-1]
             key = _at(key, first)
-            spot, line = key.astype(np.uint32).astype(np.int32), _lines((key >> np.uint64(32)).astype(np.uint32), bits)
+            del first
+            spot = key.astype(np.uint32).view(np.int32)
+            key >>= np.uint64(32)
+            line = _lines(key.astype(np.uint32), bits)
+            del key
             for a in range(0, len(spot), SLAB):
                 own = slice(a, a + SLAB)
                 entry, byte = _expanded(self.code, spot[own], _at(self.code.size, spot[own]))
@@ -875,7 +882,8 @@ def scores(docs: DataFrame, in_train: F.Column, keep: list[str] | None = None, t
         counted = cut(_added_up(gathered, buckets, tasks), "counted", **PLAIN)
     n, v = counted.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).head()
     kept = ", ".join(f"`{c}` {narrow.schema[c].dataType.simpleString()}" for c in keep)
-    return _finish(gathered, counted, int(n), int(v), kept, [*keep, *MEASURES], tasks), int(n)
+    with small_batches(spark):
+        return cut(_finish(gathered, counted, int(n), int(v), kept, [*keep, *MEASURES], tasks), "scored"), int(n)
 
 
 def op3(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -53,3 +53,15 @@ def test_large_slices_go_in_parts(spark, monkeypatch):
     monkeypatch.setattr(cm, "PART", 50)
     assert sorted(cm.scores(few, F.lit(True))[0].collect()) == whole
     assert [r.doc_id for r in whole] == [1, 2, 3, 4]
+
+
+def test_scores_are_written_and_read_in_few_rows(spark):
+    rows = "spark.sql.parquet.columnarReaderBatchSize"
+    usual = spark.conf.get(rows)
+    with small_batches(spark):
+        assert int(spark.conf.get(rows)) <= 256
+    assert spark.conf.get(rows) == usual and rows not in spark.conf.getAll
+    docs = spark.createDataFrame([(1, "a b c"), (2, None)], "doc_id long, text string")
+    found, n = cm.scores(docs, F.lit(True))
+    assert "MapInArrow" not in found._jdf.queryExecution().toString()  # no kernel is left to run under other limits
+    assert n == 5 and sorted(r.n_tokens for r in found.collect()) == [1, 4]
