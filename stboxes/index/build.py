@@ -13,14 +13,18 @@ from collections import OrderedDict
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .compiled import kernel, map_partitions
 from .mvtree import MvTree
 from .rtree import RStarTree, pack
 
 FOREVER = 2**31 - 1
 ENTRY = "struct<ref:bigint,piece:int,t0:int,t1:int,x_lo:bigint,x_hi:bigint,y_lo:bigint,y_hi:bigint>"
+_SEARCHED = ("ref", "t0", "t1", "x_lo", "x_hi", "y_lo", "y_hi")
 PAGES = f"shard int, page bigint, level int, root_from int, root_to int, entries array<{ENTRY}>"
 
 
@@ -52,8 +56,11 @@ def _rows(shard, pages, root, names, scale=1.0):
 def build(boxes: DataFrame, kind: str = "mv", capacity: int = 73, shards: int = 8, universe: int = 10_000, instants: int = 120, seed: int = 7, **params) -> DataFrame:
     """Pages of trees over boxes. kind: `mv` (multi-version), `rstar` (3-D R*, random insertion order), `packed`.
 
+    R*-trees are those of rtree.RStarTree, made by a compiled kernel.
     """
     scale = universe / instants
+    if kind == "rstar":
+        return _rstar(sharded(boxes, shards, universe), RStarTree(capacity, **params), scale, seed)
 
     def run(key, pdf):
         shard = int(key[0])
@@ -72,20 +79,120 @@ def build(boxes: DataFrame, kind: str = "mv", capacity: int = 73, shards: int =
             return pd.DataFrame(out, columns=["shard", "page", "level", "root_from", "root_to", "entries"])
         lo = np.column_stack([pdf["x_lo"], pdf["y_lo"], pdf["t0"] * scale]).astype(float)
         hi = np.column_stack([pdf["x_hi"], pdf["y_hi"], pdf["t1"] * scale]).astype(float)
-        if kind == "packed":
-            root, pages = pack(ref, lo, hi, capacity)
-        else:
-            order = sorted(range(len(ref)), key=lambda i: ref[i])
-            random.Random(seed).shuffle(order)
-            tree = RStarTree(capacity, **params)
-            for i in order:
-                tree.insert(ref[i], lo[i], hi[i])
-            root, pages = tree.root, tree.pages()
+        root, pages = pack(ref, lo, hi, capacity)
         return _rows(shard, pages, root, names, scale)
 
     return sharded(boxes, shards, universe).groupBy("shard").applyInPandas(run, PAGES)
 
 
+def _rstar(boxes: DataFrame, tree: RStarTree, scale: float, seed: int) -> DataFrame:
+    """Pages of an R*-tree for each shard; a task holds a shard's boxes as numbers (60 bytes each) and its nodes."""
+    kinds = dict(shard="int", object_id="bigint", piece_no="int", t0="int", t1="int", x_lo="bigint", x_hi="bigint", y_lo="bigint", y_hi="bigint")
+    n = int(boxes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = boxes.select(*(F.col(c).cast(k) for c, k in kinds.items())).repartition(n, "shard").sortWithinPartitions("shard", "object_id", "piece_no")
+    state = np.array(random.Random(seed).getstate()[1], ">u4").tobytes()
+    made = kernel(boxes.sparkSession, "RStarPages")
+    return map_partitions(rows, getattr(made, "with")(tree.capacity, tree.least, tree.reinsert, scale, state), PAGES)
+
+
+def _decoded(batch: pa.RecordBatch) -> dict[str, np.ndarray]:
+    """Pages as flat arrays: numbers of the pages, and their entries one after another."""
+    entries = batch.column("entries")
+    each = entries.flatten()
+    out = {c: batch.column(c).to_numpy() for c in ("page", "level")} | {"n": pc.list_value_length(entries).to_numpy()}
+    top = batch.filter(pc.is_valid(batch.column("root_from")))
+    out["roots"] = np.column_stack([top.column(c).to_numpy().astype(np.int64) for c in ("root_from", "root_to", "page")])
+    return out | {c: pc.struct_field(each, [c]).to_numpy() for c in _SEARCHED}
+
+
+class _Stored:
+    """The pages of a shard: entries first[i]..first[i + 1] - 1 are those of the i-th page by number."""
+
+    def __init__(self, chunks: list[dict[str, np.ndarray]]):
+        self.page, self.level, n, self.roots = (np.concatenate([c.pop(k) for c in chunks]) for k in ("page", "level", "n", "roots"))
+        self.first = np.concatenate([[0], np.cumsum(n)])
+        self.column = {k: np.concatenate([c.pop(k) for c in chunks]) for k in _SEARCHED}
+        self.order = np.argsort(self.page, kind="stable")
+        self.sorted = self.page[self.order]
+
+    def at(self, pages: np.ndarray) -> np.ndarray:
+        return self.order[np.searchsorted(self.sorted, pages)]
+
+    def hits(self, at: np.ndarray, query: tuple) -> tuple[np.ndarray, np.ndarray]:
+        """(page, entry) of the entries of some pages that the query meets, in the pages' order."""
+        _, q1, q2, x0, x1, y0, y1 = query
+        n = self.first[at + 1] - self.first[at]
+        entry = np.repeat(self.first[at] - np.cumsum(n) + n, n) + np.arange(n.sum())
+        owner = np.repeat(at, n)
+        for c, end, least in (("t0", q2, False), ("t1", q1 + 1, True), ("x_lo", x1, False), ("x_hi", x0, True), ("y_lo", y1, False), ("y_hi", y0, True)):
+            v = self.column[c][entry]
+            met = v >= end if least else v <= end
+            entry, owner = entry[met], owner[met]
+        return owner, entry
+
+
+def _replayed(shard: int, stored: _Stored, queries: list[tuple], buffer_pages: int):
+    """What each query that meets the shard reads of it, some queries a batch."""
+    c = stored.column
+    ends = [c[k].min() if i % 2 == 0 else c[k].max() for i, k in enumerate(_SEARCHED[1:])] if len(c["ref"]) else None
+    roots = sorted(map(tuple, stored.roots.tolist()))
+    out, size = [], 0
+    for query in queries:
+        qid, q1, q2, x0, x1, y0, y1 = query
+        if ends is None or ends[0] > q2 or ends[1] <= q1 or ends[2] > x1 or ends[3] < x0 or ends[4] > y1 or ends[5] < y0:
+            continue
+        top = [p for a, b, p in roots if a <= q2 and b > q1]
+        down: dict[int, list[int]] = {}
+        objects, leaves = [np.empty(0, np.int64)], 0
+        front = seen = np.unique(np.array(top, np.int64))
+        while len(front):
+            at = stored.at(front)
+            owner, entry = stored.hits(at, query)
+            ref = c["ref"][entry]
+            leaf = stored.level[owner] == 0
+            objects.append(ref[leaf])
+            leaves += len(np.unique(owner[leaf]))
+            below, under = ref[~leaf], stored.page[owner[~leaf]]
+            cut = np.flatnonzero(np.r_[True, under[1:] != under[:-1], True]).tolist() if len(under) else []
+            down.update((int(under[i]), below[i:j].tolist()) for i, j in zip(cut[:-1], cut[1:], strict=True))
+            front = np.setdiff1d(below, seen)  # pages of a multi-version tree can be met by several ways
+            seen = np.concatenate([seen, front])
+        objects = np.unique(np.concatenate(objects))
+        out.append((qid, _reads(top, down, buffer_pages), objects, leaves))
+        size += len(objects)
+        if size > 1 << 16:
+            yield _answers(shard, out)
+            out, size = [], 0
+    if out:
+        yield _answers(shard, out)
+
+
+def _reads(stack: list[int], down: dict[int, list[int]], buffer_pages: int) -> int:
+    """Pages read by a search in depth, from its roots and what it meets below each page."""
+    buffer: OrderedDict[int, None] = OrderedDict()
+    reads, seen = 0, set()
+    while stack:
+        p = stack.pop()
+        if p in buffer:
+            buffer.move_to_end(p)
+        else:
+            reads += 1
+            buffer[p] = None
+            if len(buffer) > buffer_pages:
+                buffer.popitem(last=False)
+        if p not in seen:
+            seen.add(p)
+            stack += down.get(p, ())
+    return reads
+
+
+def _answers(shard: int, rows: list[tuple]) -> pa.RecordBatch:
+    qid, reads, objects, leaves = zip(*rows, strict=True)
+    ends = np.concatenate([[0], np.cumsum([len(o) for o in objects])]).astype(np.int32)
+    listed = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(objects)))
+    return pa.RecordBatch.from_arrays([pa.array([shard] * len(rows), pa.int32()), pa.array(qid, pa.int64()), pa.array(reads, pa.int64()), listed, pa.array(leaves, pa.int64())], ["shard", "query_id", "reads", "objects", "leaf_reads"])
+
+
 def replay_accesses(pages: DataFrame, queries: DataFrame, buffer_pages: int = 10) -> DataFrame:
     """(query_id, reads, objects, leaf_reads): pages read by each query in each shard after a least-recently-used buffer, emptied for each query.
 
@@ -98,41 +205,23 @@ def replay_accesses(pages: DataFrame, queries: DataFrame, buffer_pages: int = 10
         raise ValueError("replay queries in blocks of at most 100,000")
     held = pages.sparkSession.sparkContext.broadcast([tuple(r) for r in rows])
 
-    def run(key, pdf):
-        nodes = {int(p): (int(lv), np.array([[e["ref"], e["t0"], e["t1"], e["x_lo"], e["x_hi"], e["y_lo"], e["y_hi"]] for e in es], np.int64).reshape(-1, 7)) for p, lv, es in zip(pdf["page"], pdf["level"], pdf["entries"], strict=True)}
-        roots = [(int(a), int(b), int(p)) for a, b, p in zip(pdf["root_from"], pdf["root_to"], pdf["page"], strict=True) if a == a and a is not None]
-        out = []
-        every = np.concatenate([e for _, e in nodes.values()]) if nodes else np.empty((0, 7), np.int64)
-        ends = [every[:, i].min() if i % 2 else every[:, i].max() for i in range(1, 7)] if len(every) else None
-        for qid, q1, q2, x0, x1, y0, y1 in held.value:
-            if ends is None or ends[0] > q2 or ends[1] <= q1 or ends[2] > x1 or ends[3] < x0 or ends[4] > y1 or ends[5] < y0:
-                continue
-            buffer: OrderedDict[int, None] = OrderedDict()
-            reads, refs, seen, leaves = 0, set(), set(), 0
-            stack = [p for a, b, p in sorted(roots) if a <= q2 and b > q1]
-            while stack:
-                p = stack.pop()
-                if p in buffer:
-                    buffer.move_to_end(p)
-                else:
-                    reads += 1
-                    buffer[p] = None
-                    if len(buffer) > buffer_pages:
-                        buffer.popitem(last=False)
-                if p in seen:
-                    continue
-                seen.add(p)
-                level, e = nodes[p]
-                hit = e[(e[:, 1] <= q2) & (e[:, 2] > q1) & (e[:, 3] <= x1) & (e[:, 4] >= x0) & (e[:, 5] <= y1) & (e[:, 6] >= y0), 0]
-                if level:
-                    stack += hit.tolist()
-                elif len(hit):
-                    refs.update(hit.tolist())
-                    leaves += 1
-            out.append((int(key[0]), qid, reads, sorted(refs), leaves))
-        return pd.DataFrame(out, columns=["shard", "query_id", "reads", "objects", "leaf_reads"])
-
-    per = pages.groupBy("shard").applyInPandas(run, "shard int, query_id bigint, reads bigint, objects array<bigint>, leaf_reads bigint")
+    def run(batches):
+        now, chunks = None, []
+        for batch in batches:
+            shard = batch.column("shard").to_numpy()
+            edge = np.flatnonzero(np.r_[True, shard[1:] != shard[:-1], True]).tolist() if batch.num_rows else []
+            for lo, hi in zip(edge[:-1], edge[1:], strict=True):
+                if chunks and shard[lo] != now:
+                    yield from _replayed(now, _Stored(chunks), held.value, buffer_pages)
+                    chunks = []
+                now = int(shard[lo])
+                chunks.append(_decoded(batch.slice(lo, hi - lo)))
+        if chunks:
+            yield from _replayed(now, _Stored(chunks), held.value, buffer_pages)
+
+    n = int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = pages.select("shard", "page", "level", "root_from", "root_to", "entries").repartition(n, "shard").sortWithinPartitions("shard")
+    per = dealt.mapInArrow(run, "shard int, query_id bigint, reads bigint, objects array<bigint>, leaf_reads bigint")
     met = per.groupBy("query_id").agg(F.sum("reads").alias("reads"), F.flatten(F.collect_list("objects")).alias("objects"), F.sum("leaf_reads").alias("leaf_reads"))
     # queries that meet no shard read nothing
     told = queries.select("query_id").join(met, "query_id", "left")
