@@ -95,14 +95,20 @@ def _rstar(boxes: DataFrame, tree: RStarTree, scale: float, seed: int) -> DataFr
     return map_partitions(rows, getattr(made, "with")(tree.capacity, tree.least, tree.reinsert, scale, state), PAGES)
 
 
+def _narrow(column: pa.Array) -> np.ndarray:
+    """A copy, of half the bytes where numbers allow: a view would keep its whole batch in memory."""
+    v = column.to_numpy()
+    return v.astype(np.int32) if not len(v) or -(2**31) <= v.min() and v.max() < 2**31 else v.copy()
+
+
 def _decoded(batch: pa.RecordBatch) -> dict[str, np.ndarray]:
     """Pages as flat arrays: numbers of the pages, and their entries one after another."""
     entries = batch.column("entries")
     each = entries.flatten()
-    out = {c: batch.column(c).to_numpy() for c in ("page", "level")} | {"n": pc.list_value_length(entries).to_numpy()}
+    out = {c: batch.column(c).to_numpy().copy() for c in ("page", "level")} | {"n": pc.list_value_length(entries).to_numpy().copy()}
     top = batch.filter(pc.is_valid(batch.column("root_from")))
     out["roots"] = np.column_stack([top.column(c).to_numpy().astype(np.int64) for c in ("root_from", "root_to", "page")])
-    return out | {c: pc.struct_field(each, [c]).to_numpy() for c in _SEARCHED}
+    return out | {c: _narrow(pc.struct_field(each, [c])) for c in _SEARCHED}
 
 
 class _Stored:
