@@ -63,7 +63,7 @@ def test_a_tree_of_many_boxes_is_built_in_seconds(spark):
     began = time.time()
     pages = I.build(boxes, "rstar", 16, 1, instants=119)
     assert pages.where("level = 0").agg(F.sum(F.size("entries"))).head()[0] == 300_000
-    assert time.time() - began < 40  # more than 90 s one record at a time in Python
+    assert time.time() - began < 40  # 242,374 of them took 60 s one record at a time in Python
 
 
 def plain_reads(pages, query, buffer_pages):
